@@ -22,7 +22,7 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from distsky.llm.shared import words_column
+from distsky.llm.shared import words_column, written
 
 WINDOW = 5
 MIN_WORDS = 10
@@ -124,9 +124,13 @@ def thresholds(signals: DataFrame, lang: str, source: str, min_group: int = MIN_
     return fences.groupBy(*by).agg(*ends)
 
 
-def apply_rules(df: DataFrame, text: str = "text", lang: str = "lang", source: str = "source", min_group: int = MIN_GROUP) -> DataFrame:
-    """``df`` with the base signals, base_failed and kept."""
+def apply_rules(df: DataFrame, text: str = "text", lang: str = "lang", source: str = "source", min_group: int = MIN_GROUP, keep_text: bool = True) -> DataFrame:
+    """``df`` (without ``text``, if ``keep_text`` is false) with the base signals, base_failed and kept.
+
+    The signals are computed once and written to the shared folder, from where sketches and filtering read them."""
     signals = base_signals(df, text).withColumn("qr_lang", _named(F.col(lang))).withColumn("qr_source", _named(F.col(source)))
+    df = df if keep_text else df.drop(text)
+    signals = written(signals if keep_text else signals.drop(text), "quality-signals")
     numbers = signals.where(~F.col("base_failed")).select("qr_lang", "qr_source", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
     joined = signals.join(thresholds(numbers, "qr_lang", "qr_source", min_group), ["qr_lang", "qr_source"], "left")
     inside = F.lit(True)

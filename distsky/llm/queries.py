@@ -58,7 +58,7 @@ def op7_simhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = quality.apply_rules(documents(spark, sf_dir).select("doc_id", "text", "lang", "source"))
+    found = quality.apply_rules(documents(spark, sf_dir).select("doc_id", "text", "lang", "source"), keep_text=False)
     return found.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
 
 
