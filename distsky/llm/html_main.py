@@ -36,7 +36,7 @@ from pyspark.sql import types as T
 from distsky.llm.shared import as_bytes, in_portions
 from distsky.sources.ship import ship
 
-TRAINING_PAGES = 300
+TRAINING_PAGES = 400
 STEPS = 150
 #: fixed values of the HTML standard
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -341,11 +341,11 @@ def labelled_pages(count: int = TRAINING_PAGES, seed: int = 7) -> list[tuple[str
             return rng.choice([lambda: "<ul>" + "".join(f"<li>{s}</li>" for s in some) + "</ul>", lambda: " ".join(some), lambda: "".join(f"<div>{s}</div>" for s in some)])()
 
         def article() -> str:
-            out = [f"<h1>{good(2, 12)}</h1>"] if rng.random() < 0.85 else []
-            for _ in range(rng.choice([1, 1, 2, 3, 5, 8, 12])):
+            out = [f"<h1>{good(1, 12)}</h1>"] if rng.random() < 0.85 else [f"<p>{good(2, 30)}</p>"]
+            for _ in range(rng.choice([0, 1, 1, 1, 2, 3, 5, 8, 12])):
                 r = rng.random()
                 if r < 0.6:
-                    out.append(f"<p>{good(3, 80)}</p>")
+                    out.append(f"<p>{good(*rng.choice([(1, 6), (3, 80), (3, 80), (20, 120)]))}</p>")
                 elif r < 0.7:
                     out.append(f"<p><b>{good(1, 40)}<br>" + ("</b></p>" if rng.random() < 0.5 else ""))
                 elif r < 0.76:
@@ -376,6 +376,8 @@ def labelled_pages(count: int = TRAINING_PAGES, seed: int = 7) -> list[tuple[str
         box = wrapped(["article", "article", 'article class="post"', "main", 'main id="content"'] if semantic else ['div class="content"', 'div id="main"', 'div class="post-body"', 'div class="entry"', 'td class="story"', "div"], article())
         before = [p for p, q in ((menu, 0.8), (head, 0.5), (ad, 0.5), (note, 0.3), (form, 0.25), (side, 0.2)) if rng.random() < q]
         after = [p for p, q in ((talk, 0.35), (side, 0.3), (ad, 0.2), (note, 0.15), (form, 0.15), (foot, 0.85)) if rng.random() < q]
+        if rng.random() < 0.12:  # an article on its own
+            before, after = [], []
         rng.shuffle(before)
         body = "".join(before) + box + "".join(after)
         if rng.random() < 0.3:

@@ -32,10 +32,10 @@ MIN_GROUP = 100
 FENCE = 8
 #: signal -> expression over the base columns; each is a double
 SIGNALS = {
-    "chars_per_word": "word_chars * 1.0D / n_words",
-    "symbols_per_100_words": "n_symbols * 100.0D / n_words",
-    "dup_lines_per_100_words": "n_dup_lines * 100.0D / n_words",
-    "repeats_per_100_words": "n_repeat_words * 100.0D / n_words",
+    "chars_per_word": "word_chars * 1.0D / greatest(n_words, 1)",
+    "symbols_per_100_words": "n_symbols * 100.0D / greatest(n_words, 1)",
+    "dup_lines_per_100_words": "n_dup_lines * 100.0D / greatest(n_words, 1)",
+    "repeats_per_100_words": "n_repeat_words * 100.0D / greatest(n_words, 1)",
 }
 #: the least distance of an upper fence from the upper quartile, so that a group without spread keeps slight deviations
 SLACK = {"chars_per_word": 2.0, "symbols_per_100_words": 25.0, "dup_lines_per_100_words": 5.0, "repeats_per_100_words": 10.0}
