@@ -16,22 +16,23 @@ the corpus.  All documents are packed once; when a queue runs dry the others fil
 tokens go into sequences of powers of two, which need no padding.
 
 Edge cases: null text has only the end id; null is a source of its own; equal rows are packed each;
-rows with one id and different texts are ordered by text; very long documents span many windows (a shard
+rows with one id and different texts are ordered by their token ids; very long documents span many windows (a shard
 grows by that document); an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
-import os
 import zlib
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from distsky.llm.bulk_bpe import BulkBpe
 from distsky.llm.shared import CACHE_WORDS, as_bytes, in_portions
 from distsky.sources.ship import ship
 
@@ -51,10 +52,7 @@ class WordIds:
     join across it, so a text's ids are those of its words in turn.  The store is emptied when full."""
 
     def __init__(self, path: str, limit: int = CACHE_WORDS):
-        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
-        from tokenizers import Tokenizer
-
-        self.tokenizer, self.limit = Tokenizer.from_file(path), limit
+        self.bpe, self.limit = BulkBpe(path), limit
         self._clear()
 
     def _clear(self) -> None:
@@ -67,21 +65,13 @@ class WordIds:
             if self.at and len(self.at) + len(new) > self.limit:
                 self._clear()
                 new = list(set(words))
-            encoded = [e.ids for e in self.tokenizer.encode_batch_fast([w.decode("utf-8", "replace") for w in new], add_special_tokens=False)]
-            sizes = np.fromiter(map(len, encoded), np.int64, len(encoded))
+            ids, sizes = self.bpe.encode([w.decode("utf-8", "replace") for w in new])
             base, ends = len(self.ids), np.cumsum(sizes)
             self.at.update(zip(new, range(len(self.begin), len(self.begin) + len(new)), strict=True))
             self.begin, self.size = np.concatenate([self.begin, base + ends - sizes]), np.concatenate([self.size, sizes])
-            self.ids = np.concatenate([self.ids, np.fromiter((i for e in encoded for i in e), np.uint32, int(ends[-1]))])
+            self.ids = np.concatenate([self.ids, ids])
         return np.fromiter(map(self.at.__getitem__, words), np.int64, len(words))
 
-    def lengths(self, split: list[list[bytes]]) -> np.ndarray:
-        """Number of ids of each text."""
-        index = self._index([w for ws in split for w in ws])
-        per_word = np.concatenate([[0], np.cumsum(self.size[index])]) if len(index) else np.zeros(1, np.int64)
-        edges = np.cumsum([0, *map(len, split)])
-        return per_word[edges[1:]] - per_word[edges[:-1]]
-
     def encode(self, split: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray]:
         """(all ids in turn, number of ids of each text)."""
         index = self._index([w for ws in split for w in ws])
@@ -150,19 +140,33 @@ def pack(df: DataFrame, path: str | None = None, text: str = "text", id_col: str
     shards = max(1, -(-int(total) // shard_bytes))
     base = df.select(F.col(id_col).alias("pk_id"), F.col(source).cast("string").alias("pk_source"), F.col(text).alias("pk_text"), F.pmod(F.xxhash64(F.col(id_col), F.lit(11)), F.lit(shards)).alias("shard"))
 
+    # texts are encoded once; the ids travel in 16 bits (32 for large vocabularies) and one exchange serves both the
+    # token totals and the packing
+    kind = np.dtype("<u2") if BulkBpe(path).tokenizer.get_vocab_size() <= 1 << 16 else np.dtype("<u4")
+    encoded_schema = T.StructType([T.StructField("pk_id", df.schema[id_col].dataType), T.StructField("pk_source", T.StringType()), T.StructField("shard", T.LongType()), T.StructField("pk_ids", T.BinaryType())])
+
+    def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        words = _word_ids(path)
+        for part in in_portions(batches, "pk_text", 1_000_000):
+            ids, sizes = words.encode([t.split() if t else [] for t in as_bytes(part.column("pk_text"))])
+            raw, ends = ids.astype(kind).tobytes(), (np.cumsum(sizes) * kind.itemsize).tolist()
+            column = pa.array([raw[a:b] for a, b in zip([0, *ends], ends, strict=False)], pa.binary())
+            yield pa.RecordBatch.from_arrays([part.column("pk_id"), part.column("pk_source"), part.column("shard"), column], names=encoded_schema.names)
+
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ids, totals = _word_ids(path), {}
-        for part in in_portions(batches, "pk_text"):
-            found = ids.lengths([t.split() if t else [] for t in as_bytes(part.column("pk_text"))])
-            for shard, s, n in zip(part.column("shard").to_pylist(), part.column("pk_source").to_pylist(), found.tolist(), strict=True):
-                totals[shard, s] = totals.get((shard, s), 0) + n + 1
+        totals: dict[tuple[int, str | None], int] = {}
+        for batch in batches:
+            sizes = pc.binary_length(batch.column("pk_ids")).to_numpy(zero_copy_only=False) // kind.itemsize + 1
+            for shard, s, n in zip(batch.column("shard").to_pylist(), batch.column("pk_source").to_pylist(), sizes.tolist(), strict=True):
+                totals[shard, s] = totals.get((shard, s), 0) + n
             if len(totals) > 100_000:
                 yield _total_rows(totals)
                 totals = {}
         if totals:
             yield _total_rows(totals)
 
-    totals = base.select("shard", "pk_source", "pk_text").mapInArrow(count, _TOTALS).groupBy("shard", "pk_source").agg(F.sum("tokens").alias("tokens"))
+    dealt = base.select("pk_id", "pk_source", "shard", "pk_text").mapInArrow(encode, encoded_schema).repartition("shard")
+    totals = dealt.mapInArrow(count, _TOTALS).groupBy("shard", "pk_source").agg(F.sum("tokens").alias("tokens"))
     if weights is None:
         share = totals.groupBy("pk_source").agg(F.sum("tokens").alias("weight"))
     else:
@@ -189,16 +193,11 @@ def pack(df: DataFrame, path: str | None = None, text: str = "text", id_col: str
         number = {s: i for i, s in enumerate(names)}
         known = {r["pk_source"]: r for r in starts.to_pylist()}
         docs = docs.combine_chunks()
-        order = docs.select(["pk_source", "pk_id", "pk_text"]).sort_by([("pk_source", "ascending"), ("pk_id", "ascending"), ("pk_text", "ascending")]) if docs.num_rows > 1 else docs
-        split = [t.split() if t else [] for t in as_bytes(order.column("pk_text"))]
-        parts, sizes = [], []
-        for a in range(0, len(split), 256):
-            i, n = _word_ids(path).encode(split[a : a + 256])
-            parts.append(i)
-            sizes.append(n)
-        if not parts:
+        order = docs.select(["pk_source", "pk_id", "pk_ids"]).sort_by([("pk_source", "ascending"), ("pk_id", "ascending"), ("pk_ids", "ascending")])
+        if not order.num_rows:
             return arrow.empty_table()
-        ids, lengths = np.concatenate(parts), np.concatenate(sizes)
+        parts = [np.frombuffer(b, kind) for b in order.column("pk_ids").to_pylist()]
+        ids, lengths = np.concatenate(parts), np.fromiter(map(len, parts), np.int64, len(parts))
         begins = np.cumsum(lengths) - lengths
         plan = schedule((lengths + 1).tolist(), [number[s] for s in order.column("pk_source").to_pylist()], [known[s]["share"] for s in names], [known[s]["credit"] for s in names], window)
         end = np.array([end_id], "<u4").tobytes()
@@ -210,7 +209,7 @@ def pack(df: DataFrame, path: str | None = None, text: str = "text", id_col: str
         d, s, n, q, o = (np.array(x, np.int64) for x in zip(*plan, strict=True))
         return pa.Table.from_arrays([order.column("pk_id").take(pa.array(d)), *[pa.array(x, pa.int64()) for x in (s, n, crcs, lengths[d] + 1, (key[0].as_py() << 32) + q, o)]], schema=arrow)
 
-    return base.groupBy("shard").cogroup(credits.groupBy("shard")).applyInArrow(fill, schema).withColumnRenamed("pk_id", id_col)
+    return dealt.groupBy("shard").cogroup(credits.groupBy("shard")).applyInArrow(fill, schema).withColumnRenamed("pk_id", id_col)
 
 
 def _total_rows(totals: dict[tuple[int, str | None], int]) -> pa.RecordBatch:
