@@ -33,12 +33,14 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from distsky.llm.bulk_bpe import BulkBpe
-from distsky.llm.shared import CACHE_WORDS, as_bytes, in_portions
+from distsky.llm.shared import as_bytes, in_portions
 from distsky.sources.ship import ship
 
 WINDOW = 4096
 END_ID = 2
 SHARD_BYTES = 16_000_000
+#: words a worker keeps encoded (about 150 MB); more than elsewhere, for encoding is the dearest thing to do again
+ENCODED_WORDS = 600_000
 
 
 def tokenizer_path() -> str:
@@ -51,7 +53,7 @@ class WordIds:
     """Token ids of texts, each different word encoded once.  The vocabulary's rules drop white space and never
     join across it, so a text's ids are those of its words in turn.  The store is emptied when full."""
 
-    def __init__(self, path: str, limit: int = CACHE_WORDS):
+    def __init__(self, path: str, limit: int = ENCODED_WORDS):
         self.bpe, self.limit = BulkBpe(path), limit
         self._clear()
 
@@ -147,7 +149,7 @@ def pack(df: DataFrame, path: str | None = None, text: str = "text", id_col: str
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = _word_ids(path)
-        for part in in_portions(batches, "pk_text", 1_000_000):
+        for part in in_portions(batches, "pk_text"):
             ids, sizes = words.encode([t.split() if t else [] for t in as_bytes(part.column("pk_text"))])
             raw, ends = ids.astype(kind).tobytes(), (np.cumsum(sizes) * kind.itemsize).tolist()
             column = pa.array([raw[a:b] for a, b in zip([0, *ends], ends, strict=False)], pa.binary())
