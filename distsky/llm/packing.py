@@ -24,6 +24,7 @@ from __future__ import annotations
 
 import zlib
 from collections.abc import Iterator
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
@@ -59,31 +60,51 @@ class WordIds:
 
     def _clear(self) -> None:
         self.at: dict[bytes, int] = {}
-        self.begin, self.size, self.ids = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint32)
+        self.begin, self.size, self.ids = np.zeros(1024, np.int64), np.zeros(1024, np.int64), np.zeros(4096, np.uint32)
+        self.used = 0  # of ``ids``; the words use len(self.at) of the others
+
+    def _store(self, new: list[bytes]) -> None:
+        ids, sizes = self.bpe.encode([w.decode("utf-8", "replace") for w in new])
+        base, words, used = len(self.at), len(self.at) + len(new), self.used + len(ids)
+        self.begin, self.size, self.ids = _room(self.begin, words), _room(self.size, words), _room(self.ids, used)
+        self.begin[base:words], self.size[base:words] = self.used + np.cumsum(sizes) - sizes, sizes
+        self.ids[self.used : used] = ids
+        self.at.update(zip(new, range(base, words), strict=True))
+        self.used = used
 
     def _index(self, words: list[bytes]) -> np.ndarray:
-        new = list({w for w in words if w not in self.at})
-        if new:
-            if self.at and len(self.at) + len(new) > self.limit:
+        """Places of different words."""
+        index = np.fromiter(map(self.at.get, words, repeat(-1)), np.int64, len(words))
+        missing = np.flatnonzero(index < 0)
+        if len(missing):
+            if self.at and len(self.at) + len(missing) > self.limit:
                 self._clear()
-                new = list(set(words))
-            ids, sizes = self.bpe.encode([w.decode("utf-8", "replace") for w in new])
-            base, ends = len(self.ids), np.cumsum(sizes)
-            self.at.update(zip(new, range(len(self.begin), len(self.begin) + len(new)), strict=True))
-            self.begin, self.size = np.concatenate([self.begin, base + ends - sizes]), np.concatenate([self.size, sizes])
-            self.ids = np.concatenate([self.ids, ids])
-        return np.fromiter(map(self.at.__getitem__, words), np.int64, len(words))
-
-    def encode(self, split: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray]:
-        """(all ids in turn, number of ids of each text)."""
-        index = self._index([w for ws in split for w in ws])
+                missing, index = np.arange(len(words)), np.zeros(len(words), np.int64)
+            base = len(self.at)
+            self._store([words[i] for i in missing.tolist()])
+            index[missing] = base + np.arange(len(missing))
+        return index
+
+    def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """(all ids in turn, number of ids of each text) of a string column."""
+        lists = pc.ascii_split_whitespace(texts.fill_null(""))
+        words, rows = lists.flatten(), pc.list_parent_indices(lists)
+        full = pc.greater(pc.binary_length(words), 0)  # white space at an end leaves an empty word
+        coded, rows = words.filter(full).dictionary_encode(), rows.filter(full).to_numpy()
+        index = self._index(as_bytes(coded.dictionary))[coded.indices.to_numpy()]
         sizes = self.size[index]
-        ends = np.cumsum(sizes)
-        total = int(ends[-1]) if len(ends) else 0
-        take = np.repeat(self.begin[index] - (ends - sizes), sizes) + np.arange(total)
-        edges = np.cumsum([0, *map(len, split)])
-        marks = np.concatenate([[0], ends])
-        return self.ids[take], marks[edges[1:]] - marks[edges[:-1]]
+        take = np.repeat(self.begin[index] - (np.cumsum(sizes) - sizes), sizes)
+        take += np.arange(len(take))
+        return self.ids[take], np.bincount(rows, sizes, len(texts)).astype(np.int64)
+
+
+def _room(array: np.ndarray, least: int) -> np.ndarray:
+    """The array, or a longer one that begins with it."""
+    if least <= len(array):
+        return array
+    grown = np.empty(max(least, len(array) * 3 // 2), array.dtype)
+    grown[: len(array)] = array
+    return grown
 
 
 _IDS: dict[str, WordIds] = {}
@@ -149,8 +170,8 @@ def pack(df: DataFrame, path: str | None = None, text: str = "text", id_col: str
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = _word_ids(path)
-        for part in in_portions(batches, "pk_text"):
-            ids, sizes = words.encode([t.split() if t else [] for t in as_bytes(part.column("pk_text"))])
+        for part in in_portions(batches, "pk_text", 6_000_000):
+            ids, sizes = words.encode(part.column("pk_text"))
             raw, ends = ids.astype(kind).tobytes(), (np.cumsum(sizes) * kind.itemsize).tolist()
             column = pa.array([raw[a:b] for a, b in zip([0, *ends], ends, strict=False)], pa.binary())
             yield pa.RecordBatch.from_arrays([part.column("pk_id"), part.column("pk_source"), part.column("shard"), column], names=encoded_schema.names)
