@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from distsky.llm.shared import as_bytes, in_portions, words_column
+from distsky.llm.shared import as_bytes, held, in_portions, words_column
 from distsky.llm.word_table import WordTable
 from distsky.sources.ship import ship
 
@@ -222,17 +222,16 @@ def train(df: DataFrame, labelled: F.Column, path: str, text: str = "text", lang
 
 
 _ASCII_LETTER = re.compile(rb"[A-Za-z]")
-_SCORERS: dict[tuple, tuple[WordTable, object]] = {}
 
 
 def _scorer(path: str, p: np.ndarray) -> WordTable:
     """One word table for each worker and model."""
-    key = (path, p.shape, p.tobytes()[:4096], float(p.sum()))
-    if key not in _SCORERS:
-        _SCORERS.clear()
+
+    def make() -> WordTable:
         pieces = Pieces(load_pieces(path))
-        _SCORERS[key] = (WordTable(lambda ws: word_scores(ws, pieces, p)), pieces)
-    return _SCORERS[key][0]
+        return WordTable(lambda ws: word_scores(ws, pieces, p))
+
+    return held(("language scores", path, p.shape, p.tobytes()[:4096], float(p.sum())), make)
 
 
 def has_letter(text: bytes) -> bool:

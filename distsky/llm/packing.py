@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from distsky.llm.bulk_bpe import BulkBpe
-from distsky.llm.shared import as_bytes, in_portions
+from distsky.llm.shared import as_bytes, held, in_portions
 from distsky.sources.ship import ship
 
 WINDOW = 4096
@@ -107,15 +107,6 @@ def _room(array: np.ndarray, least: int) -> np.ndarray:
     return grown
 
 
-_IDS: dict[str, WordIds] = {}
-
-
-def _word_ids(path: str) -> WordIds:
-    if path not in _IDS:
-        _IDS[path] = WordIds(path)
-    return _IDS[path]
-
-
 def schedule(lengths: list[int], sources: list[int], shares: list[float], credits: list[float], window: int = WINDOW) -> list[tuple[int, int, int, int, int]]:
     """Deficit round-robin over queues.  Documents in queue order with lengths and source numbers; gives
     pieces (document, start, length, sequence, offset); sequences are full windows, then powers of two."""
@@ -169,8 +160,8 @@ def pack(df: DataFrame, path: str | None = None, text: str = "text", id_col: str
     encoded_schema = T.StructType([T.StructField("pk_id", df.schema[id_col].dataType), T.StructField("pk_source", T.StringType()), T.StructField("shard", T.LongType()), T.StructField("pk_ids", T.BinaryType())])
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        words = _word_ids(path)
-        for part in in_portions(batches, "pk_text", 6_000_000):
+        words = held(("word ids", path), lambda: WordIds(path))
+        for part in in_portions(batches, "pk_text", 4_000_000):
             ids, sizes = words.encode(part.column("pk_text"))
             raw, ends = ids.astype(kind).tobytes(), (np.cumsum(sizes) * kind.itemsize).tolist()
             column = pa.array([raw[a:b] for a, b in zip([0, *ends], ends, strict=False)], pa.binary())

@@ -10,7 +10,8 @@ from __future__ import annotations
 import atexit
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from typing import TypeVar
 
 import numpy as np
 import pyarrow as pa
@@ -19,6 +20,8 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+T = TypeVar("T")
+
 #: Java regular expressions of one separator run and of one word.
 SPACE_RUN = r"[\x20\x09-\x0D]+"
 WORD = r"[^\x20\x09-\x0D]+"
@@ -93,12 +96,27 @@ class WordHashes(dict):
         return np.fromiter(map(self.__getitem__, words), np.uint64, len(words))
 
 
-_HASHES = WordHashes()
+_HELD: dict[tuple, object] = {}
+
+
+def held(key: tuple, make: Callable[[], T]) -> T:
+    """What this worker keeps from one batch to the next.  Only the latest key's is kept, so that the operators
+    of a chain, which share their workers, do not add up in memory."""
+    if key not in _HELD:
+        release()
+        _HELD[key] = make()
+    return _HELD[key]
+
+
+def release() -> None:
+    """Frees what the worker keeps; operators that keep nothing begin with it."""
+    _HELD.clear()
+    pa.default_memory_pool().release_unused()
 
 
 def word_hashes(words: list[bytes]) -> np.ndarray:
     """XXH64 of each word, through this worker's cache."""
-    return _HASHES.of(words)
+    return held(("word hashes",), WordHashes).of(words)
 
 
 def as_bytes(column: pa.Array) -> list[bytes | None]:

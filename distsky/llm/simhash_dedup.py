@@ -37,7 +37,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from distsky.llm.shared import as_bytes, in_portions, written
+from distsky.llm.shared import as_bytes, in_portions, release, written
 from distsky.sources.ship import ship
 
 SHINGLE = 4
@@ -69,6 +69,7 @@ def fingerprint(words: list[bytes], shingle: int = SHINGLE) -> int:
 
 def _prints(shingle: int, schema: pa.Schema):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        release()
         for part in in_portions(batches, "sh_text"):
             prints = [fingerprint(t.lower().split(), shingle) if t else 0 for t in as_bytes(part.column("sh_text"))]
             yield pa.RecordBatch.from_arrays([part.column("sh_id"), pa.array(np.array(prints, np.uint64).view(np.int64))], schema=schema)

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from distsky.llm.shared import as_bytes, in_portions
+from distsky.llm.shared import as_bytes, held, in_portions
 from distsky.llm.word_table import WordTable
 from distsky.sources.ship import ship
 
@@ -101,14 +101,9 @@ class LongestMatch:
         return total + self.rest[node]
 
 
-_TABLES: dict[str, WordTable] = {}
-
-
 def _table(path: str) -> WordTable:
-    if path not in _TABLES:
-        automaton = LongestMatch(load_pieces(path))
-        _TABLES[path] = WordTable(lambda ws: np.fromiter((automaton.count(b" " + w) for w in ws), np.int64, len(ws)))
-    return _TABLES[path]
+    automaton = LongestMatch(load_pieces(path))
+    return WordTable(lambda ws: np.fromiter((automaton.count(b" " + w) for w in ws), np.int64, len(ws)))
 
 
 def count_tokens(df: DataFrame, path: str | None = None, text: str = "text") -> DataFrame:
@@ -123,7 +118,7 @@ def count_tokens(df: DataFrame, path: str | None = None, text: str = "text") ->
     arrow = to_arrow_schema(schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = _table(path)
+        table = held(("token counts", path), lambda: _table(path))
         for part in in_portions(batches, text):
             split = [t.split() if t else [] for t in as_bytes(part.column(len(kept)))]
             sizes = np.fromiter(map(len, split), np.int64, len(split))
