@@ -92,6 +92,8 @@ _PART_SITES = [(300, 400), (420, 380), (360, 520)]
 _query("dsky_part_dups", _skyline("pts_part", _PART_SITES))(lambda spark, d: _plain(index_search.search(io.points(spark, d, "pts_part"), _PART_SITES)))
 _FIRST_LINES = f"(SELECT * FROM {io.view_sql('pts_lineitem')} WHERE l_linenumber = 1)"
 _query("dsky_lineitem_first", sql.skyline_sql(_FIRST_LINES, Q["q_lineitem_4"], "x, y"))(lambda spark, d: index_search.search(io.points(spark, d, "pts_lineitem").where("l_linenumber = 1"), Q["q_lineitem_4"]).select("x", "y"))
+# all of the table, beyond what the SQL finishes on
+_query("dsky_lineitem_all")(lambda spark, d: index_search.search(io.points(spark, d, "pts_lineitem"), Q["q_lineitem_4"]).select("x", "y"))
 _L1 = _skyline("pts_orders", Q["q_orders_4"], metric="l1")
 _query("dsky_l1_orders", _L1)(lambda spark, d: _plain(index_search.search(io.points(spark, d, "pts_orders"), Q["q_orders_4"], metric="l1")))
 
@@ -165,6 +167,7 @@ _SUM = " + ".join(f"sqrt((x - {s[0]}) * (x - {s[0]}) + (y - {s[1]}) * (y - {s[1]
 _query("aggregate_nn_topk", f"SELECT id, x, y FROM {io.view_sql('pts_orders')} ORDER BY {_SUM}, id LIMIT 5")(lambda spark, d: _plain(seeds.aggregate_nn(io.points(spark, d, "pts_orders"), HULL, "sum", 5)))
 _MIXED = {"discount": "max", "tax": "min"}
 _query("mixed_lineitem", sql.skyline_sql(_FIRST_LINES, Q["q_lineitem_4"], "x, y, discount, tax", _MIXED))(lambda spark, d: mixed.search(io.points(spark, d, "pts_lineitem").where("l_linenumber = 1"), Q["q_lineitem_4"], _MIXED).select("x", "y", "discount", "tax"))
+_query("mixed_lineitem_all")(lambda spark, d: mixed.search(io.points(spark, d, "pts_lineitem"), Q["q_lineitem_4"], _MIXED).select("x", "y", "discount", "tax"))
 _query("mixed_customer", _skyline("pts_customer", Q["q_orders_4"], columns="id, x, y, c_nationkey", attrs={"c_nationkey": "min"}))(lambda spark, d: mixed.search(io.points(spark, d, "pts_customer"), Q["q_orders_4"], {"c_nationkey": "min"}).select("id", "x", "y", "c_nationkey"))
 
 _OLD, _TO = dict(enumerate(Q["q_orders_4"])), (5250, 5150)

@@ -181,3 +181,19 @@ def test_sql_function(spark):
     found = spark.sql("SELECT * FROM distance_skyline(TABLE(pts) WITH SINGLE PARTITION, '[[10, 10], [30, 12], [20, 30]]')")
     sites = [(10, 10), (30, 12), (20, 30)]
     assert ids(found) == truth(points, sites) == ids(spark.sql(sql.skyline_sql("pts", sites)))
+
+
+def test_all_of_lineitem(spark, tmp_path):
+    from distsky.plans import catalogue
+
+    rng = random.Random(6)
+    rows = [(i, 1 + i % 7, float(rng.randint(20, 32)), rng.randint(32_000, 41_000) + 0.5, rng.randint(0, 10) / 100, rng.randint(0, 8) / 100) for i in range(400)]
+    spark.createDataFrame(rows, "l_orderkey long, l_linenumber int, l_quantity double, l_extendedprice double, l_discount double, l_tax double").write.parquet(str(tmp_path / "lineitem.parquet"))
+    points = [(i, int(q * 200), int(p / 10), -round(100 * a), round(100 * t)) for i, _, q, p, a, t in rows]
+    sites = workloads.SITES["q_lineitem_4"]
+    for name, plain in (("dsky_lineitem_all", True), ("mixed_lineitem_all", False)):
+        want = truth([p[:3] for p in points] if plain else points, sites)
+        assert any(rows[i][1] > 1 for i in want)
+        found = catalogue.QUERIES[name](spark, str(tmp_path)).collect()
+        assert sorted(map(tuple, found)) == sorted(points[i][1:3] if plain else (*points[i][1:3], -points[i][3], points[i][4]) for i in want)
+        assert name not in catalogue.ORACLES
