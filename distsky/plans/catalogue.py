@@ -211,13 +211,13 @@ _query("sites_asof", f"SELECT user_id AS qid, arg_max(x, ts_id) AS x, arg_max(y,
 
 @_query("moving_events_final")
 def _events_final(spark: SparkSession, d: str) -> DataFrame:
-    """Five users' reports of half a day as batches through the streaming consumer; the answer at the end."""
+    """All reports of five users, a batch for each day of the table, through the streaming consumer; the answer at the end."""
     reports = io.points(spark, d, "pts_events")
     group = [r.user_id for r in reports.select("user_id").distinct().orderBy("user_id").limit(5).collect()]
-    some = moving.reports_between(reports, "2024-01-10 00:00:00", "2024-01-10 12:00:00")
-    upkeep = stream.Upkeep(io.points(spark, d, "pts_orders"), group)
-    upkeep(moving.reports_between(reports, "2024-01-01 00:00:00", "2024-01-10 00:00:00"), 0)
-    upkeep(some, 1)
+    own = reports.where(F.col("user_id").isin(group)).persist()
+    upkeep = stream.Upkeep(io.points(spark, d, "pts_orders").persist(), group)
+    for batch_id, row in enumerate(own.select(F.to_date("ts").alias("day")).where("day is not null").distinct().orderBy("day").collect()):
+        upkeep(own.where(F.to_date("ts") == F.lit(row.day)), batch_id)
     return _plain(upkeep.state.result)
 
 

@@ -10,7 +10,7 @@ from distsky.functions import geometry, visible
 from distsky.functions.hull import convex_hull, reduce_sites, sweep_hull
 from distsky.operators import baselines, cell_search, cells, general, index_search, merge, mixed, moving, seeds
 from distsky.plans import trace, workloads
-from distsky.sources import tiles
+from distsky.sources import io, tiles
 
 
 def truth(points, sites, attrs=()):
@@ -197,3 +197,17 @@ def test_all_of_lineitem(spark, tmp_path):
         found = catalogue.QUERIES[name](spark, str(tmp_path)).collect()
         assert sorted(map(tuple, found)) == sorted(points[i][1:3] if plain else (*points[i][1:3], -points[i][3], points[i][4]) for i in want)
         assert name not in catalogue.ORACLES
+
+
+def test_moves_to_the_end_of_the_table(spark, tmp_path):
+    from distsky.plans import catalogue
+
+    rng = random.Random(9)
+    events = [(i, f"2024-01-{1 + i // 4:02d} {6 * (i % 4):02d}:00:00", rng.randint(1, 7), float(rng.randint(100, 400)), f'{{"k": {rng.randint(10, 90)}}}') for i in range(48)]
+    orders = [(i, f"{rng.randint(1996, 2000)}-06-01 00:00:00", float(rng.randint(100_000, 500_000)), "p") for i in range(150)]
+    spark.createDataFrame(events, "event_id long, t string, user_id long, value double, props string").selectExpr("event_id", "to_timestamp(t) as ts", "user_id", "value", "props", "'view' as event_type").write.parquet(str(tmp_path / "events.parquet"))
+    spark.createDataFrame(orders, "o_orderkey long, t string, o_totalprice double, o_orderpriority string").withColumn("o_orderdate", F.to_timestamp("t")).write.parquet(str(tmp_path / "orders.parquet"))
+    reports = sorted(io.points(spark, str(tmp_path), "pts_events").collect(), key=lambda r: (r.ts, r.id))
+    last = {r.user_id: (r.x, r.y) for r in reports if r.user_id in sorted({r.user_id for r in reports})[:5]}
+    points = [(r.id, r.x, r.y) for r in io.points(spark, str(tmp_path), "pts_orders").collect()]
+    assert ids(catalogue.QUERIES["moving_events_final"](spark, str(tmp_path))) == truth(points, list(last.values()))
