@@ -28,10 +28,14 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group stays: the one with the smallest id (of equal rows, one)."""
-    found = simhash_dedup.near_duplicates(docs.select("doc_id", "text"))
-    stay = found.where(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
-    return docs.join(stay, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns)
+    """One row of each group stays, whatever its id: the smallest by id (nulls last), then by a digest of the row.  Of
+    rows equal in every column, one."""
+    digests = [F.coalesce(F.sha2(F.col(c).cast("string").cast("binary"), 256), F.lit("-")) for c in docs.columns]
+    keyed = docs.withColumn("nd_row", F.sha2(F.concat_ws(",", *digests), 256))
+    who = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "nd_row")
+    found = simhash_dedup.near_duplicates(keyed.select(who.alias("nd_who"), "text"), id_col="nd_who")
+    stay = found.where("nd_who.nd_row = component_id.nd_row").select("nd_who.nd_row").distinct()
+    return keyed.join(stay, "nd_row", "left_semi").dropDuplicates(["nd_row"]).select(*docs.columns)
 
 
 def remove_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

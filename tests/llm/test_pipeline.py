@@ -33,3 +33,15 @@ def test_stages(spark):
     for _, stage in corpus_pipeline.STAGES:
         empty = written(stage(spark, empty, ""), "none")
         assert empty.count() == 0
+
+
+def test_near_duplicates_of_any_id(spark):
+    rng = random.Random(11)
+    texts = [" ".join(f"w{rng.randint(0, 5000)}" for _ in range(60)) for _ in range(12)]
+    rows = [(None, x, "en", "a", len(x)) for x in texts[:4]] + [(7, x, "en", "a", len(x)) for x in texts[4:8]] + [(i, x, "en", "b", len(x)) for i, x in enumerate(texts[8:], 20)]
+    copies = [(None, texts[0], "en", "b", 0), (None, texts[9], "en", "b", 0), (3, texts[5], "en", "b", 0), (7, texts[11], "en", "b", 0), rows[1], rows[6], (None, None, None, None, None), (None, None, None, None, None)]
+    docs = spark.createDataFrame([*rows, *copies], SCHEMA).repartition(3)
+    kept = corpus_pipeline.drop_near_duplicates(spark, docs, "").collect()
+    assert sorted(r.text or "" for r in kept) == sorted([*texts, ""])
+    by_text = {r.text: r.doc_id for r in kept}
+    assert [by_text[x] for x in texts] == [None, None, None, None, 7, 3, 7, 7, 20, 21, 22, 7]
