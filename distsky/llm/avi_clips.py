@@ -350,14 +350,14 @@ _FEATURES = T.StructType([
 
 
 def features_of(data: bytes) -> tuple[bytes, str]:
-    """(the payload as read back from the stored file, its clips and mean levels as text)."""
+    """(the payload as read back from the stored file, the times of all its clips and mean levels as text)."""
     found = read_avi(data)
     frames = [decode_frame(f) for f in found["frames"]]
     samples = np.concatenate([f.ravel() for f in frames])[: found["payload"]]
     ms = 1000 / found["rate"]
     runs = shots(frames)
-    clips_ = ",".join(f"{round(a * ms)}-{round((a + n) * ms)}" for a, n in runs[:8])
-    return samples.tobytes(), f"frames={len(frames)};clips={len(runs)};first={clips_};mean={int(samples.sum(dtype=np.int64)) * 100 // max(1, len(samples))}"
+    clips_ = ",".join(f"{round(a * ms)}-{round((a + n) * ms)}" for a, n in runs)
+    return samples.tobytes(), f"frames={len(frames)};clips={len(runs)};times={clips_};mean={int(samples.sum(dtype=np.int64)) * 100 // max(1, len(samples))}"
 
 
 def stored_features(df: DataFrame, text: str = "text") -> DataFrame:

@@ -255,6 +255,17 @@ def test_avi_round_trip(spark, docs):
     assert {r.id: bool(r.problem) for r in avi_clips.clips(broken).collect()}[3]
 
 
+def test_feature_has_all_clips():
+    payload = b"".join(bytes([10 if k % 2 else 120]) * 2048 * 12 for k in range(12))
+    media = avi_clips.write_avi(payload)
+    back, feature = avi_clips.features_of(media)
+    found = avi_clips.read_avi(media)
+    runs = avi_clips.shots([avi_clips.decode_frame(f) for f in found["frames"]])
+    times = dict(x.split("=") for x in feature.split(";"))["times"].split(",")
+    assert back == payload and len(runs) > 8
+    assert times == [f"{round(a * 1000 / found['rate'])}-{round((a + n) * 1000 / found['rate'])}" for a, n in runs]
+
+
 def test_quality_base(docs, empty):
     rows = quality.apply_rules(docs).collect()
     want = []
