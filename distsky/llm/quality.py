@@ -4,9 +4,10 @@ Signals of a text are integers or ratios of integers.  For each language and sou
 every signal is built: counts in logarithmic buckets (relative error ``SKETCH_ERROR``; zero has a bucket
 of its own).  Such sketches merge by adding counts, so one small aggregation with map-side combine
 builds them, and a group with fewer than ``MIN_GROUP`` documents uses the merged sketch of its language, or of
-all documents if that is small too.  Fixed cutoffs are replaced by fences: a document fails a signal
-that lies beyond ``FENCE`` interquartile ranges outside the quartiles of its group.  The thresholds (one
-row for each language and source) are joined back to the documents.
+all documents if that is small too.  Only documents that pass the base rule enter the sketches.  A document
+fails a signal that lies further outside the quartiles of its group than ``FENCE`` interquartile ranges and
+than the signal's constant ``SLACK``; where the spread is small or zero, the constant decides.  The thresholds
+(one row for each language and source) are joined back to the documents.
 
 Fences are deliberately far out, so documents that look like their group stay.
 
