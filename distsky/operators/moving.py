@@ -69,9 +69,9 @@ def _overlap(old: list[Point], new: list[Point], moved: Point, to: Point) -> boo
     return {old[k - 1], old[(k + 1) % len(old)]} == {new[m - 1], new[(m + 1) % len(new)]}
 
 
-def update(state: State, moves: dict[int, Point], points: DataFrame, rule: str = "chain", base: str = "index", attrs: dict[str, str] | None = None, log: dict | None = None) -> State:
+def update(state: State, moves: dict[int, Point], points: DataFrame, rule: str = "chain", attrs: dict[str, str] | None = None, log: dict | None = None) -> State:
     """The state after the sites of ``moves`` have moved.  ``rule="pattern"`` recomputes on pattern f, ``"chain"`` patches any
-    change between hulls with area.  ``base`` "index" or "cell" say where affected points come from (same rows)."""
+    change between hulls with area.  Affected points come from a scan of ``points`` with the box as a filter."""
     sites = state.sites | moves
     old, new = state.hull, convex_hull(list(sites.values()))
     single = next(iter(moves.items())) if len(moves) == 1 else None
