@@ -37,6 +37,8 @@ def op3_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
         F.when(is_revisit, F.col("original.payload_digest")).otherwise(F.col("main.payload_digest")).alias("payload_digest"),
         F.col("main.record_type").alias("record_type"),
         F.when(is_revisit, F.col("original.capture_key").cast("long")).alias("refers_to"),
+        F.col("request.record_id").alias("request_id"),
+        F.expr("try_cast(regexp_extract(cast(metadata.payload as string), 'payloadBytes: ([0-9]+)', 1) as bigint)").alias("metadata_bytes"),
     )
 
 
