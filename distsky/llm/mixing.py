@@ -10,11 +10,17 @@ A source's rate (target over words) is met by whole repetitions of all its docum
 some of them.  Which ones: documents are ordered by a seeded hash and taken from the front until the
 fraction is reached, so a source misses its target by less than one document.  The order is never
 sorted as a whole: words are summed by hash bucket, the bucket in which the fraction ends is found, and
-only documents of that one bucket are ranked.
+only documents of that one bucket are ranked.  The number of buckets grows with the number of rows, so that
+a bucket stays small.
+
+Words are counted once: rows, their size and their place in the order are written to the shared folder, and
+everything else reads that.  Targets come back by a broadcast (one row for each source) as long as there
+are at most ``BROADCAST_SOURCES`` sources, else by a join salted by the order.
 
 Edge cases: null text has size 0; null is a source of its own and sorts last; a source without words
-gets target 0; rows that tie in the hash order (equal ids) are taken or left together; other columns
-pass through, clashing ones are replaced; an empty table gives an empty result.
+gets target 0; rows with equal (or null) ids are ordered by a hash of the text, rows equal in both by their place
+in the written table, so no two rows tie and a source's target is met whatever the ids are; other columns
+pass through under any name, those named like a result are replaced; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -22,13 +28,16 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from distsky.llm.shared import WORD
+from distsky.llm.shared import WORD, written
 
 SHARE = 1.5
 MAX_EPOCHS = 2
 CYCLE = (5, 2, 1)
 SEED = 42
-_BUCKET_HEX = 3
+#: sources up to which their targets are broadcast (some 100 bytes each)
+BROADCAST_SOURCES = 100_000
+#: rows of a source that one bucket of the order should hold, and salts of the join beyond the broadcast
+BUCKET_ROWS, SALTS = 20_000, 32
 
 
 def cyclic_weights(sources: DataFrame, cycle: tuple[int, ...] = CYCLE) -> DataFrame:
@@ -52,37 +61,61 @@ def water_filling(sources: DataFrame, share: float = SHARE, max_epochs: float =
     return steps.withColumn("target", F.when(F.col("level").isNull(), cap).otherwise(F.least(cap, F.col("level") * F.col("weight")))).drop("ratio", "mix_total", "mix_rank", "level_here", "level")
 
 
-def mix(df: DataFrame, text: str = "text", id_col: str = "doc_id", source: str = "source", weights: DataFrame | None = None, share: float = SHARE, max_epochs: float = MAX_EPOCHS, seed: int = SEED) -> DataFrame:
-    """``df`` with size, source_size, target (of the source) and copies (how often the mix takes the row).
+def bucket_digits(rows: int) -> int:
+    """Hex digits of the order that name a bucket: three at least, more as rows grow (eight at most)."""
+    digits = 3
+    while digits < 8 and rows >> 4 * digits > BUCKET_ROWS:
+        digits += 1
+    return digits
+
+
+def mix(df: DataFrame, text: str = "text", id_col: str = "doc_id", source: str = "source", weights: DataFrame | None = None, share: float = SHARE, max_epochs: float = MAX_EPOCHS, seed: int = SEED, keep_text: bool = True) -> DataFrame:
+    """``df`` (without ``text``, if ``keep_text`` is false) with size, source_size, target (of the source) and copies
+    (how often the mix takes the row).
 
     ``weights``: (source, weight); by default :func:`cyclic_weights`."""
     made = ["size", "source_size", "target", "copies"]
-    kept = [c for c in df.columns if c not in made]
-    docs = df.select(*kept, F.coalesce(F.regexp_count(F.col(text), F.lit(WORD)), F.lit(0)).cast("long").alias("size"), F.md5(F.concat_ws(":", F.lit(str(seed)), F.col(id_col).cast("string"))).alias("mx_order"))
-    docs = docs.withColumn("mx_bucket", F.substring("mx_order", 1, _BUCKET_HEX))
-    sized = docs.select(F.col(source).alias("source"), "size", "mx_bucket", "mx_order")
+    kept = [c for c in df.columns if c not in made and (keep_text or c != text)]
+    # columns of the caller travel under numbers, so that none of them can clash
+    size = F.coalesce(F.regexp_count(df[text], F.lit(WORD)), F.lit(0)).cast("long")
+    order = F.concat(F.md5(F.concat_ws(":", F.lit(str(seed)), df[id_col].cast("string"))), F.lower(F.lpad(F.hex(F.xxhash64(df[text])), 16, "0")))
+    rows = df.select(*[df[c].alias(f"mx_c{i}") for i, c in enumerate(kept)], df[source].alias("source"), size.alias("size"), order.alias("mx_key"), F.monotonically_increasing_id().alias("mx_row"))
+    docs = written(rows, "mix")
+    place = F.struct("mx_key", "mx_row")
+    digits = bucket_digits(docs.count())
+    docs = docs.withColumn("mx_bucket", F.substring("mx_key", 1, digits))
+    sized = docs.select("source", "size", "mx_bucket", place.alias("mx_order"))
     buckets = sized.groupBy("source", "mx_bucket").agg(F.sum("size").alias("words"))
     sources = buckets.groupBy("source").agg(F.sum("words").alias("size"))
     weighed = cyclic_weights(sources) if weights is None else sources.join(weights.select(F.col("source").alias("mx_named"), F.col("weight").cast("double").alias("weight")), F.expr("source <=> mx_named"), "left").drop("mx_named").fillna(0.0, ["weight"])
     targets = water_filling(weighed, share, max_epochs)
     rate = F.col("target") / F.nullif(F.col("source_size"), F.lit(0))
     targets = targets.select("source", F.col("size").alias("source_size"), "target").withColumn("whole", F.coalesce(F.floor(rate), F.lit(0)).cast("long"))
-    targets = targets.withColumn("extra", F.col("target") - F.col("whole") * F.col("source_size"))
+    targets = written(targets.withColumn("extra", F.col("target") - F.col("whole") * F.col("source_size")), "mix-targets")
+    few = targets.count() <= BROADCAST_SOURCES
+
+    def small(table: DataFrame) -> DataFrame:
+        return F.broadcast(table) if few else table
+
     # the bucket of each source in which the extra words end, and the words before it
-    up_to = Window.partitionBy("source").orderBy("mx_bucket")  # at most 4,096 rows for each source
-    ends = buckets.withColumn("through", F.sum("words").over(up_to)).select(F.col("source").alias("b_source"), "mx_bucket", "words", "through").join(targets, F.expr("source <=> b_source"))
+    up_to = Window.partitionBy("source").orderBy("mx_bucket")  # as many rows for each source as there are buckets
+    ends = buckets.withColumn("through", F.sum("words").over(up_to)).select(F.col("source").alias("b_source"), "mx_bucket", "words", "through").join(small(targets), F.expr("source <=> b_source"))
     edge = ends.where(F.col("through") > F.col("extra")).groupBy("source", "source_size", "target", "whole", "extra").agg(F.min(F.struct("mx_bucket", (F.col("through") - F.col("words")).alias("before"))).alias("e"))
     edge = targets.join(edge.select(F.col("source").alias("e_source"), F.col("e.mx_bucket").alias("edge"), F.col("e.before").alias("before")), F.expr("source <=> e_source"), "left").drop("e_source")
-    # inside that bucket: rows in hash order until half of a row would be above
+    # inside that bucket: rows in order until half of a row would be above
     inside = edge.where("edge is not null").select(F.col("source").alias("i_source"), F.col("edge"), F.col("before"), F.col("extra"))
-    some = sized.join(inside, F.expr("source <=> i_source and mx_bucket = edge")).groupBy("i_source", "mx_order", "before", "extra").agg(F.sum("size").alias("words"))
+    some = sized.join(small(inside), F.expr("source <=> i_source and mx_bucket = edge")).select("i_source", "mx_order", "before", "extra", F.col("size").alias("words"))
     ranked = some.withColumn("through", F.col("before") + F.sum("words").over(Window.partitionBy("i_source").orderBy("mx_order")))
     cut = ranked.where(F.col("through") - F.col("words") / 2 <= F.col("extra")).groupBy("i_source").agg(F.max("mx_order").alias("last"))
-    edge = edge.join(cut, F.expr("source <=> i_source"), "left").select(F.col("source").alias("t_source"), "source_size", "target", "whole", "edge", "last")
-    extra = F.when(F.col("edge").isNull() | (F.col("mx_bucket") < F.col("edge")), 1).when((F.col("mx_bucket") == F.col("edge")) & (F.col("mx_order") <= F.col("last")), 1).otherwise(0)
-    joined = docs.join(edge, docs[source].eqNullSafe(F.col("t_source")))
+    edge = edge.join(cut, F.expr("source <=> i_source"), "left").select(F.col("source").alias("mx_source"), "source_size", "target", "whole", "edge", "last")
+    if few:
+        joined = docs.join(F.broadcast(edge), F.expr("source <=> mx_source"))
+    else:
+        salted = edge.withColumn("mx_salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        joined = docs.withColumn("mx_own", F.pmod(F.xxhash64("mx_row"), F.lit(SALTS)).cast("int")).join(salted, F.expr("source <=> mx_source and mx_own = mx_salt"))
+    extra = F.when(F.col("edge").isNull() | (F.col("mx_bucket") < F.col("edge")), 1).when((F.col("mx_bucket") == F.col("edge")) & (place <= F.col("last")), 1).otherwise(0)
     copies = F.least(F.col("whole") + F.when(F.col("target") >= F.col("whole") * F.col("source_size") + F.lit(1e-9), extra).otherwise(0), F.lit(int(max_epochs)))
-    return joined.select(*[docs[c] for c in kept], "size", "source_size", "target", copies.cast("long").alias("copies"))
+    return joined.select(*[F.col(f"mx_c{i}").alias(c) for i, c in enumerate(kept)], "size", "source_size", "target", copies.cast("long").alias("copies"))
 
 
 ORACLE = r"""

@@ -43,7 +43,7 @@ def op3_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = mixing.mix(documents(spark, sf_dir).select("doc_id", "text", "source"))
+    found = mixing.mix(documents(spark, sf_dir).select("doc_id", "text", "source"), keep_text=False)
     return found.select("doc_id", "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"))
 
 
