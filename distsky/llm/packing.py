@@ -1,23 +1,25 @@
 """Mixture-controlled packing: deficit round-robin over source queues.
 
-Every document becomes token ids plus one end id.  Documents are dealt to shards by a hash of their
-id; a shard holds about ``shard_bytes`` of text whatever the size of the input.  Inside a shard each
-source has a queue.  Window after window is filled: each source is credited its target share of the
-window, the source with the largest credit sends its next document, and what it was sent in excess
-or in lack (its deficit) is carried into the next windows.  A document that is cut at a window's end
-continues at the start of the next one.
+Every document becomes token ids plus one end id.  Documents are dealt to shards by a hash of id and text; a
+shard holds about ``shard_bytes`` of text whatever the size of the input.  Inside a shard each source
+has a queue.  Window after window is filled: each source is credited its target share of the window and
+sends as many tokens of its queue as it is owed, cutting documents where the credit ends; a source that is owed
+fewer than ``LEAST_PIECE`` tokens waits, and what it was sent in excess or in lack (its deficit) is
+carried into the next windows.  So every window has the target proportions as long as the queues last;
+a queue that runs dry leaves its part to the others.
 
 Deficits also cross shards without making these wait for each other: token totals per shard and source
-are counted first (one small row each), and a shard starts with the credit its predecessors leave
-behind: share x their tokens - what they send of the source.
+are counted first (one small row each), prefix sums over shards (in two levels) give what each source is owed when a
+shard begins (share x the tokens before - what it sent), and the shard pays that back evenly over all its windows.
 
 Targets: weights by source, or by default each source's share of all tokens, so every window looks like
-the corpus.  All documents are packed once; when a queue runs dry the others fill up.  A shard's last
-tokens go into sequences of powers of two, which need no padding.
+the corpus.  All documents are packed once.  A shard's last tokens go into sequences of powers of two, which need
+no padding.
 
-Edge cases: null text has only the end id; null is a source of its own; equal rows are packed each;
-rows with one id and different texts are ordered by their token ids; very long documents span many windows (a shard
-grows by that document); an empty table gives an empty result.
+Edge cases: null text has only the end id; null is a source of its own; equal rows are packed each; null or
+repeated ids are spread by their texts, rows with one id are ordered by their token ids; very long documents span many
+windows (a shard grows by that document); other columns of the input are ignored, whatever their names; an empty table
+gives an empty result.
 """
 
 from __future__ import annotations
@@ -40,6 +42,10 @@ from distsky.sources.ship import ship
 WINDOW = 4096
 END_ID = 2
 SHARD_BYTES = 16_000_000
+#: tokens that a source is owed at least before it is served; keeps pieces from becoming tiny
+LEAST_PIECE = 32
+#: shards in one block of the two-level prefix sums
+BLOCK_SHARDS = 1024
 #: words a worker keeps encoded (about 150 MB); more than elsewhere, for encoding is the dearest thing to do again
 ENCODED_WORDS = 600_000
 
@@ -107,37 +113,45 @@ def _room(array: np.ndarray, least: int) -> np.ndarray:
     return grown
 
 
-def schedule(lengths: list[int], sources: list[int], shares: list[float], credits: list[float], window: int = WINDOW) -> list[tuple[int, int, int, int, int]]:
+def schedule(lengths: list[int], sources: list[int], shares: list[float], credits: list[float], window: int = WINDOW, least: int = LEAST_PIECE) -> list[tuple[int, int, int, int, int]]:
     """Deficit round-robin over queues.  Documents in queue order with lengths and source numbers; gives
-    pieces (document, start, length, sequence, offset); sequences are full windows, then powers of two."""
+    pieces (document, start, length, sequence, offset); sequences are full windows, then powers of two.
+
+    ``credits``: tokens that a source is owed (or was sent too many) when this shard begins, paid back over all of it."""
     queues: dict[int, list[int]] = {}
     for d in range(len(lengths) - 1, -1, -1):
         queues.setdefault(sources[d], []).append(d)
-    credit = {s: credits[s] for s in queues}
-    left, pieces = sum(lengths), []
-    sequence = offset = 0
-    room = min(window, 1 << left.bit_length() - 1) if left else 0
-    current, start = -1, 0
-    for s in credit:
-        credit[s] += shares[s] * room
+    stock = {s: sum(lengths[d] for d in q) for s, q in queues.items()}
+    left, pieces, sequence = sum(lengths), [], 0
+    rate = {s: max(0.0, shares[s] + credits[s] / left) for s in queues}
+    owed, start = dict.fromkeys(queues, 0.0), dict.fromkeys(queues, 0)
     while left:
-        if current < 0:
-            source = max(credit, key=lambda s: (credit[s], -s))
-            current, start = queues[source].pop(), 0
-        take = min(lengths[current] - start, room - offset)
-        if take:
-            pieces.append((current, start, take, sequence, offset))
-        start, offset, left = start + take, offset + take, left - take
-        credit[source] -= take
-        if start == lengths[current]:
-            current = -1
-            if not queues[source]:
-                del queues[source], credit[source]
-        if offset == room and left:
-            sequence, offset = sequence + 1, 0
-            room = min(window, 1 << left.bit_length() - 1)
-            for s in credit:
-                credit[s] += shares[s] * room
+        room = min(window, 1 << left.bit_length() - 1)
+        whole = sum(rate[s] for s in stock)
+        for s in stock:
+            owed[s] += room * (rate[s] / whole if whole > 0 else stock[s] / left)
+        take, free = {}, room
+        for s in sorted(stock, key=lambda s: (-owed[s], s)):
+            take[s] = min(int(owed[s]), stock[s], free) if owed[s] >= least else 0
+            free -= take[s]
+        while free:  # fractions, sources below a least piece and dry queues: whoever is owed most goes first
+            s = max((s for s in stock if stock[s] > take[s]), key=lambda s: (owed[s] - take[s], -s))
+            more = min(least, free, stock[s] - take[s])
+            take[s], free = take[s] + more, free - more
+        offset = 0
+        for s, n in take.items():
+            owed[s] -= n
+            stock[s] -= n
+            while n:
+                d, at = queues[s][-1], start[s]
+                some = min(n, lengths[d] - at)
+                pieces.append((d, at, some, sequence, offset))
+                offset, n, start[s] = offset + some, n - some, at + some
+                if start[s] == lengths[d]:
+                    queues[s].pop()
+                    start[s] = 0
+        stock = {s: n for s, n in stock.items() if n}
+        left, sequence = left - room, sequence + 1
     return pieces
 
 
@@ -150,9 +164,10 @@ def pack(df: DataFrame, path: str | None = None, text: str = "text", id_col: str
     doc_tokens, sequence_id, offset."""
     ship(df.sparkSession)
     path = path or tokenizer_path()
-    total = df.agg(F.coalesce(F.sum(F.octet_length(F.col(text)) + 16), F.lit(0))).first()[0]
+    total = df.agg(F.coalesce(F.sum(F.coalesce(F.octet_length(df[text]), F.lit(0)) + 16), F.lit(0))).first()[0]
     shards = max(1, -(-int(total) // shard_bytes))
-    base = df.select(F.col(id_col).alias("pk_id"), F.col(source).cast("string").alias("pk_source"), F.col(text).alias("pk_text"), F.pmod(F.xxhash64(F.col(id_col), F.lit(11)), F.lit(shards)).alias("shard"))
+    named = F.coalesce(F.concat(F.lit("="), df[source].cast("string")), F.lit(""))  # never null: null differs from every name
+    base = df.select(df[id_col].alias("pk_id"), named.alias("pk_source"), df[text].alias("pk_text"), F.pmod(F.xxhash64(df[id_col], df[text], F.lit(11)), F.lit(shards)).alias("shard"))
 
     # texts are encoded once; the ids travel in 16 bits (32 for large vocabularies) and one exchange serves both the
     # token totals and the packing
@@ -184,16 +199,15 @@ def pack(df: DataFrame, path: str | None = None, text: str = "text", id_col: str
     if weights is None:
         share = totals.groupBy("pk_source").agg(F.sum("tokens").alias("weight"))
     else:
-        given = F.coalesce(*[F.when(F.col("pk_source").eqNullSafe(F.lit(s)), F.lit(float(w))) for s, w in weights.items()], F.lit(0.0)) if weights else F.lit(1.0)
+        given = F.coalesce(*[F.when(F.col("pk_source") == ("" if s is None else f"={s}"), F.lit(float(w))) for s, w in weights.items()], F.lit(0.0)) if weights else F.lit(1.0)
         share = totals.select("pk_source").distinct().withColumn("weight", given)
-    share = share.crossJoin(F.broadcast(share.agg(F.sum("weight").alias("all")))).select("pk_source", (F.col("weight") / F.col("all")).alias("share"))  # one row
-    earlier = Window.orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)  # one row for each shard
-    before = totals.groupBy("shard").agg(F.sum("tokens").alias("own")).select("shard", F.coalesce(F.sum("own").over(earlier), F.lit(0)).alias("before"))
-    sent = Window.partitionBy("pk_source").orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)
+    everything = F.sum("weight").over(Window.partitionBy(F.lit(0)))  # one row for each source
+    share = share.select("pk_source", F.when(everything > 0, F.col("weight") / everything).otherwise(F.lit(0.0)).alias("share"))
+    before = _before(totals.groupBy("shard").agg(F.sum("tokens").alias("tokens")), [], "before").select("shard", "before")
     credits = (
-        totals.withColumn("sent", F.coalesce(F.sum("tokens").over(sent), F.lit(0)))
+        _before(totals, ["pk_source"], "sent")
         .join(before, "shard")
-        .join(share.withColumnRenamed("pk_source", "pk_named"), F.expr("pk_source <=> pk_named"))
+        .join(share, "pk_source")
         .select("shard", "pk_source", "share", (F.col("share") * F.col("before") - F.col("sent")).alias("credit"))
     )
     schema = T.StructType([T.StructField("pk_id", df.schema[id_col].dataType), *[T.StructField(c, T.LongType()) for c in _PIECES]])
@@ -203,7 +217,7 @@ def pack(df: DataFrame, path: str | None = None, text: str = "text", id_col: str
     arrow = to_arrow_schema(schema)
 
     def fill(key: tuple, docs: pa.Table, starts: pa.Table) -> pa.Table:
-        names = sorted(starts.column("pk_source").to_pylist(), key=lambda s: (s is not None, s or ""))
+        names = sorted(starts.column("pk_source").to_pylist())
         number = {s: i for i, s in enumerate(names)}
         known = {r["pk_source"]: r for r in starts.to_pylist()}
         docs = docs.combine_chunks()
@@ -226,5 +240,17 @@ def pack(df: DataFrame, path: str | None = None, text: str = "text", id_col: str
     return dealt.groupBy("shard").cogroup(credits.groupBy("shard")).applyInArrow(fill, schema).withColumnRenamed("pk_id", id_col)
 
 
+def _before(totals: DataFrame, by: list[str], name: str) -> DataFrame:
+    """``totals`` (shard, by..., tokens) with the sum of the tokens of earlier shards, in two levels: blocks of shards,
+    then the shards of a block, so that no task sees more than a block or one row for each block."""
+    rows = totals.withColumn("pk_block", F.floor(F.col("shard") / BLOCK_SHARDS))
+    keys = [F.col(c) for c in by] or [F.lit(0)]
+    earlier = lambda *part: Window.partitionBy(*part).rowsBetween(Window.unboundedPreceding, -1)
+    blocks = rows.groupBy(*by, "pk_block").agg(F.sum("tokens").alias("pk_own"))
+    blocks = blocks.select(*by, "pk_block", F.coalesce(F.sum("pk_own").over(earlier(*keys).orderBy("pk_block")), F.lit(0)).alias("pk_base"))
+    inner = F.coalesce(F.sum("tokens").over(earlier(*keys, F.col("pk_block")).orderBy("shard")), F.lit(0))
+    return rows.withColumn("pk_inner", inner).join(blocks, [*by, "pk_block"]).withColumn(name, F.col("pk_base") + F.col("pk_inner")).drop("pk_block", "pk_base", "pk_inner")
+
+
 def _total_rows(totals: dict[tuple[int, str | None], int]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array([k[0] for k in totals], pa.int64()), pa.array([k[1] for k in totals], pa.string()), pa.array(totals.values(), pa.int64())], names=_TOTALS.names)
