@@ -1,6 +1,7 @@
 """Each training-data operator against brute force, and on nulls, blanks, repeated rows, clashing columns and empty tables."""
 
 import collections
+import gzip
 import hashlib
 import random
 import re
@@ -182,13 +183,17 @@ def test_longest_match(spark, docs):
     assert sorted(r.n_tokens for r in rows) == sorted(count(r[1]) for r in corpus())
 
 
-def test_warc_round_trip(spark, tmp_path):
+@pytest.mark.parametrize("form", ["none", "gzip"])
+def test_warc_round_trip(spark, tmp_path, form):
     big = "é" * 600
     tricky = "a\r\n\r\nWARC/1.1\r\nWARC-Type: x\r\n\r\n" + "b" * 20
     rows = [(1, "http://a.example/x", big), (2, None, big), (3, "http://b.example/WARC/1.1", "short"), (4, "http://b.example/2", "short"), (5, "http://c.example", tricky), (6, "u", "ends WARC/1.1"), (7, "u", ""), (8, "u", None), (9, "http://a b.example", big), (9, "http://a b.example", big)]
     df = spark.createDataFrame(rows, "id long, url string, payload string")
-    warc.write_archive(df, str(tmp_path / "w"), compression="none")
-    found = warc.assemble(warc.read_records(spark, str(tmp_path / "w"))).collect()
+    warc.write_archive(df, str(tmp_path / "w"), compression=form)
+    found = warc.assemble(warc.read_records(spark, str(tmp_path / "w"), members=form == "gzip")).collect()
+    if form == "gzip":  # any reader of gzip sees the same records
+        raw = b"".join(gzip.decompress(f.read_bytes()) for f in (tmp_path / "w").glob("part-*") if f.stat().st_size)
+        assert raw.count(b"WARC-Type: response") + raw.count(b"WARC-Type: revisit") == len(rows) and b"WARC-Type: warcinfo" in raw
     assert sorted(int(r.capture_key) for r in found) == sorted(r[0] for r in rows)
     for r in found:
         payload = next(p for i, _, p in rows if i == int(r.capture_key)) or ""
@@ -202,6 +207,16 @@ def test_warc_round_trip(spark, tmp_path):
     assert warc.assemble(warc.read_records(spark, str(tmp_path / "e"))).count() == 0
 
 
+def test_warc_of_repeated_ids(spark, tmp_path):
+    a, b = "a" * 1500, "b" * 1500
+    rows = [(5, "u", a, 1), (5, "u", b, 2), (9, "u", a, 3), (None, "u", a, 4), *[(10 + i, "u", "c" * 1200, i) for i in range(200)]]
+    warc.write_archive(spark.createDataFrame(rows, "id long, url string, payload string, key int"), str(tmp_path / "w"))
+    found = warc.assemble(warc.read_records(spark, str(tmp_path / "w"))).collect()
+    kinds = collections.Counter((r.capture_key, r.main.record_type, (r.original.payload_digest if r.main.record_type == "revisit" else r.main.payload_digest) == hashlib.sha1(a.encode()).hexdigest()) for r in found)
+    assert len(found) == len(rows) and kinds["5", "revisit", True] == 1 and kinds["5", "response", False] == 1 and kinds["9", "response", True] == 1 and kinds["", "response", True] == 1
+    assert {r.original.capture_key for r in found if r.capture_key.startswith("1") and r.main.record_type == "revisit"} == {"209"}
+
+
 def test_mixing(docs, empty):
     rows = mixing.mix(docs).collect()
     assert len(rows) == len(corpus())
@@ -229,6 +244,21 @@ def test_mixing(docs, empty):
     assert mixing.mix(empty).count() == 0
 
 
+def test_mixing_of_ties_and_clashing_names(spark):
+    rows = [(None, "w " * 100, "a" if i < 10 else "b", i, "x", "y", "z") for i in range(60)] + [(7, "v " * 100, "b", i, "x", "y", "z") for i in range(20)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string, last int, whole string, edge string, t_source string")
+    found = mixing.mix(df, seed=5).collect()
+    assert sorted((r.source, r.last, r.whole) for r in found) == sorted((r[2], r[3], r[4]) for r in rows)
+    taken, target = collections.Counter(), {}
+    for r in found:
+        taken[r.source] += r["size"] * r.copies
+        target[r.source] = r.target
+    assert all(abs(taken[s] - target[s]) <= 100 for s in target)
+    named = spark.createDataFrame([("a", 1.0), ("b", 3.0)], "source string, weight double")
+    assert {r.source: r.target for r in mixing.mix(df, weights=named, share=0.5, keep_text=False).collect()} == {"a": pytest.approx(1000), "b": pytest.approx(3000)}
+    assert mixing.bucket_digits(10**11) > mixing.bucket_digits(10**6) == 3
+
+
 def test_avi_round_trip(spark, docs):
     rng = np.random.default_rng(3)
     for n in (64, 640, 64 * 32, 64 * 33, 64 * 200):
@@ -311,6 +341,14 @@ def test_packing(docs, empty):
     assert packing.pack(empty).count() == 0
 
 
+def distances(pieces, shares):
+    """Total-variation distance of each full window from the target; ``pieces``: (window, source, tokens)."""
+    windows = collections.defaultdict(lambda: [0] * len(shares))
+    for q, s, n in pieces:
+        windows[q][s] += n
+    return [sum(abs(a / 4096 - b) for a, b in zip(w, shares)) / 2 for w in windows.values() if sum(w) == 4096]
+
+
 def test_schedule_keeps_the_proportions():
     lengths, sources = [50] * 400, [0] * 200 + [1] * 200
     served, seen = 0, 0
@@ -318,6 +356,31 @@ def test_schedule_keeps_the_proportions():
         if q < 20:
             served, seen = served + n * (sources[d] == 0), seen + n
     assert abs(served / seen - 0.75) < 0.02
+    rng = random.Random(3)
+    lengths = [min(30_000, int(rng.lognormvariate(5, 1.5)) + 1) for _ in range(4000)]
+    sources = [0 if rng.random() < 0.33 else rng.randint(1, 9) for _ in lengths]
+    shares = [sum(n for n, s in zip(lengths, sources) if s == k) / sum(lengths) for k in range(10)]
+    pieces = packing.schedule(lengths, sources, shares, [0.0] * 10)
+    assert max(distances([(q, sources[d], n) for d, _, n, q, _ in pieces], shares)) < 0.02
+    owed = packing.schedule(lengths, sources, shares, [20_000.0, -20_000.0, *[0.0] * 8])
+    early = [(sources[d], n) for d, _, n, q, _ in owed if q < 50]
+    assert sum(n for s, n in early if s == 0) / sum(n for _, n in early) > shares[0] + 10_000 / sum(lengths)
+
+
+def test_windows_keep_the_proportions_across_shards(spark):
+    rng = random.Random(8)
+    rows = [(None if i % 7 == 0 else i % 500, " ".join(rng.choices("abcdefgh", k=min(3000, int(rng.lognormvariate(4, 1.2)) + 1))), "s0" if rng.random() < 0.35 else f"s{rng.randint(1, 4)}", "x", "y") for i in range(12_000)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string, start string, pk_id string")
+    total = collections.Counter()
+    for r in rows:
+        total[r[2]] += len(r[1].split()) + 1
+    names = sorted(total)
+    shares = [total[s] / sum(total.values()) for s in names]
+    marked = df.withColumn("doc_id", F.struct("doc_id", "source"))  # the id carries the source through
+    found = packing.pack(marked, shard_bytes=1_000_000).collect()  # some 4,000 documents a shard, as in production
+    assert len({r.sequence_id >> 32 for r in found}) > 1 and sum(r.length for r in found) == sum(total.values())
+    far = distances([(r.sequence_id, names.index(r.doc_id.source), r.length) for r in found], shares)
+    assert sum(far) / len(far) < 0.05
 
 
 def test_html(spark):
