@@ -2,7 +2,8 @@
 
 Each language has a probability for every piece of one fixed public vocabulary.  The likelihood of a
 word (with a word-start mark) is the sum, over *all* ways to cut it into pieces, of the product of
-their probabilities; the forward algorithm sums them in one pass.  Pieces never cross white space,
+their probabilities; the forward algorithm sums them in one pass, in logarithms where words are long, so that no
+length loses its evidence.  All pieces of the vocabulary take part, whatever their length.  Pieces never cross white space,
 so a text's log likelihood is the sum over its words, whole texts are scored, and a worker computes
 each different word once.  Bytes without a piece have a small fixed probability of their own, so any
 text can be segmented.
@@ -13,8 +14,9 @@ smallest hash of the id) and the ``words_per_language`` most frequent words of t
 are parameters.  Everything else covers all rows.
 
 Edge cases: null text, or text without a letter, is ``und`` with score 0; null labels are not learned
-from; with no label at all everything is ``und``; ids may be null or repeated (rows stay rows); an
-empty table gives an empty result; ties go to the language that sorts first.
+from; with no label at all everything is ``und``; ids may be null or repeated (rows stay rows, and rows of one id are
+learned from together); an empty table gives an empty result; ties go to the language that sorts first; words of any
+length count, in training too; other columns pass through, those named like a result are replaced.
 """
 
 from __future__ import annotations
@@ -35,10 +37,11 @@ from distsky.sources.ship import ship
 DOCS_PER_LANGUAGE = 400
 WORDS_PER_LANGUAGE = 20_000
 ROUNDS = 4
-LONGEST_PIECE = 16
 _SMOOTH = 0.02
 _BYTE = 1e-7
-_LONG = 96
+#: the least probability of a piece; with it no product over a word of at most _LONG bytes leaves the range of a double
+_LEAST = 1e-8
+_LONG = 33
 _BASE = np.uint64(0x100000001B3)
 _SPREAD = np.uint64(0x9E3779B97F4A7C15)
 
@@ -49,13 +52,13 @@ def vocabulary_path() -> str:
     return _tokenizer_assets.path("piece_bpe_32k.model")
 
 
-def load_pieces(path: str, longest: int = LONGEST_PIECE) -> list[bytes]:
+def load_pieces(path: str) -> list[bytes]:
     """The ordinary pieces of a sentencepiece model as bytes; the word-start mark becomes one blank."""
     import sentencepiece
 
     model = sentencepiece.SentencePieceProcessor(model_file=path)
     found = (model.id_to_piece(i).replace("▁", " ").encode() for i in range(model.get_piece_size()) if not (model.is_control(i) or model.is_unknown(i) or model.is_byte(i)))
-    return sorted({p for p in found if p and len(p) <= longest and p.strip()} | {p for p in (b" ",)})
+    return sorted({p for p in found if p and p.strip()} | {p for p in (b" ",)})
 
 
 class Pieces:
@@ -140,25 +143,53 @@ def backward(lattice: list[np.ndarray], p: np.ndarray) -> np.ndarray:
     return beta
 
 
-def _long_word(word: bytes, pieces: Pieces, p: np.ndarray) -> np.ndarray:
-    """log likelihoods of one long word: the same recursion with a scaled window of the last prefixes."""
-    recent, scale = [np.ones(p.shape[1])], np.zeros(p.shape[1])
-    for end in range(1, len(word) + 1):
-        total = np.zeros(p.shape[1])
-        for size in range(1, min(len(recent), pieces.longest) + 1):
-            i = pieces.number.get(word[end - size : end], pieces.count + 1 if size == 1 else 0)
-            if i:
-                total = total + recent[-size] * p[i]
-        recent = [*recent[-pieces.longest + 1 :], total]
-        if end % 8 == 0:
-            top = np.maximum(total, 1e-300)
-            recent, scale = [r / top for r in recent], scale + np.log(top)
-    return np.log(np.maximum(recent[-1], 1e-300)) + scale
+def arcs(word: bytes, pieces: Pieces, block: int = 1 << 16) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """All pieces in one word as (start, end, number), sorted by start, a block of starts at a time."""
+    for a in range(0, len(word), block):
+        some = word[a : a + block + pieces.longest - 1]
+        own = min(block, len(word) - a)
+        starts, ends, numbers = [], [], []
+        for size, found in enumerate(pieces.lattice([some]), 1):
+            at = np.flatnonzero(found[0, :own])
+            starts.append(at + a)
+            ends.append(at + a + size)
+            numbers.append(found[0, at])
+        start, end, number = (np.concatenate(x) for x in (starts, ends, numbers))
+        order = np.argsort(start, kind="stable")
+        yield start[order], end[order], number[order]
+
+
+def _long_forward(word: bytes, pieces: Pieces, log_p: np.ndarray) -> np.ndarray:
+    """log alpha ((L+1) x languages): the same recursion in logarithms, for a word of any length."""
+    alpha = np.full((len(word) + 1, log_p.shape[1]), -np.inf)
+    alpha[0] = 0
+    for start, end, number in arcs(word, pieces):
+        cuts = np.concatenate([[0], np.flatnonzero(np.diff(start)) + 1, [len(start)]]).tolist()
+        step = log_p[number]
+        for a, b in zip(cuts, cuts[1:], strict=False):
+            to = end[a:b]  # different ends, as the sizes differ
+            alpha[to] = np.logaddexp(alpha[to], alpha[start[a]] + step[a:b])
+    return alpha
+
+
+def _long_counts(word: bytes, pieces: Pieces, log_p: np.ndarray, weight: float, expected: np.ndarray) -> None:
+    """Adds the expected counts of the pieces of one word (one language) to ``expected``."""
+    alpha = _long_forward(word, pieces, log_p)[:, 0]
+    beta = np.full(len(word) + 1, -np.inf)
+    beta[-1] = 0
+    for start, end, number in reversed(list(arcs(word, pieces))):
+        step = log_p[number, 0]
+        cuts = np.concatenate([[0], np.flatnonzero(np.diff(start)) + 1, [len(start)]]).tolist()
+        for a, b in reversed(list(zip(cuts, cuts[1:], strict=False))):
+            beta[start[a]] = np.logaddexp.reduce(step[a:b] + beta[end[a:b]])
+        part = np.exp(alpha[start] + step + beta[end] - alpha[-1]) * weight
+        expected[:, 0] += np.bincount(number, part, len(expected))
 
 
 def word_scores(words: list[bytes], pieces: Pieces, p: np.ndarray) -> np.ndarray:
     """log likelihood of each word in each language."""
     out = np.zeros((len(words), p.shape[1]))
+    log_p = np.log(np.maximum(p, 1e-300))
     by_length: dict[int, list[int]] = {}
     for i, w in enumerate(words):
         by_length.setdefault(len(w) + 1, []).append(i)
@@ -166,9 +197,9 @@ def word_scores(words: list[bytes], pieces: Pieces, p: np.ndarray) -> np.ndarray
         for a in range(0, len(rows), 4096):
             some = rows[a : a + 4096]
             if length > _LONG:
-                out[some] = [_long_word(b" " + words[i], pieces, p) for i in some]
+                out[some] = [_long_forward(b" " + words[i], pieces, log_p)[-1] for i in some]
             else:
-                out[some] = np.log(np.maximum(forward(pieces.lattice(_marked([words[i] for i in some])), p)[:, -1], 1e-300))
+                out[some] = np.log(forward(pieces.lattice(_marked([words[i] for i in some])), p)[:, -1])
     return out
 
 
@@ -178,6 +209,7 @@ def fit(counts: dict[str, dict[bytes, int]], pieces: Pieces, rounds: int = ROUND
     p = np.zeros((pieces.count + 2, len(langs)))
     for k, lang in enumerate(langs):
         groups: dict[int, tuple[list[bytes], list[int]]] = {}
+        long = [(b" " + w, c) for w, c in counts[lang].items() if len(w) >= _LONG]
         for w, c in counts[lang].items():
             if 0 < len(w) < _LONG:
                 ws, cs = groups.setdefault(len(w), ([], []))
@@ -188,19 +220,25 @@ def fit(counts: dict[str, dict[bytes, int]], pieces: Pieces, rounds: int = ROUND
         for lattice, c in ready:  # the start: how often each piece occurs at all
             for found in lattice:
                 own[:, 0] += np.bincount(found.ravel(), np.repeat(c, found.shape[1]), len(own))
+        for w, c in long:
+            for _, _, number in arcs(w, pieces):
+                own[:, 0] += np.bincount(number, minlength=len(own)) * c
         for step in range(rounds + 1):
             own[0] = own[-1] = 0
-            own = (own + _SMOOTH) / (own.sum() + _SMOOTH * pieces.count)
+            own = np.maximum((own + _SMOOTH) / (own.sum() + _SMOOTH * pieces.count), _LEAST)
             own[0], own[-1] = 0, _BYTE
             if step == rounds:
                 break
             expected = np.zeros_like(own)
             for lattice, c in ready:
                 a, b = forward(lattice, own)[..., 0], backward(lattice, own)[..., 0]
-                weight = c / np.maximum(a[:, -1], 1e-300)
+                weight = c / a[:, -1]
                 for size, found in enumerate(lattice, 1):
                     part = a[:, : a.shape[1] - size] * own[found, 0] * b[:, size:] * weight[:, None]
                     expected[:, 0] += np.bincount(found.ravel(), part.ravel(), len(own))
+            log_own = np.log(np.maximum(own, 1e-300))
+            for w, c in long:
+                _long_counts(w, pieces, log_own, c, expected)
             own = expected
         p[:, k] = own[:, 0]
     return langs, p
@@ -208,13 +246,16 @@ def fit(counts: dict[str, dict[bytes, int]], pieces: Pieces, rounds: int = ROUND
 
 def train(df: DataFrame, labelled: F.Column, path: str, text: str = "text", lang: str = "lang", id_col: str = "doc_id", docs_per_language: int = DOCS_PER_LANGUAGE, words_per_language: int = WORDS_PER_LANGUAGE, rounds: int = ROUNDS) -> tuple[list[str], np.ndarray]:
     """Fit on rows where ``labelled`` holds and the label is not null.  The choice of rows moves no text."""
-    known = df.where(labelled & F.col(lang).isNotNull() & F.col(text).isNotNull())
-    first = Window.partitionBy("l").orderBy("h", "i")
-    chosen = known.select(F.col(lang).alias("l"), F.xxhash64(id_col).alias("h"), F.col(id_col).alias("i")).withColumn("n", F.row_number().over(first)).where(F.col("n") <= docs_per_language).select("i").distinct()
-    sample = known.join(F.broadcast(chosen), F.col(id_col) == F.col("i"), "left_semi")  # at most docs_per_language ids for each language
-    words = sample.select(F.col(lang).alias("l"), F.explode(words_column(F.col(text))).alias("w")).groupBy("l", "w").count()
-    top = Window.partitionBy("l").orderBy(F.desc("count"), "w")
-    rows = words.withColumn("n", F.row_number().over(top)).where(F.col("n") <= words_per_language).select("l", F.col("w").cast("binary").alias("w"), "count").toArrow()
+    known = df.select(df[text].alias("li_text"), df[lang].alias("li_lang"), F.xxhash64(df[id_col]).alias("li_hash"), labelled.alias("li_known"))
+    known = known.where(F.col("li_known") & F.col("li_lang").isNotNull() & F.col("li_text").isNotNull())
+    # the smallest hashes of each language, in two steps: of each language and salt, then of the language
+    salted = known.select("li_lang", "li_hash").distinct().withColumn("li_salt", F.pmod(F.col("li_hash"), F.lit(64)))
+    some = salted.withColumn("li_n", F.row_number().over(Window.partitionBy("li_lang", "li_salt").orderBy("li_hash"))).where(F.col("li_n") <= docs_per_language)
+    chosen = some.withColumn("li_n", F.row_number().over(Window.partitionBy("li_lang").orderBy("li_hash"))).where(F.col("li_n") <= docs_per_language).select("li_lang", "li_hash")
+    sample = known.join(F.broadcast(chosen), ["li_lang", "li_hash"], "left_semi")  # at most docs_per_language hashes for each language
+    words = sample.select("li_lang", F.explode(words_column(F.col("li_text"))).alias("li_w")).groupBy("li_lang", "li_w").count()
+    top = Window.partitionBy("li_lang").orderBy(F.desc("count"), "li_w")  # the words of at most docs_per_language ids
+    rows = words.withColumn("li_n", F.row_number().over(top)).where(F.col("li_n") <= words_per_language).select("li_lang", F.col("li_w").cast("binary").alias("li_w"), "count").toArrow()
     counts: dict[str, dict[bytes, int]] = {}
     for lang_, w, c in zip(*(rows.column(i).to_pylist() for i in range(3)), strict=True):
         counts.setdefault(lang_, {})[w] = c

@@ -133,7 +133,34 @@ def test_language_forward_equals_enumeration():
 
     for w in (b"a", b"abc", b"abcz", b"zz"):
         assert np.allclose(language_id.word_scores([w], pieces, p)[0], [np.log(total(b" " + w, k)) for k in (0, 1)])
-    assert np.allclose(language_id._long_word(b" " + b"abc" * 40, pieces, p), np.log(language_id.forward(pieces.lattice([b" " + b"abc" * 40]), p)[0, -1]))
+    for w in (b" " + b"abc" * 40, b" " + b"zabbca" * 9):
+        assert np.allclose(language_id._long_forward(w, pieces, np.log(np.maximum(p, 1e-300)))[-1], np.log(language_id.forward(pieces.lattice([w]), p)[0, -1]))
+    blocks = [np.concatenate(x) for x in zip(*language_id.arcs(b"abcab" * 9, pieces, 7))]
+    assert all((a == b).all() for a, b in zip(blocks, next(language_id.arcs(b"abcab" * 9, pieces))))
+
+
+def test_language_long_words_count():
+    path = language_id.vocabulary_path()
+    real = language_id.load_pieces(path)
+    assert max(map(len, real)) > 16
+    pieces = language_id.Pieces(real)
+    counts = {"a": {b"abcd" * 20: 5, b"ab": 1}, "b": {b"wxyz" * 20: 5, b"wx": 1}}
+    langs, p = language_id.fit(counts, pieces)
+    assert langs == ["a", "b"] and (p[1:] >= 1e-8).all()
+    table = language_id.WordTable(lambda ws: language_id.word_scores(ws, pieces, p))
+    assert language_id.classify([b"abcd" * 30, b"wxyz" * 500, b"abcd" * 11], langs, table)[0] == ["a", "b", "a"]
+    scores = language_id.word_scores(["አማርኛ".encode() * 6, b"x" * 3000], pieces, p)
+    assert np.isfinite(scores).all() and (scores < -700).any() and scores[1, 0] != scores[1, 1]
+    one = {"a": {b"abcabdab" * 5: 3}}  # the counts of a long word are those of the plain pass
+    log_p = np.log(np.maximum(p[:, :1], 1e-300))
+    word = b" " + b"abcabdab" * 3
+    expected, plain = np.zeros((len(p), 1)), np.zeros(len(p))
+    language_id._long_counts(word, pieces, log_p, 1.0, expected)
+    lattice = pieces.lattice([word])
+    f, g = language_id.forward(lattice, p[:, :1])[0, :, 0], language_id.backward(lattice, p[:, :1])[0, :, 0]
+    for size, found in enumerate(lattice, 1):
+        plain += np.bincount(found[0], f[: len(f) - size] * p[found[0], 0] * g[size:] / f[-1], len(p))
+    assert np.allclose(expected[1:, 0], plain[1:]) and language_id.fit(one, pieces)[0] == ["a"]
 
 
 def test_language_accuracy(spark):
@@ -146,6 +173,10 @@ def test_language_accuracy(spark):
     found = {r.doc_id: r for r in language_id.predict(df, model, path).collect()}
     assert all(found[i].lang_pred == ("en" if i % 2 else "de") for i in range(80))
     assert found[100].lang_pred == found[101].lang_pred == "und" and found[101].score == 0 and found[102].lang_pred == "en"
+    clash = df.union(df.limit(5)).select("*", *[F.lit("x").alias(c) for c in ("i", "l", "h", "w", "n", "score")])
+    again = language_id.predict(clash, language_id.train(clash, F.lit(True), path), path).collect()
+    assert len(again) == 88 and all(isinstance(r.score, float) and r.i == "x" for r in again)
+    assert language_id.predict(df.limit(0), model, path).count() == 0 and language_id.train(df.limit(0), F.lit(True), path)[0] == []
     none = language_id.predict(df, language_id.train(df, F.lit(False), path), path)
     assert {r.lang_pred for r in none.collect()} == {"und"}
 
