@@ -15,14 +15,15 @@ Text: scripts, styles, templates, head, form controls and comments carry none.
 decoded, white space inside a block becomes one space, blocks are joined by one space in page order.
 
 Edge cases: null or empty html gives empty text; markup may be cut off anywhere; tags may be unclosed
-or nested up to any depth (the parser keeps its own stack); bytes that are no tag are text; equal rows give
-equal rows; other columns pass through; an empty table gives an empty result.
+or nested up to any depth, and end tags may come without a start (the parser's time is linear in the page); bytes that
+are no tag are text; equal rows give equal rows; other columns pass through, those named text or n_chars are replaced; an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
 import random
 import re
+from bisect import bisect_right
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 from functools import lru_cache
@@ -46,8 +47,9 @@ BLOCK = frozenset("address article aside blockquote body br caption center dd de
 _CLOSES_P = BLOCK - frozenset("br td th tr tbody thead tfoot caption html body".split())
 _SELF_CLOSING = {"li": ("li", ("ul", "ol", "menu", "dir")), "dt": ("dt dd", ("dl",)), "dd": ("dt dd", ("dl",)), "tr": ("tr td th", ("table", "tbody", "thead", "tfoot")), "td": ("td th", ("tr", "table")), "th": ("td th", ("tr", "table")), "tbody": ("tbody thead tfoot tr td th", ("table",)), "option": ("option", ("select",))}
 _TAG = re.compile(r"<(?:(/?)([a-zA-Z][^\s/>]*)((?>[^>\"']+|\"[^\"]*\"|'[^']*')*+)>|!--(?:.*?)(?:-->|\Z)|[!?/][^>]*(?:>|\Z)|(/?)([a-zA-Z][^\s/>]*)([^>]*)(?:>|\Z))", re.DOTALL)
-_NAMES = re.compile(r"(?:^|[\s\"'/])(class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>\"']+))", re.IGNORECASE)
-_HIDDEN = re.compile(r"(?:^|\s)hidden(?:\s|=|$)|display\s*:\s*none|aria-hidden\s*=\s*[\"']?true", re.IGNORECASE)
+_ATTRIBUTE = re.compile(r"([^\s=/>\"']+)(?:\s*=\s*(?:\"([^\"]*)\"?|'([^']*)'?|([^\s>\"']+)))?")
+_NOT_SHOWN = re.compile(r"(?:^|;)\s*display\s*:\s*none|(?:^|;)\s*visibility\s*:\s*hidden", re.IGNORECASE)
+_BARRIER = frozenset("td th table article body".split())
 _WHITE = re.compile(r"\s+")
 
 KINDS = ("article", "main", "section", "div", "p", "heading", "list", "item", "table", "cell", "quote", "inline", "link", "nav", "header", "footer", "aside", "form", "silent", "root", "other")
@@ -89,16 +91,49 @@ def _hints_of(names: str) -> tuple[bool, ...]:
     return tuple(bool(h.search(names)) for h in _HINTS)
 
 
+@lru_cache(2048)
+def _attributes(raw: str) -> tuple[str, bool]:
+    """(values of class, id and role; whether the element is hidden), told by the attributes' names."""
+    names, hidden = [], False
+    for name, a, b, c in _ATTRIBUTE.findall(raw):
+        name, value = name.lower(), a or b or c
+        if name in ("class", "id", "role"):
+            names.append(value)
+        elif name == "hidden" or (name == "aria-hidden" and value.lower() == "true") or (name == "style" and _NOT_SHOWN.search(value)):
+            hidden = True
+    return " ".join(names), hidden
+
+
 def parse(page: str) -> tuple[list[Node], list[tuple[int, str]]]:
     """(elements in page order, text events): an event is (element, text), or (-1, "") at the edge of a block."""
     nodes, events, stack = [Node("html", -1)], [], [0]
     at, end, find = 0, len(page), _TAG.search
+    # depths at which each tag, any block and any barrier is open: no end tag ever walks the stack
+    depths: dict[str, list[int]] = {}
+    blocks: list[int] = []
+    barriers: list[int] = []
+
+    def push(i: int) -> None:
+        tag = nodes[i].tag
+        depths.setdefault(tag, []).append(len(stack))
+        if tag in BLOCK:
+            blocks.append(len(stack))
+        if tag in _BARRIER:
+            barriers.append(len(stack))
+        stack.append(i)
 
     def close_to(depth: int) -> None:
-        for i in stack[depth:]:
-            if nodes[i].tag in BLOCK:
+        while len(stack) > depth:
+            tag = nodes[stack.pop()].tag
+            depths[tag].pop()
+            if tag in BLOCK:
+                blocks.pop()
                 events.append((-1, ""))
-        del stack[depth:]
+            if tag in _BARRIER:
+                barriers.pop()
+
+    def deepest(tags: tuple[str, ...]) -> int:
+        return max((depths[t][-1] for t in tags if depths.get(t)), default=0)
 
     def text(raw: str) -> None:
         if raw:
@@ -118,44 +153,31 @@ def parse(page: str) -> tuple[list[Node], list[tuple[int, str]]]:
             continue
         tag, closing, attributes = name.lower(), bool(m[1] or m[4]), m[3] or m[6] or ""
         if closing:
-            for depth in range(len(stack) - 1, 0, -1):
-                if nodes[stack[depth]].tag == tag:
-                    close_to(depth)
-                    break
-                if tag not in BLOCK and nodes[stack[depth]].tag in ("td", "th", "table", "article", "body"):
-                    break  # an inline end tag does not leave these
-            else:
+            if not depths.get(tag):
                 if tag == "p":
                     events.append((-1, ""))
+            elif tag in BLOCK or not barriers or barriers[-1] <= depths[tag][-1]:  # an inline end tag does not leave a barrier
+                close_to(depths[tag][-1])
             continue
-        if tag in _CLOSES_P:
-            for depth in range(len(stack) - 1, 0, -1):
-                inside = nodes[stack[depth]].tag
-                if inside == "p":
-                    close_to(depth)
-                    break
-                if inside in BLOCK:
-                    break
+        if tag in _CLOSES_P and blocks and nodes[stack[blocks[-1]]].tag == "p":
+            close_to(blocks[-1])
         if tag in _SELF_CLOSING:
             same, until = _SELF_CLOSING[tag]
-            same = same.split()
-            for depth in range(len(stack) - 1, 0, -1):
-                inside = nodes[stack[depth]].tag
-                if inside in until:
-                    break
-                if inside in same:
-                    close_to(depth)
-                    if tag not in ("tr", "tbody"):
-                        break
+            same, limit = tuple(same.split()), deepest(until)
+            if deepest(same) > limit:
+                if tag in ("tr", "tbody"):  # rows and cells that are open below the table
+                    close_to(min(depths[t][bisect_right(depths[t], limit)] for t in same if depths.get(t) and depths[t][-1] > limit))
+                else:
+                    close_to(deepest(same))
         if tag in BLOCK:
             events.append((-1, ""))
         if tag in ("br", "hr") or tag == "html":
             continue
-        names = " ".join((a or b or c) for _, a, b, c in _NAMES.findall(attributes)) if attributes else ""
-        nodes.append(Node(tag, stack[-1], names, bool(attributes) and bool(_HIDDEN.search(attributes))))
+        names, hidden = (_attributes if len(attributes) < 400 else _attributes.__wrapped__)(attributes) if attributes else ("", False)
+        nodes.append(Node(tag, stack[-1], names, hidden))
         if tag in VOID or attributes.endswith("/") and tag in ("path", "circle", "rect", "use"):
             continue
-        stack.append(len(nodes) - 1)
+        push(len(nodes) - 1)
         if tag in RAW:
             closer = re.compile(rf"</{tag}(?=[\s/>])[^>]*>?", re.IGNORECASE).search(page, at)
             body = page[at : closer.start()] if closer else page[at:]
@@ -362,6 +384,8 @@ def labelled_pages(count: int = TRAINING_PAGES, seed: int = 7) -> list[tuple[str
                     out.append(f"<pre>{good(3, 20)}</pre>")
             if rng.random() < 0.15:
                 out.insert(rng.randint(0, len(out)), wrapped(['div class="ad"', 'div class="advert"', 'aside class="promo"', 'div class="share-buttons"'], words(2, 20)))
+            for _ in range(rng.choice([0, 0, 0, 1, 1, 3])):  # what is never shown says nothing about the text around it
+                out.insert(rng.randint(0, len(out)), wrapped(["p hidden", 'div style="display:none"', 'p aria-hidden="true"', "script", "style", "noscript"], words(1, 12)))
             return "".join(out)
 
         semantic = rng.random() < 0.6

@@ -5,6 +5,7 @@ import gzip
 import hashlib
 import random
 import re
+import time
 import zlib
 
 import numpy as np
@@ -429,6 +430,77 @@ def test_html(spark):
     assert right / all_ > 0.9
 
 
+def test_html_hides_by_attribute_name_only():
+    texts = html_main.extract_batch(
+        [
+            "<article><p title='the hidden cost'>First one stays here, as it is shown.</p><p class='card hidden-xs'>Second one stays as well, for the class is a name.</p></article>",
+            "<article><p hidden>Gone is this text.</p><p>Only this is left of it all.</p><p style='color:red; display: none'>Gone too.</p><p aria-hidden='true'>And this.</p></article>",
+        ],
+        html_main.default_model(),
+    )
+    assert texts == ["First one stays here, as it is shown. Second one stays as well, for the class is a name.", "Only this is left of it all."]
+
+
+def test_html_of_any_depth_is_linear():
+    began = time.perf_counter()
+    for page in ("<div>" * 20_000 + "</i>" * 20_000, "<i>" + "<table><tr><td>" + "<div>" * 20_000 + "</i>" * 20_000, "<p>" * 20_000 + "</p>" * 40_000, "<table>" + "<tr><td>" * 20_000, "<li>" * 20_000 + "</ul>" * 20_000):
+        nodes, _ = html_main.parse(page)
+        assert len(nodes) > 19_000
+    assert time.perf_counter() - began < 20
+
+
+def other_layouts(seed):
+    """Pages built by hand after common site kinds, unlike the training generator: (html, content texts, other texts)."""
+    rng = random.Random(seed)
+    some = lambda n: " ".join("".join(rng.choices("aeioulnrst", k=rng.randint(2, 8))) for _ in range(n)).capitalize()
+    good, bad = [some(rng.randint(25, 60)) + "." for _ in range(6)], [some(rng.randint(3, 12)) for _ in range(12)]
+    yield (
+        f"<html><body class='home'><div id='top-nav'><a href=/a>{bad[0]}</a> | <a href=/b>{bad[1]}</a></div><div id='wrap'><div class='entry-content'><h1>{good[0]}</h1><p>{good[1]}</p><p>{good[2]} <a href=x>{good[3]}</a></p><ul><li>{good[4]}</li><li>{good[5]}</li></ul></div>"
+        f"<div class='sidebar'><h4>{bad[2]}</h4><ul><li><a href=1>{bad[3]}</a></li><li><a href=2>{bad[4]}</a></li></ul></div></div><div id='footer'><p>{bad[5]}</p></div></body></html>",
+        good, bad[:6],
+    )
+    yield (
+        f"<body><header><a href=/ class=logo>{bad[0]}</a><nav><ul><li><a href=1>{bad[1]}</a><li><a href=2>{bad[2]}</a></ul></nav></header><main><article><h1>{good[0]}</h1>" + "".join(f"<p>{g}</p>" for g in good[1:]) + f"</article></main>"
+        f"<section id='comments'><h2>{bad[3]}</h2><div class='comment'><p>{bad[4]} {bad[5]}</p></div><div class='comment'><p>{bad[6]}</p></div></section><footer><ul><li><a href=3>{bad[7]}</a></ul>&copy; {bad[8]}</footer></body>",
+        good, bad[:9],
+    )
+    yield (
+        f"<body><div class='cookie-banner'>{bad[0]} <button>Ok</button></div><table width=100%><tr><td class='menu'><a href=1>{bad[1]}</a><br><a href=2>{bad[2]}</a></td><td class='content'><h2>{good[0]}</h2>{good[1]}<br><br>{good[2]}<p>{good[3]}</p><blockquote>{good[4]}</blockquote><p>{good[5]}</td>"
+        f"<td class='ads'>{bad[3]}</td></tr></table><form action=/s><label>{bad[4]}</label><input name=q></form><div class='copyright'>{bad[5]}</div></body>",
+        good, bad[:6],
+    )
+    yield (
+        f"<body><nav class=breadcrumb><a href=/>{bad[0]}</a> / <a href=/x>{bad[1]}</a></nav><div role=main id=doc><h1>{good[0]}</h1><p>{good[1]}<div class='ad-slot'>{bad[2]}</div><p>{good[2]}</p><pre>{good[3]}</pre><h2>{good[4]}</h2><p>{good[5]}</p></div><aside class='related'><h3>{bad[3]}</h3><a href=y>{bad[4]}</a></aside></body>",
+        good, bad[:5],
+    )
+
+
+def test_html_on_other_layouts():
+    kept = lost = leaked = held_back = 0
+    for seed in range(12):
+        pages = list(other_layouts(seed))
+        for (_, good, bad), text in zip(pages, html_main.extract_batch([p for p, _, _ in pages], html_main.default_model()), strict=True):
+            have = collections.Counter(text.split())
+            for line in good:
+                found = line in text
+                kept, lost = kept + found, lost + (not found)
+            for line in bad:
+                found = line in text
+                leaked, held_back = leaked + found, held_back + (not found)
+            assert sum(have.values()) <= sum(len(x.split()) for x in (*good, *bad)) + 4
+    assert kept / (kept + lost) > 0.9 and leaked / (leaked + held_back) < 0.1, (kept, lost, leaked, held_back)
+
+
+def test_html_precision():
+    held = html_main.labelled_pages(80, seed=321)
+    texts, words_kept, words_right = html_main.extract_batch([p for p, _ in held], html_main.default_model()), 0, 0
+    for (_, truth), text in zip(held, texts):
+        known = collections.Counter(w for t in truth for w in t.split())
+        mine = collections.Counter(text.split())
+        words_kept, words_right = words_kept + sum(mine.values()), words_right + sum((mine & known).values())
+    assert words_right / words_kept > 0.93
+
+
 def test_sum_product_equals_enumeration():
     rng = np.random.default_rng(0)
     parent, depth = np.array([-1, 0, 0, 1, 1]), np.array([0, 1, 1, 2, 2])
