@@ -2,22 +2,26 @@
 
 Container: RIFF ``AVI `` with an ``hdrl`` list (main header, one video stream), a ``movi`` list with one ``00dc``
 chunk for each frame, and an ``idx1`` index.  The reader walks the chunks by their sizes, takes frame places from
-``idx1`` (or from the ``movi`` list if there is no index) and ignores unknown chunks.
+``idx1`` (or from the ``movi`` list, with or without ``rec `` lists, if there is no index) and ignores unknown chunks.
 
-Frames are baseline JPEG, grey, 8 x 8 blocks.  A stored sample is one block: only its DC coefficient is
+Frames of any baseline JPEG decode (:func:`decode_image`): Huffman tables of their own or, as motion-JPEG often leaves
+them out, the standard's; AC coefficients, grey or colour with any sampling, interleaved or separate scans, restart
+intervals.  Progressive and arithmetic coding are refused by name.
+
+Frames that :func:`write_avi` stores are grey, 8 x 8 blocks.  A stored sample is one block: only its DC coefficient is
 set and the quantiser is 8, so a decoder shows the sample's value, exactly, in all 64 pixels.  The
 Huffman table gives category ``c`` a code of ``15 - c`` bits; with ``c`` extra bits and a one-bit end of
 block every block takes 16 bits, whatever its value.  So frames are lossless, code and decode are table
-lookups over arrays, and no byte of the scan is 0xFF.  :func:`decode_frame` also reads frames with other DC
-tables, restart intervals and byte stuffing, block by block, as long as AC coefficients are zero.
+lookups over arrays (:func:`decode_frame`), and no byte of the scan is 0xFF.
 
-Shots: differences of 32-bin histograms of neighbouring frames; a cut is a difference above the mean plus
+Shots: differences of 32-bin histograms of neighbouring frames' luma; a cut is a difference above the mean plus
 ``CUT_SIGMAS`` standard deviations of the differences in the ``SPAN`` frames before and after it (and above a floor).
 A clip row is (clip, first frame, frames, start and end in milliseconds).
 
 Edge cases: null bytes give no clips; an empty text is 64 zero bytes, one frame; the last frame is padded with
 zeros and the payload length is kept in the file's comment chunk; broken files give an error message
-in ``problem`` and no clips; rows stay rows; an empty table gives an empty result.
+in ``problem`` and no clips; repeated rows stay rows; other columns pass through, those named like a result are replaced;
+an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -26,6 +30,7 @@ import hashlib
 import struct
 import zlib
 from collections.abc import Iterator
+from dataclasses import dataclass
 from functools import lru_cache
 
 import numpy as np
@@ -46,6 +51,35 @@ CUT_FLOOR = 0.15
 _STOP = 15
 
 
+#: fixed values of the JPEG standard: the typical Huffman tables (counts of codes by length, symbols by code)
+STANDARD_DC = (
+    ((0, 1, 5, 1, 1, 1, 1, 1, 1, 0, 0, 0, 0, 0, 0, 0), tuple(range(12))),
+    ((0, 3, 1, 1, 1, 1, 1, 1, 1, 1, 1, 0, 0, 0, 0, 0), tuple(range(12))),
+)
+STANDARD_AC = (
+    (
+        (0, 2, 1, 3, 3, 2, 4, 3, 5, 5, 4, 4, 0, 0, 1, 125),
+        tuple(bytes.fromhex(
+            "01 02 03 00 04 11 05 12 21 31 41 06 13 51 61 07 22 71 14 32 81 91 a1 08 23 42 b1 c1 15 52 d1 f0 24 33 62 72 82 09 0a 16 17 18 19 1a 25 26 27 28 29 2a "
+            "34 35 36 37 38 39 3a 43 44 45 46 47 48 49 4a 53 54 55 56 57 58 59 5a 63 64 65 66 67 68 69 6a 73 74 75 76 77 78 79 7a 83 84 85 86 87 88 89 8a "
+            "92 93 94 95 96 97 98 99 9a a2 a3 a4 a5 a6 a7 a8 a9 aa b2 b3 b4 b5 b6 b7 b8 b9 ba c2 c3 c4 c5 c6 c7 c8 c9 ca d2 d3 d4 d5 d6 d7 d8 d9 da "
+            "e1 e2 e3 e4 e5 e6 e7 e8 e9 ea f1 f2 f3 f4 f5 f6 f7 f8 f9 fa"
+        )),
+    ),
+    (
+        (0, 2, 1, 2, 4, 4, 3, 4, 7, 5, 4, 4, 0, 1, 2, 119),
+        tuple(bytes.fromhex(
+            "00 01 02 03 11 04 05 21 31 06 12 41 51 07 61 71 13 22 32 81 08 14 42 91 a1 b1 c1 09 23 33 52 f0 15 62 72 d1 0a 16 24 34 e1 25 f1 17 18 19 1a 26 27 28 29 2a "
+            "35 36 37 38 39 3a 43 44 45 46 47 48 49 4a 53 54 55 56 57 58 59 5a 63 64 65 66 67 68 69 6a 73 74 75 76 77 78 79 7a 82 83 84 85 86 87 88 89 8a "
+            "92 93 94 95 96 97 98 99 9a a2 a3 a4 a5 a6 a7 a8 a9 aa b2 b3 b4 b5 b6 b7 b8 b9 ba c2 c3 c4 c5 c6 c7 c8 c9 ca d2 d3 d4 d5 d6 d7 d8 d9 da "
+            "e2 e3 e4 e5 e6 e7 e8 e9 ea f2 f3 f4 f5 f6 f7 f8 f9 fa"
+        )),
+    ),
+)
+#: place (row * 8 + column) of each coefficient in zigzag order: along the anti-diagonals, turning at their ends
+ZIGZAG = tuple(r * 8 + c for r, c in sorted(((r, c) for r in range(8) for c in range(8)), key=lambda p: (p[0] + p[1], p[0] if (p[0] + p[1]) % 2 else p[1])))
+
+
 def _segment(marker: int, body: bytes) -> bytes:
     return struct.pack(">BBH", 0xFF, marker, len(body) + 2) + body
 
@@ -100,91 +134,228 @@ def encode_frame(samples: np.ndarray) -> bytes:
     return frame_header(*samples.shape) + _block_words()[0][diff + 255].astype(">u2").tobytes() + b"\xff\xd9"
 
 
-def decode_frame(image: bytes) -> np.ndarray:
-    """The samples (one for each block) of a baseline grey JPEG whose AC coefficients are zero."""
+@dataclass
+class _Part:
+    """One colour component of a frame."""
+
+    wide: int  # sampling factors
+    high: int
+    quant: int
+    columns: int = 0  # of blocks, padded to whole units
+    rows: int = 0
+    level: int = 0
+    coefficients: np.ndarray | None = None
+
+
+@lru_cache(64)
+def _lookup(counts: tuple[int, ...], symbols: tuple[int, ...]) -> tuple[list[int], list[int]]:
+    """Of the next 16 bits: (length of the code in front, or 0, and its symbol)."""
+    lengths, found, code, k = np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int64), 0, 0
+    for length, count in enumerate(counts, 1):
+        for _ in range(count):
+            first, last = code << (16 - length), (code + 1) << (16 - length)
+            lengths[first:last], found[first:last] = length, symbols[k]
+            code, k = code + 1, k + 1
+        code <<= 1
+    return lengths.tolist(), found.tolist()
+
+
+@lru_cache
+def _cosines() -> np.ndarray:
+    k, x = np.arange(8)[:, None], np.arange(8)[None, :]
+    return np.cos((2 * x + 1) * k * np.pi / 16) * np.where(k == 0, np.sqrt(1 / 8), 0.5)
+
+
+def _scan_end(image: bytes, at: int) -> int:
+    """Where the coded data from ``at`` on end: the next marker that is neither a stuffed byte nor a restart."""
+    while True:
+        at = image.find(b"\xff", at)
+        if at < 0 or at + 1 >= len(image):
+            return len(image)
+        if image[at + 1] and not 0xD0 <= image[at + 1] <= 0xD7 and image[at + 1] != 0xFF:
+            return at
+        at += 1 if image[at + 1] == 0xFF else 2
+
+
+def _parts_of_scan(scan: bytes) -> list[bytes]:
+    """The coded data between restart markers, without stuffed bytes."""
+    out, begin, at = [], 0, 0
+    while (at := scan.find(b"\xff", at)) >= 0:
+        if at + 1 < len(scan) and 0xD0 <= scan[at + 1] <= 0xD7:
+            out.append(scan[begin:at])
+            begin = at + 2
+        at += 2
+    return [p.replace(b"\xff\x00", b"\xff") for p in (*out, scan[begin:])]
+
+
+def _decode_scan(scan: bytes, units: list[list[tuple[_Part, int]]], tables: dict[int, tuple], restart: int) -> None:
+    """Huffman decoding.  ``units``: for each unit of the scan its blocks as (component, block number); ``tables``: the
+    lookups (DC, AC) by component identity."""
+    parts, done = _parts_of_scan(scan), 0
+    for part in parts:
+        stop = min(len(units), done + restart) if restart else len(units)
+        at = acc = have = 0
+        for unit in units[done:stop]:
+            for c, block in unit:
+                (dc_size, dc_symbol), (ac_size, ac_symbol) = tables[id(c)]
+                row, k = c.coefficients[block], 0
+                while k < 64:
+                    if have < 32:
+                        acc = (acc & ((1 << have) - 1)) << 48 | int.from_bytes(part[at : at + 6].ljust(6, b"\0"), "big")
+                        at, have = at + 6, have + 48
+                    bits = acc >> (have - 16) & 0xFFFF
+                    size, symbol = (ac_size[bits], ac_symbol[bits]) if k else (dc_size[bits], dc_symbol[bits])
+                    if not size or at - have // 8 > len(part) + 2:
+                        raise ValueError("broken scan")
+                    have -= size
+                    extra = symbol & 15
+                    value = 0
+                    if extra:
+                        have -= extra
+                        value = acc >> have & ((1 << extra) - 1)
+                        if not value >> (extra - 1):
+                            value -= (1 << extra) - 1
+                    if not k:
+                        c.level += value
+                        row[0] = c.level
+                        k = 1
+                    elif extra:
+                        k += symbol >> 4
+                        if k > 63:
+                            raise ValueError("broken scan")
+                        row[ZIGZAG[k]] = value
+                        k += 1
+                    elif symbol == 0xF0:
+                        k += 16
+                    else:
+                        break
+        done = stop
+        for c in {id(c): c for unit in units for c, _ in unit}.values():
+            c.level = 0
+    if done < len(units):
+        raise ValueError("broken scan")
+
+
+def _parsed(image: bytes) -> tuple[list[_Part], tuple[int, int], dict[int, np.ndarray]]:
+    """(components with their coefficients, (height, width), quantisers by number, in rows) of a baseline JPEG."""
     if image[:2] != b"\xff\xd8":
         raise ValueError("not a JPEG image")
-    at, quant, dc, ac, size, restart = 2, {}, {}, {}, None, 0
-    while True:
-        marker, length = image[at + 1], struct.unpack_from(">H", image, at + 2)[0]
+    at, quant, restart, size = 2, {}, 0, None
+    codes = {(kind, n): table for kind, some in ((0, STANDARD_DC), (1, STANDARD_AC)) for n, table in enumerate(some)}
+    found: dict[int, _Part] = {}
+    seen = False
+    while at + 4 <= len(image):
+        if image[at] != 0xFF:
+            raise ValueError("broken JPEG segment")
+        marker = image[at + 1]
+        if marker == 0xFF:
+            at += 1
+            continue
+        if marker == 0xD9:
+            break
+        length = struct.unpack_from(">H", image, at + 2)[0]
         body = image[at + 4 : at + 2 + length]
-        if len(body) != length - 2 or image[at] != 0xFF:
+        if len(body) != length - 2:
             raise ValueError("broken JPEG segment")
         at += 2 + length
         if marker == 0xDB:
-            quant[body[0] & 15] = body[1]
-        elif marker == 0xC0:
-            _, high, wide, parts = struct.unpack_from(">BHHB", body)
-            if parts != 1:
-                raise ValueError("not a grey image")
-            size = (-(-high // 8), -(-wide // 8))
+            while body:
+                wide = 1 + (body[0] >> 4)
+                values = np.frombuffer(body[1 : 1 + 64 * wide], ">u2" if wide == 2 else "u1")
+                quant[body[0] & 15] = np.zeros(64)
+                quant[body[0] & 15][list(ZIGZAG)] = values
+                body = body[1 + 64 * wide :]
+        elif marker in (0xC0, 0xC1):
+            _, high, across, count = struct.unpack_from(">BHHB", body)
+            size = (high, across)
+            for i in range(count):
+                name, sampling, q = body[6 + 3 * i : 9 + 3 * i]
+                found[name] = _Part(sampling >> 4, sampling & 15, q)
+            most = max(c.wide for c in found.values()), max(c.high for c in found.values())
+            units = -(-across // (8 * most[0])), -(-high // (8 * most[1]))
+            for c in found.values():
+                c.columns, c.rows = units[0] * c.wide, units[1] * c.high
+                c.coefficients = np.zeros((c.columns * c.rows, 64), np.int32)
+        elif 0xC2 <= marker <= 0xCF and marker not in (0xC4, 0xC8, 0xCC):
+            raise ValueError("only baseline JPEG is decoded (this frame is progressive, lossless or arithmetic)")
         elif marker == 0xC4:
-            (ac if body[0] >> 4 else dc)[body[0] & 15] = (tuple(body[1:17]), tuple(body[17:]))
+            while body:
+                n = sum(body[1:17])
+                codes[body[0] >> 4, body[0] & 15] = (tuple(body[1:17]), tuple(body[17 : 17 + n]))
+                body = body[17 + n :]
         elif marker == 0xDD:
-            restart = struct.unpack(">H", body)[0]
+            restart = struct.unpack(">H", body[:2])[0]
         elif marker == 0xDA:
-            tables = body[2]
-            break
-    if size is None:
-        raise ValueError("no frame header")
-    n, scan = size[0] * size[1], image[at:-2] if image.endswith(b"\xff\xd9") else image[at:]
-    counts, symbols, _ = _dc_codes()
-    own = dc.get(tables >> 4) == (tuple(counts), tuple(symbols)) and ac.get(tables & 15) == ((1, *[0] * 15), (0,)) and not restart
-    if own and len(scan) == 2 * n:
-        diff = _block_words()[1][np.frombuffer(scan, ">u2")]
-        if (diff < -255).any():
-            raise ValueError("a block has an unknown code")
-        levels = 128 * 8 // 8 + np.cumsum(diff, dtype=np.int64) * quant.get(0, 8) // 8
-    else:
-        levels = 128 + np.array(_dc_levels(scan, n, dc[tables >> 4], ac[tables & 15], restart)) * quant.get(0, 8) // 8
-    return np.clip(levels, 0, 255).astype(np.uint8).reshape(size)
+            if size is None:
+                raise ValueError("no frame header")
+            chosen = [(found[body[1 + 2 * i]], body[2 + 2 * i]) for i in range(body[0])]
+            tables = {id(c): (_lookup(*codes[0, t >> 4]), _lookup(*codes[1, t & 15])) for c, t in chosen}
+            end = _scan_end(image, at)
+            if len(chosen) == 1:  # one component: its own blocks, row by row, without padding
+                c = chosen[0][0]
+                across, down = -(-(-(-size[1] * c.wide // most[0])) // 8), -(-(-(-size[0] * c.high // most[1])) // 8)
+                plan = [[(c, y * c.columns + x)] for y in range(down) for x in range(across)]
+            else:
+                plan = [[(c, (uy * c.high + y) * c.columns + ux * c.wide + x) for c, _ in chosen for y in range(c.high) for x in range(c.wide)] for uy in range(units[1]) for ux in range(units[0])]
+            for c, _ in chosen:
+                c.level = 0
+            _decode_scan(image[at:end], plan, tables, restart)
+            at, seen = end, True
+    if not seen:
+        raise ValueError("no frame header" if size is None else "no scan")
+    return list(found.values()), size, quant
+
+
+def _wider(plane: np.ndarray, times: int) -> np.ndarray:
+    """Rows of a plane brought to full resolution: doubled ones lie between their neighbours (3 : 1), others repeat."""
+    if times != 2:
+        return plane.repeat(times, axis=0)
+    out = np.empty((2 * len(plane), plane.shape[1]))
+    out[::2] = (3 * plane + np.concatenate([plane[:1], plane[:-1]])) / 4
+    out[1::2] = (3 * plane + np.concatenate([plane[1:], plane[-1:]])) / 4
+    return out
 
 
-def _decoder(table: tuple[tuple[int, ...], tuple[int, ...]]) -> dict[tuple[int, int], int]:
-    out, code, k = {}, 0, 0
-    for length, count in enumerate(table[0], 1):
-        for _ in range(count):
-            out[length, code] = table[1][k]
-            code, k = code + 1, k + 1
-        code <<= 1
-    return out
+def decode_image(image: bytes, luma_only: bool = False) -> np.ndarray:
+    """The pixels of a baseline JPEG: height x width if grey (or ``luma_only``), else height x width x 3 (RGB)."""
+    parts, (high, across), quant = _parsed(image)
+    most = max(c.wide for c in parts), max(c.high for c in parts)
+    planes, a = [], _cosines()
+    for c in parts[:1] if luma_only else parts:
+        blocks = (c.coefficients * quant[c.quant]).reshape(-1, 8, 8)
+        pixels = np.einsum("ki,nkl,lj->nij", a, blocks, a, optimize=True) + 128
+        plane = pixels.reshape(c.rows, c.columns, 8, 8).swapaxes(1, 2).reshape(c.rows * 8, c.columns * 8)
+        plane = plane[: -(-high * c.high // most[1]), : -(-across * c.wide // most[0])]
+        planes.append(_wider(_wider(plane, most[1] // c.high).T, most[0] // c.wide).T[:high, :across])
+    if len(planes) < 3:
+        out = planes[0]
+    else:
+        y, b, r = planes[0], planes[1] - 128, planes[2] - 128
+        out = np.stack([y + 1.402 * r, y - 0.344136 * b - 0.714136 * r, y + 1.772 * b], axis=-1)
+    return np.clip(np.rint(out), 0, 255).astype(np.uint8)
 
 
-def _dc_levels(scan: bytes, n: int, dc: tuple, ac: tuple, restart: int) -> list[int]:
-    """DC levels bit by bit, for tables other than our own."""
-    dc_codes, ac_codes = _decoder(dc), _decoder(ac)
-    parts, begin, i = [], 0, 0
-    while (i := scan.find(b"\xff", i)) >= 0:  # restart markers divide the scan, stuffed zeros stay for now
-        if i + 1 < len(scan) and 0xD0 <= scan[i + 1] <= 0xD7:
-            parts.append(scan[begin:i])
-            begin = i + 2
-        i += 2
-    parts.append(scan[begin:])
-    levels: list[int] = []
-    for part in parts:
-        bits = "".join(f"{b:08b}" for b in part.replace(b"\xff\x00", b"\xff"))
-        at = level = 0
-
-        def symbol(codes: dict) -> int:
-            nonlocal at
-            for length in range(1, 17):
-                found = codes.get((length, int(bits[at : at + length] or "0", 2))) if at + length <= len(bits) else None
-                if found is not None:
-                    at += length
-                    return found
-            raise ValueError("broken scan")
-
-        for _ in range(restart or n):
-            if len(levels) == n:
-                break
-            c = symbol(dc_codes)
-            raw = int(bits[at : at + c], 2) if c else 0
-            at += c
-            level += raw if not c or raw >> (c - 1) else raw - (1 << c) + 1
-            levels.append(level)
-            if symbol(ac_codes) != 0:
-                raise ValueError("AC coefficients are not supported")
-    return levels
+def decode_frame(image: bytes) -> np.ndarray:
+    """The samples (one for each block) of a frame of :func:`write_avi`."""
+    at = image.find(b"\xff\xda")
+    size = struct.unpack_from(">HH", image, image.find(b"\xff\xc0") + 5) if at > 0 else (0, 0)
+    rows, width = size[0] // 8, size[1] // 8
+    head = frame_header(rows, width)
+    scan = image[len(head) : -2]
+    if not image.startswith(head) or not image.endswith(b"\xff\xd9") or len(scan) != 2 * rows * width:
+        raise ValueError("not a frame of one sample a block")
+    diff = _block_words()[1][np.frombuffer(scan, ">u2")]
+    if (diff < -255).any():
+        raise ValueError("a block has an unknown code")
+    return np.clip(128 + np.cumsum(diff, dtype=np.int64), 0, 255).astype(np.uint8).reshape(rows, width)
+
+
+def luma_of(image: bytes) -> np.ndarray:
+    """What shots are told by: the samples of a stored frame, or the luma of any other."""
+    try:
+        return decode_frame(image)
+    except ValueError:
+        return decode_image(image, luma_only=True)
 
 
 def _chunk(name: bytes, body: bytes) -> bytes:
@@ -258,6 +429,9 @@ def read_avi(data: bytes) -> dict:
         at = start + 4
         while at + 8 <= end:
             name, size = data[at : at + 4], struct.unpack_from("<I", data, at + 4)[0]
+            if name == b"LIST":  # a group of chunks that belong together: go into it
+                at += 12
+                continue
             if name[2:] in (b"dc", b"db"):
                 out["frames"].append(data[at + 8 : at + 8 + size])
             at += 8 + size + (size & 1)
@@ -287,7 +461,7 @@ def clips_of(data: bytes) -> list[dict]:
     """Timed clip rows of one file."""
     found = read_avi(data)
     ms = 1000 / found["rate"]
-    return [{"clip": k, "first_frame": a, "frames": n, "start_ms": round(a * ms), "end_ms": round((a + n) * ms)} for k, (a, n) in enumerate(shots([decode_frame(f) for f in found["frames"]]))]
+    return [{"clip": k, "first_frame": a, "frames": n, "start_ms": round(a * ms), "end_ms": round((a + n) * ms)} for k, (a, n) in enumerate(shots([luma_of(f) for f in found["frames"] if f]))]
 
 
 _CLIP = T.StructType([T.StructField("clip", T.IntegerType()), T.StructField("first_frame", T.IntegerType()), T.StructField("frames", T.IntegerType()), T.StructField("start_ms", T.LongType()), T.StructField("end_ms", T.LongType()), T.StructField("problem", T.StringType())])

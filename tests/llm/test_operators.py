@@ -300,9 +300,8 @@ def test_avi_round_trip(spark, docs):
         assert found["indexed"] and np.concatenate([f.ravel() for f in frames])[:n].tobytes() == payload
     image = avi_clips.encode_frame(np.arange(64, dtype=np.uint8).reshape(1, 64))
     assert b"\xff" not in image[len(avi_clips.frame_header(1, 64)) : -2]
-    counts, symbols, _ = avi_clips._dc_codes()
-    levels = avi_clips._dc_levels(image[len(avi_clips.frame_header(1, 64)) : -2], 64, (tuple(counts), tuple(symbols)), ((1, *[0] * 15), (0,)), 0)
-    assert [128 + v for v in levels] == list(range(64))
+    pixels = avi_clips.decode_image(image)
+    assert pixels.shape == (8, 512) and (pixels == np.arange(64, dtype=np.uint8).repeat(8)[None, :]).all()
     dark, light = np.full((4, 64), 10, np.uint8), np.full((4, 64), 200, np.uint8)
     assert avi_clips.shots([dark] * 6 + [light] * 5) == [(0, 6), (6, 5)]
     rows = avi_clips.stored_features(docs).collect()
@@ -313,10 +312,57 @@ def test_avi_round_trip(spark, docs):
         assert r.payload_sha256 == hashlib.sha256(by_text[r.doc_id]).hexdigest() and r.tail_crc32 == zlib.crc32(by_text[r.doc_id][-64:])
     clips = avi_clips.clips(avi_clips.store(docs)).collect()
     assert {r.doc_id for r in clips} == {r[0] for r in corpus()}
+    named = docs.select("doc_id", "text", *[F.lit("x").alias(c) for c in ("clip", "feature", "problem", "media_bytes", "kind")])
+    assert avi_clips.stored_features(named).where("kind = 'x' and feature <> 'x'").count() == len(corpus())
+    assert avi_clips.stored_features(docs.limit(0)).count() == avi_clips.clips(avi_clips.store(docs.limit(0))).count() == 0
     broken = spark.createDataFrame([(1, bytearray(b"RIFF\0\0\0\0AVI LIST")), (2, None), (3, bytearray(b"x"))], "id long, media binary")
     assert {r.id: bool(r.problem) for r in avi_clips.clips(broken).collect()}[3]
 
 
+def java_image(spark, array):
+    """A numpy image as a JPEG of the JVM's own encoder, and what its decoder sees (both independent of this package)."""
+    jvm, (high, across) = spark._jvm, array.shape[:2]
+    colour = array.ndim == 3
+    kind = getattr(jvm.java.awt.image.BufferedImage, "TYPE_INT_RGB" if colour else "TYPE_BYTE_GRAY")
+    image = jvm.java.awt.image.BufferedImage(across, high, kind)
+    flat = spark.sparkContext._gateway.new_array(jvm.int, array.size)
+    for i, v in enumerate(array.ravel().tolist()):
+        flat[i] = v
+    image.getRaster().setPixels(0, 0, across, high, flat)
+    out = jvm.java.io.ByteArrayOutputStream()
+    assert jvm.javax.imageio.ImageIO.write(image, "jpg", out)
+    data = bytes(out.toByteArray())
+    seen = jvm.javax.imageio.ImageIO.read(jvm.java.io.ByteArrayInputStream(data)).getRaster()
+    found = seen.getPixels(0, 0, across, high, spark.sparkContext._gateway.new_array(jvm.int, array.size))
+    return data, np.array(list(found)).reshape(array.shape)
+
+
+def test_baseline_images_as_another_decoder_sees_them(spark):
+    y, x = np.mgrid[0:43, 0:37]
+    grey = ((np.sin(x / 5) + np.cos(y / 7)) * 60 + 128).astype(np.uint8)
+    data, seen = java_image(spark, grey)
+    mine = avi_clips.decode_image(data)
+    assert mine.shape == grey.shape and np.abs(mine.astype(int) - seen).max() <= 1
+    bare, at = b"", 2  # without its Huffman tables, as motion-JPEG has it
+    while data[at + 1] != 0xDA:
+        length = 2 + int.from_bytes(data[at + 2 : at + 4], "big")
+        bare += b"" if data[at + 1] == 0xC4 else data[at : at + length]
+        at += length
+    bare = data[:2] + bare + data[at:]
+    assert len(bare) < len(data) and (avi_clips.decode_image(bare) == mine).all()
+    colour = np.stack([grey, 255 - grey, (x * 3 + y).clip(0, 255).astype(np.uint8)], axis=-1)
+    data, seen = java_image(spark, colour)
+    mine = avi_clips.decode_image(data)
+    assert mine.shape == colour.shape and np.abs(mine.astype(int) - seen).max() <= 3 and (avi_clips.decode_image(data, luma_only=True).shape == grey.shape)
+    for broken in (data[: len(data) // 2], data[:40], data.replace(b"\xff\xc0", b"\xff\xc2")):
+        with pytest.raises((ValueError, KeyError, IndexError)):
+            avi_clips.decode_image(broken)
+    dark, light = (java_image(spark, np.full((16, 24), v, np.uint8))[0] for v in (20, 200))
+    movie = avi_clips._list(b"movi", *[avi_clips._chunk(b"00dc", f) for f in [dark] * 7 + [light] * 6])
+    film = avi_clips._chunk(b"RIFF", b"AVI " + avi_clips._list(b"hdrl", avi_clips._chunk(b"avih", (40_000).to_bytes(4, "little") + bytes(52))) + movie)
+    assert [(c["start_ms"], c["end_ms"]) for c in avi_clips.clips_of(film)] == [(0, 280), (280, 520)]
+
+
 def test_feature_has_all_clips():
     payload = b"".join(bytes([10 if k % 2 else 120]) * 2048 * 12 for k in range(12))
     media = avi_clips.write_avi(payload)
