@@ -29,7 +29,7 @@ def op3_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     captures = pages(spark, sf_dir).select(F.col("page_id").alias("id"), "url", F.coalesce("html", F.lit("")).alias("payload"))
     path = new_folder(spark, "archive")
     warc.write_archive(captures, path)
-    found = warc.assemble(warc.read_records(spark, path))
+    found = warc.assemble(warc.read_records(spark, path), payloads=False)
     is_revisit = F.col("main.record_type") == "revisit"
     return found.select(
         F.col("capture_key").cast("long").alias("page_id"),

@@ -218,10 +218,13 @@ def read_records(spark: SparkSession, path: str, members: bool = True) -> DataFr
     return lines.select(F.col("value").cast("binary").alias("value")).mapInArrow(_read_rows(members), _FLAT)
 
 
-def assemble(records: DataFrame) -> DataFrame:
+def assemble(records: DataFrame, payloads: bool = True) -> DataFrame:
     """One nested row for each capture: (capture_key, uri, main, request, metadata, original); ``main`` is the
-    response or revisit, ``original`` the response that a revisit refers to."""
+    response or revisit, ``original`` the response that a revisit refers to.  Without ``payloads`` the bodies of responses
+    are null (their length and digest, taken from what was read, stay), and none is written between."""
     side = ["record_id", "http_header", "payload", "date"]
+    if not payloads:
+        records = records.withColumn("payload", F.when(F.col("record_type") != "response", F.col("payload")))
     records = written(records, "warc-records")
     mains = records.where(F.col("record_type").isin("response", "revisit")).withColumn("salt", F.pmod(F.xxhash64("record_id"), F.lit(SALTS)).cast("int"))
 
