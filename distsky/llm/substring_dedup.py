@@ -2,8 +2,8 @@
 
 A *window* is ``window`` consecutive words of one document.  Every word covered by a window whose
 word sequence also starts anywhere else is removed.  The suffix that starts at each window start
-is a leaf of a (never materialised) generalised suffix tree; a window repeats exactly if its leaf
-hangs below an internal node of word depth >= ``window``.
+is a leaf of a generalised suffix tree; a window repeats exactly if its leaf hangs below an internal node of word
+depth >= ``window``.  The tree is never whole anywhere: it is cut into subtrees by prefixes.
 
 How the tree is split up
     1. *Sparse suffixes.*  Each window selects its anchor: the leftmost smallest hash among its
@@ -14,19 +14,25 @@ How the tree is split up
        suffix has no internal node below it and its rows go no further.
     3. Equal contexts are merged (counted) before any text moves.  A context that occurs twice is
        repeated as a whole and a context alone under its prefix needs no tree.
-    4. *Variable-length prefixes.*  A prefix with more than ``group_limit`` different contexts is
-       extended to the whole window, where a node is just a count (map-side combined).  The other
-       prefixes are sorted into partitions and one subtree at a time is built in memory: suffixes
-       sorted word by word with their longest common prefixes, which is the subtree in Euler order;
-       runs with LCP >= ``window`` are its deep internal nodes (the maximal repeats).
-    5. The repeated window starts go back to the documents as (start, bit mask) pairs.
+    4. *Variable-length prefixes.*  A prefix with more than ``group_limit`` different contexts is extended: its windows
+       get prefixes of ``STEPS`` words, as many as it takes until at most ``group_limit`` suffixes share one.
+       What is still too large at the whole window is one node of equal suffixes, and a (map-side combined) count tells.
+    5. *Memory-sized groups.*  Small prefixes are gathered until their words fill ``TREE_WORDS``; of each group
+       the suffixes are sorted (ranks doubled), neighbours' longest common prefixes taken, and the subtrees' internal
+       nodes are the intervals of the common prefixes (:func:`subtree`); the deep ones are the repeats.
+    6. The repeated window starts go back to the documents as (start, bit mask) pairs; the spans that their windows
+       cover are the maximal repeated passages.
 
-Contexts are identified by 128 hash bits; the subtrees compare the words themselves.
+Contexts are identified by 128 hash bits, suffixes that share a whole extended window by 192; the subtrees compare the
+words themselves.
+
+Skew: keys with more than a thousandth of all rows (so at most a thousand keys) are joined by broadcast, all others by
+their hash.
 
 Edge cases: null text is a text without words; fewer than ``window`` words are never removed; equal
 rows (same id, same text) count as separate places, so each repeats the other; overlapping
-occurrences inside one document count; ids may be null or repeated; other columns pass through; an
-empty table gives an empty result.
+occurrences inside one document count; ids may be null or repeated; other columns pass through under any name, those
+named like a result are replaced; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -46,6 +52,12 @@ from distsky.sources.ship import ship
 WINDOW = 35
 ANCHOR = 12
 GROUP_LIMIT = 5_000
+#: lengths, in words, to which a prefix with too many suffixes is extended, before the whole window
+STEPS = (18, 26)
+#: words of one memory-sized group of subtrees (some 40 bytes a word while it is built)
+TREE_WORDS = 150_000
+#: a key is hot if it has more than this share of all rows, and at least HOT_ROWS
+HOT_SHARE, HOT_ROWS = 1_000, 5_000
 _BASE = np.uint64(0x9E3779B97F4A7C15)
 
 _PLACES = T.StructType([
@@ -143,77 +155,152 @@ def _places(window: int, anchor: int):
 
 
 _TEXTS = T.StructType([
-    T.StructField("prefix", T.LongType()), T.StructField("anchor", T.LongType()), T.StructField("context", T.LongType()), T.StructField("n", T.LongType()),
+    T.StructField("prefix", T.LongType()), T.StructField("anchor", T.LongType()), T.StructField("context", T.LongType()),
     T.StructField("skip", T.IntegerType()), T.StructField("starts", T.IntegerType()), T.StructField("words", T.BinaryType()),
 ])
 
 
-def _texts(window: int):
-    """Rows with a text and the contexts wanted from it -> the contexts' words; those of extended prefixes by window."""
+def _texts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows with a text and the contexts wanted from it -> the contexts' words."""
+    for part in in_portions(batches, "sd_text"):
+        out: list[tuple] = []
+        for text, wanted in zip(as_bytes(part.column("sd_text")), part.column("sd_wanted").to_pylist(), strict=True):
+            words = text.split()
+            out += [(w["anchor"], w["anchor"], w["context"], 0, w["starts"], b" ".join(words[w["lo"] : w["lo"] + w["span"]])) for w in wanted]
+        if out:
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary()), strict=True)], names=_TEXTS.names)
+
+
+def _wide_schema(steps: tuple[int, ...]) -> T.StructType:
+    hashes = [T.StructField(f"step{k}", T.LongType()) for k in range(len(steps))] + [T.StructField("whole1", T.LongType()), T.StructField("whole2", T.LongType())]
+    return T.StructType([T.StructField("anchor", T.LongType()), T.StructField("context", T.LongType()), T.StructField("skip", T.IntegerType()), T.StructField("words", T.BinaryType()), *hashes])
+
+
+def _windows(window: int, steps: tuple[int, ...]):
+    """Contexts -> their windows, each with hashes of its longer and longer prefixes and two of the whole window."""
+    names = _wide_schema(steps).names
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in in_portions(batches, "sd_text"):
-            out: list[tuple] = []
-            for text, wanted in zip(as_bytes(part.column("sd_text")), part.column("sd_wanted").to_pylist(), strict=True):
-                words = text.split()
-                for w in wanted:
-                    lo, starts = w["lo"], w["starts"]
-                    if w["wide"]:
-                        h = word_hashes(words[lo : lo + starts + window - 1])
-                        full = mixed(_gram_hashes(h, window) ^ np.uint64(w["anchor"] & 0xFFFFFFFFFFFFFFFF)).view(np.int64).tolist()
-                        out += [(full[i], w["anchor"], w["context"], w["n"], i, 0, None) for i in range(starts)]
-                    else:
-                        out.append((w["anchor"], w["anchor"], w["context"], w["n"], 0, starts, b" ".join(words[lo : lo + starts + window - 1])))
-            if out:
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary()), strict=True)], names=_TEXTS.names)
+        for part in in_portions(batches, "words", 200_000):  # a context gives up to some twenty windows
+            columns: list[list] = [[] for _ in names]
+            for anchor, context, starts, data in zip(*(part.column(c).to_pylist() for c in ("anchor", "context", "starts", "words")), strict=True):
+                words = data.split()
+                h = word_hashes(words)
+                found = [mixed(_gram_hashes(h, k))[:starts] for k in (*steps, window)] + [mixed(_gram_hashes(mixed(h), window))]
+                columns[0] += [anchor] * starts
+                columns[1] += [context] * starts
+                columns[2] += range(starts)
+                columns[3] += [b" ".join(words[i : i + window]) for i in range(starts)]
+                for column, values in zip(columns[4:], found, strict=True):
+                    column += values.view(np.int64).tolist()
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int32() if n == "skip" else pa.binary() if n == "words" else pa.int64()) for n, c in zip(names, columns, strict=True)], names=names)
 
     return run
 
 
-def deep_nodes(contexts: list[tuple[int, int, list[bytes]]], window: int) -> list[int]:
-    """One subtree.  ``contexts``: (occurrences, window starts, words).  Returns, for each, the bit
-    mask of its window starts whose suffix lies below an internal node of word depth >= ``window``."""
-    masks = [(1 << starts) - 1 if n > 1 else 0 for n, starts, _ in contexts]
-    suffixes = sorted((words[i : i + window], c, i) for c, (_, starts, words) in enumerate(contexts) for i in range(starts))
-    for (left, c, i), (right, d, j) in zip(suffixes, suffixes[1:], strict=False):
-        if left == right:  # the longest common prefix is at least the window
-            masks[c] |= 1 << i
-            masks[d] |= 1 << j
+def subtree(contexts: list[tuple[int, list[bytes]]], window: int, nodes: list[tuple[int, int, list[tuple[int, int]]]] | None = None) -> list[int]:
+    """The subtrees of some prefixes.  ``contexts``: (window starts, words).  Returns, for each, the bit mask of its
+    window starts whose suffix lies below an internal node of word depth >= ``window``.
+
+    Suffixes are sorted by doubled ranks; the ranks also give the longest common prefix of neighbours, and the internal
+    nodes are the intervals of these.  ``nodes`` receives each deep one: (depth, leaves, [(context, start), ...])."""
+    masks = [0] * len(contexts)
+    sizes = np.array([len(words) + 1 for _, words in contexts])
+    begins = np.cumsum(sizes) - sizes
+    number: dict[bytes, int] = {}
+    text = np.zeros(int(sizes.sum()), np.int64)
+    for k, (_, words) in enumerate(contexts):  # every context ends in a symbol of its own
+        text[begins[k] : begins[k] + len(words)] = [number.setdefault(w, len(number)) for w in words]
+    text[begins + sizes - 1] = len(number) + np.arange(len(contexts))
+    ranks, span = [text], 1
+    while span < int(sizes.max(initial=0)):
+        rank = ranks[-1]
+        ahead = np.zeros_like(rank)
+        ahead[:-span] = rank[span:] + 1
+        ranks.append(np.unique(rank * (int(rank.max()) + 2) + ahead, return_inverse=True)[1].astype(np.int64))
+        span *= 2
+    starts = np.array([n for n, _ in contexts])
+    owner = np.repeat(np.arange(len(contexts)), starts)
+    offset = np.arange(len(owner)) - np.repeat(np.cumsum(starts) - starts, starts)
+    leaf = begins[owner] + offset
+    order = np.argsort(ranks[-1][leaf], kind="stable")
+    left, right = leaf[order[:-1]].copy(), leaf[order[1:]].copy()
+    common = np.zeros(len(left), np.int64)
+    for k in range(len(ranks) - 1, -1, -1):  # the length in binary, from the largest doubling down
+        same = (right < len(text)) & (left < len(text))
+        same[same] = ranks[k][left[same]] == ranks[k][right[same]]
+        common[same] += 1 << k
+        left[same] += 1 << k
+        right[same] += 1 << k
+    deep = common >= window
+    below = np.zeros(len(order), bool)
+    below[:-1] |= deep
+    below[1:] |= deep
+    for k in order[below].tolist():
+        masks[owner[k]] |= 1 << int(offset[k])
+    if nodes is not None:
+        _intervals(common.tolist(), window, [(int(owner[k]), int(offset[k])) for k in order.tolist()], nodes)
     return masks
 
 
+def _intervals(common: list[int], window: int, leaves: list[tuple[int, int]], out: list[tuple[int, int, list[tuple[int, int]]]]) -> None:
+    """The internal nodes of at least ``window`` words, from the common prefixes of neighbours, by a stack of open ones."""
+    open_: list[tuple[int, int]] = []  # (depth, first leaf)
+    for i, depth in enumerate([*common, 0]):
+        first = i
+        while open_ and open_[-1][0] > depth:
+            deeper, first = open_.pop()
+            out.append((deeper, i + 1 - first, leaves[first : i + 1]))
+        if depth >= window and (not open_ or open_[-1][0] < depth):
+            open_.append((depth, first))
+
+
 _MASKS = T.StructType([T.StructField("anchor", T.LongType()), T.StructField("context", T.LongType()), T.StructField("mask", T.LongType())])
+_ARROW_MASKS = pa.schema([("anchor", pa.int64()), ("context", pa.int64()), ("mask", pa.int64())])
 
 
-def _subtrees(window: int):
-    """Rows sorted by prefix -> masks.  One prefix is in memory at a time; its size is bounded by the group limit."""
+def _subtrees(window: int, most_words: int = TREE_WORDS):
+    """Rows sorted by prefix -> masks.  Whole prefixes are gathered until they fill a group; a prefix alone is bounded
+    by the group limit."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple] = []
-        out: list[tuple[int, int, int]] = []
+        group: list[tuple] = []
+        last: list[tuple] = []  # the prefix that is still arriving
+        size = last_size = 0
 
-        def close() -> None:
-            masks = deep_nodes([(n, starts, words.split()) for _, _, n, starts, words in held], window)
-            out.extend((a, c, m) for (a, c, n, _, _), m in zip(held, masks, strict=True) if m and n == 1)
+        def built() -> pa.RecordBatch:
+            masks = subtree([(starts, words) for _, _, _, starts, words in group], window)
+            found = [(a, c, m << skip) for (a, c, skip, _, _), m in zip(group, masks, strict=True) if m]
+            return pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (zip(*found, strict=True) if found else ([], [], []))], schema=_ARROW_MASKS)
 
+        prefix = None
         for batch in batches:
-            for a, c, n, s, w in zip(*(batch.column(x).to_pylist() for x in ("anchor", "context", "n", "starts", "words")), strict=True):
-                if held and held[0][0] != a:
-                    close()
-                    held = []
-                held.append((a, c, n, s, w))
-            if len(out) > 10_000:
-                yield pa.RecordBatch.from_pylist([dict(zip(_MASKS.names, x, strict=True)) for x in out], schema=_ARROW_MASKS)
-                out.clear()
-        if held:
-            close()
-        if out:
-            yield pa.RecordBatch.from_pylist([dict(zip(_MASKS.names, x, strict=True)) for x in out], schema=_ARROW_MASKS)
+            for p, a, c, skip, starts, words in zip(*(batch.column(x).to_pylist() for x in _TEXTS.names), strict=True):
+                if p != prefix:
+                    if size + last_size > most_words and group:
+                        yield built()
+                        group, size = [], 0
+                    group, size = group + last if last else group, size + last_size
+                    last, last_size, prefix = [], 0, p
+                words = words.split()
+                last.append((a, c, skip, starts, words))
+                last_size += len(words)
+        if size + last_size > most_words and group:
+            yield built()
+            group = []
+        group = group + last
+        if group:
+            yield built()
 
     return run
 
 
-_ARROW_MASKS = pa.schema([("anchor", pa.int64()), ("context", pa.int64()), ("mask", pa.int64())])
+def _spread_join(left: DataFrame, right: DataFrame, keys: list[str], total: int, size: str, how: str) -> DataFrame:
+    """``left`` joined with ``right`` (one row for each key), whose column ``size`` says how many rows of ``left`` a key has.
+    Sizes add up to at most ``total``, so at most HOT_SHARE keys are hot; these are broadcast and their rows stay put."""
+    limit = max(HOT_ROWS, total // HOT_SHARE)
+    hot, cool = F.broadcast(right.where(F.col(size) > limit).drop(size)), right.where(F.col(size) <= limit).drop(size)
+    return left.join(hot, keys, how).unionByName(left.join(F.broadcast(right.where(F.col(size) > limit).select(*keys)), keys, "left_anti").join(cool, keys, how))
 
 
 def covered(n_words: int, marks: list[dict], window: int) -> np.ndarray:
@@ -246,38 +333,57 @@ def _cut(window: int, text: str, carried: list[str], arrow: pa.Schema):
     return run
 
 
-def remove_repeats(df: DataFrame, text: str = "text", id_col: str = "doc_id", window: int = WINDOW, anchor: int = ANCHOR, group_limit: int = GROUP_LIMIT) -> DataFrame:
+def remove_repeats(df: DataFrame, text: str = "text", id_col: str = "doc_id", window: int = WINDOW, anchor: int = ANCHOR, group_limit: int = GROUP_LIMIT, steps: tuple[int, ...] = STEPS) -> DataFrame:
     """``df`` with n_words, n_removed, kept_text (kept words joined by one space) and kept_sha256; columns of
     these names in ``df`` are replaced."""
     from pyspark.sql.pandas.types import to_arrow_schema
 
     if not 1 <= anchor <= window or window - anchor > 61:
         raise ValueError("the anchor must be at most the window and at least the window less 61 words")
+    steps = tuple(k for k in steps if k < window)
     ship(df.sparkSession)
     made = T.StructType([T.StructField("n_words", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("kept_text", T.StringType()), T.StructField("kept_sha256", T.StringType())])
     carried = [c for c in df.columns if c not in made.names]
     base = df.select(F.xxhash64(df[id_col]).alias("sd_k1"), F.xxhash64(F.lit(1), df[text], df[id_col]).alias("sd_k2"), df[text].alias("sd_text"), *[df[c].alias(f"sd_c{i}") for i, c in enumerate(carried)])
-    places = base.select("sd_k1", "sd_k2", "sd_text").mapInArrow(_places(window, anchor), _PLACES)
-    prefixes = places.groupBy("anchor").count().where("count > 1").select("anchor")
-    shared = written(places.join(prefixes, "anchor", "left_semi").select(*_PLACES.names), "substring-places")
+    places = written(base.select("sd_k1", "sd_k2", "sd_text").mapInArrow(_places(window, anchor), _PLACES), "substring-places")
+    prefixes = places.groupBy("anchor").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
+    shared = written(_spread_join(places, prefixes, ["anchor"], places.count(), "size", "left_semi").select(*_PLACES.names), "substring-shared")
+    total = shared.count()
 
     # equal places hold equal words, so whichever place first() takes is as good; all come from one row
-    merged = shared.groupBy("anchor", "context").agg(F.count(F.lit(1)).alias("n"), *[F.first(c).alias(c) for c in ("sd_k1", "sd_k2", "lo", "starts")])
-    groups = shared.groupBy("anchor").agg(F.approx_count_distinct("context", 0.02).alias("size"), F.min("context").alias("c1"), F.max("context").alias("c2"))
-    trees = merged.join(groups.where("c1 <> c2").select("anchor", "size"), "anchor")
+    spot = F.first(F.struct("sd_k1", "sd_k2", "lo", "starts"))
+    merged = written(shared.groupBy("anchor", "context").agg(F.count(F.lit(1)).alias("n"), spot.alias("at")).select("anchor", "context", "n", "at.*"), "substring-contexts")
+    groups = merged.groupBy("anchor").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
 
     def words_at(wanted: DataFrame) -> DataFrame:
-        """One text row for each document that shows a wanted context; the text exchange is the one of the last join."""
-        wanted = wanted.groupBy("sd_k1", "sd_k2").agg(F.collect_list(F.struct("anchor", "context", "n", "lo", "starts", (F.col("size") > group_limit).alias("wide"))).alias("sd_wanted"))
-        return base.join(wanted, ["sd_k1", "sd_k2"]).drop("sd_k1", "sd_k2").mapInArrow(_texts(window), _TEXTS)
-
-    narrow = words_at(trees.where(F.col("size") <= group_limit)).select("anchor", "context", "n", "starts", "words")
-    by_tree = narrow.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(_subtrees(window), _MASKS)
-    wide = words_at(trees.where(F.col("size") > group_limit)).select("prefix", "anchor", "context", "n", "skip")
-    nodes = wide.groupBy("prefix").agg(F.sum("n").alias("total")).where("total > 1").select("prefix")
-    by_count = wide.join(nodes, "prefix", "left_semi").select("anchor", "context", F.expr("shiftleft(1L, skip)").alias("mask"))
-    masks = by_tree.unionByName(by_count).unionByName(merged.where("n > 1").select("anchor", "context", F.expr("shiftleft(1L, starts) - 1").alias("mask")))
-    masks = masks.groupBy("anchor", "context").agg(F.bit_or("mask").alias("mask"))
-    marks = shared.join(masks, ["anchor", "context"]).groupBy("sd_k1", "sd_k2").agg(F.collect_list(F.struct("lo", "mask")).alias("sd_marks"))
+        """The words of contexts: one text row for each document that shows some of them."""
+        wanted = wanted.groupBy("sd_k1", "sd_k2").agg(F.collect_list(F.struct("anchor", "context", "lo", "starts", (F.col("starts") + (window - 1)).alias("span"))).alias("sd_wanted"))
+        return base.select("sd_k1", "sd_k2", "sd_text").join(wanted, ["sd_k1", "sd_k2"]).drop("sd_k1", "sd_k2").mapInArrow(_texts, _TEXTS)
+
+    def trees(rows: DataFrame) -> DataFrame:
+        return rows.select(*_TEXTS.names).repartition("prefix").sortWithinPartitions("prefix").mapInArrow(_subtrees(window), _MASKS)
+
+    masks = trees(words_at(merged.join(groups.where(F.col("size") <= group_limit).select("anchor"), "anchor", "left_semi")))
+    large = groups.where(F.col("size") > group_limit)
+    if not large.isEmpty():
+        wide = words_at(_spread_join(merged, large, ["anchor"], merged.count(), "size", "left_semi"))
+        rest = written(wide.mapInArrow(_windows(window, steps), _wide_schema(steps)), "substring-windows")
+        for k in range(len(steps)):
+            keys, count = ["anchor", f"step{k}"], rest.count()
+            sizes = rest.groupBy(*keys).agg(F.count(F.lit(1)).alias("size"))
+            fit = rest.join(sizes.where((F.col("size") > 1) & (F.col("size") <= group_limit)).select(*keys), keys, "left_semi")
+            masks = masks.unionByName(trees(fit.select(F.xxhash64(*keys).alias("prefix"), "anchor", "context", "skip", F.lit(1).alias("starts"), "words")))
+            rest = written(_spread_join(rest, sizes.where(F.col("size") > group_limit), keys, count, "size", "left_semi"), "substring-windows")
+        keys = ["anchor", "whole1", "whole2"]
+        equal = rest.groupBy(*keys).agg(F.count(F.lit(1)).alias("size")).where("size > 1")
+        masks = masks.unionByName(_spread_join(rest.select(*keys, "context", "skip"), equal, keys, rest.count(), "size", "left_semi").select("anchor", "context", F.expr("shiftleft(1L, skip)").alias("mask")))
+    # whole contexts that occur twice; their number of places is known, so hot ones need no shuffle
+    full = F.expr("shiftleft(1L, starts) - 1").alias("mask")
+    masks = masks.unionByName(merged.where("n > 1").select("anchor", "context", full)).groupBy("anchor", "context").agg(F.bit_or("mask").alias("mask"))
+    limit = max(HOT_ROWS, total // HOT_SHARE)
+    hot = F.broadcast(merged.where(F.col("n") > limit).select("anchor", "context", full))  # at most HOT_SHARE rows
+    at_hot = shared.join(hot, ["anchor", "context"])
+    others = shared.join(F.broadcast(merged.where(F.col("n") > limit).select("anchor", "context")), ["anchor", "context"], "left_anti").join(masks, ["anchor", "context"])
+    marks = at_hot.unionByName(others).groupBy("sd_k1", "sd_k2").agg(F.collect_set(F.struct("lo", "mask")).alias("sd_marks"))  # a set: equal rows share their places
     schema = T.StructType([*[df.schema[c] for c in carried], *made])
     return base.join(marks, ["sd_k1", "sd_k2"], "left").mapInArrow(_cut(window, text, carried, to_arrow_schema(schema)), schema)

@@ -9,6 +9,7 @@ import time
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 from pyspark.sql import functions as F
@@ -60,13 +61,57 @@ def brute_removed(rows, window):
     return sorted(out)
 
 
-@pytest.mark.parametrize("limit", [5000, 1])  # 1: every prefix is extended to the window
+@pytest.mark.parametrize("limit", [5000, 3, 1])  # 3: some prefixes are extended; 1: all are, to the window
 def test_substring_dedup(docs, limit):
     found = substring_dedup.remove_repeats(docs, group_limit=limit)
     assert "lang" in found.columns and found.columns.count("n_words") == 1
     assert sorted((r.n_words, r.n_removed, r.kept_sha256) for r in found.collect()) == brute_removed(corpus(), 35)
 
 
+def test_subtree_nodes_are_the_maximal_repeats():
+    rng = random.Random(7)
+    for trial in range(30):
+        contexts = []
+        for _ in range(rng.randint(1, 12)):
+            words = [rng.choice([b"a", b"b"]) for _ in range(rng.randint(6, 14))]
+            contexts.append((len(words) - 5, words))
+        suffixes = {(c, i): words[i:] for c, (starts, words) in enumerate(contexts) for i in range(starts)}
+        lcp = lambda u, v: next((k for k, (x, y) in enumerate(zip(u, v)) if x != y), min(len(u), len(v)))
+        want = {}
+        for u in suffixes:
+            for v in suffixes:
+                if u != v and (k := lcp(suffixes[u], suffixes[v])) >= 6:
+                    want[tuple(suffixes[u][:k])] = {w for w in suffixes if suffixes[w][:k] == suffixes[u][:k]}
+        nodes = []
+        masks = substring_dedup.subtree(contexts, 6, nodes)
+        got = {tuple(suffixes[leaves[0]][:depth]): set(leaves) for depth, _, leaves in nodes}
+        assert got == want and all(n == len(leaves) for _, n, leaves in nodes)
+        deep = set().union(*want.values())
+        assert {(c, i) for c, m in enumerate(masks) for i in range(m.bit_length()) if m >> i & 1} == deep
+
+
+def test_groups_hold_whole_prefixes():
+    rows = [(p, p, 100 * p + k, 0, 1, b" ".join(b"p%d" % p if k < 2 else b"k%d-%d" % (p, k) for _ in range(6))) for p in range(9) for k in range(4)]
+    batches = [pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows[i : i + 5]), (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary()))], names=substring_dedup._TEXTS.names) for i in range(0, len(rows), 5)]
+    for most in (1, 60, 10_000):
+        found = list(substring_dedup._subtrees(6, most)(iter(batches)))
+        assert sorted((r["anchor"], r["context"], r["mask"]) for b in found for r in b.to_pylist()) == [(p, 100 * p + k, 1) for p in range(9) for k in range(2)]
+        assert len(found) == (9 if most == 1 else 1 if most == 10_000 else len(found))
+
+
+def test_substring_dedup_of_hot_keys(spark, monkeypatch):
+    monkeypatch.setattr(substring_dedup, "HOT_ROWS", 3)
+    monkeypatch.setattr(substring_dedup, "HOT_SHARE", 50)
+    rng = random.Random(5)
+    line = [f"w{rng.randint(0, 10**6)}" for _ in range(70)]
+    rows = [(i, " ".join([*line[: rng.randint(30, 70)], *[f"x{rng.randint(0, 50)}" for _ in range(rng.randint(0, 60))]])) for i in range(60)] + [(7, " ".join(line))] * 5 + [(None, " ".join(line[5:50])), (None, None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "1 as anchor", "2 as size", "3 as sd_k1", "4 as kept_text")
+    for limit in (5000, 4):
+        found = substring_dedup.remove_repeats(df, group_limit=limit).collect()
+        assert sorted((r.n_words, r.n_removed, r.kept_sha256) for r in found) == brute_removed(rows, 35) and found[0].anchor == 1
+    assert substring_dedup.remove_repeats(df.limit(0)).count() == 0
+
+
 def test_minimizer_contexts_cover_every_window():
     rng = np.random.default_rng(1)
     for n in (34, 35, 36, 90, 300):
