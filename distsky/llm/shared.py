@@ -30,6 +30,9 @@ _TRIMMED = " \t\n\x0b\f\r"
 #: Words that a worker's cache holds before it starts anew; bounds its memory, not its results.
 CACHE_WORDS = 250_000
 
+#: a key is hot if it has more than one in HOT_SHARE of all rows, and more than HOT_ROWS
+HOT_SHARE, HOT_ROWS = 1_000, 5_000
+
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
@@ -83,6 +86,22 @@ def written(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def hot_limit(total: int) -> int:
+    """Rows beyond which a key of a table of ``total`` rows is hot."""
+    return max(HOT_ROWS, total // HOT_SHARE)
+
+
+def spread_join(left: DataFrame, right: DataFrame, keys: list[str], total: int, size: str, how: str = "inner") -> DataFrame:
+    """``left`` joined with ``right`` (one row for each key), whose column ``size`` says how many rows of ``left`` a key has.
+    Sizes add up to at most ``total``, so at most HOT_SHARE keys are hot; these are broadcast and their rows stay put."""
+    limit = hot_limit(total)
+    if total <= limit:
+        return left.join(right.drop(size), keys, how)
+    hot, cool = right.where(F.col(size) > limit), right.where(F.col(size) <= limit).drop(size)
+    others = left.join(F.broadcast(hot.select(*keys)), keys, "left_anti")
+    return left.join(F.broadcast(hot.drop(size)), keys, how).unionByName(others.join(cool, keys, how))
+
+
 class WordHashes(dict):
     """word (bytes) -> XXH64; filled on demand and emptied when full."""
 

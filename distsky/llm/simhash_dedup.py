@@ -12,8 +12,9 @@ are dropped and the rest is verified by exact bit counts.
 Skew and output size: equal fingerprints are merged before indexing; a posting list returns a
 spanning forest of its verified links (at most one edge for each member) and never its pairs; lists
 longer than ``list_limit`` are split by one more position (every pair of a list has another matching
-position in common), and a split list is processed in blocks against its own members with bounded
-memory.  No list is capped and no row dropped.
+position in common), and what is still longer is dealt to blocks, every pair of which is a task of its own, so
+memory and time of a task stay bounded.  No list is capped and no row dropped.  Joins spread hot keys (many copies of
+one fingerprint, hubs of the link graph).
 
 Components are found by alternating contraction on edge tables; only rows of linked fingerprints
 take part, and the driver sees counts alone.
@@ -37,7 +38,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from distsky.llm.shared import as_bytes, in_portions, release, written
+from distsky.llm.shared import as_bytes, in_portions, release, spread_join, written
 from distsky.sources.ship import ship
 
 SHINGLE = 4
@@ -173,20 +174,26 @@ def links(prints: DataFrame, distance: int = DISTANCE, list_limit: int = LIST_LI
     sets = position_sets(distance)
     keyed = prints.select("print", F.explode(F.array(*[F.struct(F.lit(i).alias("set"), _key("print", s).alias("bytes")) for i, s in enumerate(sets)])).alias("k")).select("print", "k.set", "k.bytes")
     lists = keyed.groupBy("set", "bytes").agg(F.count(F.lit(1)).alias("members")).where("members > 1")
+    total = prints.count() * len(sets)
     short = lists.where(F.col("members") <= list_limit).select("set", "bytes")
     edges = keyed.join(short, ["set", "bytes"]).groupBy("set", "bytes").applyInPandas(_list_edges(distance), _EDGES)
+    large = lists.where(F.col("members") > list_limit)
+    if large.isEmpty():
+        return edges.distinct()
+    long, keys = spread_join(keyed, large, ["set", "bytes"], total, "members", "left_semi"), ["set", "bytes"]
     if all(len(s) < 8 - distance for s in sets):
         more = []
         for i, s in enumerate(sets):
             rest = [p for p in range(8) if p not in s]
             more.append(F.when(F.col("set") == i, F.array(*[F.struct(F.lit(p).alias("at"), _key("print", (p,)).alias("byte")) for p in rest])))
-        long = keyed.join(lists.where(F.col("members") > list_limit).select("set", "bytes"), ["set", "bytes"])
-        split = long.select("print", "set", "bytes", F.explode(F.coalesce(*more)).alias("m")).select("print", "set", "bytes", "m.at", "m.byte")
-        edges = edges.unionByName(split.groupBy("set", "bytes", "at", "byte").applyInPandas(_list_edges(distance), _EDGES))
-    else:
-        long = keyed.join(lists.where(F.col("members") > list_limit).select("set", "bytes"), ["set", "bytes"])
-        edges = edges.unionByName(long.groupBy("set", "bytes").applyInPandas(_list_edges(distance), _EDGES))
-    return edges.distinct()
+        long, keys = long.select("print", "set", "bytes", F.explode(F.coalesce(*more)).alias("m")).select("print", "set", "bytes", "m.at", "m.byte"), [*keys, "at", "byte"]
+    long = written(long, "long-lists")
+    lists = long.groupBy(*keys).agg(F.count(F.lit(1)).alias("members")).where("members > 1").withColumn("blocks", F.ceil(F.col("members") / F.lit(list_limit)).cast("int"))
+    # blocks by hash; every pair of blocks (a block with itself too) is a group of at most about two limits
+    dealt = spread_join(long, lists, keys, long.count(), "members").withColumn("own", F.pmod(F.xxhash64("print"), F.col("blocks")).cast("int"))
+    pairs = dealt.select("print", *keys, "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
+    pairs = pairs.select("print", *keys, F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"))
+    return edges.unionByName(pairs.groupBy(*keys, "low", "high").applyInPandas(_list_edges(distance), _EDGES)).distinct()
 
 
 def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
@@ -198,8 +205,9 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
 
     def star(e: DataFrame, large: bool) -> DataFrame:
         both = e.select("a", "b").unionByName(e.select(F.col("b").alias("a"), F.col("a").alias("b"))) if large else e.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
-        low = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("low"))
-        joined = both.join(low, "a")
+        low = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("low"), F.count(F.lit(1)).alias("degree"))
+        joined = spread_join(both, low, ["a"], 2 * edge_count, "degree")
+        low = low.drop("degree")
         if large:
             out = joined.where("b > a").select(F.col("b").alias("a"), F.col("low").alias("b"))
         else:
@@ -207,7 +215,7 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         return out.where("a <> b").distinct()
 
     state = written(edges.where("a <> b"), "links")
-    before = None
+    before, edge_count = None, state.count()  # no round makes more edges than it has
     for _ in range(max_rounds):
         state = written(star(star(state, True), False), "links")
         now = tuple(state.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
@@ -223,10 +231,10 @@ def near_duplicates(df: DataFrame, text: str = "text", id_col: str = "doc_id", d
     """One row for each row of ``df``: ``id_col``, fingerprint (16 hex digits), component_id (the smallest
     id reachable over links of at most ``distance`` differing bits)."""
     prints = written(fingerprints(df, text, id_col, shingle), "fingerprints")
-    own = prints.groupBy("print").agg(F.min(id_col).alias("low"))
+    own = prints.groupBy("print").agg(F.min(id_col).alias("low"), F.count(F.lit(1)).alias("copies"))
     found = components(links(own.select("print"), distance))
     member = found.join(own, found["node"] == own["print"]).select("root", "print", "low")
     lowest = member.groupBy("root").agg(F.min("low").alias("component_id"))
     named = member.join(lowest, "root").select("print", "component_id")
-    by_print = own.join(named, "print", "left").select("print", F.coalesce("component_id", "low").alias("component_id"))
-    return prints.join(by_print, "print").select(id_col, F.lower(F.lpad(F.hex("print"), 16, "0")).alias("fingerprint"), "component_id")
+    by_print = own.join(named, "print", "left").select("print", "copies", F.coalesce("component_id", "low").alias("component_id"))
+    return spread_join(prints, by_print, ["print"], prints.count(), "copies").select(id_col, F.lower(F.lpad(F.hex("print"), 16, "0")).alias("fingerprint"), "component_id")

@@ -46,7 +46,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from distsky.llm.shared import as_bytes, in_portions, mixed, word_hashes, written
+from distsky.llm.shared import as_bytes, hot_limit, in_portions, mixed, spread_join, word_hashes, written
 from distsky.sources.ship import ship
 
 WINDOW = 35
@@ -56,8 +56,6 @@ GROUP_LIMIT = 5_000
 STEPS = (18, 26)
 #: words of one memory-sized group of subtrees (some 40 bytes a word while it is built)
 TREE_WORDS = 150_000
-#: a key is hot if it has more than this share of all rows, and at least HOT_ROWS
-HOT_SHARE, HOT_ROWS = 1_000, 5_000
 _BASE = np.uint64(0x9E3779B97F4A7C15)
 
 _PLACES = T.StructType([
@@ -295,14 +293,6 @@ def _subtrees(window: int, most_words: int = TREE_WORDS):
     return run
 
 
-def _spread_join(left: DataFrame, right: DataFrame, keys: list[str], total: int, size: str, how: str) -> DataFrame:
-    """``left`` joined with ``right`` (one row for each key), whose column ``size`` says how many rows of ``left`` a key has.
-    Sizes add up to at most ``total``, so at most HOT_SHARE keys are hot; these are broadcast and their rows stay put."""
-    limit = max(HOT_ROWS, total // HOT_SHARE)
-    hot, cool = F.broadcast(right.where(F.col(size) > limit).drop(size)), right.where(F.col(size) <= limit).drop(size)
-    return left.join(hot, keys, how).unionByName(left.join(F.broadcast(right.where(F.col(size) > limit).select(*keys)), keys, "left_anti").join(cool, keys, how))
-
-
 def covered(n_words: int, marks: list[dict], window: int) -> np.ndarray:
     """Which words lie in a marked window."""
     edge = np.zeros(n_words + 1, np.int64)
@@ -347,7 +337,7 @@ def remove_repeats(df: DataFrame, text: str = "text", id_col: str = "doc_id", wi
     base = df.select(F.xxhash64(df[id_col]).alias("sd_k1"), F.xxhash64(F.lit(1), df[text], df[id_col]).alias("sd_k2"), df[text].alias("sd_text"), *[df[c].alias(f"sd_c{i}") for i, c in enumerate(carried)])
     places = written(base.select("sd_k1", "sd_k2", "sd_text").mapInArrow(_places(window, anchor), _PLACES), "substring-places")
     prefixes = places.groupBy("anchor").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
-    shared = written(_spread_join(places, prefixes, ["anchor"], places.count(), "size", "left_semi").select(*_PLACES.names), "substring-shared")
+    shared = written(spread_join(places, prefixes, ["anchor"], places.count(), "size", "left_semi").select(*_PLACES.names), "substring-shared")
     total = shared.count()
 
     # equal places hold equal words, so whichever place first() takes is as good; all come from one row
@@ -366,22 +356,22 @@ def remove_repeats(df: DataFrame, text: str = "text", id_col: str = "doc_id", wi
     masks = trees(words_at(merged.join(groups.where(F.col("size") <= group_limit).select("anchor"), "anchor", "left_semi")))
     large = groups.where(F.col("size") > group_limit)
     if not large.isEmpty():
-        wide = words_at(_spread_join(merged, large, ["anchor"], merged.count(), "size", "left_semi"))
+        wide = words_at(spread_join(merged, large, ["anchor"], merged.count(), "size", "left_semi"))
         rest = written(wide.mapInArrow(_windows(window, steps), _wide_schema(steps)), "substring-windows")
         for k in range(len(steps)):
             keys, count = ["anchor", f"step{k}"], rest.count()
             sizes = rest.groupBy(*keys).agg(F.count(F.lit(1)).alias("size"))
             fit = rest.join(sizes.where((F.col("size") > 1) & (F.col("size") <= group_limit)).select(*keys), keys, "left_semi")
             masks = masks.unionByName(trees(fit.select(F.xxhash64(*keys).alias("prefix"), "anchor", "context", "skip", F.lit(1).alias("starts"), "words")))
-            rest = written(_spread_join(rest, sizes.where(F.col("size") > group_limit), keys, count, "size", "left_semi"), "substring-windows")
+            rest = written(spread_join(rest, sizes.where(F.col("size") > group_limit), keys, count, "size", "left_semi"), "substring-windows")
         keys = ["anchor", "whole1", "whole2"]
         equal = rest.groupBy(*keys).agg(F.count(F.lit(1)).alias("size")).where("size > 1")
-        masks = masks.unionByName(_spread_join(rest.select(*keys, "context", "skip"), equal, keys, rest.count(), "size", "left_semi").select("anchor", "context", F.expr("shiftleft(1L, skip)").alias("mask")))
+        masks = masks.unionByName(spread_join(rest.select(*keys, "context", "skip"), equal, keys, rest.count(), "size", "left_semi").select("anchor", "context", F.expr("shiftleft(1L, skip)").alias("mask")))
     # whole contexts that occur twice; their number of places is known, so hot ones need no shuffle
     full = F.expr("shiftleft(1L, starts) - 1").alias("mask")
     masks = masks.unionByName(merged.where("n > 1").select("anchor", "context", full)).groupBy("anchor", "context").agg(F.bit_or("mask").alias("mask"))
-    limit = max(HOT_ROWS, total // HOT_SHARE)
-    hot = F.broadcast(merged.where(F.col("n") > limit).select("anchor", "context", full))  # at most HOT_SHARE rows
+    limit = hot_limit(total)
+    hot = F.broadcast(merged.where(F.col("n") > limit).select("anchor", "context", full))  # at most shared.HOT_SHARE rows
     at_hot = shared.join(hot, ["anchor", "context"])
     others = shared.join(F.broadcast(merged.where(F.col("n") > limit).select("anchor", "context")), ["anchor", "context"], "left_anti").join(masks, ["anchor", "context"])
     marks = at_hot.unionByName(others).groupBy("sd_k1", "sd_k2").agg(F.collect_set(F.struct("lo", "mask")).alias("sd_marks"))  # a set: equal rows share their places

@@ -14,7 +14,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from distsky.llm import avi_clips, html_main, language_id, mixing, packing, quality, simhash_dedup, substring_dedup, token_counts, warc
+from distsky.llm import avi_clips, html_main, language_id, mixing, packing, quality, shared, simhash_dedup, substring_dedup, token_counts, warc
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, n_words string, size string, mx_copy string"
@@ -100,8 +100,8 @@ def test_groups_hold_whole_prefixes():
 
 
 def test_substring_dedup_of_hot_keys(spark, monkeypatch):
-    monkeypatch.setattr(substring_dedup, "HOT_ROWS", 3)
-    monkeypatch.setattr(substring_dedup, "HOT_SHARE", 50)
+    monkeypatch.setattr(shared, "HOT_ROWS", 3)
+    monkeypatch.setattr(shared, "HOT_SHARE", 50)
     rng = random.Random(5)
     line = [f"w{rng.randint(0, 10**6)}" for _ in range(70)]
     rows = [(i, " ".join([*line[: rng.randint(30, 70)], *[f"x{rng.randint(0, 50)}" for _ in range(rng.randint(0, 60))]])) for i in range(60)] + [(7, " ".join(line))] * 5 + [(None, " ".join(line[5:50])), (None, None)]
@@ -149,7 +149,16 @@ def test_simhash(docs):
     assert sorted((str(r.doc_id), int(r.fingerprint, 16), str(r.component_id)) for r in found) == want
 
 
-@pytest.mark.parametrize("limit", [4000, 2])
+def test_simhash_of_hot_keys(docs, empty, monkeypatch):
+    monkeypatch.setattr(shared, "HOT_ROWS", 3)
+    monkeypatch.setattr(shared, "HOT_SHARE", 40)
+    found = simhash_dedup.near_duplicates(docs).collect()
+    want = brute_components([(r[0], simhash(r[1])) for r in corpus()])
+    assert sorted((str(r.doc_id), int(r.fingerprint, 16), str(r.component_id)) for r in found) == want
+    assert simhash_dedup.near_duplicates(empty).count() == 0
+
+
+@pytest.mark.parametrize("limit", [4000, 5, 2])
 def test_links_of_dense_balls(spark, limit):
     rng = random.Random(2)
     base = [rng.getrandbits(64) for _ in range(4)]
