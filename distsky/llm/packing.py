@@ -195,7 +195,8 @@ def pack(df: DataFrame, path: str | None = None, text: str = "text", id_col: str
             yield _total_rows(totals)
 
     dealt = base.select("pk_id", "pk_source", "shard", "pk_text").mapInArrow(encode, encoded_schema).repartition("shard")
-    totals = dealt.mapInArrow(count, _TOTALS).groupBy("shard", "pk_source").agg(F.sum("tokens").alias("tokens"))
+    # an exchange of these small rows, so that all uses of them share one count over the ids
+    totals = dealt.mapInArrow(count, _TOTALS).groupBy("shard", "pk_source").agg(F.sum("tokens").alias("tokens")).repartition("shard", "pk_source")
     if weights is None:
         share = totals.groupBy("pk_source").agg(F.sum("tokens").alias("weight"))
     else:
