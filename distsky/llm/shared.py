@@ -79,11 +79,19 @@ def new_folder(spark: SparkSession, name: str) -> str:
     return path
 
 
-def written(df: DataFrame, name: str) -> DataFrame:
-    """Cut the lineage: write to the shared folder and read back (survives lost executors)."""
+#: DataFrames that :func:`discard` may delete, with their folders
+_PATHS: dict[int, tuple[DataFrame, str]] = {}
+
+
+def written(df: DataFrame, name: str, brief: bool = False) -> DataFrame:
+    """Cut the lineage: write to the shared folder and read back (survives lost executors).  What is ``brief`` may be given to
+    :func:`discard` later; the rest goes when the driver ends."""
     path = new_folder(df.sparkSession, name)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    if brief:
+        _PATHS[id(out)] = (out, path)
+    return out
 
 
 def hot_limit(total: int) -> int:
@@ -102,6 +110,14 @@ def spread_join(left: DataFrame, right: DataFrame, keys: list[str], total: int,
     return left.join(F.broadcast(hot.drop(size)), keys, how).unionByName(others.join(cool, keys, how))
 
 
+def discard(df: DataFrame) -> None:
+    """Deletes what :func:`written` wrote for just this DataFrame, once all that reads it has been written itself."""
+    path = _PATHS.pop(id(df), None)
+    if path is not None and path[0] is df:
+        where = df.sparkSession.sparkContext._jvm.org.apache.hadoop.fs.Path(path[1])
+        where.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
 class WordHashes(dict):
     """word (bytes) -> XXH64; filled on demand and emptied when full."""
 

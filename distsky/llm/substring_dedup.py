@@ -46,7 +46,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from distsky.llm.shared import as_bytes, hot_limit, in_portions, mixed, spread_join, word_hashes, written
+from distsky.llm.shared import as_bytes, discard, hot_limit, in_portions, mixed, spread_join, word_hashes, written
 from distsky.sources.ship import ship
 
 WINDOW = 35
@@ -335,10 +335,11 @@ def remove_repeats(df: DataFrame, text: str = "text", id_col: str = "doc_id", wi
     made = T.StructType([T.StructField("n_words", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("kept_text", T.StringType()), T.StructField("kept_sha256", T.StringType())])
     carried = [c for c in df.columns if c not in made.names]
     base = df.select(F.xxhash64(df[id_col]).alias("sd_k1"), F.xxhash64(F.lit(1), df[text], df[id_col]).alias("sd_k2"), df[text].alias("sd_text"), *[df[c].alias(f"sd_c{i}") for i, c in enumerate(carried)])
-    places = written(base.select("sd_k1", "sd_k2", "sd_text").mapInArrow(_places(window, anchor), _PLACES), "substring-places")
+    places = written(base.select("sd_k1", "sd_k2", "sd_text").mapInArrow(_places(window, anchor), _PLACES), "substring-places", brief=True)
     prefixes = places.groupBy("anchor").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
     shared = written(spread_join(places, prefixes, ["anchor"], places.count(), "size", "left_semi").select(*_PLACES.names), "substring-shared")
     total = shared.count()
+    discard(places)
 
     # equal places hold equal words, so whichever place first() takes is as good; all come from one row
     spot = F.first(F.struct("sd_k1", "sd_k2", "lo", "starts"))
