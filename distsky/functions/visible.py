@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -32,6 +33,20 @@ def affected(old: list[Point], new: list[Point], x: Column, y: Column) -> Column
     return key(old) != key(new)
 
 
+def _seen(hull: list[Point], x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, dict[Point, np.ndarray]]:
+    """(inside the closed hull, vertex -> seen from each place) of places as arrays."""
+    faces = [(y - a[1]) * (b[0] - a[0]) - (x - a[0]) * (b[1] - a[1]) < 0 for a, b in zip(hull, hull[1:] + hull[:1], strict=True)]
+    return ~np.any(faces, axis=0), {v: faces[k - 1] | faces[k] for k, v in enumerate(hull)}
+
+
+def affected_rows(old: list[Point], new: list[Point], x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """:func:`affected` for rows that the driver holds already (a small answer)."""
+    (was, before), (now, after) = _seen(old, x, y), _seen(new, x, y)
+    never = np.zeros(len(x), bool)
+    changed = [before.get(v, never) != after.get(v, never) for v in {*before, *after}]
+    return (was != now) | (~was & ~now & np.any(changed, axis=0))
+
+
 def sorted_ring(hull: list[Point]) -> list[Point]:
     """Start at the smallest vertex, so that equal vertex sets give equal keys."""
     k = hull.index(min(hull))

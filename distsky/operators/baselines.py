@@ -1,34 +1,34 @@
-"""Baselines: the definition as a join, guarded; branch and bound; block-nested loops."""
+"""Baselines: the definition in blocks; branch and bound, with and without a store; block-nested loops."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
-from distsky.functions.dominance import distance_dominates
+from distsky.functions import geometry
+from distsky.functions.dominance import distance_dominates, signed
 from distsky.functions.hull import Point, reduce_sites
-from distsky.operators import general
-from distsky.operators.index_search import branch_and_bound
+from distsky.operators import general, merge
+from distsky.operators.index_search import branch_and_bound, branch_and_bound_tiled
+from distsky.sources.storage import cut
 
-__all__ = ["block_nested", "branch_and_bound", "exhaustive"]
+__all__ = ["block_nested", "branch_and_bound", "branch_and_bound_tiled", "exhaustive"]
 
-#: rows beyond which the quadratic join is refused
-EXHAUSTIVE_ROWS = 100_000
 
 
-def exhaustive(points: DataFrame, sites: list[Point], metric: str = "l2", prefs: dict[str, str] | None = None, limit: int = EXHAUSTIVE_ROWS) -> DataFrame:
-    """Every point against every location, as an anti join with the dominance condition."""
-    if points.count() > limit:
-        raise ValueError(f"more than {limit} rows: use a search method")
-    rivals = points.select("x", "y", *(prefs or {})).distinct()
-    return points.alias("b").join(rivals.alias("a"), distance_dominates("a", "b", sites, metric, prefs), "left_anti")
+def exhaustive(points: DataFrame, sites: list[Point], metric: str = "l2", prefs: dict[str, str] | None = None) -> DataFrame:
+    """Every point against every other location: the definition, quadratic by intent.  Distances are computed once a row and
+    compared in every pair of blocks, each a task of its own, so the work grows with the square of the rows but no task does."""
+    if metric == "haversine":
+        rivals = points.select("x", "y", *(prefs or {})).distinct()
+        return points.alias("b").join(rivals.alias("a"), distance_dominates("a", "b", sites, metric, prefs), "left_anti")
+    dims = [geometry.comparable(s, F.col("x"), F.col("y"), metric) for s in sites] + [signed(F.col(c), way) for c, way in (prefs or {}).items()]
+    rows = cut(merge.with_dims(points, dims), "exhaustive")
+    return merge._meet_blocks(rows, len(dims), rows.count()).select(*points.columns)
 
 
 def block_nested(points: DataFrame, sites: list[Point]) -> DataFrame:
     """Block-nested loops on the distance columns."""
-    from pyspark.sql import functions as F
-
-    from distsky.functions import geometry
-
     hull = reduce_sites(sites)
     rows = points.select("*", *[geometry.squared(s, F.col("x"), F.col("y")).alias(f"d{i}") for i, s in enumerate(hull)])
     return general.block_nested(rows, {f"d{i}": "min" for i in range(len(hull))}).select(*points.columns)

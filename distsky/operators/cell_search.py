@@ -6,8 +6,6 @@ neighbours; it is the published rule, kept for comparison, and its recall is a m
 
 from __future__ import annotations
 
-import random
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -16,10 +14,12 @@ from distsky.functions.hull import Point, reduce_sites, site_list
 from distsky.operators import cells as cell_ops
 from distsky.operators import merge, seeds
 from distsky.operators.index_search import search as box_search
+from distsky.sources.storage import cut
 
 
-def search(points: DataFrame, cells: DataFrame, sites: list[Point] | DataFrame, expand: str = "box", admission: str = "point_or_cell", metrics: dict | None = None, max_rounds: int = 200) -> DataFrame:
-    """The distance skyline through the cell store; duplicates of a location all stay."""
+def search(points: DataFrame, cells: DataFrame, sites: list[Point] | DataFrame, expand: str = "box", admission: str = "point_or_cell", metrics: dict | None = None, log: dict | None = None, narrow=None) -> DataFrame:  # noqa: ANN001
+    """The distance skyline through the cell store; duplicates of a location all stay.  Cells whose bounding box meets the
+    search box are read by a range on stored columns."""
     hull = reduce_sites(site_list(sites))
     box = seeds.search_box(cells, hull)
     if box is None:
@@ -27,15 +27,15 @@ def search(points: DataFrame, cells: DataFrame, sites: list[Point] | DataFrame,
     x, y = F.col("x"), F.col("y")
     admitted = cells.where(geometry.in_box(box, x, y) if admission == "point" else cell_ops.meets_box(box))
     if expand == "near_result":
-        admitted = _walk(admitted, hull, metrics if metrics is not None else {}, max_rounds)
-    sure = geometry.inside_hull(hull, x, y)
+        admitted = _walk(admitted, hull, metrics if metrics is not None else {})
+    # interior rows and rows whose cell meets the hull are answers as they stand; they are only rivals of the others
+    sure = geometry.inside_hull(hull, x, y) | cell_ops.cell_meets_hull(hull)
     dims = [geometry.squared(s, x, y) for s in hull]
-    shell = admitted.where(~sure)
-    by_cell = shell.where(cell_ops.cell_meets_hull(hull)).select("x", "y")
-    rest = merge.nondominated(admitted.select("id", "x", "y"), dims, "tree", len(hull), sure=sure).select("x", "y")
-    found = admitted.where(sure).select("x", "y").unionByName(by_cell).unionByName(rest).distinct()
-    found = found.select(F.col("x").alias("fx"), F.col("y").alias("fy"))
-    return points.where(geometry.in_box(box, x, y)).join(found, (x == F.col("fx")) & (y == F.col("fy")), "left_semi")
+    places = admitted.select("id", "x", "y", sure.alias("certain"))
+    rest = merge.nondominated(places, dims, "auto", len(hull), sure=F.col("certain"), log=log)
+    found = rest.select(F.col("x").alias("fx"), F.col("y").alias("fy"))
+    rows = narrow(box).select(*points.columns) if narrow else points
+    return rows.where(geometry.in_box(box, x, y)).join(found, (x == F.col("fx")) & (y == F.col("fy")), "left_semi")
 
 
 def start(points: DataFrame, cells: DataFrame, site: Point, how: str = "index", seed: int = 7, metrics: dict | None = None) -> int:
@@ -56,21 +56,22 @@ def start(points: DataFrame, cells: DataFrame, site: Point, how: str = "index",
     return at
 
 
-def _walk(admitted: DataFrame, hull: list[Point], metrics: dict, max_rounds: int) -> DataFrame:
-    """Frontier rounds over the admitted cells.  The admitted set is bounded by the box; a round joins the frontier's
-    neighbours, asks which visited locations are results so far, and goes on from those."""
-    store = admitted.persist()
+def _walk(admitted: DataFrame, hull: list[Point], metrics: dict) -> DataFrame:
+    """Frontier rounds over the admitted cells until no new one is met.  A round joins the frontier's neighbours, asks which
+    visited locations are results so far, and goes on from those; visited locations stay in the shared folder."""
+    store = cut(admitted, "admitted")
     total = geometry.sumdist(hull, F.col("x"), F.col("y"))
-    first = store.orderBy(total, "id").limit(1).select("id")
-    visited, rounds, before = [r.id for r in first.collect()], 0, 0
-    while len(visited) != before and rounds < max_rounds:
-        before, rounds = len(visited), rounds + 1
-        seen = store.where(F.col("id").isin(visited))
-        results = box_search(seen.select("id", "x", "y"), hull, use_box=False).select("id")
-        near = seen.join(results, "id", "left_semi").select(F.explode("neighbours").alias("id")).distinct()
-        visited = sorted(set(visited) | {r.id for r in store.join(near, "id", "left_semi").select("id").collect()})
-    metrics.update(rounds=rounds, visited=len(visited))
-    return store.where(F.col("id").isin(visited))
+    visited = cut(store.orderBy(total, "id").limit(1), "visited")
+    rounds, before, now = 0, 0, visited.count()
+    while now != before:
+        before, rounds = now, rounds + 1
+        results = box_search(visited.select("id", "x", "y"), hull, use_box=False, mode="tree").select("id")
+        near = visited.join(results, "id", "left_semi").select(F.explode("neighbours").alias("id")).distinct()
+        fresh = store.join(near, "id", "left_semi").join(visited.select("id"), "id", "left_anti")
+        visited = cut(visited.unionByName(fresh), "visited")
+        now = visited.count()
+    metrics.update(rounds=rounds, visited=now)
+    return visited
 
 
 def recall(found: DataFrame, truth: DataFrame) -> float:
@@ -78,7 +79,3 @@ def recall(found: DataFrame, truth: DataFrame) -> float:
     want = truth.select("x", "y").distinct()
     n = want.count()
     return 1.0 if not n else want.join(found.select("x", "y").distinct(), ["x", "y"], "left_semi").count() / n
-
-
-def random_start(ids: list[int], seed: int = 7) -> int:
-    return random.Random(seed).choice(sorted(ids))

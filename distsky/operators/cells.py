@@ -16,6 +16,7 @@ from pyspark.sql import functions as F
 from distsky.functions.geometry import Box
 from distsky.functions.hull import Point
 from distsky.sources.ship import ship
+from distsky.sources.storage import cut
 from distsky.sources.tiles import extent_of
 
 _EPS = 1e-7
@@ -66,7 +67,10 @@ def _build(owners: pa.Table, others: pa.Table, window: Box, side: float, rings:
     for i, x, y in zip(*(owners.column(c).to_pylist() for c in ("own_id", "own_x", "own_y")), strict=True):
         mine = oid != i
         cx, cy = math.floor(x / side), math.floor(y / side)
-        reach = min(x - (cx - rings) * side, (cx + rings + 1) * side - x, y - (cy - rings) * side, (cy + rings + 1) * side - y)
+        # beyond the window there is no place, so a side of the halo that leaves it bounds nothing
+        edges_ = ((cx - rings) * side, (cx + rings + 1) * side, (cy - rings) * side, (cy + rings + 1) * side)
+        inside = (edges_[0] > window[0], edges_[1] < window[1], edges_[2] > window[2], edges_[3] < window[3])
+        reach = min((gap for gap, known in zip((x - edges_[0], edges_[1] - x, y - edges_[2], edges_[3] - y), inside, strict=True) if known), default=math.inf)
         corners, final = cell_of(float(x), float(y), np.stack([ox[mine], oy[mine]], axis=1), oid[mine], window, math.inf if rings < 0 else reach)
         n = len(corners)
         near = sorted({t for k, (u, v, t) in enumerate(corners) if t >= 0 and math.hypot(corners[(k + 1) % n][0] - u, corners[(k + 1) % n][1] - v) > _EPS})
@@ -82,7 +86,7 @@ def _worker(extent: Box, side: float, rings: int, schema: pa.Schema):
     return work
 
 
-def build(points: DataFrame, per_tile: int = 200, window: Box | None = None, max_rounds: int = 12) -> DataFrame:
+def build(points: DataFrame, per_tile: int = 200, window: Box | None = None) -> DataFrame:
     """Cells of all locations: id (the smallest of the location's ids), corners, neighbours and bounding box.
 
     One row per location; a shuffle by tile with a halo ring copies each location to its neighbour tiles."""
@@ -96,7 +100,7 @@ def build(points: DataFrame, per_tile: int = 200, window: Box | None = None, max
     side, todo, parts = width / grid, places, []
     rings = 1
     schema = pa.schema([("id", pa.int64()), ("x", pa.float64()), ("y", pa.float64()), ("corners", pa.list_(pa.struct([("x", pa.float64()), ("y", pa.float64())]))), ("neighbours", pa.list_(pa.int64())), *[(c, pa.float64()) for c in ("xlo", "xhi", "ylo", "yhi")], ("final", pa.bool_())])
-    for _ in range(max_rounds):
+    while True:  # rings double until a tile with its halo is everything
         last = rings > grid
         r = -1 if last else rings
 
@@ -110,7 +114,7 @@ def build(points: DataFrame, per_tile: int = 200, window: Box | None = None, max
             others = places.withColumn("tx", span("x")).withColumn("ty", span("y")).join(owners.select("tx", "ty").distinct(), ["tx", "ty"], "left_semi")
         owners = owners.select(*[F.col(c).alias(f"own_{c}") for c in ("id", "x", "y", "tx", "ty")])  # names of its own beside its copy
         made = owners.groupBy("own_tx", "own_ty").cogroup(others.groupBy("tx", "ty")).applyInArrow(work, SCHEMA).where("id is not null")
-        made = made.checkpoint() if made.sparkSession.sparkContext._jsc.sc().getCheckpointDir().isDefined() else made.persist()
+        made = cut(made, "cells")
         parts.append(made.where("final"))
         todo = made.where("not final").select("id", "x", "y")
         if last or todo.isEmpty():
@@ -122,6 +126,17 @@ def build(points: DataFrame, per_tile: int = 200, window: Box | None = None, max
     return out.drop("final")
 
 
+_STORES: dict[tuple, DataFrame] = {}
+
+
+def store_of(points: DataFrame, name: tuple) -> DataFrame:
+    """The cell store of a table under a name (such as folder and view), built at its first use by an application."""
+    key = (points.sparkSession.sparkContext.applicationId, *name)
+    if key not in _STORES:
+        _STORES[key] = cut(build(points), "cell-store")
+    return _STORES[key]
+
+
 def edges(cells: DataFrame) -> DataFrame:
     """(src, dst), each edge in both directions."""
     one = cells.select(F.col("id").alias("src"), F.explode("neighbours").alias("dst"))
@@ -134,27 +149,39 @@ def meets_box(box: Box) -> Column:
 
 
 def cell_meets_hull(hull: list[Point]) -> Column:
-    """The open cell meets the hull, strictly: the hull cut by the cell keeps an area whose centre is inside the cell."""
+    """The open cell meets the hull, strictly: two convex polygons have common area if no line along an edge of one of them
+    has the other on its far side.  A whole batch of cells is tested at once, corner arrays padded to one length."""
     from pyspark.sql.functions import pandas_udf
 
-    ring = [(float(x), float(y)) for x, y in hull]
+    ring = np.array(hull, float)
 
     @pandas_udf("boolean")
     def test(corners):  # noqa: ANN001, ANN202 - a pandas series of corner arrays
         import pandas as pd
 
-        def one(cell) -> bool:  # noqa: ANN001
-            part = [(x, y, -1) for x, y in ring]
-            pts = [(c["x"], c["y"]) for c in cell]
-            for (x, y), (u, v) in zip(pts, pts[1:] + pts[:1], strict=True):
-                part = clip(part, v - y, x - u, (v - y) * x + (x - u) * y, -1)
-                if not part:
-                    return False
-            cx, cy = sum(p[0] for p in part) / len(part), sum(p[1] for p in part) / len(part)
-            return all((u - x) * (cy - y) - (v - y) * (cx - x) > _EPS * (1 + math.hypot(u - x, v - y)) for (x, y), (u, v) in zip(pts, pts[1:] + pts[:1], strict=True))
-
-        return pd.Series([one(c) for c in corners], dtype="boolean")
+        return pd.Series(cells_meet_hull([[(c["x"], c["y"]) for c in cell] for cell in corners], ring), dtype="boolean")
 
     if len(hull) < 3:
         return F.lit(False)
     return test(F.col("corners"))
+
+
+def cells_meet_hull(cells: list[list[tuple[float, float]]], ring: np.ndarray) -> np.ndarray:
+    """Which convex cells (counter-clockwise corners) have common area with the convex ring."""
+    if not cells:
+        return np.zeros(0, bool)
+    longest = max(map(len, cells))
+    # the last corner is repeated, which adds edges without length
+    pad = np.array([list(c) + [c[-1]] * (longest - len(c)) for c in cells], float)
+    ahead = np.roll(pad, -1, axis=1)
+    apart = np.zeros(len(cells), bool)
+    ux, uy = ahead[..., 0] - pad[..., 0], ahead[..., 1] - pad[..., 1]
+    size = np.hypot(ux, uy)
+    far = np.full(pad.shape[:2], -np.inf)
+    for px, py in ring:  # how far inside of each edge's line the ring reaches
+        far = np.maximum(far, ux * (py - pad[..., 1]) - uy * (px - pad[..., 0]))
+    apart |= ((far <= _EPS * (1 + size)) & (size > _EPS)).any(axis=1)
+    for (ax, ay), (bx, by) in zip(ring, np.roll(ring, -1, axis=0), strict=True):
+        reach = ((bx - ax) * (pad[..., 1] - ay) - (by - ay) * (pad[..., 0] - ax)).max(axis=1)
+        apart |= reach <= _EPS * (1 + np.hypot(bx - ax, by - ay))
+    return ~apart

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import heapq
 from collections.abc import Iterator
 
 import numpy as np
@@ -21,26 +22,85 @@ def _dims(prefs: dict[str, str]) -> list[Column]:
 def skyline(df: DataFrame, prefs: dict[str, str], algo: str = "sort", by: tuple[str, ...] = ()) -> DataFrame:
     """Rows not dominated on ``prefs`` ({column: min|max}); with ``by``, within each group.
 
-    ``sort``: monotone order then one filter pass; ``dnc``: local skylines merged in a tree; ``bnl``: a window of
-    rows without an order; ``nn``: repeated nearest row to the corner, dropping what it dominates; ``window``:
-    two attributes in one sorted pass; ``pairs``: the definition as an anti join."""
+    ``sort``: monotone order then one filter pass, survivors meet in one pass; ``dnc``: the value space is divided at
+    quantiles of the first attribute, skylines of the parts are merged in a tree; ``bnl``: a window of rows without an
+    order; ``nn``: repeated nearest row to the corner, dropping what it dominates; ``index``: best-first over a packed
+    tree of rectangles of attribute values; ``window``: two attributes in one sorted pass; ``pairs``: the definition
+    as an anti join."""
     df = df.dropna(subset=list(prefs))
     if algo == "window":
         return two_attributes(df, prefs, by)
     if by:
         return grouped(df, prefs, by)
-    if algo in ("sort", "dnc"):
-        rows = df if algo == "dnc" else df.sortWithinPartitions(sum(_dims(prefs)[1:], _dims(prefs)[0]))
-        return merge.nondominated(rows, _dims(prefs), "tree")
+    if algo == "sort":
+        return merge.nondominated(df, _dims(prefs), "auto")
+    if algo == "dnc":
+        return divide_and_conquer(df, prefs)
     if algo == "bnl":
         return block_nested(df, prefs)
     if algo == "nn":
         return nearest_first(df, prefs)
+    if algo == "index":
+        return best_first(df, prefs)
     if algo == "pairs":
         return df.alias("b").join(df.select(*prefs).distinct().alias("a"), static_dominates("a", "b", prefs), "left_anti")
     raise ValueError(f"unknown algorithm {algo}")
 
 
+def divide_and_conquer(df: DataFrame, prefs: dict[str, str]) -> DataFrame:
+    """Range partitions of the first attribute (sampled quantiles) are solved alone; then neighbours merge, two and two, in
+    a tree of exchanges: a row of the upper half is only compared with rows of the lower half, never the other way."""
+    n = len(prefs)
+    rows = merge.with_dims(df, _dims(prefs))
+    width = max(2, rows.sparkSession.sparkContext.defaultParallelism)
+    local = merge.local_nondominated(rows.repartitionByRange(width, "dim0"), n, 0)
+    return merge._tree(local, n, 0).select(*df.columns)
+
+
+def best_first(df: DataFrame, prefs: dict[str, str]) -> DataFrame:
+    """Branch and bound on attributes: each task packs its rows into a tree of rectangles and pops entries by the sum of
+    their lower corner, testing them when they are put on the heap and when they leave it."""
+    ship(df.sparkSession)
+    n = len(prefs)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        some = [b for b in batches if b.num_rows]
+        if some:
+            table = pa.Table.from_batches(some).combine_chunks()
+            yield from table.take(pa.array(pop_tree(merge._matrix(table, n).astype(float)))).to_batches()
+
+    rows = merge.with_dims(df, _dims(prefs))
+    return rows.mapInArrow(run, rows.schema).repartition(1).mapInArrow(run, rows.schema).select(*df.columns)
+
+
+def pop_tree(v: np.ndarray, fanout: int = 64) -> list[int]:
+    """Numbers of the undominated rows of ``v``, by a heap over packed leaves and the rows of opened ones."""
+    order = np.lexsort(v.T[::-1])
+    leaves = [order[a : a + fanout] for a in range(0, len(order), fanout)]
+    corners = np.array([v[leaf].min(axis=0) for leaf in leaves])
+    found: list[int] = []
+    known = np.zeros((0, v.shape[1]))
+
+    def beaten(corner: np.ndarray) -> bool:
+        return bool(((known <= corner).all(axis=1) & (known < corner).any(axis=1)).any())
+
+    heap = [(float(c.sum()), tuple(c), -1, i) for i, c in enumerate(corners)]
+    heapq.heapify(heap)
+    while heap:
+        _, corner, row, leaf = heapq.heappop(heap)
+        if beaten(np.array(corner)):
+            continue
+        if row >= 0:
+            found.append(row)
+            known = np.concatenate([known, v[row][None, :]])
+            continue
+        for i in leaves[leaf].tolist():
+            if not beaten(v[i]):
+                heapq.heappush(heap, (float(v[i].sum()), tuple(v[i]), i, leaf))
+    keep = merge.nondominated_mask(v[found])[0] if found else []  # rounding of a sum may bring a dominated row up first
+    return [i for i, k in zip(found, keep, strict=True) if k]
+
+
 def grouped(df: DataFrame, prefs: dict[str, str], by: tuple[str, ...]) -> DataFrame:
     """Skyline of each group in two steps: local survivors of each (group, salt), then of the group; a hot group's
     rows are spread over the salts and only survivors meet."""
@@ -89,7 +149,7 @@ def block_nested(df: DataFrame, prefs: dict[str, str]) -> DataFrame:
             yield from window.combine_chunks().to_batches()
 
     rows = merge.with_dims(df, _dims(prefs))
-    return rows.mapInArrow(run, rows.schema).coalesce(1).mapInArrow(run, rows.schema).select(*df.columns)
+    return rows.mapInArrow(run, rows.schema).repartition(1).mapInArrow(run, rows.schema).select(*df.columns)
 
 
 def nearest_first(df: DataFrame, prefs: dict[str, str]) -> DataFrame:
@@ -117,4 +177,4 @@ def nearest_first(df: DataFrame, prefs: dict[str, str]) -> DataFrame:
         yield from table.take(pa.array(keep)).to_batches()
 
     rows = merge.with_dims(df, _dims(prefs))
-    return rows.mapInArrow(run, rows.schema).coalesce(1).mapInArrow(run, rows.schema).select(*df.columns)
+    return rows.mapInArrow(run, rows.schema).repartition(1).mapInArrow(run, rows.schema).select(*df.columns)

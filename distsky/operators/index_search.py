@@ -1,9 +1,13 @@
 """Box-pruned index search and its variants and the branch-and-bound baseline on distances (B2).
 
-The set form of the best-first search: sites are reduced to hull vertices, one aggregate gives the search box,
+:func:`search` is the set form over any table: sites are reduced to hull vertices, one aggregate gives the search box,
 the box is pushed into the scan, interior rows are answers as they stand, the rest meets in the merge kernel.
-Over a tiled store the tile summary takes the place of index nodes: tiles are read in waves by the least
-sum of distances, and those outside the box or dominated by a pivot are never opened."""
+
+:func:`waves` is the best-first form over a tiled store, whose two-level summary takes the place of index nodes: rectangles
+are taken by their least sum of distances; those outside the box or dominated by a result are dropped when they are put
+on the list and again when their wave comes, and never opened.  Only the rows of the tiles of one wave and the
+results so far meet; no tile is read twice.  With the switches of the baseline (all sites, no box, no
+interior rule) the same walk is branch and bound."""
 
 from __future__ import annotations
 
@@ -16,9 +20,12 @@ from distsky.functions import geometry
 from distsky.functions.geometry import Box
 from distsky.functions.hull import Point, reduce_sites, site_list
 from distsky.operators import merge, seeds
+from distsky.sources.storage import cut
 from distsky.sources.tiles import Tiling
 
 Key = str | Callable[[list[Column]], Column]
+#: results that rectangles are tested against, the nearest ones first
+PIVOTS = 48
 
 
 def order_key(sites: list[Point], hull: list[Point], key: Key, metric: str = "l2") -> Column:
@@ -33,47 +40,54 @@ def order_key(sites: list[Point], hull: list[Point], key: Key, metric: str = "l2
 
 def search(
     points: DataFrame, sites: list[Point] | DataFrame, *, metric: str = "l2", key: Key = "hull", reduce: bool = True, use_box: bool = True, interior: bool = True,
-    cells: DataFrame | None = None, mode: str | None = None, tile_side: float | None = None, box: Box | None = None,
-) -> DataFrame:
-    """The distance skyline of ``points`` (id, x, y, ...).  Options switch single steps off for comparisons."""
+    cells: DataFrame | None = None, cell_rule: str = "auto", mode: str = "auto", tile_side: float | None = None, box: Box | None = None,
+    narrow: Callable[[Box], DataFrame] | None = None, log: dict | None = None,
+) -> DataFrame:
+    """The distance skyline of ``points`` (id, x, y, ...).  Options switch single steps off for comparisons.
+
+    ``narrow``: gives the table cut to a box in a way that its scan can prune (see ``io.points_in``).  ``cells`` with
+    ``cell_rule`` "auto", "always" or "never": rows whose cell meets the hull are answers without a check, asked where that
+    is cheaper than the checks it saves.  ``log`` receives the counters of the merge."""
     listed = site_list(sites)
     hull = reduce_sites(listed, metric) if reduce else sorted(set(listed))
     x, y = F.col("x"), F.col("y")
     planar = metric == "l2" and reduce
+    columns = points.columns
     if use_box and metric != "haversine":
         box = box or seeds.search_box(points, hull, metric)
         if box is None:
             return points
-        points = points.where(geometry.in_box(box, x, y))
+        points = (narrow(box).select(*columns) if narrow else points).where(geometry.in_box(box, x, y))
     dims = [geometry.comparable(s, x, y, metric) for s in hull]
-    roots = len(hull) if metric == "l2" else 0
-    sure = geometry.inside_hull(hull, x, y) if interior and planar else F.lit(False)
-    # interior rows are answers without a check and stream past the merge, where they take part as rivals only
-    rows = points
-    known = None
-    if cells is not None and planar:
+    sure = geometry.inside_hull(hull, x, y) if interior and planar else None
+    if cells is not None and sure is not None and _cells_pay(points, sure, hull, cell_rule):
         from distsky.operators.cells import cell_meets_hull
 
-        known = cells.where(cell_meets_hull(hull)).select(F.col("id").alias("known"))
-    if mode is None and (callable(key) or key == "all_sites"):
-        rows = rows.sortWithinPartitions(order_key(listed, hull, key, metric))
-    out = merge.nondominated(rows, dims, mode or "tree", roots, _tiles(hull, tile_side), sure if interior and planar else None)
-    if not (interior and planar):
-        return out
-    if known is not None:  # rows whose cell meets the hull skip the wait for the merge as well
-        shell = points.where(~sure)
-        certain = shell.join(known, F.col("id") == F.col("known"), "left_semi")
-        return points.where(sure).unionByName(certain).unionByName(out.where(~sure).join(known, F.col("id") == F.col("known"), "left_anti"))
-    return points.where(sure).unionByName(out.where(~sure))
+        known = cells.where(cell_meets_hull(hull)).select(x.alias("known_x"), y.alias("known_y"))  # one row for each place
+        points = points.join(known, (x == F.col("known_x")) & (y == F.col("known_y")), "left")
+        sure = sure | F.col("known_x").isNotNull()
+    order = None if key == "hull" and metric == "l2" else order_key(listed, hull, key, metric)  # the kernel's own order is the hull key
+    return merge.nondominated(points, dims, mode, len(hull) if metric == "l2" else 0, _tiles(hull, points, tile_side, box, metric), sure, order, log).select(*columns)
+
+
+def _cells_pay(points: DataFrame, sure: Column, hull: list[Point], rule: str) -> bool:
+    """Whether asking a cell (its some six corners and the hull's) costs less than checking a row against the results:
+    of these at least the interior rows are known."""
+    if rule in ("always", "never"):
+        return rule == "always"
+    return points.where(sure).count() * len(hull) > 6 + len(hull)
 
 
-def _tiles(hull: list[Point], side: float | None) -> tuple[list[Column], float] | None:
-    return (geometry.dominator_box(hull, F.col("x"), F.col("y")), side) if side else None
+def _tiles(hull: list[Point], points: DataFrame, side: float | None, box: Box | None, metric: str) -> tuple[list[Column], float] | None:
+    """Dominator boxes and a tile's side: the one given, or a fiftieth of the search box."""
+    if metric != "l2" or (side is None and box is None):
+        return None
+    return geometry.dominator_box(hull, F.col("x"), F.col("y")), side or max(1.0, max(box[1] - box[0], box[3] - box[2]) / 50)
 
 
-def branch_and_bound(points: DataFrame, sites: list[Point] | DataFrame) -> DataFrame:
-    """The external baseline: all sites, key over all sites, no search box, no interior shortcut."""
-    return search(points, sites, key="all_sites", reduce=False, use_box=False, interior=False)
+def branch_and_bound(points: DataFrame, sites: list[Point] | DataFrame, log: dict | None = None) -> DataFrame:
+    """The external baseline without a store: all sites, key over all sites, no search box, no interior shortcut."""
+    return search(points, sites, key="all_sites", reduce=False, use_box=False, interior=False, log=log)
 
 
 def top_ranked(points: DataFrame, sites: list[Point], rank: Column, k: int) -> DataFrame:
@@ -81,69 +95,108 @@ def top_ranked(points: DataFrame, sites: list[Point], rank: Column, k: int) -> D
     return search(points, sites).withColumn("rank_key", rank).orderBy("rank_key", "id").limit(k)
 
 
-def surviving_tiles(tiling: Tiling, hull: list[Point], box: Box | None, pivots: list[Point], use_rect_test: bool = True) -> DataFrame:
+def _dominated_rectangle(hull: list[Point], pivots: list[Point]) -> Column:
+    """Some pivot is nowhere farther and somewhere nearer than every point of the rectangle may be.  Pivots are an array
+    literal that is walked, so the plan's code stays small whatever their number."""
+    gaps = []
+    for s in hull:
+        dx = F.greatest(F.col("xlo") - s[0], s[0] - F.col("xhi"), F.lit(0))
+        dy = F.greatest(F.col("ylo") - s[1], s[1] - F.col("yhi"), F.lit(0))
+        gaps.append((dx * dx + dy * dy).cast("double"))
+    least = F.array(*gaps)
+    own = F.array(*[F.array(*[F.lit(float((p[0] - s[0]) ** 2 + (p[1] - s[1]) ** 2)) for s in hull]) for p in pivots])
+    ahead = lambda p, test: F.zip_with(least, p, test)
+    return F.exists(own, lambda p: F.forall(ahead(p, lambda a, b: a >= b), lambda t: t) & F.exists(ahead(p, lambda a, b: a > b), lambda t: t))
+
+
+def surviving_tiles(tiling: Tiling, hull: list[Point], box: Box | None, pivots: list[Point], key_sites: list[Point] | None = None) -> DataFrame:
     """Fine tiles that may hold results, with their order key: those that meet the box and that no pivot dominates as a
     rectangle.  Coarse tiles are tested first and only the fine tiles below survivors are looked at."""
-    kept = tiling.summary.withColumn("key", geometry.sumdist_box(hull, F.col("xlo"), F.col("xhi"), F.col("ylo"), F.col("yhi")))
+    kept = tiling.summary.withColumn("key", geometry.sumdist_box(key_sites or hull, F.col("xlo"), F.col("xhi"), F.col("ylo"), F.col("yhi")))
     if box is not None:
         kept = kept.where((F.col("xhi") >= box[0]) & (F.col("xlo") <= box[1]) & (F.col("yhi") >= box[2]) & (F.col("ylo") <= box[3]))
-    if use_rect_test:
-        for p in pivots:
-            weak, strict = F.lit(True), F.lit(False)
-            for s in hull:
-                dx = F.greatest(F.col("xlo") - s[0], s[0] - F.col("xhi"), F.lit(0))
-                dy = F.greatest(F.col("ylo") - s[1], s[1] - F.col("yhi"), F.lit(0))
-                least, own = dx * dx + dy * dy, (p[0] - s[0]) ** 2 + (p[1] - s[1]) ** 2
-                weak, strict = weak & (least >= own), strict | (least > own)
-            kept = kept.where(~(weak & strict))
+    if pivots:
+        kept = kept.where(~_dominated_rectangle(hull, pivots))
     top = kept.where("level = 0").select("top")
-    return kept.where("level = 1").join(F.broadcast(top), "top", "left_semi")  # coarse tiles: at most a few thousand
+    return kept.where("level = 1").join(top, "top", "left_semi")
 
 
-def search_iter(tiling: Tiling, sites: list[Point] | DataFrame, first_wave: int = 16, growth: int = 4, use_box: bool = True, use_rect_test: bool = True, log: dict | None = None) -> Iterator[DataFrame]:
-    """Results wave by wave over a tiled store: each DataFrame holds what became final with its wave, that is rows whose
-    sum of distances is below the least key of all unread tiles.  ``log`` receives tiles read, waves and the box."""
+def waves(
+    tiling: Tiling, sites: list[Point] | DataFrame, first_wave: int = 16, growth: int = 4, key: str = "hull", reduce: bool = True, use_box: bool = True, use_rect_test: bool = True, interior: bool = True, log: dict | None = None,
+) -> Iterator[tuple[DataFrame, float]]:
+    """Best-first search over a store: after each wave (the results so far, the least sum of distances that an unread row
+    may have).  ``log`` receives tiles and rows read, waves, entry and pair checks, results."""
     spark = tiling.summary.sparkSession
-    hull = reduce_sites(site_list(sites))
-    order = geometry.sumdist(hull, F.col("x"), F.col("y"))
-    box, pivots, done, wave = None, [], [], first_wave
-    floor = float("-inf")
+    listed = site_list(sites)
+    hull = reduce_sites(listed) if reduce else sorted(set(listed))
+    ordering = hull if key == "hull" else sorted(set(listed))
+    x, y = F.col("x"), F.col("y")
+    dims = [geometry.squared(s, x, y) for s in hull]
+    sure = geometry.inside_hull(hull, x, y) if interior and reduce else None
     log = log if log is not None else {}
-    log.update(tiles_read=0, waves=0, tiles=tiling.summary.where("level = 1").count())
+    fine = tiling.summary.where("level = 1")
+    log.update(tiles=fine.count(), tiles_read=0, rows_read=0, waves=0, entry_checks=0, pair_checks=0)
+    box, pivots, results, wave = None, [], None, first_wave
+    last: tuple[float, int] | None = None
     while True:
-        left = surviving_tiles(tiling, hull, box if use_box else None, pivots, use_rect_test)
-        if done:
-            left = left.where(~F.col("tile").isin(done))
-        some = left.orderBy("key", "tile").select("tile", "key").limit(wave + 1).collect()
-        fresh, ceiling = [r.tile for r in some[:wave]], some[wave].key if len(some) > wave else float("inf")
-        if not fresh and log["waves"]:
+        left = surviving_tiles(tiling, hull, box, pivots if use_rect_test else [], ordering)
+        if last is not None:  # what was read or dropped lies before this place of the order
+            left = left.where((F.col("key") > last[0]) | ((F.col("key") == last[0]) & (F.col("tile") > last[1])))
+        some = cut(left.orderBy("key", "tile").limit(wave + 1).select("tile", "key", "n"), "wave")
+        ends = some.agg(F.count(F.lit(1)).alias("c"), F.max(F.struct("key", "tile")).alias("last")).first()
+        if not ends.c and log["waves"]:
             break
-        done += fresh
-        rows = tiling.scan(spark, done, box if use_box else None).drop("tile", "zkey")
+        more = ends.c > wave
+        fresh = some.where((F.col("key") < ends.last.key) | ((F.col("key") == ends.last.key) & (F.col("tile") < ends.last.tile))) if more else some
+        mark = fresh.agg(F.max(F.struct("key", "tile")).alias("m"), F.count(F.lit(1)).alias("tiles"), F.sum("n").alias("rows")).first()
+        ceiling = ends.last.key if more else float("inf")
+        rows = tiling.scan(spark, fresh, box).drop("tile", "zkey")
+        pool = rows if results is None else results.unionByName(rows)
+        counted: dict = {}
+        results = cut(merge.nondominated(pool, dims, "auto", len(hull), _tiles(hull, pool, None, box, "l2"), sure, None if ordering is hull else geometry.sumdist(ordering, x, y), counted), "results")
+        log.update(tiles_read=log["tiles_read"] + mark.tiles, rows_read=log["rows_read"] + (mark.rows or 0), waves=log["waves"] + 1, pair_checks=log["pair_checks"] + counted.get("pair_checks", 0), results=counted.get("survivors", 0))
+        log["entry_checks"] += log["tiles"] if use_rect_test and pivots else 0
         if use_box:
-            found = seeds.search_box(tiling.scan(spark, fresh, None), hull)
-            if found:
-                box = found if box is None else (max(box[0], found[0]), min(box[1], found[1]), max(box[2], found[2]), min(box[3], found[3]))
-        pivots = sorted({(r.x, r.y) for r in seeds.nearest(rows, hull).collect()} | set(pivots))[:64]
-        log.update(tiles_read=len(done), waves=log["waves"] + 1, box=box)
-        found = search(rows, hull, box=box if use_box else None, use_box=use_box)
-        yield found.where((order < F.lit(ceiling)) & (order >= F.lit(floor)))
-        floor, wave = ceiling, wave * growth
-        if ceiling == float("inf"):
+            box = seeds.search_box(results, hull) or box
+            log["box"] = box
+        pivots = [(r.x, r.y) for r in results.select("x", "y", geometry.sumdist(ordering, x, y).alias("key")).orderBy("key", "x", "y").limit(PIVOTS).collect()]
+        yield results, ceiling
+        if not more:
             break
+        last, wave = (mark.m.key, mark.m.tile), wave * growth
+    if results is None:
+        yield tiling.scan(spark, None, None).drop("tile", "zkey"), float("inf")
+
+
+def search_iter(tiling: Tiling, sites: list[Point] | DataFrame, first_wave: int = 16, growth: int = 4, use_box: bool = True, use_rect_test: bool = True, log: dict | None = None) -> Iterator[DataFrame]:
+    """Results wave by wave: each DataFrame holds what became final with its wave, that is results whose sum of distances is
+    below the least key of all unread tiles."""
+    hull = reduce_sites(site_list(sites))
+    order, floor = geometry.sumdist(hull, F.col("x"), F.col("y")), float("-inf")
+    for results, ceiling in waves(tiling, sites, first_wave, growth, use_box=use_box, use_rect_test=use_rect_test, log=log):
+        yield results.where((order < F.lit(ceiling)) & (order >= F.lit(floor)))
+        floor = ceiling
 
 
 def search_tiled(tiling: Tiling, sites: list[Point] | DataFrame, log: dict | None = None, **options) -> DataFrame:
-    """The whole answer over a tiled store: seeds from the nearest tiles, then one pass over the tiles that survive."""
-    spark = tiling.summary.sparkSession
+    """The whole answer over a tiled store."""
+    found = None
+    for found, _ in waves(tiling, sites, log=log, **options):
+        pass
+    return found
+
+
+def branch_and_bound_tiled(tiling: Tiling, sites: list[Point] | DataFrame, log: dict | None = None) -> DataFrame:
+    """The external baseline over a store: rectangles and rows by the sum of distances to all sites, dominance on all
+    sites, no box and no interior rule."""
+    return search_tiled(tiling, sites, log, key="all_sites", reduce=False, use_box=False, interior=False)
+
+
+def top_ranked_tiled(tiling: Tiling, sites: list[Point] | DataFrame, k: int, log: dict | None = None) -> DataFrame:
+    """The ``k`` results with the least sum of distances to the hull sites (ties by id); stops at the wave that settles them."""
     hull = reduce_sites(site_list(sites))
-    near = [r.tile for r in surviving_tiles(tiling, hull, None, []).orderBy("key", "tile").select("tile").limit(8).collect()]
-    first = tiling.scan(spark, near, None)
-    box = seeds.search_box(first, hull)
-    pivots = [(r.x, r.y) for r in seeds.nearest(first, hull).collect()]
-    left = [r.tile for r in surviving_tiles(tiling, hull, box, pivots).select("tile").collect()]
-    rows = tiling.scan(spark, left, box).drop("tile", "zkey")
-    tight = seeds.search_box(rows, hull)
-    if log is not None:
-        log.update(tiles_read=len(set(left) | set(near)), tiles=tiling.summary.where("level = 1").count(), box=tight)
-    return search(rows, hull, box=tight, **options)
+    order, results = geometry.sumdist(hull, F.col("x"), F.col("y")), None
+    for results, ceiling in waves(tiling, sites, log=log):
+        if results.where(order < F.lit(ceiling)).limit(k).count() >= k:
+            break
+    return results.withColumn("rank_key", order).orderBy("rank_key", "id").limit(k)

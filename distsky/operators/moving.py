@@ -6,14 +6,19 @@ compared with the unaffected results and with each other.  Hulls without area ar
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+import math
+import time
+from dataclasses import dataclass, replace
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from distsky.functions import geometry, visible
 from distsky.functions.hull import Point, convex_hull
 from distsky.operators import index_search, merge, mixed, seeds
+from distsky.sources.storage import cut
 
 
 @dataclass
@@ -23,6 +28,8 @@ class State:
     sites: dict[int, Point]
     result: DataFrame
     version: int = 0
+    table: pa.Table | None = None  # the answer's rows, if few
+    static: DataFrame | None = None  # S(A) of the table, for mixed answers
 
     @property
     def hull(self) -> list[Point]:
@@ -47,7 +54,9 @@ def nesting(old: list[Point], new: list[Point]) -> str:
 
 
 def classify(old: list[Point], new: list[Point], moved: Point | None = None, to: Point | None = None) -> tuple[str, str]:
-    """(action, pattern).  Patterns name the shape of the change; the answer never depends on them."""
+    """(action, pattern).  Patterns name the shape of the change: I nothing, II growth, III shrinking, IV and V a vertex that
+    moves and stays one, whose old and new visible regions divide the plane into six (IV) or seven (V) regions, f anything
+    else.  The answer never depends on them."""
     kind = nesting(old, new)
     if kind == "equal":
         return "NOP", "I"
@@ -60,42 +69,107 @@ def classify(old: list[Point], new: list[Point], moved: Point | None = None, to:
         return "PATCH_GROW", "II"
     if kind == "shrink":
         return "PATCH_SHRINK", "III"
-    # two visible regions that share an edge's outside leave six regions, otherwise seven
-    return ("PATCH_SHIFT", "V") if moved in old and to in new and _overlap(old, new, moved, to) else ("PATCH_SHIFT", "IV")
+    return "PATCH_SHIFT", "V" if regions(old, new, moved, to) >= 7 else "IV"
 
 
-def _overlap(old: list[Point], new: list[Point], moved: Point, to: Point) -> bool:
-    k, m = old.index(moved), new.index(to)
-    return {old[k - 1], old[(k + 1) % len(old)]} == {new[m - 1], new[(m + 1) % len(new)]}
+def regions(old: list[Point], new: list[Point], moved: Point, to: Point) -> int:
+    """How many of the label regions of a move have area: inside both hulls, only the new, only the old, seen from
+    both places, only from the old, only from the new, and from neither.  The lines of all edges divide the plane into cells;
+    a point is taken in each, around every crossing and far out between neighbouring directions."""
+    lines = [(a, b) for h in (old, new) for a, b in zip(h, h[1:] + h[:1], strict=True)]
+    scale = max(1.0, *(math.hypot(b[0] - a[0], b[1] - a[1]) for a, b in lines))
+    angles = sorted({math.atan2(s * (b[1] - a[1]), s * (b[0] - a[0])) for a, b in lines for s in (1, -1)})
+    between = [(u + v) / 2 for u, v in zip(angles, [*angles[1:], angles[0] + 2 * math.pi], strict=True)]
 
+    def labels(marks: set[tuple[float, float]]) -> int:
+        spots = np.array([(px + scale * 1e-6 * math.cos(w), py + scale * 1e-6 * math.sin(w)) for px, py in marks for w in between])
+        (was, before), (now, after) = visible._seen(old, spots[:, 0], spots[:, 1]), visible._seen(new, spots[:, 0], spots[:, 1])
+        never = np.zeros(len(spots), bool)
+        b, a = before.get(moved, never), after.get(to, never)
+        return len(np.unique(np.select([was & now, now, was, b & a, b, a], range(6), 6)))
 
-def update(state: State, moves: dict[int, Point], points: DataFrame, rule: str = "chain", attrs: dict[str, str] | None = None, log: dict | None = None) -> State:
+    marks = {(float(p[0]), float(p[1])) for p in (*old, *new)}
+    if (found := labels(marks)) == 7:  # the vertices alone show them all
+        return found
+    for i, ((ax, ay), (bx, by)) in enumerate(lines):
+        for (cx, cy), (dx, dy) in lines[:i]:
+            turn = (bx - ax) * (dy - cy) - (by - ay) * (dx - cx)
+            if turn:
+                t = ((cx - ax) * (dy - cy) - (cy - ay) * (dx - cx)) / turn
+                marks.add((ax + t * (bx - ax), ay + t * (by - ay)))
+    return labels(marks)
+
+
+#: an answer of at most so many rows is also kept as a table of the driver, and updated there
+SMALL_ROWS = 20_000
+
+
+def _small(df: DataFrame) -> pa.Table | None:
+    """The rows, if there are at most ``SMALL_ROWS``."""
+    table = df.limit(SMALL_ROWS + 1).toArrow()
+    return table if table.num_rows <= SMALL_ROWS else None
+
+
+def _vectors(table: pa.Table, hull: list[Point], attrs: dict[str, str] | None) -> np.ndarray:
+    x, y = (table.column(c).to_numpy() for c in ("x", "y"))
+    dims = [(x - s[0]) ** 2 + (y - s[1]) ** 2 for s in hull]
+    return np.stack(dims + [table.column(c).to_numpy() * (1 if way == "min" else -1) for c, way in (attrs or {}).items()], axis=1)
+
+
+def _box(table: pa.Table, hull: list[Point]) -> geometry.Box | None:
+    """The search box that the rows of a small answer give."""
+    if not table.num_rows:
+        return None
+    r = np.sqrt(_vectors(table, hull, None).astype(float))
+    sx, sy = (np.array([s[k] for s in hull], float) for k in (0, 1))
+    return geometry.padded((float((sx - r).min(axis=1).max()), float((sx + r).max(axis=1).min()), float((sy - r).min(axis=1).max()), float((sy + r).max(axis=1).min())))
+
+
+def update(state: State, moves: dict[int, Point], points: DataFrame, rule: str = "chain", attrs: dict[str, str] | None = None, log: dict | None = None, narrow=None) -> State:  # noqa: ANN001
     """The state after the sites of ``moves`` have moved.  ``rule="pattern"`` recomputes on pattern f, ``"chain"`` patches any
-    change between hulls with area.  Affected points come from a scan of ``points`` with the box as a filter."""
+    change between hulls with area (and logs PATCH for it).  Affected points come from one scan of ``points`` with the box as a
+    filter (``narrow(box)``, if given, prunes the scan); an answer of few rows is patched on the driver."""
     sites = state.sites | moves
     old, new = state.hull, convex_hull(list(sites.values()))
     single = next(iter(moves.items())) if len(moves) == 1 else None
     action, pattern = classify(old, new, state.sites.get(single[0]) if single else None, single[1] if single else None)
+    if action == "REBUILD" and rule == "chain" and len(old) > 2 and len(new) > 2:
+        action = "PATCH"
     if log is not None:
         log.update(action=action, pattern=pattern)
     if action == "NOP":
-        return State(sites, state.result, state.version + 1)
+        return replace(state, sites=sites, version=state.version + 1)
+    if action == "REBUILD":
+        found = mixed.search(points, list(sites.values()), attrs) if attrs else index_search.search(points, list(sites.values()), narrow=narrow)
+        return State(sites, found, state.version + 1, static=state.static)
+    table = state.table if state.table is not None else _small(state.result)
+    static = state.static
+    if attrs and static is None:
+        static = cut(mixed.static_skyline(points, attrs), "static")
     x, y = F.col("x"), F.col("y")
-    full = action == "REBUILD" and (rule == "pattern" or len(old) < 3 or len(new) < 3)
-    if full:
-        found = mixed.search(points, list(sites.values()), attrs) if attrs else index_search.search(points, list(sites.values()))
-        return State(sites, found, state.version + 1)
-    touched = visible.affected(old, new, x, y)
     dims = mixed._dims(new, attrs) if attrs else [geometry.squared(s, x, y) for s in new]
-    if action == "PATCH_SHRINK" and not attrs:  # nothing can enter: the point table is not read
-        found = merge.nondominated(state.result, dims, "tree", len(new))
-        return State(sites, found, state.version + 1)
-    box = seeds.search_box(mixed.static_skyline(points, attrs), new, union=True) if attrs else seeds.search_box(state.result, new)
-    near = points.where(touched)
-    if box is not None:
-        near = near.where(geometry.in_box(box, x, y))
-    pool = state.result.where(~touched).select(*points.columns).unionByName(near)
-    return State(sites, merge.nondominated(pool, dims, "tree", len(new)), state.version + 1)
+    if attrs:
+        box = seeds.search_box(static, new, union=True)
+    else:
+        box = _box(table, new) if table is not None else seeds.search_box(state.result, new)
+    shrink = action == "PATCH_SHRINK" and not attrs  # nothing can enter: the point table is not read
+    near = None
+    if not shrink:
+        near = (narrow(box).select(*points.columns) if narrow and box else points).where(visible.affected(old, new, x, y))
+        near = near.where(geometry.in_box(box, x, y)) if box is not None else near
+    if table is not None:
+        unmoved = table.select(points.columns) if shrink else table.select(points.columns).filter(pa.array(~visible.affected_rows(old, new, table.column("x").to_numpy(), table.column("y").to_numpy())))
+        fresh = table.select(points.columns).slice(0, 0) if shrink else _small(merge.local_nondominated(merge.with_dims(near, dims), len(dims), len(new)).select(*points.columns))
+        if fresh is not None:
+            pool = pa.concat_tables([unmoved, fresh.cast(unmoved.schema)]).combine_chunks()
+            if pool.num_rows:
+                pool = pool.filter(pa.array(merge.nondominated_mask(_vectors(pool, new, attrs), len(new))[0]))
+            if log is not None:
+                log.update(affected=fresh.num_rows + table.num_rows - unmoved.num_rows, size=pool.num_rows)
+            return State(sites, points.sparkSession.createDataFrame(pool, points.schema), state.version + 1, pool, static)
+    kept = state.result.select(*points.columns)
+    pool = kept if shrink else kept.where(~visible.affected(old, new, x, y)).unionByName(near)
+    return State(sites, cut(merge.nondominated(pool, dims, "auto", len(new), None if attrs or box is None else (geometry.dominator_box(new, x, y), max(1.0, (box[1] - box[0]) / 50))), "version"), state.version + 1, static=static)
 
 
 def delta(old: DataFrame, new: DataFrame, version: int) -> DataFrame:
@@ -106,23 +180,28 @@ def delta(old: DataFrame, new: DataFrame, version: int) -> DataFrame:
     return added.unionByName(gone).select(F.lit(version).cast("long").alias("version"), "id", "op")
 
 
-def replay(points: DataFrame, sites: dict[int, Point], moves: list[tuple[int, Point]], policy: str = "update", rule: str = "chain", attrs: dict[str, str] | None = None, log: list | None = None, cut_every: int = 5) -> State:
-    """Moves one after another; ``policy`` "update" keeps the answer, "recompute" searches after every move."""
-    find = (lambda s: mixed.search(points, s, attrs)) if attrs else (lambda s: index_search.search(points, s))
-    state = State(dict(sites), find(list(sites.values())).persist())
+def replay(points: DataFrame, sites: dict[int, Point], moves: list[tuple[int, Point]], policy: str = "update", rule: str = "chain", attrs: dict[str, str] | None = None, log: list | None = None, narrow=None) -> State:  # noqa: ANN001
+    """Moves one after another; ``policy`` "update" keeps the answer, "recompute" searches after every move.  Versions with many
+    rows are written to the shared folder, so no plan grows with the number of moves."""
+    find = (lambda s: mixed.search(points, s, attrs)) if attrs else (lambda s: index_search.search(points, s, narrow=narrow))
+
+    def fresh(now: dict[int, Point], version: int, static: DataFrame | None = None) -> State:
+        rows = find(list(now.values()))
+        table = _small(rows)
+        return State(now, cut(rows, "version") if table is None else points.sparkSession.createDataFrame(table, rows.schema), version, table, static)
+
+    state = fresh(dict(sites), 0)
     for step, (who, where) in enumerate(moves):
-        entry = {"step": step, "qid": who}
+        entry: dict = {"step": step, "qid": who}
+        began = time.perf_counter()
         if policy == "recompute":
-            now = state.sites | {who: where}
-            state = State(now, find(list(now.values())), state.version + 1)
+            state = fresh(state.sites | {who: where}, state.version + 1)
         else:
-            state = update(state, {who: where}, points, rule, attrs=attrs, log=entry)
-        if entry.get("action") != "NOP":
-            state.result = state.result.persist()
-            if step % cut_every == cut_every - 1 and points.sparkSession.sparkContext._jsc.sc().getCheckpointDir().isDefined():
-                state.result = state.result.checkpoint()
+            state = update(state, {who: where}, points, rule, attrs=attrs, log=entry, narrow=narrow)
+            if state.table is None and entry["action"] == "REBUILD":
+                state = replace(state, table=_small(state.result))
         if log is not None:
-            log.append(entry | {"size": state.result.count()})
+            log.append(entry | {"size": state.table.num_rows if state.table is not None else state.result.count(), "ms": (time.perf_counter() - began) * 1000})
     return state
 
 

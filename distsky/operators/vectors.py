@@ -17,6 +17,6 @@ def comparable(site: tuple[float, ...], loc: Column, metric: str = "l2") -> Colu
     return F.aggregate(F.zip_with(loc, other, part), zero.cast("long") if all(isinstance(v, int) for v in site) else zero, lambda a, v: a + v)
 
 
-def search(points: DataFrame, sites: list[tuple[float, ...]], loc: str = "loc", metric: str = "l2", mode: str = "tree") -> DataFrame:
+def search(points: DataFrame, sites: list[tuple[float, ...]], loc: str = "loc", metric: str = "l2", mode: str = "auto") -> DataFrame:
     """No polygon steps: the definition through the merge kernel, on all sites."""
     return merge.nondominated(points, [comparable(s, F.col(loc), metric) for s in sites], mode, len(sites) if metric == "l2" else 0)

@@ -9,9 +9,10 @@ import time
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from distsky.functions import geometry
 from distsky.functions.geometry import Box
 from distsky.functions.hull import Point, convex_hull
-from distsky.operators import baselines, index_search, moving
+from distsky.operators import moving, seeds
 from distsky.plans import trace
 
 #: site sets used by the queries (SURVEY fixtures)
@@ -54,19 +55,41 @@ def walk(sites: list[Point], moves: int, seed: int) -> list[tuple[int, Point]]:
     return out
 
 
-def compare(points: DataFrame, extent: Box, n: int, share: float, reps: int, seed: int = 1) -> list[dict]:
-    """W1-W3 in exact search order: mean checks, nodes and times of each method over random site sets."""
-    rows = points.select("id", "x", "y").toArrow()
-    index = trace.Index.of(rows.column("x").to_numpy(), rows.column("y").to_numpy())
+#: rows that an exact-order trace may gather on the driver (16 bytes each); larger tables are traced on the part of the
+#: plane around the sites, which has all results and all that beats anything there
+TRACE_ROWS = 2_000_000
+
+
+def trace_index(points: DataFrame, sites: list[list[Point]] | None = None) -> trace.Index:
+    rows = points.select("x", "y")
+    if rows.count() > TRACE_ROWS:
+        some = [s for group in sites or [] for s in group]
+        if not some:
+            raise ValueError("a table of this size is traced around given sites only")
+        boxes = [seeds.search_box(points, convex_hull(group)) for group in sites]
+        ends = [f(b[k] for b in boxes) for k, f in enumerate((min, max, min, max))]
+        rows = rows.where(geometry.in_box(tuple(ends), F.col("x"), F.col("y")))
+    found = rows.toArrow()
+    return trace.Index.of(found.column("x").to_numpy(), found.column("y").to_numpy())
+
+
+def compare(points: DataFrame, extent: Box, settings: list[tuple[int, float]], reps: int, seed: int = 1) -> list[dict]:
+    """W1-W3 in exact search order: for each (number of sites, area share) the mean checks, nodes, visits and results of each
+    method over random site sets."""
+    groups = {(n, share): [random_sites(extent, n, share, seed, rep) for rep in range(reps)] for n, share in settings}
+    index = trace_index(points, [g for some in groups.values() for g in some])
     out = []
-    for method in trace.METHODS:
-        total: dict[str, float] = {}
-        for rep in range(reps):
-            found = trace.run(index, random_sites(extent, n, share, seed, rep), method)
-            for k, v in found.items():
-                if k != "result":
-                    total[k] = total.get(k, 0) + v
-        out.append({"method": method, "n": n, "share": share, **{k: v / reps for k, v in total.items()}})
+    for (n, share), some in groups.items():
+        for method in trace.METHODS:
+            total: dict[str, float] = {}
+            for sites in some:
+                began = time.perf_counter()
+                found = trace.run(index, sites, method) if len(index.x) else {}
+                found["ms"] = (time.perf_counter() - began) * 1000
+                for k, v in found.items():
+                    if k != "result":
+                        total[k] = total.get(k, 0) + v
+            out.append({"method": method, "n": n, "share": share, **{k: v / reps for k, v in total.items()}})
     return out
 
 
@@ -76,12 +99,6 @@ def timed(run) -> tuple[float, int]:  # noqa: ANN001
     return time.perf_counter() - begin, rows
 
 
-def spark_times(points: DataFrame, sites: list[Point]) -> dict[str, float]:
-    """Wall seconds of each Spark plan on one site set."""
-    plans = {"index": lambda: index_search.search(points, sites), "index_all_sites": lambda: index_search.search(points, sites, key="all_sites"), "branch_and_bound": lambda: baselines.branch_and_bound(points, sites)}
-    return {k: timed(f)[0] for k, f in plans.items()}
-
-
 def action_shares(sites: list[Point], moves: list[tuple[int, Point]]) -> dict[str, float]:
     """C8: how often a walk needs nothing, a patch or a rebuild; geometry of the hulls alone."""
     now, counts = dict(enumerate(sites)), {}

@@ -18,8 +18,18 @@ VIEWS = {
 }
 _SPARK = {"days": "datediff(o_orderdate, DATE '1995-01-01')", "k": "get_json_object(props, '$.k')", "e": "embedding", "one": "0", "two": "1"}
 _DUCK = {"days": "date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE))", "k": "json_extract_string(props, '$.k')", "e": "embedding", "one": "1", "two": "2"}
-#: view -> how a range on a coordinate becomes a range on the raw column, which the scan can prune by
-_RAW = {"pts_orders": ("o_totalprice", "y", lambda v: v * 50.0, 50.0), "pts_lineitem": ("l_extendedprice", "y", lambda v: v * 10.0, 10.0)}
+#: view -> raw column and the range of it that holds all rows with a coordinate in (lo, hi); the scan prunes row groups by it
+_RAW = {
+    "pts_orders": {
+        "y": lambda lo, hi: F.col("o_totalprice").between(lo * 50.0 - 50.0, hi * 50.0 + 100.0),
+        "x": lambda lo, hi: F.col("o_orderdate").between(*[F.expr(f"CAST(date_add(DATE '1995-01-01', {int(max(-1e6, min(1e6, v // 4)) + more)}) AS TIMESTAMP)") for v, more in ((lo, -1), (hi, 2))]),
+    },
+    "pts_lineitem": {"y": lambda lo, hi: F.col("l_extendedprice").between(lo * 10.0 - 10.0, hi * 10.0 + 20.0), "x": lambda lo, hi: F.col("l_quantity").between(lo / 200.0 - 1.0, hi / 200.0 + 1.0)},
+    "pts_customer": {"y": lambda lo, hi: F.col("c_acctbal").between(lo - 1001.0, hi - 998.0)},
+    "pts_supplier": {"y": lambda lo, hi: F.col("s_acctbal").between(lo - 1001.0, hi - 998.0)},
+    "pts_part": {"x": lambda lo, hi: F.col("p_retailprice").between(lo / 10.0 + 899.0, hi / 10.0 + 901.0), "y": lambda lo, hi: F.col("p_size").between(lo / 20.0 - 1.0, hi / 20.0 + 1.0)},
+    "pts_events": {"y": lambda lo, hi: F.col("value").between(lo / 20.0 - 1.0, hi / 20.0 + 1.0)},
+}
 
 
 def load(spark: SparkSession, sf_dir: str, table: str, kind: str = "parquet", schema: T.StructType | None = None) -> DataFrame:
@@ -43,9 +53,10 @@ def points_in(spark: SparkSession, sf_dir: str, view: str, box: tuple[float, flo
     on that column is added, and the scan prunes row groups by it."""
     table, columns = VIEWS[view]
     rows = load(spark, sf_dir, table)
-    if view in _RAW:
-        raw, _, inverse, step = _RAW[view]
-        rows = rows.where(F.col(raw).between(inverse(box[2]) - step, inverse(box[3]) + 2 * step))
+    raw = _RAW.get(view, {})
+    for axis, (lo, hi) in (("x", box[:2]), ("y", box[2:])):
+        if axis in raw:
+            rows = rows.where(raw[axis](lo, hi))
     found = rows.selectExpr(*_split(columns.format(**_SPARK)))
     return found.where(F.col("x").between(box[0], box[1]) & F.col("y").between(box[2], box[3]))
 

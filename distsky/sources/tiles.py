@@ -26,7 +26,7 @@ def z_key(x: Column, y: Column, extent: Box, bits: int = 16) -> Column:
 
 def extent_of(points: DataFrame) -> Box:
     r = points.agg(F.min("x").alias("a"), F.max("x").alias("b"), F.min("y").alias("c"), F.max("y").alias("d")).first()
-    return (float(r.a), float(r.b), float(r.c), float(r.d))
+    return (0.0, 0.0, 0.0, 0.0) if r.a is None else (float(r.a), float(r.b), float(r.c), float(r.d))
 
 
 @dataclass
@@ -37,14 +37,26 @@ class Tiling:
     summary: DataFrame
     levels: int
 
-    def scan(self, spark: SparkSession, tiles: list[int] | None, box: Box | None) -> DataFrame:
-        """Rows of some tiles inside a box; both reach the scan (tile range and coordinates are stored columns)."""
+    def scan(self, spark: SparkSession, tiles: DataFrame | None, box: Box | None) -> DataFrame:
+        """Rows of some tiles (a DataFrame with the column ``tile``, of any size) inside a box.  The box reaches the scan as a
+        range on stored, clustered coordinates and prunes row groups; tiles are a semi join, never a list of literals."""
         rows = spark.read.parquet(f"{self.path}/points")
-        if tiles is not None:
-            rows = rows.where(F.col("tile").isin(tiles))
         if box is not None:
             rows = rows.where(F.col("x").between(box[0], box[1]) & F.col("y").between(box[2], box[3]))
-        return rows
+        return rows if tiles is None else rows.join(tiles.select("tile"), "tile", "left_semi")
+
+
+_STORES: dict[tuple, Tiling] = {}
+
+
+def store_of(points: DataFrame, name: tuple, rows_per_tile: int = 2_000) -> Tiling:
+    """The store of a table under a name (such as folder and view), built at its first use by an application."""
+    from distsky.sources.storage import new_path
+
+    key = (points.sparkSession.sparkContext.applicationId, *name, rows_per_tile)
+    if key not in _STORES:
+        _STORES[key] = write(points, new_path(points.sparkSession, "tiles"), rows_per_tile)
+    return _STORES[key]
 
 
 def write(points: DataFrame, path: str, rows_per_tile: int = 2_000, partitions: int | None = None) -> Tiling:

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from distsky.functions import geometry, visible
 from distsky.functions.hull import convex_hull, reduce_sites, sweep_hull
 from distsky.operators import baselines, cell_search, cells, general, index_search, merge, mixed, moving, seeds
-from distsky.plans import trace, workloads
+from distsky.plans import metrics, trace, workloads
 from distsky.sources import io, tiles
 
 
@@ -51,7 +51,7 @@ def test_fixtures(spark, name):
 def test_hotels(spark):
     rows = [("a", 0.5, 200.0), ("b", 2.0, 150.0), ("c", 2.5, 25.0), ("d", 4.0, 125.0), ("e", 1.5, 100.0), ("f", 3.0, 75.0)]
     df = spark.createDataFrame(rows, "name string, far double, price double")
-    for algo in ("sort", "dnc", "bnl", "nn", "window", "pairs"):
+    for algo in ("sort", "dnc", "bnl", "nn", "index", "window", "pairs"):
         assert {r.name for r in general.skyline(df, {"far": "min", "price": "min"}, algo).collect()} == {"a", "c", "e"}, algo
 
 
@@ -64,7 +64,10 @@ def test_methods_agree(spark, seed):
     want, df = truth(points, sites), frame(spark, points).repartition(3)
     assert ids(index_search.search(df, sites)) == want
     assert ids(index_search.search(df, sites, mode="tiles", tile_side=wide / 5)) == want
-    assert ids(index_search.search(df, sites, mode="broadcast")) == want
+    for mode in ("broadcast", "tree", "blocks", "one"):
+        assert ids(index_search.search(df, sites, mode=mode)) == want, mode
+    assert ids(index_search.search(df, sites, key="all_sites")) == ids(baselines.branch_and_bound(df, sites)) == ids(baselines.exhaustive(df, sites)) == want
+    assert ids(index_search.search(df, sites, cells=cells.build(df, per_tile=20), cell_rule="always")) == want
     assert ids(cell_search.search(df, cells.build(df, per_tile=20), sites)) == want
     x, y = (np.array([p[k] for p in points]) for k in (1, 2))
     for method in trace.METHODS:
@@ -74,12 +77,69 @@ def test_methods_agree(spark, seed):
 def test_tiled_store(spark, tmp_path):
     rng = random.Random(1)
     points = [(i, rng.randint(0, 5000), rng.randint(0, 5000)) for i in range(3000)]
-    sites = [(2500, 2500), (2600, 2450), (2550, 2620)]
-    store, log = tiles.write(frame(spark, points), str(tmp_path / "t"), 50), {}
-    assert ids(index_search.search_tiled(store, sites, log)) == truth(points, sites)
-    assert log["tiles_read"] < log["tiles"] / 2
+    sites = [(2500, 2500), (2600, 2450), (2550, 2620), (2555, 2520)]
+    want, store, logs = truth(points, sites), tiles.write(frame(spark, points), str(tmp_path / "t"), 50), {}
+    for name, options in metrics.METHODS.items():
+        logs[name] = {}
+        assert ids(index_search.search_tiled(store, sites, logs[name], first_wave=2, growth=2, **options)) == want, name
+    assert logs["index"]["tiles_read"] < logs["index"]["tiles"] / 2 and logs["index"]["tiles_read"] <= logs["branch_and_bound"]["tiles_read"] < logs["branch_and_bound"]["tiles"]
+    assert logs["index"]["pair_checks"] < logs["branch_and_bound"]["pair_checks"] and logs["index"]["results"] == len(want)
     waves = [ids(d) for d in index_search.search_iter(store, sites, 4)]
-    assert set().union(*waves) == truth(points, sites) and sum(map(len, waves)) == len(truth(points, sites))
+    assert set().union(*waves) == want and sum(map(len, waves)) == len(want)
+    order = sorted(want, key=lambda i: (sum(((points[i][1] - a) ** 2 + (points[i][2] - b) ** 2) ** 0.5 for a, b in convex_hull(sites)), i))
+    log = {}
+    assert [r.id for r in index_search.top_ranked_tiled(store, sites, 3, log).collect()] == order[:3]
+    empty = tiles.write(frame(spark, []), str(tmp_path / "e"), 50)
+    assert index_search.search_tiled(empty, sites).count() == 0
+    rows = metrics.report(metrics.measures(store, [sites])).collect()
+    assert {r.method for r in rows} == {*metrics.METHODS, None}
+
+
+def test_scan_and_kernels_share_no_single_task(spark):
+    """Between the kernel of the partitions and the last one lies an exchange, so the scan keeps its width."""
+    df = spark.range(0, 4000, 1, 6).selectExpr("id", "id * 7919 % 1009 as x", "id * 104729 % 997 as y")
+    plan = index_search.search(df, [(500, 500), (600, 520), (540, 700)], mode="tree")._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" in plan.split("MapInArrow")[1] and "Coalesce" not in plan
+    for algo in ("bnl", "nn", "index", "dnc"):
+        plan = general.skyline(df, {"x": "min", "y": "min"}, algo)._jdf.queryExecution().executedPlan().toString()
+        assert "Exchange" in plan.split("MapInArrow")[1] and "Coalesce" not in plan, algo
+    seen = df.select(F.spark_partition_id().alias("p")).distinct().count()
+    assert seen == 6
+
+
+def test_merge_modes_follow_the_measured_size(spark, monkeypatch):
+    points = [(i, i, 400 - i) for i in range(400)]  # a line between two sites: nothing dominates anything
+    df, sites = frame(spark, points).repartition(4), [(0, 0), (800, 800), (0, 800)]
+    want = truth(points, sites)
+    for rows, size in ((10_000, 1 << 20), (5, 1 << 20), (5, 10)):
+        monkeypatch.setattr(merge, "ONE_TASK_ROWS", rows)
+        monkeypatch.setattr(merge, "BROADCAST_BYTES", size)
+        monkeypatch.setattr(merge, "BLOCK_ROWS", 70)
+        log = {}
+        assert ids(index_search.search(df, sites, log=log)) == want and log["survivors"] == len(want)
+        assert ids(index_search.search(df, sites, use_box=False)) == want
+    assert ids(baselines.exhaustive(df, sites)) == want
+
+
+def test_sure_rows_are_rivals_only():
+    rng = np.random.default_rng(3)
+    v = rng.integers(0, 40, (900, 3))
+    best = np.array([not ((v <= r).all(1) & (v < r).any(1)).any() for r in v])
+    plain, checked = merge.nondominated_mask(v, 0), merge.nondominated_mask(v, 0, sure=best)
+    assert (plain[0] == best).all() and (checked[0] == best).all() and checked[1] < plain[1]
+    by_key = merge.nondominated_mask(v, 0, key=v.max(axis=1) + v.sum(axis=1) / 1000.0)
+    assert (by_key[0] == best).all()
+
+
+def test_pushed_ranges_lose_nothing(spark):
+    box = (3000.5, 4100.25, 2000.75, 3999.5)
+    for view in ("pts_orders", "pts_lineitem", "pts_customer", "pts_part", "pts_events", "pts_supplier"):
+        whole = io.points(spark, "/root/testdata/sf0.001", view).where(F.col("x").between(*box[:2]) & F.col("y").between(*box[2:]))
+        cut_ = io.points_in(spark, "/root/testdata/sf0.001", view, box)
+        assert cut_.count() == whole.count()
+    spark.conf.set("spark.sql.maxMetadataStringLength", "4000")
+    scan = io.points_in(spark, "/root/testdata/sf0.001", "pts_orders", box)._jdf.queryExecution().executedPlan().toString()
+    assert "GreaterThanOrEqual(o_totalprice" in scan and "GreaterThanOrEqual(o_orderdate" in scan
 
 
 def test_mixed(spark):
@@ -106,6 +166,46 @@ def test_moving(spark):
     assert moving.classify(convex_hull([(0, 0), (4, 0), (0, 4)]), convex_hull([(0, 0), (4, 0), (0, 4), (1, 1)]))[0] == "NOP"
 
 
+def test_upkeep_rules_and_patterns(spark, monkeypatch):
+    rng = random.Random(12)
+    points = [(i, rng.randint(0, 300), rng.randint(0, 300)) for i in range(150)]
+    df, now = frame(spark, points), {0: (100, 100), 1: (180, 110), 2: (140, 190), 3: (150, 120)}
+    moves = [(3, (152, 121)), (0, (90, 95)), (1, (170, 112)), (3, (240, 160)), (0, (140, 130))]
+    for rows, rule in ((20_000, "chain"), (20_000, "pattern"), (1, "chain")):  # 1: answers stay tables of the cluster
+        monkeypatch.setattr(moving, "SMALL_ROWS", rows)
+        log = []
+        state = moving.replay(df, now, moves, rule=rule, log=log)
+        assert ids(state.result) == truth(points, list((now | dict(moves)).values())) and state.version == len(moves)
+        assert [e["size"] for e in log] and {"NOP"} <= {e["action"] for e in log}
+        assert ("PATCH" in {e["action"] for e in log}) == (rule == "chain") or "f" not in {e["pattern"] for e in log}
+    square = [(0, 0), (10, 0), (10, 10), (0, 10)]
+    assert moving.classify(convex_hull(square), convex_hull([*square[:3], (-4, 14)]), (0, 10), (-4, 14)) == ("PATCH_GROW", "II")
+    assert moving.classify(convex_hull(square), convex_hull([*square[:3], (2, 8)]), (0, 10), (2, 8)) == ("PATCH_SHRINK", "III")
+    assert moving.classify(convex_hull(square), convex_hull([*square[:3], (-4, 9)]), (0, 10), (-4, 9))[0] == "PATCH_SHIFT"
+    found = workloads.action_shares([(0, 0), (100, 0), (50, 90)], workloads.walk([(0, 0), (100, 0), (50, 90)], 300, 4))
+    assert found.get("REBUILD", 0) == 0  # three sites never need a search anew
+
+
+def test_affected_rows_agree(spark):
+    rng = random.Random(21)
+    points = [(i, rng.randint(0, 30), rng.randint(0, 30)) for i in range(300)]
+    df = frame(spark, points)
+    for _ in range(6):
+        old, new = (convex_hull([(rng.randint(5, 25), rng.randint(5, 25)) for _ in range(5)]) for _ in range(2))
+        if len(old) < 3 or len(new) < 3:
+            continue
+        x, y = (np.array([p[k] for p in points]) for k in (1, 2))
+        here = {points[i][0] for i in np.flatnonzero(visible.affected_rows(old, new, x, y))}
+        there = ids(df.where(visible.affected(old, new, F.col("x"), F.col("y"))))
+        assert here <= there  # the text key also tells rings apart that begin elsewhere, which costs checks and no answers
+
+
+def test_cells_meet_hull():
+    ring = np.array([(0, 0), (10, 0), (10, 4)], float)
+    cells_ = [[(-5, -5), (-1, -5), (-1, 9), (-5, 9)], [(4, 1), (6, 1), (6, 2), (4, 2)], [(-9, -9), (30, -9), (30, 30), (-9, 30)], [(0, 0), (0, 5), (-5, 5)], [(9, 3), (20, 3), (20, 20)]]
+    assert cells.cells_meet_hull(cells_, ring).tolist() == [False, True, True, False, True]
+
+
 def test_nesting_never_inserts_or_deletes(spark):
     rng = random.Random(8)
     points = [(i, rng.randint(0, 100), rng.randint(0, 100)) for i in range(150)]
@@ -167,6 +267,14 @@ def test_stream(spark, tmp_path):
     stream.run(source, upkeep, str(tmp_path / "c")).awaitTermination()
     last = {r[2]: (r[3], r[4]) for r in rows}
     assert ids(upkeep.state.result) == truth(points, list(last.values()))
+    keyed = stream.Upkeep(frame(spark, points), [0, 1, 2], path=str(tmp_path / "state"))
+    stream.run(source, keyed, str(tmp_path / "k"), keyed=True).awaitTermination()
+    assert ids(keyed.state.result) == truth(points, list(last.values()))
+    again = stream.Upkeep(frame(spark, points), [0, 1, 2], path=str(tmp_path / "state"))  # after a loss of the driver
+    assert again.done == keyed.done and again.state.sites == keyed.state.sites and again.state.version == keyed.state.version and again.actions == keyed.actions
+    assert ids(again.state.result) == ids(keyed.state.result)
+    again(reports.where("id = 11").withColumn("x", F.lit(5)).withColumn("ts", F.col("ts") + F.expr("INTERVAL 1 DAY")), again.done + 1)
+    assert ids(again.state.result) == truth(points, list((last | {2: (5, last[2][1])}).values()))
     done = upkeep.state.version
     upkeep(reports, upkeep.done)  # a batch that was published already
     assert upkeep.state.version == done
