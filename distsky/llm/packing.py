@@ -46,8 +46,8 @@ SHARD_BYTES = 16_000_000
 LEAST_PIECE = 32
 #: shards in one block of the two-level prefix sums
 BLOCK_SHARDS = 1024
-#: words a worker keeps encoded (about 150 MB); more than elsewhere, for encoding is the dearest thing to do again
-ENCODED_WORDS = 600_000
+#: words a worker keeps encoded (about 100 MB); more than elsewhere, for encoding is the dearest thing to do again
+ENCODED_WORDS = 400_000
 
 
 def tokenizer_path() -> str:
@@ -195,8 +195,7 @@ def pack(df: DataFrame, path: str | None = None, text: str = "text", id_col: str
             yield _total_rows(totals)
 
     dealt = base.select("pk_id", "pk_source", "shard", "pk_text").mapInArrow(encode, encoded_schema).repartition("shard")
-    # an exchange of these small rows, so that all uses of them share one count over the ids
-    totals = dealt.mapInArrow(count, _TOTALS).groupBy("shard", "pk_source").agg(F.sum("tokens").alias("tokens")).repartition("shard", "pk_source")
+    totals = dealt.mapInArrow(count, _TOTALS).groupBy("shard", "pk_source").agg(F.sum("tokens").alias("tokens"))
     if weights is None:
         share = totals.groupBy("pk_source").agg(F.sum("tokens").alias("weight"))
     else:
