@@ -21,7 +21,8 @@ take part, and the driver sees counts alone.
 
 Edge cases: null and blank texts have no words, their fingerprint is zero and they link like any
 other; fewer than ``shingle`` words form one shingle; equal rows share fingerprint and component; a
-null id counts as no candidate for the smallest id; an empty table gives an empty result.
+null id counts as no candidate for the smallest id; other columns are ignored, whatever their names; an empty table gives an
+empty result.
 """
 
 from __future__ import annotations
@@ -31,14 +32,13 @@ from functools import lru_cache
 from itertools import combinations
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from distsky.llm.shared import as_bytes, in_portions, release, spread_join, written
+from distsky.llm.shared import as_bytes, hot_limit, in_portions, mixed, release, spread_join, written
 from distsky.sources.ship import ship
 
 SHINGLE = 4
@@ -48,43 +48,53 @@ LIST_LIMIT = 4_000
 _BLOCK = 512
 
 
-def fingerprint(words: list[bytes], shingle: int = SHINGLE) -> int:
-    """The 64-bit SimHash of lower-cased words; a bit is set if it is set in over half the shingle hashes."""
+def fingerprints_of(words: list[bytes], shingle: int = SHINGLE, count: int = 1) -> list[int]:
+    """64-bit SimHashes of lower-cased words; a bit is set if it is set in over half the shingle hashes.  The first is of
+    the hashes themselves, the others of the hashes scrambled anew, so each is another throw at the same similarity."""
     if not words:
-        return 0
+        return [0] * count
     line = b" ".join(words)
     if len(words) <= shingle:
-        return xxhash.xxh64_intdigest(line, SEED)
-    sizes = np.fromiter(map(len, words), np.int64, len(words)) + 1
-    ends = np.cumsum(sizes)
-    begins = (ends - sizes)[: len(words) - shingle + 1].tolist()
-    stops = (ends[shingle - 1 :] - 1).tolist()
-    digest = xxhash.xxh64_intdigest
-    h = np.fromiter([digest(line[a:b], SEED) for a, b in zip(begins, stops, strict=True)], np.uint64, len(begins))
-    set_in = np.zeros(64, np.int64)
-    for i in range(0, len(h), 8192):
-        set_in += np.unpackbits(h[i : i + 8192].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-    bits = (2 * set_in > len(h)).astype(np.uint8)
-    return int(np.packbits(bits, bitorder="little").view("<u8")[0])
-
-
-def _prints(shingle: int, schema: pa.Schema):
+        h = np.array([xxhash.xxh64_intdigest(line, SEED)], np.uint64)
+    else:
+        sizes = np.fromiter(map(len, words), np.int64, len(words)) + 1
+        ends = np.cumsum(sizes)
+        begins = (ends - sizes)[: len(words) - shingle + 1].tolist()
+        stops = (ends[shingle - 1 :] - 1).tolist()
+        digest = xxhash.xxh64_intdigest
+        h = np.fromiter([digest(line[a:b], SEED) for a, b in zip(begins, stops, strict=True)], np.uint64, len(begins))
+    out = []
+    for k in range(count):
+        some, set_in = mixed(h + np.uint64(k)) if k else h, np.zeros(64, np.int64)
+        for i in range(0, len(some), 8192):
+            set_in += np.unpackbits(some[i : i + 8192].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+        bits = (2 * set_in > len(some)).astype(np.uint8)
+        out.append(int(np.packbits(bits, bitorder="little").view("<u8")[0]))
+    return out
+
+
+def fingerprint(words: list[bytes], shingle: int = SHINGLE) -> int:
+    return fingerprints_of(words, shingle)[0]
+
+
+def _prints(shingle: int, count: int, schema: pa.Schema):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         release()
         for part in in_portions(batches, "sh_text"):
-            prints = [fingerprint(t.lower().split(), shingle) if t else 0 for t in as_bytes(part.column("sh_text"))]
-            yield pa.RecordBatch.from_arrays([part.column("sh_id"), pa.array(np.array(prints, np.uint64).view(np.int64))], schema=schema)
+            prints = [fingerprints_of(t.lower().split(), shingle, count) if t else [0] * count for t in as_bytes(part.column("sh_text"))]
+            columns = np.array(prints, np.uint64).reshape(-1, count).view(np.int64)
+            yield pa.RecordBatch.from_arrays([part.column("sh_id"), *[pa.array(columns[:, k]) for k in range(count)]], schema=schema)
 
     return run
 
 
-def fingerprints(df: DataFrame, text: str = "text", id_col: str = "doc_id", shingle: int = SHINGLE) -> DataFrame:
-    """(``id_col``, ``print``): the fingerprint of every row as a signed 64-bit number."""
+def fingerprints(df: DataFrame, text: str = "text", id_col: str = "doc_id", shingle: int = SHINGLE, count: int = 1) -> DataFrame:
+    """(``id_col``, ``print``, ``print1``, ...): the fingerprints of every row as signed 64-bit numbers."""
     from pyspark.sql.pandas.types import to_arrow_schema
 
     ship(df.sparkSession)
-    schema = T.StructType([T.StructField("sh_id", df.schema[id_col].dataType), T.StructField("print", T.LongType())])
-    return df.select(df[id_col].alias("sh_id"), df[text].alias("sh_text")).mapInArrow(_prints(shingle, to_arrow_schema(schema)), schema).withColumnRenamed("sh_id", id_col)
+    schema = T.StructType([T.StructField("sh_id", df.schema[id_col].dataType), *[T.StructField(f"print{k or ''}", T.LongType()) for k in range(count)]])
+    return df.select(df[id_col].alias("sh_id"), df[text].alias("sh_text")).mapInArrow(_prints(shingle, count, to_arrow_schema(schema)), schema).withColumnRenamed("sh_id", id_col)
 
 
 @lru_cache
@@ -154,33 +164,75 @@ def linked(values: np.ndarray, distance: int) -> list[tuple[int, int]]:
     return edges
 
 
-_EDGES = "a long, b long"
+_EDGES = T.StructType([T.StructField("a", T.LongType()), T.StructField("b", T.LongType())])
+_ARROW_EDGES = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+
+
+def _forest(values: np.ndarray, distance: int) -> list[tuple[int, int]]:
+    values = np.unique(values).view(np.uint64)
+    signed = values.view(np.int64)
+    return [(int(signed[x]), int(signed[y])) for x, y in linked(values, distance)]
 
 
-def _list_edges(distance: int):
-    def run(rows: pd.DataFrame) -> pd.DataFrame:
-        values = np.unique(rows["print"].to_numpy()).view(np.uint64)
-        pairs = linked(values, distance)
-        signed = values.view(np.int64)
-        return pd.DataFrame({"a": signed[[x for x, _ in pairs]] if pairs else [], "b": signed[[y for _, y in pairs]] if pairs else []}, dtype="int64")
+def _list_edges(keys: list[str], distance: int):
+    """Rows sorted by list -> a spanning forest of each list.  A list's rows are in memory with one batch; lists of two, by
+    far the most, are compared all at once."""
+
+    def process(table: pa.Table, cuts: np.ndarray) -> Iterator[pa.RecordBatch]:
+        values = table.column("print").to_numpy()
+        sizes = np.diff(cuts)
+        first = cuts[:-1][sizes == 2]
+        left, right = values[first], values[first + 1]
+        tally = (left.view(np.uint8).reshape(-1, 8) == right.view(np.uint8).reshape(-1, 8)).sum(axis=1) if len(first) else np.zeros(0, np.int64)
+        near = (left != right) & (tally >= 8 - distance) & (np.bitwise_count(left.view(np.uint64) ^ right.view(np.uint64)) <= distance)
+        pairs = [(np.minimum(left[near], right[near]), np.maximum(left[near], right[near]))]
+        more = [e for a, b in zip(cuts[:-1][sizes > 2].tolist(), cuts[1:][sizes > 2].tolist(), strict=True) for e in _forest(values[a:b], distance)]
+        if more:
+            pairs.append(tuple(np.array(x, np.int64) for x in zip(*more, strict=True)))
+        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([p[i] for p in pairs])) for i in (0, 1)], schema=_ARROW_EDGES)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            table = pa.Table.from_batches([*held, batch]).combine_chunks()
+            change = np.zeros(table.num_rows - 1, bool)
+            for k in keys:
+                v = table.column(k).to_numpy()
+                change |= v[1:] != v[:-1]
+            cuts = np.flatnonzero(change) + 1
+            if len(cuts):
+                last = int(cuts[-1])
+                yield from process(table, np.concatenate([[0], cuts]))
+                held = table.slice(last).to_batches()
+            else:
+                held = table.to_batches()
+        if held:
+            table = pa.Table.from_batches(held).combine_chunks()
+            yield from process(table, np.array([0, table.num_rows]))
 
     return run
 
 
+def _by_list(rows: DataFrame, keys: list[str], distance: int) -> DataFrame:
+    return rows.select("print", *keys).repartition(*keys).sortWithinPartitions(*keys).mapInArrow(_list_edges(keys, distance), _EDGES)
+
+
 def links(prints: DataFrame, distance: int = DISTANCE, list_limit: int = LIST_LIMIT) -> DataFrame:
     """Edges (a, b) between different fingerprints of ``prints`` (column ``print``, distinct rows): a
     spanning forest of each posting list, whose union connects exactly what the full link graph connects."""
     ship(prints.sparkSession)
     sets = position_sets(distance)
     keyed = prints.select("print", F.explode(F.array(*[F.struct(F.lit(i).alias("set"), _key("print", s).alias("bytes")) for i, s in enumerate(sets)])).alias("k")).select("print", "k.set", "k.bytes")
-    lists = keyed.groupBy("set", "bytes").agg(F.count(F.lit(1)).alias("members")).where("members > 1")
-    total = prints.count() * len(sets)
-    short = lists.where(F.col("members") <= list_limit).select("set", "bytes")
-    edges = keyed.join(short, ["set", "bytes"]).groupBy("set", "bytes").applyInPandas(_list_edges(distance), _EDGES)
-    large = lists.where(F.col("members") > list_limit)
+    total, keys = prints.count() * len(sets), ["set", "bytes"]
+    large = keyed.groupBy(*keys).agg(F.count(F.lit(1)).alias("members")).where(F.col("members") > list_limit)
     if large.isEmpty():
-        return edges.distinct()
-    long, keys = spread_join(keyed, large, ["set", "bytes"], total, "members", "left_semi"), ["set", "bytes"]
+        return _by_list(keyed, keys, distance).distinct()
+    hot = hot_limit(total)  # at most shared.HOT_SHARE lists are longer
+    short = keyed.join(F.broadcast(large.where(F.col("members") > hot).select(*keys)), keys, "left_anti").join(large.where(F.col("members") <= hot).select(*keys), keys, "left_anti")
+    edges = _by_list(short, keys, distance)
+    long = spread_join(keyed, large, keys, total, "members", "left_semi")
     if all(len(s) < 8 - distance for s in sets):
         more = []
         for i, s in enumerate(sets):
@@ -193,7 +245,7 @@ def links(prints: DataFrame, distance: int = DISTANCE, list_limit: int = LIST_LI
     dealt = spread_join(long, lists, keys, long.count(), "members").withColumn("own", F.pmod(F.xxhash64("print"), F.col("blocks")).cast("int"))
     pairs = dealt.select("print", *keys, "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
     pairs = pairs.select("print", *keys, F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"))
-    return edges.unionByName(pairs.groupBy(*keys, "low", "high").applyInPandas(_list_edges(distance), _EDGES)).distinct()
+    return edges.unionByName(_by_list(pairs, [*keys, "low", "high"], distance)).distinct()
 
 
 def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
@@ -227,12 +279,30 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     return state.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(state.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())
 
 
-def near_duplicates(df: DataFrame, text: str = "text", id_col: str = "doc_id", distance: int = DISTANCE, shingle: int = SHINGLE) -> DataFrame:
+def _more_links(prints: DataFrame, k: int, distance: int) -> DataFrame:
+    """Edges between first fingerprints whose texts are linked, or equal, by their ``k``-th one."""
+    name = f"print{k}"
+    both = prints.select("print", F.col(name).alias("other")).distinct()
+    named = both.groupBy("other").agg(F.min("print").alias("named"), F.count(F.lit(1)).alias("size"))
+    equal = spread_join(both, named.where("size > 1"), ["other"], both.count(), "size").where("print <> named").select(F.col("named").alias("a"), F.col("print").alias("b"))
+    found = links(named.select(F.col("other").alias("print")), distance)
+    ends = [named.select(F.col("other").alias(end), F.col("named").alias(f"{end}_named")) for end in ("a", "b")]
+    over = found.join(ends[0], "a").join(ends[1], "b").select(F.col("a_named").alias("a"), F.col("b_named").alias("b"))
+    return equal.unionByName(over).where("a <> b")
+
+
+def near_duplicates(df: DataFrame, text: str = "text", id_col: str = "doc_id", distance: int = DISTANCE, shingle: int = SHINGLE, count: int = 1) -> DataFrame:
     """One row for each row of ``df``: ``id_col``, fingerprint (16 hex digits), component_id (the smallest
-    id reachable over links of at most ``distance`` differing bits)."""
-    prints = written(fingerprints(df, text, id_col, shingle), "fingerprints")
+    id reachable over links of at most ``distance`` differing bits).
+
+    ``count``: with more than one fingerprint a text, two texts are linked if any of theirs are; a pair whose first
+    fingerprints happen to lie far apart gets further throws, so more pairs of a given similarity are found."""
+    prints = written(fingerprints(df, text, id_col, shingle, count), "fingerprints")
     own = prints.groupBy("print").agg(F.min(id_col).alias("low"), F.count(F.lit(1)).alias("copies"))
-    found = components(links(own.select("print"), distance))
+    edges = links(own.select("print"), distance)
+    for k in range(1, count):
+        edges = edges.unionByName(written(_more_links(prints, k, distance), "more-links"))
+    found = components(edges.distinct() if count > 1 else edges)
     member = found.join(own, found["node"] == own["print"]).select("root", "print", "low")
     lowest = member.groupBy("root").agg(F.min("low").alias("component_id"))
     named = member.join(lowest, "root").select("print", "component_id")

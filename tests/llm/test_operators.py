@@ -158,6 +158,29 @@ def test_simhash_of_hot_keys(docs, empty, monkeypatch):
     assert simhash_dedup.near_duplicates(empty).count() == 0
 
 
+def test_more_fingerprints_link_more(spark):
+    rng = random.Random(6)
+    rows = []
+    for i in range(60):
+        text = [f"w{rng.randint(0, 10**6)}" for _ in range(rng.randint(60, 200))]
+        edited = [f"e{rng.randint(0, 10**6)}" if rng.random() < 0.012 else w for w in text]
+        rows += [(2 * i, " ".join(text)), (2 * i + 1, " ".join(edited))]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    texts = {i: t.split() for i, t in rows}
+
+    def want(count):
+        prints = {i: simhash_dedup.fingerprints_of([w.encode() for w in t], 5, count) for i, t in texts.items()}
+        return {i for i in range(0, 120, 2) if any((a ^ b).bit_count() <= 4 for a, b in zip(prints[i], prints[i + 1], strict=True))}
+
+    caught = {}
+    for count in (1, 4):
+        found = {r.doc_id: r.component_id for r in simhash_dedup.near_duplicates(df, shingle=5, count=count).collect()}
+        assert all(found[i] in (i, i - 1) for i in found)
+        caught[count] = {i for i in range(0, 120, 2) if found[i + 1] == i}
+        assert caught[count] == want(count)
+    assert caught[1] < caught[4]
+
+
 @pytest.mark.parametrize("limit", [4000, 5, 2])
 def test_links_of_dense_balls(spark, limit):
     rng = random.Random(2)
