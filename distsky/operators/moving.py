@@ -106,8 +106,7 @@ SMALL_ROWS = 20_000
 
 def _small(df: DataFrame) -> pa.Table | None:
     """The rows, if there are at most ``SMALL_ROWS``."""
-    table = df.limit(SMALL_ROWS + 1).toArrow()
-    return table if table.num_rows <= SMALL_ROWS else None
+    return merge.small(df, SMALL_ROWS)
 
 
 def _vectors(table: pa.Table, hull: list[Point], attrs: dict[str, str] | None) -> np.ndarray:

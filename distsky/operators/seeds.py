@@ -25,12 +25,15 @@ def nearest(points: DataFrame, sites: list[Point], metric: str = "l2") -> DataFr
 def search_box(points: DataFrame, sites: list[Point], metric: str = "l2", union: bool = False) -> Box | None:
     """Intersection of all reach boxes (each of which holds the whole answer), or with ``union`` the box of their union
     (mixed form).  One aggregate, one row to the driver."""
+    return box_and_rows(points, sites, metric, union)[0]
+
+
+def box_and_rows(points: DataFrame, sites: list[Point], metric: str = "l2", union: bool = False) -> tuple[Box | None, int]:
+    """The search box, and the number of rows that gave it."""
     reach = geometry.reach_box(sites, F.col("x"), F.col("y"), metric)
-    inner, outer = (F.min, F.max) if union else (F.max, F.min)
-    lo = inner if not union else F.min
-    hi = outer if not union else F.max
-    row = points.agg(lo(reach[0]).alias("xlo"), hi(reach[1]).alias("xhi"), lo(reach[2]).alias("ylo"), hi(reach[3]).alias("yhi")).first()
-    return None if row.xlo is None else geometry.padded((row.xlo, row.xhi, row.ylo, row.yhi))
+    lo, hi = (F.min, F.max) if union else (F.max, F.min)
+    row = points.agg(lo(reach[0]).alias("xlo"), hi(reach[1]).alias("xhi"), lo(reach[2]).alias("ylo"), hi(reach[3]).alias("yhi"), F.count(F.lit(1)).alias("rows")).first()
+    return (None if row.xlo is None else geometry.padded((row.xlo, row.xhi, row.ylo, row.yhi))), row.rows
 
 
 def definite(points: DataFrame, hull: list[Point], cells: DataFrame | None = None) -> DataFrame:

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -29,6 +30,10 @@ def extent_of(points: DataFrame) -> Box:
     return (0.0, 0.0, 0.0, 0.0) if r.a is None else (float(r.a), float(r.b), float(r.c), float(r.d))
 
 
+#: fine tiles whose summary the driver may hold (48 bytes each), and tiles that a scan may name as literals
+SMALL_TILES, LITERAL_TILES = 200_000, 1_000
+
+
 @dataclass
 class Tiling:
     """A store under ``path``: column ``tile`` (a prefix of the curve key) and the summary of its tiles."""
@@ -36,13 +41,30 @@ class Tiling:
     path: str
     summary: DataFrame
     levels: int
-
-    def scan(self, spark: SparkSession, tiles: DataFrame | None, box: Box | None) -> DataFrame:
-        """Rows of some tiles (a DataFrame with the column ``tile``, of any size) inside a box.  The box reaches the scan as a
-        range on stored, clustered coordinates and prunes row groups; tiles are a semi join, never a list of literals."""
+    known: pa.Table | None = None
+    fine: int = -1
+
+    def small(self) -> pa.Table | None:
+        """The summary of the fine tiles on the driver, if there are at most ``SMALL_TILES``; gathered once."""
+        if self.fine < 0:
+            rows = self.summary.where("level = 1")
+            self.fine = rows.count()
+            if self.fine <= SMALL_TILES:
+                self.known = rows.select("tile", "xlo", "xhi", "ylo", "yhi", "n").orderBy("tile").toArrow()
+        return self.known
+
+    def scan(self, spark: SparkSession, tiles: DataFrame | list[int] | None, box: Box | None) -> DataFrame:
+        """Rows of some tiles inside a box.  The box reaches the scan as a range on stored, clustered coordinates and prunes
+        row groups.  Tiles are a DataFrame with the column ``tile``, of any size, and a semi join; at most ``LITERAL_TILES``
+        of them may be a list instead."""
         rows = spark.read.parquet(f"{self.path}/points")
         if box is not None:
             rows = rows.where(F.col("x").between(box[0], box[1]) & F.col("y").between(box[2], box[3]))
+        if isinstance(tiles, list):
+            if len(tiles) > LITERAL_TILES:
+                tiles = spark.createDataFrame([(t,) for t in tiles], "tile long")
+            else:
+                return rows.where(F.col("tile").isin(tiles))
         return rows if tiles is None else rows.join(tiles.select("tile"), "tile", "left_semi")
 
 

@@ -74,7 +74,7 @@ def test_methods_agree(spark, seed):
         assert set(trace.run(trace.Index.of(x, y), sites, method)["result"]) == want
 
 
-def test_tiled_store(spark, tmp_path):
+def test_tiled_store(spark, tmp_path, monkeypatch):
     rng = random.Random(1)
     points = [(i, rng.randint(0, 5000), rng.randint(0, 5000)) for i in range(3000)]
     sites = [(2500, 2500), (2600, 2450), (2550, 2620), (2555, 2520)]
@@ -86,6 +86,13 @@ def test_tiled_store(spark, tmp_path):
     assert logs["index"]["pair_checks"] < logs["branch_and_bound"]["pair_checks"] and logs["index"]["results"] == len(want)
     waves = [ids(d) for d in index_search.search_iter(store, sites, 4)]
     assert set().union(*waves) == want and sum(map(len, waves)) == len(want)
+    monkeypatch.setattr(merge, "ONE_TASK_ROWS", 2)  # results stay in the cluster
+    assert ids(index_search.search_tiled(store, sites, first_wave=2)) == want
+    monkeypatch.setattr(tiles, "SMALL_TILES", 5)  # and so does the list of rectangles
+    for name, options in metrics.METHODS.items():
+        log = {}
+        large = tiles.Tiling(store.path, store.summary, store.levels)
+        assert ids(index_search.search_tiled(large, sites, log, first_wave=4, **options)) == want and log["tiles_read"] < log["tiles"], name
     order = sorted(want, key=lambda i: (sum(((points[i][1] - a) ** 2 + (points[i][2] - b) ** 2) ** 0.5 for a, b in convex_hull(sites)), i))
     log = {}
     assert [r.id for r in index_search.top_ranked_tiled(store, sites, 3, log).collect()] == order[:3]
