@@ -139,3 +139,32 @@ def apply_rules(df: DataFrame, text: str = "text", lang: str = "lang", source: s
         inside = inside & F.expr(e).between(F.col(f"qr_low_{s}"), F.col(f"qr_high_{s}"))
     kept = ~F.col("base_failed") & F.coalesce(inside, F.lit(True))
     return joined.withColumn("kept", kept).select(*[c for c in df.columns if c in signals.columns and c != "kept"], *[c for c in signals.columns if c not in df.columns and not c.startswith("qr_")], "kept")
+
+
+def oracle() -> str:
+    """The whole query in DuckDB's SQL: base columns, sketches of log buckets, fences and the verdict."""
+    cases = {name: e.replace("1.0D", "1.0::DOUBLE").replace("100.0D", "100.0::DOUBLE") for name, e in SIGNALS.items()}
+    signals = " UNION ALL ".join(f"SELECT r, lang_key, source_key, '{name}' AS signal, ({e})::DOUBLE AS v, {SLACK[name]}::DOUBLE AS slack FROM base WHERE NOT base_failed" for name, e in cases.items())
+    value = f"CASE WHEN bucket = -1000000 THEN 0.0::DOUBLE ELSE exp((bucket - 0.5) * {_LOG_GAMMA!r}::DOUBLE) END"
+
+    def quartiles(by: str) -> str:
+        keys = f"{by}, " if by else ""
+        part = f"PARTITION BY {keys}signal"
+        ends = ", ".join(f"min({value}) FILTER (WHERE upto >= greatest(1, ceil({p}::DOUBLE * total))) AS q{i}" for i, p in enumerate((0.25, 0.75)))
+        return f"SELECT {keys}signal, any_value(total) AS total, {ends} FROM (SELECT {keys}signal, bucket, sum(n) OVER ({part} ORDER BY bucket) AS upto, sum(n) OVER ({part}) AS total FROM (SELECT {keys}signal, bucket, count(*) AS n FROM signals GROUP BY ALL)) GROUP BY {keys}signal"
+
+    return rf"""
+WITH d AS (SELECT row_number() OVER () AS r, doc_id, coalesce('=' || lang, '') AS lang_key, coalesce('=' || source, '') AS source_key, coalesce(text, '') AS t, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+win AS (SELECT r, i, array_to_string(w[i:i + {WINDOW - 1}], ' ') AS g FROM (SELECT r, w, unnest(range(1, len(w) - {WINDOW - 2})) AS i FROM d)),
+hits AS (SELECT r, i FROM (SELECT r, i, count(*) OVER (PARTITION BY r, g) AS n FROM win) WHERE n > 1),
+rep AS (SELECT r, sum(least({WINDOW}, coalesce(after - i, {WINDOW}))) AS n FROM (SELECT r, i, lead(i) OVER (PARTITION BY r ORDER BY i) AS after FROM hits) GROUP BY r),
+cols AS (SELECT d.r, doc_id, lang_key, source_key, len(w)::BIGINT AS n_words, length(array_to_string(w, ''))::BIGINT AS word_chars, len(regexp_extract_all(t, '[#*$%&|<>]'))::BIGINT AS n_symbols,
+    [x for x in string_split(t, chr(10)) if regexp_matches(x, '[^\x20\x09-\x0D]')] AS lines, coalesce(rep.n, 0)::BIGINT AS n_repeat_words FROM d LEFT JOIN rep ON d.r = rep.r),
+base AS (SELECT r, doc_id, lang_key, source_key, n_words, word_chars, n_symbols, (len(lines) - len(list_distinct(lines)))::BIGINT AS n_dup_lines, n_repeat_words, n_words < {MIN_WORDS} OR 100 * n_repeat_words > {REPEAT_PERCENT} * n_words AS base_failed FROM cols),
+signals AS (SELECT *, CASE WHEN v <= 0 THEN -1000000 ELSE ceil(ln(v) / {_LOG_GAMMA!r}::DOUBLE)::INTEGER END AS bucket FROM ({signals})),
+fine AS ({quartiles('lang_key, source_key')}), medium AS ({quartiles('lang_key')}), coarse AS ({quartiles('')}),
+picked AS (SELECT f.lang_key, f.source_key, f.signal, CASE WHEN f.total >= {MIN_GROUP} THEN f.q0 WHEN m.total >= {MIN_GROUP} THEN m.q0 ELSE c.q0 END AS q0, CASE WHEN f.total >= {MIN_GROUP} THEN f.q1 WHEN m.total >= {MIN_GROUP} THEN m.q1 ELSE c.q1 END AS q1
+    FROM fine f JOIN medium m ON f.lang_key = m.lang_key AND f.signal = m.signal JOIN coarse c ON f.signal = c.signal),
+out AS (SELECT s.r, bool_or(s.v < p.q0 - greatest({FENCE} * (p.q1 - p.q0), s.slack) OR s.v > p.q1 + greatest({FENCE} * (p.q1 - p.q0), s.slack)) AS far FROM signals s JOIN picked p ON s.lang_key = p.lang_key AND s.source_key = p.source_key AND s.signal = p.signal GROUP BY s.r)
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND NOT coalesce(far, FALSE) AS kept FROM base LEFT JOIN out ON base.r = out.r
+"""

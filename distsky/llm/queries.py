@@ -83,4 +83,4 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     for q in (op1_substring_dedup, op2_language_id, op3_warc, op4_mixing, op5_avi_clips, op6_token_counts, op7_simhash_dedup, op8_quality_rules, op9_packing, op10_html_extraction, pipeline)
 }
 
-ORACLES: dict[str, str] = {"op4_mixing": mixing.ORACLE}
+ORACLES: dict[str, str] = {"op1_substring_dedup": substring_dedup.ORACLE, "op4_mixing": mixing.ORACLE, "op8_quality_rules": quality.oracle()}

@@ -378,3 +378,14 @@ def remove_repeats(df: DataFrame, text: str = "text", id_col: str = "doc_id", wi
     marks = at_hot.unionByName(others).groupBy("sd_k1", "sd_k2").agg(F.collect_set(F.struct("lo", "mask")).alias("sd_marks"))  # a set: equal rows share their places
     schema = T.StructType([*[df.schema[c] for c in carried], *made])
     return base.join(marks, ["sd_k1", "sd_k2"], "left").mapInArrow(_cut(window, text, carried, to_arrow_schema(schema)), schema)
+
+
+#: The whole query in DuckDB's SQL: every window as text, counted over all documents.
+ORACLE = rf"""
+WITH d AS (SELECT row_number() OVER () AS r, doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+words AS (SELECT r, i, w[i] AS word, CASE WHEN i + {WINDOW - 1} <= len(w) THEN array_to_string(w[i:i + {WINDOW - 1}], ' ') END AS g FROM (SELECT r, w, unnest(range(1, len(w) + 1)) AS i FROM d)),
+counted AS (SELECT r, i, word, g IS NOT NULL AND count(*) OVER (PARTITION BY g) > 1 AS hit FROM words),
+marked AS (SELECT r, i, word, coalesce(i - max(CASE WHEN hit THEN i END) OVER (PARTITION BY r ORDER BY i ROWS UNBOUNDED PRECEDING) < {WINDOW}, FALSE) AS gone FROM counted),
+kept AS (SELECT r, count(*) FILTER (WHERE gone) AS n_removed, string_agg(word, ' ' ORDER BY i) FILTER (WHERE NOT gone) AS k FROM marked GROUP BY r)
+SELECT doc_id, len(w)::BIGINT AS n_words, coalesce(n_removed, 0)::BIGINT AS n_removed, sha256(coalesce(k, '')) AS kept_sha256 FROM d LEFT JOIN kept ON d.r = kept.r
+"""
