@@ -137,6 +137,12 @@ def store_of(points: DataFrame, name: tuple) -> DataFrame:
     return _STORES[key]
 
 
+def rows_near(points: DataFrame, cells: DataFrame, box: Box) -> DataFrame:
+    """Rows of ``points`` at locations whose cells reach into the box: the cell store in the place of an index."""
+    near = cells.where(meets_box(box)).select(F.col("x").alias("cell_x"), F.col("y").alias("cell_y"))
+    return points.join(near, (F.col("x") == F.col("cell_x")) & (F.col("y") == F.col("cell_y")), "left_semi")
+
+
 def edges(cells: DataFrame) -> DataFrame:
     """(src, dst), each edge in both directions."""
     one = cells.select(F.col("id").alias("src"), F.explode("neighbours").alias("dst"))

@@ -31,14 +31,15 @@ def static_skyline(points: DataFrame, attrs: dict[str, str]) -> DataFrame:
     return general.skyline(points, attrs, "window" if len(attrs) == 2 else "dnc")
 
 
-def search(points: DataFrame, sites: list[Point], attrs: dict[str, str], static: DataFrame | None = None, mode: str = "auto") -> DataFrame:
+def search(points: DataFrame, sites: list[Point], attrs: dict[str, str], static: DataFrame | None = None, mode: str = "auto", narrow=None) -> DataFrame:  # noqa: ANN001
     """Rows no other row dominates on the distances and the attributes together.
 
     Whatever lies outside all discs of all of S(A) is out, so the scan takes the box of the *union* of their reach
-    boxes; per location only the best attributes stay; then interior rows are answers as they stand and only rivals of
-    the others in the merge."""
+    boxes (through ``narrow(box)``, if given: a tiled store, a cell store or ranges on raw columns); per location only the
+    best attributes stay; then interior rows are answers as they stand and only rivals of the others in the merge."""
     hull = reduce_sites(sites)
     x, y = F.col("x"), F.col("y")
     box = seeds.search_box(static_skyline(points, attrs) if static is None else static, hull, union=True)
-    rows = best_at_location(points.where(geometry.in_box(box, x, y)) if box else points, attrs)
+    inside = (narrow(box).select(*points.columns) if narrow and box else points)
+    rows = best_at_location(inside.where(geometry.in_box(box, x, y)) if box else inside, attrs)
     return merge.nondominated(rows, _dims(hull, attrs), mode, len(hull), sure=geometry.inside_hull(hull, x, y))

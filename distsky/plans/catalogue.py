@@ -256,6 +256,25 @@ def _box(spark: SparkSession, d: str) -> DataFrame:
     return io.points(spark, d, "pts_orders").agg(*[F.floor(f(c) * 100).cast("long").alias(n) for f, c, n in zip((F.max, F.min, F.max, F.min), reach, ("xlo", "xhi", "ylo", "yhi"), strict=True)])
 
 
+_FAR = ", ".join(f"(x - {s[0]}) * (x - {s[0]}) + (y - {s[1]}) * (y - {s[1]}) AS d{k}" for k, s in enumerate(HULL))
+
+
+@_query("distance_columns", f"SELECT id, {_FAR} FROM {io.view_sql('pts_orders')}")
+def _distances(spark: SparkSession, d: str) -> DataFrame:
+    rows = geometry.with_distances(io.points(spark, d, "pts_orders"), HULL)
+    return rows.select("id", *[F.col("dist")[k].alias(f"d{k}") for k in range(len(HULL))])
+
+
+#: boxes about the suppliers, for the join of boxes with the points inside of them
+_AROUND = "SELECT id AS bid, x - 150 AS xlo, x + 150 AS xhi, y - 150 AS ylo, y + 150 AS yhi FROM "
+
+
+@_query("box_join", f"SELECT bid, id FROM ({_AROUND}{io.view_sql('pts_supplier')}) b JOIN {io.view_sql('pts_customer')} p ON p.x BETWEEN xlo AND xhi AND p.y BETWEEN ylo AND yhi")
+def _box_join(spark: SparkSession, d: str) -> DataFrame:
+    boxes = io.points(spark, d, "pts_supplier").selectExpr("id AS bid", "x - 150 AS xlo", "x + 150 AS xhi", "y - 150 AS ylo", "y + 150 AS yhi")
+    return tiles.overlap_join(boxes, io.points(spark, d, "pts_customer").select("id", "x", "y"), 300.0).select("bid", "id")
+
+
 _SUM = " + ".join(f"sqrt((x - {s[0]}) * (x - {s[0]}) + (y - {s[1]}) * (y - {s[1]}))" for s in HULL)
 _query("aggregate_nn_topk", f"SELECT id, x, y FROM {io.view_sql('pts_orders')} ORDER BY {_SUM}, id LIMIT 5")(lambda spark, d: _plain(seeds.aggregate_nn(io.points(spark, d, "pts_orders"), HULL, "sum", 5)))
 _MIXED = {"discount": "max", "tax": "min"}
@@ -271,6 +290,35 @@ _query("moving_orders_recompute", _skyline("pts_orders", list(_NOW.values())))(l
 _query("moving_mixed_final", _skyline("pts_customer", list(_NOW.values()), columns="id, x, y, c_nationkey", attrs={"c_nationkey": "min"}))(lambda spark, d: moving.replay(io.points(spark, d, "pts_customer"), _OLD, _MOVES, attrs={"c_nationkey": "min"}).result.select("id", "x", "y", "c_nationkey"))
 
 
+# where the affected rows come from: the tiled store, or the cell store
+_query("moving_orders_store_final", _skyline("pts_orders", list(_NOW.values())))(lambda spark, d: _plain(moving.replay(io.points(spark, d, "pts_orders").select("id", "x", "y"), _OLD, _MOVES, narrow=_store(spark, d).in_box).result))
+
+
+@_query("moving_orders_cells_final", _skyline("pts_orders", list(_NOW.values())))
+def _by_cells(spark: SparkSession, d: str) -> DataFrame:
+    points, store = io.points(spark, d, "pts_orders").select("id", "x", "y"), _cells(spark, d)
+    return _plain(moving.replay(points, _OLD, _MOVES, narrow=lambda box: cells.rows_near(points, store, box)).result)
+
+
+@_query("mixed_customer_cells", _skyline("pts_customer", Q["q_orders_4"], columns="id, x, y, c_nationkey", attrs={"c_nationkey": "min"}))
+def _mixed_cells(spark: SparkSession, d: str) -> DataFrame:
+    points, store = io.points(spark, d, "pts_customer"), _cells(spark, d, "pts_customer")
+    return mixed.search(points, Q["q_orders_4"], {"c_nationkey": "min"}, narrow=lambda box: cells.rows_near(points, store, box)).select("id", "x", "y", "c_nationkey")
+
+
+def _delta_sql() -> str:
+    before, after = (f"SELECT id FROM ({_skyline('pts_orders', sites)})" for sites in (Q["q_orders_4"], list(_NOW.values())))
+    return f"SELECT CAST(5 AS BIGINT) AS version, id, '+' AS op FROM ({after} EXCEPT {before}) UNION ALL SELECT CAST(5 AS BIGINT), id, '-' FROM ({before} EXCEPT {after})"
+
+
+@_query("moving_orders_delta", _delta_sql())
+def _delta(spark: SparkSession, d: str) -> DataFrame:
+    """What entered and what left between the first answer and the last."""
+    points = io.points(spark, d, "pts_orders")
+    before = index_search.search(points, Q["q_orders_4"], narrow=_cut_scan(spark, d, "pts_orders"))
+    return moving.delta(before, moving.replay(points, _OLD, _MOVES, narrow=_cut_scan(spark, d, "pts_orders")).result, 5)
+
+
 @_query("moving_actions")
 def _actions(spark: SparkSession, d: str) -> DataFrame:
     """Shares of actions over walks of 1,000 moves, by number of sites (geometry only)."""
@@ -391,6 +439,21 @@ _L1_SITES = [(0, 0, 0), (500, -300, 200), (-400, 100, 300)]
 _query("dsky_vec3_l1", _vector_sql(3, "SELECT unnest([" + ", ".join(f"[{a}, {b}, {c}]" for a, b, c in _L1_SITES) + "]) AS q", "abs(z[1] - z[2])", "list_sum"))(lambda spark, d: vectors.search(io.vectors(spark, d, 3), _L1_SITES, metric="l1").select("id"))
 
 
+@_query("measure_walks")
+def _walks(spark: SparkSession, d: str) -> DataFrame:
+    """How many steps a greedy walk to the first site takes, beside half the root of the number of locations, and how much
+    of the answer the published rule of expansion finds."""
+    points, store = io.points(spark, d, "pts_supplier").select("id", "x", "y"), _cells(spark, d, "pts_supplier")
+    n, rows = store.count(), []
+    truth = index_search.search(points, Q["q_orders_4"])
+    for seed in range(3):
+        steps, rounds = {}, {}
+        cell_search.start(points, store, _FIRST, "walk", seed, steps)
+        found = cell_search.search(points, store, Q["q_orders_4"], expand="near_result", metrics=rounds)
+        rows.append((seed, steps["walk_steps"], n**0.5 / 2, rounds["rounds"], rounds["visited"], cell_search.recall(found, truth)))
+    return spark.createDataFrame(rows, "seed int, walk_steps int, half_root double, rounds int, visited int, recall double")
+
+
 @_query("measure_orders")
 def _measure(spark: SparkSession, d: str) -> DataFrame:
     """Searches over the store and what they cost, by method and number of sites, with totals over both."""

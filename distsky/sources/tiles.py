@@ -68,6 +68,12 @@ class Tiling:
         return rows if tiles is None else rows.join(tiles.select("tile"), "tile", "left_semi")
 
 
+    def in_box(self, box: Box) -> DataFrame:
+        """Rows of the store inside a box; whole tiles outside of it are left out by the summary first."""
+        near = self.summary.where("level = 1").where((F.col("xhi") >= box[0]) & (F.col("xlo") <= box[1]) & (F.col("yhi") >= box[2]) & (F.col("ylo") <= box[3]))
+        return self.scan(self.summary.sparkSession, near, box).drop("tile", "zkey")
+
+
 _STORES: dict[tuple, Tiling] = {}
 
 

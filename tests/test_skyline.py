@@ -1,5 +1,6 @@
 """Search methods against the definition: fixtures, ties, random grids."""
 
+import math
 import random
 
 import numpy as np
@@ -7,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from distsky.functions import geometry, visible
-from distsky.functions.hull import convex_hull, reduce_sites, sweep_hull
+from distsky.functions.hull import convex_hull, extreme_points, reduce_sites, sweep_hull
 from distsky.operators import baselines, cell_search, cells, general, index_search, merge, mixed, moving, seeds
 from distsky.plans import metrics, trace, workloads
 from distsky.sources import io, tiles
@@ -221,6 +222,64 @@ def test_nesting_never_inserts_or_deletes(spark):
     assert truth(points, new) <= truth(points, old)
 
 
+def test_more_sites_never_lose_results():
+    rng = random.Random(14)
+    for _ in range(40):
+        points = [(i, rng.randint(0, 15), rng.randint(0, 15)) for i in range(60)]
+        sites = [(rng.randint(0, 15), rng.randint(0, 15)) for _ in range(5)]
+        vector = lambda p, some: tuple((p[1] - a) ** 2 + (p[2] - b) ** 2 for a, b in some)
+        few = truth(points, sites[:3])
+        unique = {i for i in few if all(vector(points[i], sites[:3]) != vector(q, sites[:3]) or q[1:] == points[i][1:] for q in points)}
+        assert unique <= truth(points, sites)  # a result that ties with no other place stays one
+
+
+def test_regions_and_bisectors(spark):
+    rng = random.Random(15)
+    sites, p = convex_hull([(3, 4), (12, 5), (7, 13)]), (9, 16)
+    points = [(i, rng.randint(0, 20), rng.randint(0, 20)) for i in range(300)]
+    df = frame(spark, points)
+    d = lambda a, s: (a[0] - s[0]) ** 2 + (a[1] - s[1]) ** 2
+    want_in = {i for i, x, y in points if all(d((x, y), s) <= d(p, s) for s in sites)}
+    want_out = {i for i, x, y in points if all(d((x, y), s) >= d(p, s) for s in sites)}
+    assert ids(df.where(geometry.in_dominator_region(p, sites, F.col("x"), F.col("y")))) == want_in
+    assert ids(df.where(geometry.in_dominance_region(p, sites, F.col("x"), F.col("y")))) == want_out
+    beats = {i for i, x, y in points if all(d((x, y), s) <= d(p, s) for s in sites) and any(d((x, y), s) < d(p, s) for s in sites)}
+    assert ids(df.where(geometry.same_side((F.lit(p[0]), F.lit(p[1])), (F.col("x"), F.col("y")), sites))) == beats
+
+
+def test_other_metrics_and_dimensions(spark):
+    rng = random.Random(16)
+    places = [(i, rng.randint(-170, 170), rng.randint(-80, 80)) for i in range(120)]
+    sites = [(10, 50), (20, 40), (5, 45)]
+
+    def hav(a, b):
+        (x, y), (u, v) = a, b
+        r = math.radians
+        return math.sin(r((y - v) / 2)) ** 2 + math.cos(r(y)) * math.cos(r(v)) * math.sin(r((x - u) / 2)) ** 2
+
+    for metric, far in (("haversine", hav), ("linf", lambda a, b: max(abs(a[0] - b[0]), abs(a[1] - b[1]))), ("l1", lambda a, b: abs(a[0] - b[0]) + abs(a[1] - b[1]))):
+        v = {i: [far((x, y), s) for s in sites] for i, x, y in places}
+        want = {i for i in v if not any(all(a <= b for a, b in zip(w, v[i])) and w != v[i] for w in v.values())}
+        assert ids(index_search.search(frame(spark, places), sites, metric=metric)) == want, metric
+    cube = [tuple(rng.randint(0, 9) for _ in range(3)) for _ in range(40)]
+    kept = extreme_points(cube)
+    weights = [tuple(rng.uniform(-1, 1) for _ in range(3)) for _ in range(200)]
+    assert set(kept) <= set(cube) and all(max(cube, key=lambda c: sum(a * b for a, b in zip(c, w))) in kept for w in weights)
+
+
+def test_watermark_drops_late_reports(spark, tmp_path):
+    from distsky.streaming import moves as stream
+
+    rows = [[(1, "2024-01-01 10:10:00"), (2, "2024-01-01 12:30:00")], [(3, "2024-01-01 10:20:00"), (4, "2024-01-01 13:40:00")], [(5, "2024-01-01 10:30:00"), (6, "2024-01-01 16:00:00")]]
+    for some in rows:
+        spark.createDataFrame(some, "id long, t string").selectExpr("id", "to_timestamp(t) as ts", "1L as user_id", "id as x", "id as y").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    schema = spark.read.parquet(str(tmp_path / "in")).schema
+    source = io.location_stream(spark, str(tmp_path / "in"), schema)
+    stream.windows(source, watermark="10 minutes").writeStream.outputMode("append").format("parquet").option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start().awaitTermination()
+    found = {str(r.start): r.reports for r in spark.read.parquet(str(tmp_path / "out")).collect()}
+    assert found["2024-01-01 10:00:00"] == 2  # of three reports, the one that came after its window was closed is not counted
+
+
 def test_labels_and_chains(spark):
     old = convex_hull([(0, 0), (10, 0), (5, 10)])
     new = convex_hull([(0, 0), (10, 0), (6, 14)])
