@@ -7,13 +7,15 @@ builds them, and a group with fewer than ``MIN_GROUP`` documents uses the merged
 all documents if that is small too.  Only documents that pass the base rule enter the sketches.  A document
 fails a signal that lies further outside the quartiles of its group than ``FENCE`` interquartile ranges and
 than the signal's constant ``SLACK``; where the spread is small or zero, the constant decides.  The thresholds
-(one row for each language and source) are joined back to the documents.
+(one row for each language and source) are joined back to the documents, by broadcast after a check of their number.
 
 Fences are deliberately far out, so documents that look like their group stay.
 
 Edge cases: null and blank texts have no words and fail the base rule; null language or source forms a
-group of its own; repeated rows count as often as they occur; other columns pass through, clashing ones
-are replaced; an empty table gives an empty result.
+group of its own; repeated rows count as often as they occur; equal values share a bucket, so ties do not depend on any
+order, and a value on a fence stays; very long texts cost time linear in their words but for two sorts; other columns pass
+through, clashing ones are replaced (names that begin with ``qr_`` are this module's own); an empty table gives an empty
+result.
 """
 
 from __future__ import annotations
@@ -31,6 +33,8 @@ REPEAT_PERCENT = 20
 SKETCH_ERROR = 0.02
 MIN_GROUP = 100
 FENCE = 8
+#: groups up to which their thresholds are broadcast (some 100 bytes each)
+BROADCAST_GROUPS = 100_000
 #: signal -> expression over the base columns; each is a double
 SIGNALS = {
     "chars_per_word": "word_chars * 1.0D / greatest(n_words, 1)",
@@ -133,7 +137,9 @@ def apply_rules(df: DataFrame, text: str = "text", lang: str = "lang", source: s
     df = df if keep_text else df.drop(text)
     signals = written(signals if keep_text else signals.drop(text), "quality-signals")
     numbers = signals.where(~F.col("base_failed")).select("qr_lang", "qr_source", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
-    joined = signals.join(thresholds(numbers, "qr_lang", "qr_source", min_group), ["qr_lang", "qr_source"], "left")
+    limits = written(thresholds(numbers, "qr_lang", "qr_source", min_group), "quality-limits")
+    few = limits.count() <= BROADCAST_GROUPS
+    joined = signals.join(F.broadcast(limits) if few else limits, ["qr_lang", "qr_source"], "left")
     inside = F.lit(True)
     for s, e in SIGNALS.items():
         inside = inside & F.expr(e).between(F.col(f"qr_low_{s}"), F.col(f"qr_high_{s}"))

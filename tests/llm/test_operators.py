@@ -276,7 +276,7 @@ def test_longest_match(spark, docs):
         w = bytes(rng.choices(b"ab c", k=rng.randint(0, 30)))
         assert automaton.count(w) == greedy(w)
     rows = token_counts.count_tokens(docs).collect()
-    assert len(rows) == len(corpus())
+    assert len(rows) == len(corpus()) and token_counts.count_tokens(docs.limit(0)).count() == 0
     real = set(token_counts.load_pieces(token_counts.vocabulary_path()))
     longest = max(map(len, real))
 
@@ -474,6 +474,19 @@ def test_quantile_sketch(spark):
     assert q["chars_per_word"] == pytest.approx([250, 750], rel=2.5 * quality.SKETCH_ERROR) and q["symbols_per_100_words"] == [0, 0]
 
 
+def test_quality_verdict(spark):
+    """Fences from quantiles of the whole group, by hand: a group of its own is judged by itself, a small one by its language."""
+    rng = random.Random(3)
+    plain = lambda: " ".join("".join(rng.choices("abcdefgh", k=rng.randint(3, 6))) for _ in range(60))
+    long_words = lambda: " ".join("".join(rng.choices("abcdefgh", k=rng.randint(16, 20))) for _ in range(60))
+    marks = lambda: " ".join(w + "#" * 3 for w in plain().split())
+    rows = [(i, plain(), "en", "a") for i in range(150)] + [(200 + i, long_words(), "en", "b") for i in range(150)] + [(400, long_words(), "en", "a"), (401, marks(), "en", "a"), (402, plain(), "en", "b"), (403, plain(), "en", None), (404, "too short", "en", "a"), (405, None, None, None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string").withColumn("kept", F.lit("clash"))
+    kept = {r.doc_id: r.kept for r in quality.apply_rules(df).collect()}
+    assert all(kept[i] for i in [*range(150), *range(200, 350)]) and kept[403]
+    assert not any(kept[i] for i in (400, 401, 402, 404, 405))
+
+
 def test_packing(docs, empty):
     from tokenizers import Tokenizer
 
@@ -545,6 +558,7 @@ def test_html(spark):
     ]
     df = spark.createDataFrame(pages, "page_id long, url string, html string").withColumn("text", F.lit("clash"))
     found = {r.page_id: r.text for r in html_main.extract(df).collect()}
+    assert html_main.extract(df.limit(0)).count() == 0 and html_main.extract(df.union(df)).count() == 2 * len(pages)
     assert found[1] == "A & B One two three. Four, five six seven." and found[2] == found[3] == "" and found[6] == "Fine text here, and more of it."
     held = html_main.labelled_pages(60, seed=123)
     texts, right, all_ = html_main.extract_batch([p for p, _ in held], html_main.default_model()), 0, 0
