@@ -8,7 +8,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from distsky.llm import avi_clips, html_main, language_id, mixing, packing, quality, simhash_dedup, substring_dedup, token_counts, warc
-from distsky.llm.shared import documents, new_folder, pages
+from distsky.llm.shared import documents, pages
+from distsky.sources.storage import new_path
 
 
 def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -27,7 +28,7 @@ def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op3_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     captures = pages(spark, sf_dir).select(F.col("page_id").alias("id"), "url", F.coalesce("html", F.lit("")).alias("payload"))
-    path = new_folder(spark, "archive")
+    path = new_path(spark, "archive")
     warc.write_archive(captures, path)
     found = warc.assemble(warc.read_records(spark, path), payloads=False)
     is_revisit = F.col("main.record_type") == "revisit"
