@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from distsky.functions import geometry, visible
 from distsky.functions.hull import Point, convex_hull, distributed_hull
 from distsky.operators import baselines, cell_search, cells, general, index_search, mixed, moving, seeds, vectors
-from distsky.plans import metrics, sql, trace, workloads
+from distsky.plans import metrics, sql, workloads
 from distsky.sources import io, tiles
 from distsky.sources.storage import cut
 from distsky.streaming import moves as stream
