@@ -17,6 +17,8 @@ import regex
 PATTERN = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
 _PLAIN = regex.compile(r"[\x21-\x7e¡-įı-ɏ]+")
 _LONGEST = 48
+#: words merged in step; bounds the memory of a round
+_ROWS = 12_000
 _NONE = np.int32(2**31 - 1)
 _BITS = 18
 
@@ -112,8 +114,8 @@ class BulkBpe:
         parts, order = [], []
         for length in np.unique(sizes).tolist():
             rows = np.flatnonzero(sizes == length)
-            for a in range(0, len(rows), 50_000):
-                some = rows[a : a + 50_000]
+            for a in range(0, len(rows), _ROWS):
+                some = rows[a : a + _ROWS]
                 raw = np.frombuffer(b"".join([tokens[i] for i in some.tolist()]), np.uint8).reshape(-1, length)
                 symbols = self.inner[raw]
                 symbols[:, -1] = self.last[raw[:, -1]]

@@ -176,7 +176,7 @@ def pack(df: DataFrame, path: str | None = None, text: str = "text", id_col: str
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = held(("word ids", path), lambda: WordIds(path))
-        for part in in_portions(batches, "pk_text", 4_000_000):
+        for part in in_portions(batches, "pk_text", 3_000_000):
             ids, sizes = words.encode(part.column("pk_text"))
             raw, ends = ids.astype(kind).tobytes(), (np.cumsum(sizes) * kind.itemsize).tolist()
             column = pa.array([raw[a:b] for a, b in zip([0, *ends], ends, strict=False)], pa.binary())

@@ -7,7 +7,9 @@ at exactly these six bytes, so a text is split as UTF-8 bytes and never decoded.
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Callable, Iterator
+from functools import lru_cache
 from typing import TypeVar
 
 import numpy as np
@@ -100,6 +102,8 @@ class WordHashes(dict):
 
 
 _HELD: dict[tuple, object] = {}
+#: fixed values of the C library's mallopt
+_TRIM_THRESHOLD, _MAP_THRESHOLD = -1, -3
 
 
 def held(key: tuple, make: Callable[[], T]) -> T:
@@ -112,9 +116,26 @@ def held(key: tuple, make: Callable[[], T]) -> T:
 
 
 def release() -> None:
-    """Frees what the worker keeps; operators that keep nothing begin with it."""
+    """Frees what the worker keeps, and gives it back to the system; operators that keep nothing begin with it."""
     _HELD.clear()
     pa.default_memory_pool().release_unused()
+    libc = _libc()
+    if libc is not None:
+        libc.malloc_trim(0)
+
+
+@lru_cache
+def _libc() -> ctypes.CDLL | None:
+    """The C library, told to map arrays of a megabyte or more on their own, so that a freed one leaves the process at once
+    and a worker's memory does not grow with the operators it has served; None where it is another library."""
+    try:
+        libc = ctypes.CDLL("libc.so.6")
+        libc.mallopt(_MAP_THRESHOLD, 1 << 20)
+        libc.mallopt(_TRIM_THRESHOLD, 1 << 20)
+        libc.malloc_trim  # noqa: B018 - missing in other libraries
+    except (OSError, AttributeError):
+        return None
+    return libc
 
 
 def word_hashes(words: list[bytes]) -> np.ndarray:
