@@ -39,9 +39,12 @@ def main() -> None:
         build(spark, sf_dir)
         built[name] = round(time.perf_counter() - begin, 3)
     for name in HEADLINE:
-        begin = time.perf_counter()
-        rows = run(name)
-        times[name] = round(time.perf_counter() - begin, 3)
+        spent = []
+        for _ in range(3 if name.startswith("dsky") else 1):  # searches are short: the median of three
+            begin = time.perf_counter()
+            rows = run(name)
+            spent.append(time.perf_counter() - begin)
+        times[name] = round(sorted(spent)[len(spent) // 2], 3)
         kept[name] = [r.asDict() for r in rows] if name.startswith(("workload", "moving_")) else []
     spark.stop()
     sites, area = kept["workload_sites"], kept["workload_area"]

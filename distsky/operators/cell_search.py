@@ -21,7 +21,7 @@ def search(points: DataFrame, cells: DataFrame, sites: list[Point] | DataFrame,
     """The distance skyline through the cell store; duplicates of a location all stay.  Cells whose bounding box meets the
     search box are read by a range on stored columns."""
     hull = reduce_sites(site_list(sites))
-    box = seeds.search_box(cells, hull)
+    box, places_known = seeds.box_and_rows(cells, hull)
     if box is None:
         return points
     x, y = F.col("x"), F.col("y")
@@ -32,7 +32,7 @@ def search(points: DataFrame, cells: DataFrame, sites: list[Point] | DataFrame,
     sure = geometry.inside_hull(hull, x, y) | cell_ops.cell_meets_hull(hull)
     dims = [geometry.squared(s, x, y) for s in hull]
     places = admitted.select("id", "x", "y", sure.alias("certain"))
-    rest = merge.nondominated(places, dims, "auto", len(hull), sure=F.col("certain"), log=log)
+    rest = merge.nondominated(places, dims, "auto", len(hull), sure=F.col("certain"), log=log, rows_hint=places_known)
     found = rest.select(F.col("x").alias("fx"), F.col("y").alias("fy"))
     rows = narrow(box).select(*points.columns) if narrow else points
     return rows.where(geometry.in_box(box, x, y)).join(found, (x == F.col("fx")) & (y == F.col("fy")), "left_semi")
