@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 from pyspark.sql import Column
 from pyspark.sql import functions as F
@@ -28,9 +30,19 @@ def near_chain(hull: list[Point], x: Column, y: Column) -> Column:
 
 
 def affected(old: list[Point], new: list[Point], x: Column, y: Column) -> Column:
-    """Inside-flag or near chain differ between two hulls with area (the chain rule)."""
-    key = lambda h: F.when(inside_hull(h, x, y), F.lit("in")).otherwise(near_chain(sorted_ring(h), x, y))
-    return key(old) != key(new)
+    """Inside-flag or near chain differ between two hulls with area (the chain rule); a chain is told by the vertices that
+    are seen, each a boolean."""
+    edges = {id(h): facing(h, x, y) for h in (old, new)}
+
+    def seen(v: Point, hull: list[Point]) -> Column:
+        if v not in hull:
+            return F.lit(False)
+        k = hull.index(v)
+        return edges[id(hull)][k - 1] | edges[id(hull)][k]
+
+    was, now = inside_hull(old, x, y), inside_hull(new, x, y)
+    changed = [seen(v, old) != seen(v, new) for v in sorted({*old, *new})]
+    return (was != now) | (~was & ~now & reduce(lambda a, b: a | b, changed))
 
 
 def _seen(hull: list[Point], x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, dict[Point, np.ndarray]]:

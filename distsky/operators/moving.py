@@ -158,7 +158,9 @@ def update(state: State, moves: dict[int, Point], points: DataFrame, rule: str =
         near = near.where(geometry.in_box(box, x, y)) if box is not None else near
     if table is not None:
         unmoved = table.select(points.columns) if shrink else table.select(points.columns).filter(pa.array(~visible.affected_rows(old, new, table.column("x").to_numpy(), table.column("y").to_numpy())))
-        fresh = table.select(points.columns).slice(0, 0) if shrink else _small(merge.local_nondominated(merge.with_dims(near, dims), len(dims), len(new)).select(*points.columns))
+        fresh = table.select(points.columns).slice(0, 0) if shrink else _small(near)
+        if fresh is None:  # many affected rows: only those that survive their partitions
+            fresh = _small(merge.local_nondominated(merge.with_dims(near, dims), len(dims), len(new)).select(*points.columns))
         if fresh is not None:
             pool = pa.concat_tables([unmoved, fresh.cast(unmoved.schema)]).combine_chunks()
             if pool.num_rows:

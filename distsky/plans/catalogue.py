@@ -361,6 +361,10 @@ def _label_sql() -> str:
 
 _query("region_labels", _label_sql())(lambda spark, d: io.points(spark, d, "pts_orders").select("id", visible.region_label(HULL, _NEW_HULL, _MOVED, _TO, F.col("x"), F.col("y")).alias("label")))
 
+_RING = visible.sorted_ring(HULL)
+_CHAIN = ", ".join(f"CASE WHEN {_outside(_RING, k - 1)} OR {_outside(_RING, k)} THEN '{v[0]},{v[1]}' END" for k, v in enumerate(_RING))
+_query("near_chains", f"SELECT id, concat_ws(';', {_CHAIN}) AS chain FROM {io.view_sql('pts_orders')}")(lambda spark, d: io.points(spark, d, "pts_orders").select("id", visible.near_chain(_RING, F.col("x"), F.col("y")).alias("chain")))
+
 _AT = "2024-01-20 00:00:00"
 _query("sites_asof", f"SELECT user_id AS qid, arg_max(x, ts_id) AS x, arg_max(y, ts_id) AS y FROM (SELECT *, (epoch_us(ts), id) AS ts_id FROM {io.view_sql('pts_events')} WHERE ts <= TIMESTAMP '{_AT}') GROUP BY user_id")(lambda spark, d: moving.sites_asof(io.points(spark, d, "pts_events"), _AT))
 

@@ -205,7 +205,7 @@ def test_affected_rows_agree(spark):
         x, y = (np.array([p[k] for p in points]) for k in (1, 2))
         here = {points[i][0] for i in np.flatnonzero(visible.affected_rows(old, new, x, y))}
         there = ids(df.where(visible.affected(old, new, F.col("x"), F.col("y"))))
-        assert here <= there  # the text key also tells rings apart that begin elsewhere, which costs checks and no answers
+        assert here == there
 
 
 def test_cells_meet_hull():
