@@ -195,7 +195,10 @@ def pack(df: DataFrame, path: str | None = None, text: str = "text", id_col: str
             yield _total_rows(totals)
 
     dealt = base.select("pk_id", "pk_source", "shard", "pk_text").mapInArrow(encode, encoded_schema).repartition("shard")
+    # these small rows have several uses; an exchange below a step that needs all their columns is one for all of them, so the
+    # ids are counted once
     totals = dealt.mapInArrow(count, _TOTALS).groupBy("shard", "pk_source").agg(F.sum("tokens").alias("tokens"))
+    totals = totals.repartition("shard", "pk_source").mapInArrow(_same, _TOTALS)
     if weights is None:
         share = totals.groupBy("pk_source").agg(F.sum("tokens").alias("weight"))
     else:
@@ -240,6 +243,10 @@ def pack(df: DataFrame, path: str | None = None, text: str = "text", id_col: str
     return dealt.groupBy("shard").cogroup(credits.groupBy("shard")).applyInArrow(fill, schema).withColumnRenamed("pk_id", id_col)
 
 
+def _same(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    yield from batches
+
+
 def _before(totals: DataFrame, by: list[str], name: str) -> DataFrame:
     """``totals`` (shard, by..., tokens) with the sum of the tokens of earlier shards, in two levels: blocks of shards,
     then the shards of a block, so that no task sees more than a block or one row for each block."""
