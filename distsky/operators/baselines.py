@@ -17,14 +17,16 @@ __all__ = ["block_nested", "branch_and_bound", "branch_and_bound_tiled", "exhaus
 
 
 def exhaustive(points: DataFrame, sites: list[Point], metric: str = "l2", prefs: dict[str, str] | None = None) -> DataFrame:
-    """Every point against every other location: the definition, quadratic by intent.  Distances are computed once a row and
-    compared in every pair of blocks, each a task of its own, so the work grows with the square of the rows but no task does."""
+    """Every location against every other: the definition, quadratic by intent.  Rows at one location share its fate, so each
+    location is written once; the rivals go round in blocks, so the disk grows with the locations and not with their square."""
+    names = ["x", "y", *(prefs or {})]
     if metric == "haversine":
-        rivals = points.select("x", "y", *(prefs or {})).distinct()
+        rivals = points.select(*names).distinct()
         return points.alias("b").join(rivals.alias("a"), distance_dominates("a", "b", sites, metric, prefs), "left_anti")
     dims = [geometry.comparable(s, F.col("x"), F.col("y"), metric) for s in sites] + [signed(F.col(c), way) for c, way in (prefs or {}).items()]
-    rows = cut(merge.with_dims(points, dims), "exhaustive")
-    return merge._meet_blocks(rows, len(dims), rows.count()).select(*points.columns)
+    places = cut(points.select(*names).distinct().repartition(4 * points.sparkSession.sparkContext.defaultParallelism), "exhaustive")
+    left = merge.meet_rounds(merge.with_dims(places, dims), len(dims), places.count()).select(*[F.col(c).alias(f"left_{c}") for c in names])
+    return points.join(left, merge._all([F.col(c).eqNullSafe(F.col(f"left_{c}")) for c in names]), "left_semi")
 
 
 def block_nested(points: DataFrame, sites: list[Point]) -> DataFrame:
@@ -32,5 +34,3 @@ def block_nested(points: DataFrame, sites: list[Point]) -> DataFrame:
     hull = reduce_sites(sites)
     rows = points.select("*", *[geometry.squared(s, F.col("x"), F.col("y")).alias(f"d{i}") for i, s in enumerate(hull)])
     return general.block_nested(rows, {f"d{i}": "min" for i in range(len(hull))}).select(*points.columns)
-
-

@@ -385,3 +385,16 @@ def test_moves_to_the_end_of_the_table(spark, tmp_path):
     last = {r.user_id: (r.x, r.y) for r in reports if r.user_id in sorted({r.user_id for r in reports})[:5]}
     points = [(r.id, r.x, r.y) for r in io.points(spark, str(tmp_path), "pts_orders").collect()]
     assert ids(catalogue.QUERIES["moving_events_final"](spark, str(tmp_path))) == truth(points, list(last.values()))
+
+
+def test_exhaustive_sends_no_copies(spark, monkeypatch):
+    rng = random.Random(12)
+    places = [(rng.randint(0, 60), rng.randint(0, 60)) for _ in range(120)]
+    points = [(i, *places[i % 120]) for i in range(600)] + [(600, None, 3), (601, None, 3)]
+    sites = [(20, 20), (40, 25), (30, 45)]
+    want = truth(points[:600], sites) | {600, 601}  # as in SQL, no comparison with an unknown place holds
+    monkeypatch.setattr(merge, "ROUND_BYTES", 1024, raising=False)
+    monkeypatch.setattr(merge, "BLOCK_ROWS", 20)
+    found = baselines.exhaustive(frame(spark, points), sites)
+    assert ids(found) == want
+    assert "Generate" not in found._jdf.queryExecution().toString()  # no row is copied to every block
