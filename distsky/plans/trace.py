@@ -8,6 +8,7 @@ from __future__ import annotations
 import heapq
 import math
 from dataclasses import dataclass, field
+from functools import cached_property
 
 import numpy as np
 
@@ -36,38 +37,69 @@ class Index:
             strips = max(1, math.ceil(math.sqrt(len(ids) / FANOUT)))
             per = math.ceil(len(ids) / strips)
             order = np.argsort(cx, kind="stable")
-            groups = []
+            starts = []
             for a in range(0, len(order), per):
                 strip = order[a : a + per]
-                strip = strip[np.argsort(cy[strip], kind="stable")]
-                groups += [strip[i : i + FANOUT] for i in range(0, len(strip), FANOUT)]
-            level = np.array([[low[g, 0].min(), low[g, 1].max(), low[g, 2].min(), low[g, 3].max()] for g in groups])
+                order[a : a + per] = strip[np.argsort(cy[strip], kind="stable")]
+                starts += range(a, a + len(strip), FANOUT)
+            level = np.stack([f.reduceat(low[order, k], starts) for k, f in enumerate((np.minimum, np.maximum, np.minimum, np.maximum))], axis=1)
             boxes.append(level)
-            members.append(groups)
-            if len(groups) == 1:
+            members.append(np.split(order, starts[1:]))
+            if len(starts) == 1:
                 return Index(x, y, boxes, members)
-            low, ids = level, np.arange(len(groups))
+            low, ids = level, np.arange(len(starts))
             cx, cy = (level[:, 0] + level[:, 1]) / 2, (level[:, 2] + level[:, 3]) / 2
 
-    def neighbours(self, i: int) -> list[int]:
-        """Cell neighbours, built on demand from the nearest points."""
-        if i not in self.graph:
+    @cached_property
+    def places(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(points in the order of their places, where each place begins in it, the place of each point)."""
+        order = np.lexsort((self.y, self.x))
+        new = np.ones(len(order), bool)
+        new[1:] = (np.diff(self.x[order]) != 0) | (np.diff(self.y[order]) != 0)
+        of = np.empty(len(order), np.int64)
+        of[order] = np.cumsum(new) - 1
+        return order, np.append(np.flatnonzero(new), len(order)), of
+
+    def twins(self, k: int) -> list[int]:
+        """The points at a place, the first one of the table first."""
+        order, starts, _ = self.places
+        return order[starts[k] : starts[k + 1]].tolist()
+
+    @cached_property
+    def _grid(self) -> tuple[float, int, int, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Places by square tiles of some four: side, columns, rows, places by tile, where each tile begins, coordinates."""
+        order, starts, _ = self.places
+        x, y = self.x[order[starts[:-1]]], self.y[order[starts[:-1]]]
+        wide, high = float(x.max() - x.min()) + 1, float(y.max() - y.min()) + 1
+        side = max(1.0, math.sqrt(wide * high * 4 / len(x)), max(wide, high) / 4_000)
+        columns, rows = math.ceil(wide / side), math.ceil(high / side)
+        tile = ((x - x.min()) // side).astype(np.int64) * rows + ((y - y.min()) // side).astype(np.int64)
+        by = np.argsort(tile, kind="stable")
+        return side, columns, rows, by, np.searchsorted(tile[by], np.arange(columns * rows + 1)), x, y
+
+    def neighbours(self, k: int) -> list[int]:
+        """Places whose cells share a border with that of place ``k``, built on demand from the tiles around it."""
+        if k not in self.graph:
             from distsky.operators.cells import _EPS, cell_of
 
-            window = (float(self.x.min()) - 1, float(self.x.max()) + 1, float(self.y.min()) - 1, float(self.y.max()) + 1)
-            gap = (self.x - self.x[i]) ** 2 + (self.y - self.y[i]) ** 2
-            k = 64
+            side, columns, rows, by, starts, xs, ys = self._grid
+            (xlo, xhi), (ylo, yhi), x, y = (xs[0], xs[-1]), (int(self.y.min()), int(self.y.max())), int(xs[k]), int(ys[k])
+            window = (float(xlo) - 1, float(xhi) + 1, float(ylo) - 1, float(yhi) + 1)
+            i, j, ring = int((x - xlo) // side), int((y - ylo) // side), 2
             while True:
-                near = np.argpartition(gap, min(k, len(gap) - 1))[: k + 1]
-                near = near[gap[near] > 0]
-                reach = math.sqrt(gap[near].max()) if len(near) and k < len(gap) else math.inf
-                corners, final = cell_of(float(self.x[i]), float(self.y[i]), np.stack([self.x[near], self.y[near]], axis=1).astype(float), near, window, reach)
-                if final or k >= len(gap):
+                a, b, c, d = max(0, i - ring), min(columns - 1, i + ring), max(0, j - ring), min(rows - 1, j + ring)
+                near = np.concatenate([by[starts[t * rows + c] : starts[t * rows + d + 1]] for t in range(a, b + 1)])
+                near = near[near != k]
+                # beyond the table's extent there is no place, so such a side bounds nothing
+                ends = [(x - xlo - a * side, a > 0), (xlo + (b + 1) * side - x, b < columns - 1), (y - ylo - c * side, c > 0), (ylo + (d + 1) * side - y, d < rows - 1)]
+                reach = min((float(gap) for gap, open_ in ends if open_), default=math.inf)
+                corners, final = cell_of(float(x), float(y), np.stack([xs[near], ys[near]], axis=1).astype(float), near, window, reach)
+                if final or reach == math.inf:
                     break
-                k *= 4
+                ring *= 2
             n = len(corners)
-            self.graph[i] = sorted({t for j, (u, v, t) in enumerate(corners) if t >= 0 and math.hypot(corners[(j + 1) % n][0] - u, corners[(j + 1) % n][1] - v) > _EPS})
-        return self.graph[i]
+            self.graph[k] = sorted({t for m, (u, v, t) in enumerate(corners) if t >= 0 and math.hypot(corners[(m + 1) % n][0] - u, corners[(m + 1) % n][1] - v) > _EPS})
+        return self.graph[k]
 
 
 class _Run:
@@ -76,46 +108,76 @@ class _Run:
         self.use_box, self.interior = box, interior and len(hull) > 2
         self.box = [-math.inf, math.inf, -math.inf, math.inf]
         self.result: list[int] = []
-        self.vectors = np.zeros((0, len(dominance)), np.int64)
+        # the vectors of the results, a row for each run of equal ones, and how many results came before the run
+        self.used, self.vectors, self.before = 0, np.empty((64, len(dominance)), np.int64), np.empty(64, np.int64)
         self.count = {"entry_checks": 0, "pair_checks": 0, "nodes": 0, "visited": 0}
         self.whole = np.array(dominance, np.int64)
 
-    def key_of(self, b: np.ndarray) -> float:
-        dx = np.maximum(np.maximum(b[0] - self.keys[:, 0], self.keys[:, 0] - b[1]), 0)
-        dy = np.maximum(np.maximum(b[2] - self.keys[:, 1], self.keys[:, 1] - b[3]), 0)
-        return float(np.hypot(dx, dy).sum())
+    def key_of(self, b: np.ndarray) -> np.ndarray:
+        """Least sums of distances of rectangles (rows of xlo, xhi, ylo, yhi)."""
+        dx = np.maximum(np.maximum(b[:, :1] - self.keys[:, 0], self.keys[:, 0] - b[:, 1:2]), 0)
+        dy = np.maximum(np.maximum(b[:, 2:3] - self.keys[:, 1], self.keys[:, 1] - b[:, 3:]), 0)
+        return np.hypot(dx, dy).sum(axis=1)
 
-    def vector(self, p: int) -> np.ndarray:
-        return (self.i.x[p] - self.whole[:, 0]) ** 2 + (self.i.y[p] - self.whole[:, 1]) ** 2
+    def vector(self, p: np.ndarray) -> np.ndarray:
+        return (self.i.x[p][:, None] - self.whole[:, 0]) ** 2 + (self.i.y[p][:, None] - self.whole[:, 1]) ** 2
 
-    def inside(self, p: int) -> bool:
-        at = (int(self.i.x[p]), int(self.i.y[p]))
-        return self.interior and all(cross(a, b, at) >= 0 for a, b in zip(self.hull, self.hull[1:] + self.hull[:1], strict=True))
+    def rectangle(self, p: np.ndarray) -> np.ndarray:
+        return np.stack([self.i.x[p], self.i.x[p], self.i.y[p], self.i.y[p]], axis=1).astype(float)
 
-    def beaten(self, least: np.ndarray) -> bool:
-        """An entry (point or rectangle, by its least squared distances) against the results so far."""
-        self.count["entry_checks"] += 1
-        if not len(self.vectors):
-            return False
-        hit = ((self.vectors <= least).all(axis=1) & (self.vectors < least).any(axis=1)).nonzero()[0]
-        self.count["pair_checks"] += int(hit[0]) + 1 if len(hit) else len(self.vectors)
-        return bool(len(hit))
+    def inside(self, p: np.ndarray) -> np.ndarray:
+        out = np.full(len(p), self.interior)
+        if self.interior:
+            at = (self.i.x[p], self.i.y[p])
+            for a, b in zip(self.hull, self.hull[1:] + self.hull[:1], strict=True):
+                out &= cross(a, b, at) >= 0
+        return out
+
+    def beaten(self, least: np.ndarray, known: int = 0) -> np.ndarray:
+        """Entries (points or rectangles, by their least squared distances) against the results so far, each up to the first
+        that beats it.  ``known``: rows of results that are known not to, which are counted but not compared again."""
+        self.count["entry_checks"] += len(least)
+        out, todo = np.zeros(len(least), bool), np.arange(len(least))
+        size = 64
+        while known < self.used and len(todo):
+            some, left = self.vectors[known : min(self.used, known + size)], least[todo]
+            weak = some[:, 0] <= left[:, :1]
+            for k in range(1, left.shape[1]):
+                weak &= some[:, k] <= left[:, k : k + 1]
+            if weak.any():
+                strict = np.zeros_like(weak)
+                for k in range(left.shape[1]):
+                    strict |= some[:, k] < left[:, k : k + 1]
+                weak &= strict
+                hit = weak.any(axis=1)
+                self.count["pair_checks"] += int((self.before[known + weak[hit].argmax(axis=1)] + 1).sum())
+                out[todo[hit]] = True
+                todo = todo[~hit]
+            known, size = known + len(some), min(4096, size * 2)
+        self.count["pair_checks"] += len(todo) * len(self.result)
+        return out
 
     def least(self, b: np.ndarray) -> np.ndarray:
-        dx = np.maximum(np.maximum(b[0] - self.sites[:, 0], self.sites[:, 0] - b[1]), 0)
-        dy = np.maximum(np.maximum(b[2] - self.sites[:, 1], self.sites[:, 1] - b[3]), 0)
+        dx = np.maximum(np.maximum(b[:, :1] - self.sites[:, 0], self.sites[:, 0] - b[:, 1:2]), 0)
+        dy = np.maximum(np.maximum(b[:, 2:3] - self.sites[:, 1], self.sites[:, 1] - b[:, 3:]), 0)
         return (dx * dx + dy * dy).astype(np.int64)
 
-    def outside(self, b: np.ndarray) -> bool:
-        return self.use_box and (b[1] < self.box[0] or b[0] > self.box[1] or b[3] < self.box[2] or b[2] > self.box[3])
+    def outside(self, b: np.ndarray) -> np.ndarray:
+        if not self.use_box:
+            return np.zeros(len(b), bool)
+        return (b[:, 1] < self.box[0]) | (b[:, 0] > self.box[1]) | (b[:, 3] < self.box[2]) | (b[:, 2] > self.box[3])
 
-    def accept(self, p: int) -> None:
+    def accept(self, p: int, v: np.ndarray) -> None:
+        same = self.used and (self.vectors[self.used - 1] == v).all()
+        if not same:
+            if self.used == len(self.before):
+                self.vectors, self.before = np.concatenate([self.vectors, np.empty_like(self.vectors)]), np.concatenate([self.before, np.empty_like(self.before)])
+            self.vectors[self.used], self.before[self.used] = v, len(self.result)
+            self.used += 1
+            r = np.sqrt(v.astype(float))
+            reach = ((self.sites[:, 0] - r).min(), (self.sites[:, 0] + r).max(), (self.sites[:, 1] - r).min(), (self.sites[:, 1] + r).max())
+            self.box = [max(self.box[0], reach[0] - 1e-6), min(self.box[1], reach[1] + 1e-6), max(self.box[2], reach[2] - 1e-6), min(self.box[3], reach[3] + 1e-6)]
         self.result.append(p)
-        v = self.vector(p)
-        self.vectors = np.concatenate([self.vectors, v[None, :]])
-        r = np.sqrt(v.astype(float))
-        reach = ((self.sites[:, 0] - r).min(), (self.sites[:, 0] + r).max(), (self.sites[:, 1] - r).min(), (self.sites[:, 1] + r).max())
-        self.box = [max(self.box[0], reach[0] - 1e-6), min(self.box[1], reach[1] + 1e-6), max(self.box[2], reach[2] - 1e-6), min(self.box[3], reach[3] + 1e-6)]
 
 
 def run(index: Index, sites: list[Point], method: str) -> dict:
@@ -127,44 +189,47 @@ def run(index: Index, sites: list[Point], method: str) -> dict:
         _graph(r)
     else:
         _tree(r)
-    final = [p for p in r.result if not _worse(r, p)] if method == "cell_graph" else r.result
-    return r.count | {"results": len(final), "hull": len(hull), "distances": r.count["pair_checks"] * 2 * len(r.sites), "result": sorted(final)}
-
-
-def _worse(r: _Run, p: int) -> bool:
-    v = r.vector(p)
-    return bool(((r.vectors <= v).all(axis=1) & (r.vectors < v).any(axis=1)).any())
+    counted, final = dict(r.count), np.array(r.result)
+    if method == "cell_graph":
+        stay = ~np.concatenate([r.beaten(r.vectors[a : min(r.used, a + 256)]) for a in range(0, r.used, 256)])
+        final = final[np.repeat(stay, np.diff(np.append(r.before[: r.used], len(r.result))))]
+    return counted | {"results": len(final), "hull": len(hull), "distances": counted["pair_checks"] * 2 * len(r.sites), "result": sorted(final.tolist())}
 
 
 def _tree(r: _Run) -> None:
     top = len(r.i.boxes) - 1
-    heap: list[tuple] = [(r.key_of(r.i.boxes[top][0]), (), top, 0)]
+    # places in the search order, then what an entry is, and of points what is known: how many rows of results don't beat them (-1: inside)
+    heap: list[tuple] = [(float(r.key_of(r.i.boxes[top][:1])[0]), (), top, 0, 0)]
     while heap:
-        _, _, level, k = heapq.heappop(heap)
+        _, _, level, k, known = heapq.heappop(heap)
         if level < 0:
             r.count["visited"] += 1
-            b = np.array([r.i.x[k], r.i.x[k], r.i.y[k], r.i.y[k]], float)
-            if r.outside(b):
+            p = np.array([k])
+            if r.outside(r.rectangle(p))[0]:
                 continue
-            if r.inside(k) or not r.beaten(r.vector(k)):
-                r.accept(k)
+            v = r.vector(p)
+            if known < 0 or not r.beaten(v, known)[0]:
+                r.accept(k, v[0])
             continue
-        b = r.i.boxes[level][k]
-        if r.outside(b) or r.beaten(r.least(b)):
+        b = r.i.boxes[level][k : k + 1]
+        if r.outside(b)[0] or r.beaten(r.least(b))[0]:
             continue
         r.count["nodes"] += 1
-        for child in r.i.members[level][k].tolist():
-            if level:
-                c = r.i.boxes[level - 1][child]
-                if not r.outside(c) and not r.beaten(r.least(c)):
-                    heapq.heappush(heap, (r.key_of(c), (), level - 1, child))
-            else:
-                c = np.array([r.i.x[child], r.i.x[child], r.i.y[child], r.i.y[child]], float)
-                if r.outside(c):
-                    continue
-                if r.inside(child) or not r.beaten(r.vector(child)):
-                    # ties of the rounded sum are broken by the vector, so a dominator always comes first
-                    heapq.heappush(heap, (r.key_of(c), tuple(r.vector(child).tolist()), -1, child))
+        children = r.i.members[level][k]
+        c = r.i.boxes[level - 1][children] if level else r.rectangle(children)
+        near = ~r.outside(c)
+        children, c = children[near], c[near]
+        if level:
+            left = ~r.beaten(r.least(c))
+            for key, child in zip(r.key_of(c[left]).tolist(), children[left].tolist(), strict=True):
+                heapq.heappush(heap, (key, (), level - 1, child, 0))
+            continue
+        v, inside = r.vector(children), r.inside(children)
+        left = inside.copy()
+        left[~inside] = ~r.beaten(v[~inside])
+        for key, vector, child, sure in zip(r.key_of(c[left]).tolist(), v[left].tolist(), children[left].tolist(), inside[left].tolist(), strict=True):
+            # ties of the rounded sum are broken by the vector, so a dominator always comes first
+            heapq.heappush(heap, (key, tuple(vector), -1, child, -1 if sure else r.used))
 
 
 def _graph(r: _Run) -> None:
@@ -172,26 +237,33 @@ def _graph(r: _Run) -> None:
     q = r.hull[0]
     gap = (r.i.x - int(q[0])) ** 2 + (r.i.y - int(q[1])) ** 2
     near = np.flatnonzero(gap == gap.min())
-    box_of = lambda p: np.array([r.i.x[p], r.i.x[p], r.i.y[p], r.i.y[p]], float)
-    first = min(near.tolist(), key=lambda p: (r.key_of(box_of(p)), p))
-    v = np.sqrt(r.vector(first).astype(float))
+    first = int(near[np.lexsort((near, r.key_of(r.rectangle(near))))[0]])
+    v = np.sqrt(r.vector(np.array([first]))[0].astype(float))
     r.box = [(r.sites[:, 0] - v).min() - 1e-6, (r.sites[:, 0] + v).max() + 1e-6, (r.sites[:, 1] - v).min() - 1e-6, (r.sites[:, 1] + v).max() + 1e-6]
-    twins: dict[tuple[int, int], list[int]] = {}
-    for p in np.flatnonzero((r.i.x >= r.box[0]) & (r.i.x <= r.box[1]) & (r.i.y >= r.box[2]) & (r.i.y <= r.box[3])).tolist():
-        twins.setdefault((int(r.i.x[p]), int(r.i.y[p])), []).append(p)
-    place = lambda p: (int(r.i.x[p]), int(r.i.y[p]))
-    seen, heap = {place(first)}, [(r.key_of(box_of(first)), tuple(r.vector(first).tolist()), first)]
+    order, starts, place = r.i.places
+
+    def entries(p: np.ndarray) -> list[tuple]:
+        """Points, each the first of its place, as entries of the heap."""
+        return list(zip(r.key_of(r.rectangle(p)).tolist(), map(tuple, r.vector(p).tolist()), p.tolist(), strict=True))
+
+    seen, heap = {int(place[first])}, entries(np.array([first]))
     while heap:
         _, _, p = heapq.heappop(heap)
         r.count["visited"] += 1
-        for n in r.i.neighbours(p):
+        at = np.array([p])
+        others = np.array([n for n in r.i.neighbours(int(place[p])) if n not in seen], np.int64)
+        if len(others):
             # a neighbour is admitted if its own place or the way to it touches the box
-            b = np.array([min(r.i.x[p], r.i.x[n]), max(r.i.x[p], r.i.x[n]), min(r.i.y[p], r.i.y[n]), max(r.i.y[p], r.i.y[n])], float)
-            if place(n) not in seen and not r.outside(b):
-                seen.add(place(n))
-                heapq.heappush(heap, (r.key_of(box_of(n)), tuple(r.vector(n).tolist()), n))
-        if r.outside(box_of(p)):
+            to = order[starts[others]]
+            a, b = r.rectangle(at), r.rectangle(to)
+            way = np.stack([np.minimum(a[:, 0], b[:, 0]), np.maximum(a[:, 1], b[:, 1]), np.minimum(a[:, 2], b[:, 2]), np.maximum(a[:, 3], b[:, 3])], axis=1)
+            touch = ~r.outside(way)
+            seen.update(others[touch].tolist())
+            for entry in entries(to[touch]):
+                heapq.heappush(heap, entry)
+        if r.outside(r.rectangle(at))[0]:
             continue
-        if r.inside(p) or not r.beaten(r.vector(p)):
-            for twin in twins.get(place(p), [p]):
-                r.accept(twin)
+        v = r.vector(at)
+        if r.inside(at)[0] or not r.beaten(v)[0]:
+            for twin in r.i.twins(int(place[p])):
+                r.accept(twin, v[0])

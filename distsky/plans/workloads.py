@@ -2,18 +2,24 @@
 
 from __future__ import annotations
 
+import json
 import math
 import random
 import time
+import uuid
+from collections.abc import Iterator
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from distsky.functions import geometry
 from distsky.functions.geometry import Box
 from distsky.functions.hull import Point, convex_hull
-from distsky.operators import moving, seeds
+from distsky.operators import moving
 from distsky.plans import trace
+from distsky.sources.ship import ship
 
 #: site sets used by the queries (SURVEY fixtures)
 SITES: dict[str, list[Point]] = {
@@ -55,41 +61,88 @@ def walk(sites: list[Point], moves: int, seed: int) -> list[tuple[int, Point]]:
     return out
 
 
-#: rows that an exact-order trace may gather on the driver (16 bytes each); larger tables are traced on the part of the
-#: plane around the sites, which has all results and all that beats anything there
+#: rows of a table that is traced whole (16 bytes each); of larger tables each site set is traced on its search box,
+#: which has all results and all that beats anything there
 TRACE_ROWS = 2_000_000
 
+_TRACED = "item long, method string, found string"
+_INDEX: dict = {}  # of a worker: the index of the last table
 
-def trace_index(points: DataFrame, sites: list[list[Point]] | None = None) -> trace.Index:
-    rows = points.select("x", "y")
-    if rows.count() > TRACE_ROWS:
-        some = [s for group in sites or [] for s in group]
-        if not some:
-            raise ValueError("a table of this size is traced around given sites only")
-        boxes = [seeds.search_box(points, convex_hull(group)) for group in sites]
-        ends = [f(b[k] for b in boxes) for k, f in enumerate((min, max, min, max))]
-        rows = rows.where(geometry.in_box(tuple(ends), F.col("x"), F.col("y")))
-    found = rows.toArrow()
-    return trace.Index.of(found.column("x").to_numpy(), found.column("y").to_numpy())
+
+def _trace(index: trace.Index, sites: list[Point], method: str) -> dict:
+    began = time.perf_counter()
+    found = trace.run(index, sites, method) if len(index.x) else {}
+    found.pop("result", None)
+    return found | {"ms": (time.perf_counter() - began) * 1000}
+
+
+def _rows(found: list[tuple[int, str, dict]]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([f[0] for f in found], pa.int64()), pa.array([f[1] for f in found], pa.string()), pa.array([json.dumps(f[2]) for f in found], pa.string())], names=["item", "method", "found"])
+
+
+def _traced_whole(places: DataFrame, sites: list[list[Point]]) -> DataFrame:
+    """Each search over the index of the whole table, a task each."""
+    spark, table = places.sparkSession, places.toArrow()
+    x, y = (table.column(c).to_numpy() for c in ("x", "y"))
+    shared, name, jobs = spark.sparkContext.broadcast((x, y)), uuid.uuid4().hex, [(k, m) for k in range(len(sites)) for m in trace.METHODS]
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for job in batch.column(0).to_pylist():
+                if name not in _INDEX:
+                    _INDEX.clear()
+                    _INDEX[name] = trace.Index.of(*shared.value)
+                k, method = jobs[job]
+                yield _rows([(k, method, _trace(_INDEX[name], sites[k], method))])
+
+    return spark.range(0, len(jobs), 1, len(jobs)).mapInArrow(work, _TRACED)
+
+
+def _traced_boxes(places: DataFrame, sites: list[list[Point]]) -> DataFrame:
+    """The searches of each site set over the index of its own search box, a task each set.  One pass gives all boxes, another
+    deals the places inside of them; equal places travel as one row with their number."""
+    hulls = [np.array(convex_hull(group), float) for group in sites]
+
+    def reach(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ends: list[tuple] = []
+        for batch in batches:
+            if batch.num_rows:
+                x, y = (batch.column(c).to_numpy().astype(float)[:, None] for c in ("x", "y"))
+                for k, h in enumerate(hulls):
+                    r = np.hypot(x - h[:, 0], y - h[:, 1])
+                    ends.append((k, *[float(v) for v in ((h[:, 0] - r).min(axis=1).max(), (h[:, 0] + r).max(axis=1).min(), (h[:, 1] - r).min(axis=1).max(), (h[:, 1] + r).max(axis=1).min())]))
+        if ends:
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*ends, strict=True)], names=["item", "xlo", "xhi", "ylo", "yhi"])
+
+    found = places.mapInArrow(reach, "item long, xlo double, xhi double, ylo double, yhi double").groupBy("item").agg(F.max("xlo"), F.min("xhi"), F.max("ylo"), F.min("yhi")).collect()  # a row for each site set
+    boxes = {row[0]: geometry.padded(tuple(row)[1:]) for row in found}
+    own = F.explode(F.filter(F.array(*[F.when(geometry.in_box(boxes[k], F.col("x"), F.col("y")), F.lit(k).cast("long")) for k in boxes]), lambda k: k.isNotNull()))
+
+    def work(key: tuple, part: pa.Table) -> pa.Table:
+        part = part.sort_by([("x", "ascending"), ("y", "ascending")])  # the same index in every run
+        x, y = (np.repeat(part.column(c).to_numpy(), part.column("copies").to_numpy()) for c in ("x", "y"))
+        index = trace.Index.of(x, y)
+        return pa.Table.from_batches([_rows([(key[0].as_py(), m, _trace(index, sites[key[0].as_py()], m)) for m in trace.METHODS])])
+
+    return places.select("x", "y", own.alias("item")).groupBy("item", "x", "y").agg(F.count(F.lit(1)).alias("copies")).groupBy("item").applyInArrow(work, _TRACED)
 
 
 def compare(points: DataFrame, extent: Box, settings: list[tuple[int, float]], reps: int, seed: int = 1) -> list[dict]:
     """W1-W3 in exact search order: for each (number of sites, area share) the mean checks, nodes, visits and results of each
-    method over random site sets."""
-    groups = {(n, share): [random_sites(extent, n, share, seed, rep) for rep in range(reps)] for n, share in settings}
-    index = trace_index(points, [g for some in groups.values() for g in some])
+    method over random site sets.  Rows without a place are in no index."""
+    sites = [random_sites(extent, n, share, seed, rep) for n, share in settings for rep in range(reps)]
+    ship(points.sparkSession)
+    places = points.select("x", "y").where("x is not null and y is not null")
+    traced = (_traced_whole if places.count() <= TRACE_ROWS else _traced_boxes)(places, sites).collect()  # a row for each search
+    found = {(row.item, row.method): json.loads(row.found) for row in traced}
     out = []
-    for (n, share), some in groups.items():
+    for k, (n, share) in enumerate(settings):
         for method in trace.METHODS:
             total: dict[str, float] = {}
-            for sites in some:
-                began = time.perf_counter()
-                found = trace.run(index, sites, method) if len(index.x) else {}
-                found["ms"] = (time.perf_counter() - began) * 1000
-                for k, v in found.items():
-                    if k != "result":
-                        total[k] = total.get(k, 0) + v
-            out.append({"method": method, "n": n, "share": share, **{k: v / reps for k, v in total.items()}})
+            for rep in range(reps):
+                for name, v in found.get((k * reps + rep, method), {}).items():
+                    total[name] = total.get(name, 0) + v
+            out.append({"method": method, "n": n, "share": share, **{name: v / reps for name, v in total.items()}})
     return out
 
 

@@ -398,3 +398,29 @@ def test_exhaustive_sends_no_copies(spark, monkeypatch):
     found = baselines.exhaustive(frame(spark, points), sites)
     assert ids(found) == want
     assert "Generate" not in found._jdf.queryExecution().toString()  # no row is copied to every block
+
+
+def test_large_workloads_stay_off_the_driver(spark, monkeypatch):
+    rng = random.Random(14)
+    points = [(i, rng.randint(0, 500), rng.randint(0, 500)) for i in range(300)]
+    points += [(300 + i, *p[1:]) for i, p in enumerate(points[:200])] + [(500, None, 7)]
+    df, settings, extent = frame(spark, points), [(3, 0.05), (6, 0.1)], (0, 500, 0, 500)
+    want = {n: sum(len(truth(points[:500], workloads.random_sites(extent, n, share, 1, rep))) for rep in range(2)) / 2 for n, share in settings}
+    whole = workloads.compare(df, extent, settings, 2)
+    assert len(whole) == 2 * len(trace.METHODS) and all(r["results"] == want[r["n"]] for r in whole)
+    monkeypatch.setattr(workloads, "TRACE_ROWS", 100)
+    monkeypatch.setattr(type(df), "toArrow", lambda self: pytest.fail("rows of the table on the driver"))
+    boxes = workloads.compare(df, extent, settings, 2)
+    assert all(r["results"] == want[r["n"]] for r in boxes)
+
+
+def test_cell_neighbours_look_at_places_nearby(monkeypatch):
+    rng = np.random.default_rng(5)
+    x, y = rng.integers(0, 2_000, (2, 4_000))
+    index, seen = trace.Index.of(np.tile(x, 200), np.tile(y, 200)), []
+    plain = cells.cell_of
+    monkeypatch.setattr(cells, "cell_of", lambda x, y, rivals, *more: (seen.append(len(rivals)), plain(x, y, rivals, *more))[1])
+    found = trace.run(index, [(900, 900), (1100, 950), (1000, 1100)], "cell_graph")
+    v = np.stack([(index.x - a) ** 2 + (index.y - b) ** 2 for a, b in [(900, 900), (1100, 950), (1000, 1100)]], axis=1)
+    assert found["result"] == np.flatnonzero(merge.nondominated_mask(v, 3)[0]).tolist()
+    assert max(seen) < 1_000  # copies are no rivals, however many there are
