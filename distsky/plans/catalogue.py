@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from distsky.functions import geometry, visible
@@ -319,13 +319,24 @@ def _delta(spark: SparkSession, d: str) -> DataFrame:
     return moving.delta(before, moving.replay(points, _OLD, _MOVES, narrow=_cut_scan(spark, d, "pts_orders")).result, 5)
 
 
+#: moves of a walk
+_WALK = 1_000
+
+
 @_query("moving_actions")
 def _actions(spark: SparkSession, d: str) -> DataFrame:
-    """Shares of actions over walks of 1,000 moves, by number of sites (geometry only)."""
+    """Shares of actions over walks of at most 1,000 moves, by number of sites (geometry only): the first users of ``events`` are
+    the sites, from their first places on, and their further reports in the order of time are the moves."""
+    reports = io.points(spark, d, "pts_events").where("user_id is not null and ts is not null and x is not null and y is not null")
+    group = [r.user_id for r in reports.select("user_id").distinct().orderBy("user_id").limit(10).collect()]
+    nth = F.row_number().over(Window.partitionBy("user_id").orderBy("ts", "id"))
+    own = reports.where(F.col("user_id").isin(group)).withColumn("nth", nth).where(F.col("nth") <= _WALK + 1)  # no walk goes beyond these
+    found = sorted(own.select("user_id", "ts", "id", "x", "y", "nth").collect(), key=lambda r: (r.ts, r.id))
     rows = []
-    for n in range(3, 11):
-        sites = workloads.random_sites((0, 9600, 0, 10000), n, 0.003, 5)
-        rows += [(n, a, s) for a, s in workloads.action_shares(sites, workloads.walk(sites, 1000, 9)).items()]
+    for n in range(3, len(group) + 1):
+        starts = {r.user_id: (r.x, r.y) for r in found if r.nth == 1 and r.user_id in group[:n]}
+        moves = [(group.index(r.user_id), (r.x, r.y)) for r in found if r.nth > 1 and r.user_id in group[:n]][:_WALK]
+        rows += [(n, a, s) for a, s in workloads.action_shares([starts[u] for u in group[:n]], moves).items()]
     return spark.createDataFrame(rows, "n int, action string, share double")
 
 

@@ -424,3 +424,22 @@ def test_cell_neighbours_look_at_places_nearby(monkeypatch):
     v = np.stack([(index.x - a) ** 2 + (index.y - b) ** 2 for a, b in [(900, 900), (1100, 950), (1000, 1100)]], axis=1)
     assert found["result"] == np.flatnonzero(merge.nondominated_mask(v, 3)[0]).tolist()
     assert max(seen) < 1_000  # copies are no rivals, however many there are
+
+
+def test_actions_follow_the_reports(spark, tmp_path):
+    from distsky.plans import catalogue
+
+    rng = random.Random(21)
+    events = [(i, f"2024-01-{1 + i // 12:02d} {2 * (i % 12):02d}:00:00", rng.randint(1, 5), float(rng.randint(100, 400)), f'{{"k": {rng.randint(10, 90)}}}') for i in range(120)]
+    spark.createDataFrame(events, "event_id long, t string, user_id long, value double, props string").selectExpr("event_id", "to_timestamp(t) as ts", "user_id", "value", "props", "'view' as event_type").write.parquet(str(tmp_path / "events.parquet"))
+    got = {(r.n, r.action): r.share for r in catalogue.QUERIES["moving_actions"](spark, str(tmp_path)).collect()}
+    for n in (3, 4, 5):
+        now, moves = {}, []
+        for i, _, user, value, props in events:
+            if user <= n:
+                place = (int(props[6:-1]) * 100, int(value * 20))
+                moves += [(user - 1, place)] if user in now else []
+                now.setdefault(user, place)
+        want = workloads.action_shares([now[u] for u in range(1, n + 1)], moves)
+        assert {a: s for (k, a), s in got.items() if k == n} == pytest.approx(want)
+    assert {k for k, _ in got} == {3, 4, 5}
