@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import math
 import time
+from collections.abc import Iterator
 from dataclasses import dataclass, replace
 
 import numpy as np
@@ -17,7 +18,8 @@ from pyspark.sql import functions as F
 
 from distsky.functions import geometry, visible
 from distsky.functions.hull import Point, convex_hull
-from distsky.operators import index_search, merge, mixed, seeds
+from distsky.operators import index_search, merge, mixed, planar, seeds
+from distsky.sources.ship import ship
 from distsky.sources.storage import cut
 
 
@@ -30,6 +32,7 @@ class State:
     version: int = 0
     table: pa.Table | None = None  # the answer's rows, if few
     static: DataFrame | None = None  # S(A) of the table, for mixed answers
+    places: pa.Table | None = None  # the answer's places, where upkeep goes by places
 
     @property
     def hull(self) -> list[Point]:
@@ -124,10 +127,84 @@ def _box(table: pa.Table, hull: list[Point]) -> geometry.Box | None:
     return geometry.padded((float((sx - r).min(axis=1).max()), float((sx + r).max(axis=1).min()), float((sy - r).min(axis=1).max()), float((sy + r).max(axis=1).min())))
 
 
-def update(state: State, moves: dict[int, Point], points: DataFrame, rule: str = "chain", attrs: dict[str, str] | None = None, log: dict | None = None, narrow=None) -> State:  # noqa: ANN001
+#: places of survivors of all tasks that may meet on the driver (16 bytes each)
+MEET_PLACES = 1_000_000
+_PLACE = pa.schema([("x", pa.int64()), ("y", pa.int64())])
+
+
+class Places:
+    """The distinct places of a table, dealt to all tasks once.  Rows at a place share its fate, so upkeep goes by places: a task
+    keeps those that none of its own dominates, the survivors meet on the driver, and rows are looked up when they are asked
+    for.  Rows without a place are in no answer.  Places need integer coordinates."""
+
+    def __init__(self, points: DataFrame):
+        self.points, width = points, points.sparkSession.sparkContext.defaultParallelism
+        ship(points.sparkSession)
+        self.stored = cut(points.select("x", "y").where("x is not null and y is not null").distinct().repartition(width), "places")
+        self.each = max(1, MEET_PLACES // max(1, self.stored.rdd.getNumPartitions()))
+
+    def rows(self, found: pa.Table) -> DataFrame:
+        """The rows of the table at the places found."""
+        spark = self.points.sparkSession
+        return self.points.join(F.broadcast(spark.createDataFrame(found, "x long, y long")), ["x", "y"], "left_semi").select(*self.points.columns)
+
+    def answer(self, new: list[Point], old: list[Point] | None = None, known: pa.Table | None = None, shrink: bool = False) -> pa.Table | None:
+        """The answer's places for a hull: from those of the hull before and the affected places inside the new box, or from all.
+        None if more places survive their tasks than may meet."""
+        if old is None or known is None:
+            pool = self._survivors(new, None, None)
+        else:
+            x, y = (known.column(c).to_numpy() for c in ("x", "y"))
+            pool = known if shrink else known.filter(pa.array(~visible.affected_rows(old, new, x, y)))  # shrinking: nothing can enter
+            fresh = None if shrink else self._survivors(new, old, _box(known, new))
+            if fresh is None and not shrink:
+                return None
+            pool = pool if shrink else pa.concat_tables([pool, fresh]).combine_chunks()
+        if pool is None or not pool.num_rows:
+            return pool
+        return pool.filter(pa.array(planar.nondominated(*(pool.column(c).to_numpy() for c in ("x", "y")), new))).combine_chunks()
+
+    def _survivors(self, new: list[Point], old: list[Point] | None, box: geometry.Box | None) -> pa.Table | None:
+        """Affected places (all, without a hull before) inside the box that no place of their task dominates."""
+        each = self.each
+
+        def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            held: list[pa.RecordBatch] = []
+            rows = 0
+            for batch in batches:
+                if batch.num_rows:
+                    held.append(batch)
+                    rows += batch.num_rows
+                if rows > _STEP:  # bounded by the survivors and one step
+                    held = kept(held, None).to_batches()
+                    rows = -sum(b.num_rows for b in held)
+            if held:
+                found = kept(held, old)
+                yield from found.to_batches() if found.num_rows <= each else [pa.RecordBatch.from_pylist([{"x": None, "y": None}], _PLACE)]
+
+        def kept(held: list[pa.RecordBatch], old: list[Point] | None) -> pa.Table:
+            part = pa.Table.from_batches([pa.RecordBatch.from_arrays([b.column("x"), b.column("y")], schema=_PLACE) for b in held])
+            x, y = (part.column(c).to_numpy() for c in ("x", "y"))
+            asked = np.ones(len(x), bool)
+            if box is not None:
+                asked &= (x >= box[0]) & (x <= box[1]) & (y >= box[2]) & (y <= box[3])
+            if old is not None:
+                asked &= visible.affected_rows(old, new, x, y)
+            return part.filter(pa.array(planar.nondominated(x, y, new, asked))).combine_chunks()
+
+        found = self.stored.mapInArrow(work, "x long, y long").toArrow()  # a checked number of each task
+        return None if found.column("x").null_count else found.cast(_PLACE).combine_chunks()
+
+
+#: places that a task of upkeep adds to its survivors at once
+_STEP = 1_000_000
+
+
+def update(state: State, moves: dict[int, Point], points: DataFrame, rule: str = "chain", attrs: dict[str, str] | None = None, log: dict | None = None, narrow=None, places: Places | None = None) -> State:  # noqa: ANN001
     """The state after the sites of ``moves`` have moved.  ``rule="pattern"`` recomputes on pattern f, ``"chain"`` patches any
     change between hulls with area (and logs PATCH for it).  Affected points come from one scan of ``points`` with the box as a
-    filter (``narrow(box)``, if given, prunes the scan); an answer of few rows is patched on the driver."""
+    filter (``narrow(box)``, if given, prunes the scan); an answer of few rows is patched on the driver.  With ``places`` of the
+    table all of this goes by places, unless too many survive."""
     sites = state.sites | moves
     old, new = state.hull, convex_hull(list(sites.values()))
     single = next(iter(moves.items())) if len(moves) == 1 else None
@@ -138,6 +215,10 @@ def update(state: State, moves: dict[int, Point], points: DataFrame, rule: str =
         log.update(action=action, pattern=pattern)
     if action == "NOP":
         return replace(state, sites=sites, version=state.version + 1)
+    if places is not None and not attrs:
+        known = places.answer(new, None if action == "REBUILD" else old, state.places, action == "PATCH_SHRINK")
+        if known is not None:
+            return State(sites, places.rows(known), state.version + 1, places=known)
     if action == "REBUILD":
         found = mixed.search(points, list(sites.values()), attrs) if attrs else index_search.search(points, list(sites.values()), narrow=narrow)
         return State(sites, found, state.version + 1, static=state.static)

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from distsky.functions.hull import convex_hull
 from distsky.operators import index_search, moving
 from distsky.sources.storage import cut
 
@@ -61,6 +62,7 @@ class Upkeep:
         self.points, self.group, self.publish, self.path = points, group, publish, path
         self.last: dict[int, tuple] = {}
         self.state: moving.State | None = None
+        self.places: moving.Places | None = None  # made with the first move
         self.actions: dict[str, int] = {}
         self.late = 0
         self.done = -1
@@ -111,16 +113,16 @@ class Upkeep:
     def _apply(self, moves: dict[int, tuple[int, int]]) -> None:
         before = self.state
         log: dict = {}
-        if before is None:
-            self.state = moving.State(dict(moves), cut(index_search.search(self.points, list(moves.values())), "version"), 1)
-            log["action"] = "START"
-        elif set(moves) - set(before.sites):
-            sites = before.sites | moves
-            self.state = moving.State(sites, cut(index_search.search(self.points, list(sites.values())), "version"), before.version + 1)
-            log["action"] = "REBUILD"
+        self.places = self.places or moving.Places(self.points)
+        if before is None or set(moves) - set(before.sites):
+            sites, version = (before.sites if before else {}) | moves, before.version + 1 if before else 1
+            known = self.places.answer(convex_hull(list(sites.values())))
+            found = cut(index_search.search(self.points, list(sites.values())), "version") if known is None else self.places.rows(known)
+            self.state = moving.State(sites, found, version, places=known)
+            log["action"] = "REBUILD" if before else "START"
         else:
-            self.state = moving.update(before, moves, self.points, log=log)
-            if log["action"] == "REBUILD":
+            self.state = moving.update(before, moves, self.points, log=log, places=self.places)
+            if log["action"] == "REBUILD" and self.state.places is None:
                 self.state.result = cut(self.state.result, "version")
         self.actions[log["action"]] = self.actions.get(log["action"], 0) + 1
         if self.publish:
