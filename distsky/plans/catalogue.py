@@ -12,7 +12,6 @@ from distsky.functions.hull import Point, convex_hull, distributed_hull
 from distsky.operators import baselines, cell_search, cells, general, index_search, mixed, moving, seeds, vectors
 from distsky.plans import metrics, sql, workloads
 from distsky.sources import io, tiles
-from distsky.sources.storage import cut
 from distsky.streaming import moves as stream
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -395,10 +394,12 @@ def _events_final(spark: SparkSession, d: str) -> DataFrame:
     """All reports of five users, a batch for each day of the table, through the streaming consumer; the answer at the end."""
     reports = io.points(spark, d, "pts_events")
     group = [r.user_id for r in reports.select("user_id").distinct().orderBy("user_id").limit(5).collect()]
-    own = cut(reports.where(F.col("user_id").isin(group)), "reports")
     upkeep = stream.Upkeep(io.points(spark, d, "pts_orders").select("id", "x", "y"), group)
-    for batch_id, row in enumerate(own.select(F.to_date("ts").alias("day")).where("day is not null").distinct().orderBy("day").collect()):
-        upkeep(own.where(F.to_date("ts") == F.lit(row.day)), batch_id)
+    days: dict = {}  # of each day and user the newest report, from one scan
+    for row in stream.newest(reports.where(F.col("user_id").isin(group)), F.to_date("ts").alias("day")).where("day is not null").collect():
+        days.setdefault(row.day, []).append(row)
+    for batch_id, day in enumerate(sorted(days)):
+        upkeep.take(days[day], batch_id)
     return _plain(upkeep.state.result)
 
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable, Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Row
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
@@ -53,6 +53,11 @@ def latest_moves(reports: DataFrame, watermark: str = "10 minutes") -> DataFrame
     return rows.groupBy("user_id").applyInPandasWithState(newest, MOVES, _LAST, "append", GroupStateTimeout.NoTimeout)
 
 
+def newest(reports: DataFrame, *by: Column) -> DataFrame:
+    """The newest report of each object, and of each value of ``by``."""
+    return reports.groupBy(*by, "user_id").agg(F.max(F.struct("ts", "id", "x", "y")).alias("r"))
+
+
 class Upkeep:
     """The consumer of micro-batches.  It holds the sites (few), the answer of the last version and the counts of
     actions.  With ``path`` every published batch leaves its number, version, sites and answer there, from where a new
@@ -87,7 +92,12 @@ class Upkeep:
     def __call__(self, batch: DataFrame, batch_id: int) -> None:
         if batch_id <= self.done:
             return
-        rows = batch.where(F.col("user_id").isin(self.group)).groupBy("user_id").agg(F.max(F.struct("ts", "id", "x", "y")).alias("r")).collect()  # one row for each site
+        self.take(newest(batch.where(F.col("user_id").isin(self.group))).collect(), batch_id)  # one row for each site
+
+    def take(self, rows: list[Row], batch_id: int) -> None:
+        """A batch by its newest report of each object (rows of :func:`newest`)."""
+        if batch_id <= self.done:
+            return
         moves = {}
         for row in rows:
             if row.user_id in self.last and (row.r.ts, row.r.id) <= self.last[row.user_id]:

@@ -387,6 +387,42 @@ def test_moves_to_the_end_of_the_table(spark, tmp_path):
     assert ids(catalogue.QUERIES["moving_events_final"](spark, str(tmp_path))) == truth(points, list(last.values()))
 
 
+def test_days_come_from_one_scan(spark):
+    from distsky.streaming import moves as stream
+
+    rng = random.Random(15)
+    rows = [(i, f"2024-01-{1 + i // 5:02d} {4 * (i % 5):02d}:00:00", rng.randint(0, 3), rng.randint(0, 300), rng.randint(0, 300)) for i in range(40)]
+    reports = spark.createDataFrame(rows, "id long, t string, user_id long, x long, y long").withColumn("ts", F.to_timestamp("t")).drop("t")
+    points = [(i, rng.randint(0, 300), rng.randint(0, 300)) for i in range(200)]
+    group, day = [0, 1, 2], F.to_date("ts").alias("day")
+    batches, taken = stream.Upkeep(frame(spark, points), group), stream.Upkeep(frame(spark, points), group)
+    for k, row in enumerate(reports.select(day).distinct().orderBy("day").collect()):
+        batches(reports.where(F.to_date("ts") == F.lit(row.day)), k)
+    found: dict = {}
+    for row in stream.newest(reports.where(F.col("user_id").isin(group)), day).collect():
+        found.setdefault(row.day, []).append(row)
+    for k, at in enumerate(sorted(found)):
+        taken.take(found[at], k)
+    last = {r[2]: (r[3], r[4]) for r in rows if r[2] in group}
+    assert ids(taken.state.result) == ids(batches.state.result) == truth(points, list(last.values()))
+    assert (taken.state.sites, taken.state.version, taken.actions, taken.late) == (batches.state.sites, batches.state.version, batches.actions, batches.late)
+    taken.take(found[max(found)], taken.done)  # published already
+    assert taken.late == 0
+
+
+def test_upkeep_by_places_agrees_when_too_many_survive(spark, monkeypatch):
+    rng = random.Random(16)
+    points = [(i, rng.randint(0, 200), rng.randint(0, 200)) for i in range(400)] + [(400, None, 4)]
+    places = moving.Places(frame(spark, points))
+    old, new = convex_hull([(60, 60), (120, 70), (90, 130)]), convex_hull([(60, 60), (140, 90), (90, 130)])
+    plain = [p for p in points if p[1] is not None]
+    known = places.answer(old)
+    moved = places.answer(new, old, known)
+    assert ids(places.rows(known)) == truth(plain, old) and ids(places.rows(moved)) == truth(plain, new)
+    monkeypatch.setattr(places, "each", 1)
+    assert places.answer(new) is None  # the caller searches in the cluster then
+
+
 def test_exhaustive_sends_no_copies(spark, monkeypatch):
     rng = random.Random(12)
     places = [(rng.randint(0, 60), rng.randint(0, 60)) for _ in range(120)]
