@@ -505,19 +505,15 @@ def _w2(spark: SparkSession, d: str) -> DataFrame:
 @_query("workload_density")
 def _w3(spark: SparkSession, d: str) -> DataFrame:
     """W3: five classes of points of different density on one plane, six sites within 0.5 %."""
-    rows = []
-    for share, some in workloads.density_samples(io.points(spark, d, "pts_orders")).items():
-        rows += [{**r, "share": share} for r in workloads.compare(some, _EXTENT, [(6, 0.005)], 2)]
-    return _traced(spark, rows, ("share",))
+    found = workloads.compare_parts(io.points(spark, d, "pts_orders"), workloads.density_parts(), _EXTENT, [(6, 0.005)], 2)
+    return _traced(spark, [{**r, "share": share} for share, rows in found.items() for r in rows], ("share",))
 
 
 @_query("workload_cardinality")
 def _w3c(spark: SparkSession, d: str) -> DataFrame:
     """W3c: an eighth, a quarter, a half and all of the rows."""
-    points, rows = io.points(spark, d, "pts_orders"), []
-    for share, some in workloads.density_samples(points, (0.125, 0.25, 0.5, 1.0)).items():
-        rows += [{**r, "share": share} for r in workloads.compare(some, _EXTENT, [(6, 0.003)], 2)]
-    return _traced(spark, rows, ("share",))
+    found = workloads.compare_parts(io.points(spark, d, "pts_orders"), workloads.density_parts((0.125, 0.25, 0.5, 1.0)), _EXTENT, [(6, 0.003)], 2)
+    return _traced(spark, [{**r, "share": share} for share, rows in found.items() for r in rows], ("share",))
 
 
 @_query("trace_orders")

@@ -8,10 +8,12 @@ import random
 import time
 import uuid
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import pyarrow.compute as pc
+from pyspark.sql import Column, DataFrame, Row
 from pyspark.sql import functions as F
 
 from distsky.functions import geometry
@@ -20,6 +22,7 @@ from distsky.functions.hull import Point, convex_hull
 from distsky.operators import moving
 from distsky.plans import trace
 from distsky.sources.ship import ship
+from distsky.sources.storage import cut
 
 #: site sets used by the queries (SURVEY fixtures)
 SITES: dict[str, list[Point]] = {
@@ -65,87 +68,124 @@ def walk(sites: list[Point], moves: int, seed: int) -> list[tuple[int, Point]]:
 #: which has all results and all that beats anything there
 TRACE_ROWS = 2_000_000
 
-_TRACED = "item long, method string, found string"
-_INDEX: dict = {}  # of a worker: the index of the last table
+_TRACED = "part long, item long, method string, found string"
+_INDEX: dict = {}  # of a worker: the index of the last part of a table
 
 
 def _trace(index: trace.Index, sites: list[Point], method: str) -> dict:
     began = time.perf_counter()
-    found = trace.run(index, sites, method) if len(index.x) else {}
+    found = trace.run(index, sites, method)
     found.pop("result", None)
     return found | {"ms": (time.perf_counter() - began) * 1000}
 
 
-def _rows(found: list[tuple[int, str, dict]]) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array([f[0] for f in found], pa.int64()), pa.array([f[1] for f in found], pa.string()), pa.array([json.dumps(f[2]) for f in found], pa.string())], names=["item", "method", "found"])
+def _row(part: int, item: int, method: str, found: dict) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([part], pa.int64()), pa.array([item], pa.int64()), pa.array([method]), pa.array([json.dumps(found)])], names=["part", "item", "method", "found"])
 
 
-def _traced_whole(places: DataFrame, sites: list[list[Point]]) -> DataFrame:
-    """Each search over the index of the whole table, a task each."""
-    spark, table = places.sparkSession, places.toArrow()
-    x, y = (table.column(c).to_numpy() for c in ("x", "y"))
-    shared, name, jobs = spark.sparkContext.broadcast((x, y)), uuid.uuid4().hex, [(k, m) for k in range(len(sites)) for m in trace.METHODS]
+def _in_any(parts: list[int]) -> Column:
+    return F.col("parts").bitwiseAND(F.lit(sum(1 << k for k in parts))) != 0
+
+
+def _traced_whole(places: DataFrame, parts: list[int], sites: list[list[Point]]) -> list[Row]:
+    """Each search over the index of a whole part, a task each."""
+    spark, table = places.sparkSession, places.where(_in_any(parts)).toArrow()
+    x, y, own = (table.column(c).to_numpy() for c in ("x", "y", "parts"))
+    parts = [k for k in parts if ((own >> k) & 1).any()]
+    if not parts:
+        return []
+    shared, name = spark.sparkContext.broadcast((x, y, own)), uuid.uuid4().hex
+    jobs = [(k, i, m) for k in parts for i in range(len(sites)) for m in trace.METHODS]
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for job in batch.column(0).to_pylist():
-                if name not in _INDEX:
+                k, i, method = jobs[job]
+                if (name, k) not in _INDEX:
                     _INDEX.clear()
-                    _INDEX[name] = trace.Index.of(*shared.value)
-                k, method = jobs[job]
-                yield _rows([(k, method, _trace(_INDEX[name], sites[k], method))])
+                    x, y, own = shared.value
+                    some = (own >> k) & 1 == 1
+                    _INDEX[name, k] = trace.Index.of(x[some], y[some])
+                yield _row(k, i, method, _trace(_INDEX[name, k], sites[i], method))
 
-    return spark.range(0, len(jobs), 1, len(jobs)).mapInArrow(work, _TRACED)
+    return spark.range(0, len(jobs), 1, len(jobs)).mapInArrow(work, _TRACED).collect()
 
 
-def _traced_boxes(places: DataFrame, sites: list[list[Point]]) -> DataFrame:
-    """The searches of each site set over the index of its own search box, a task each set.  One pass gives all boxes, another
-    deals the places inside of them; equal places travel as one row with their number."""
-    hulls = [np.array(convex_hull(group), float) for group in sites]
+def _traced_boxes(places: DataFrame, parts: list[int], sites: list[list[Point]]) -> list[Row]:
+    """Each search over the index of its site set's own search box in a part, a task each.  One pass over the places (with their
+    number of copies) gives all boxes, another deals the places inside of them."""
+    hulls, sets = [np.array(convex_hull(group), float) for group in sites], [(k, i) for k in parts for i in range(len(sites))]
 
     def reach(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ends: list[tuple] = []
         for batch in batches:
-            if batch.num_rows:
-                x, y = (batch.column(c).to_numpy().astype(float)[:, None] for c in ("x", "y"))
-                for k, h in enumerate(hulls):
-                    r = np.hypot(x - h[:, 0], y - h[:, 1])
-                    ends.append((k, *[float(v) for v in ((h[:, 0] - r).min(axis=1).max(), (h[:, 0] + r).max(axis=1).min(), (h[:, 1] - r).min(axis=1).max(), (h[:, 1] + r).max(axis=1).min())]))
+            x, y = (batch.column(c).to_numpy().astype(float)[:, None] for c in ("x", "y"))
+            for i, h in enumerate(hulls):
+                r = np.hypot(x - h[:, 0], y - h[:, 1])
+                reached = np.stack([(h[:, 0] - r).min(axis=1), -(h[:, 0] + r).max(axis=1), (h[:, 1] - r).min(axis=1), -(h[:, 1] + r).max(axis=1)])
+                for k in parts:
+                    own = (batch.column("parts").to_numpy() >> k) & 1 == 1
+                    if own.any():
+                        xlo, xhi, ylo, yhi = reached[:, own].max(axis=1).tolist()
+                        ends.append((k, i, xlo, -xhi, ylo, -yhi))
         if ends:
-            yield pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*ends, strict=True)], names=["item", "xlo", "xhi", "ylo", "yhi"])
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*ends, strict=True)], names=["part", "item", "xlo", "xhi", "ylo", "yhi"])
 
-    found = places.mapInArrow(reach, "item long, xlo double, xhi double, ylo double, yhi double").groupBy("item").agg(F.max("xlo"), F.min("xhi"), F.max("ylo"), F.min("yhi")).collect()  # a row for each site set
-    boxes = {row[0]: geometry.padded(tuple(row)[1:]) for row in found}
-    own = F.explode(F.filter(F.array(*[F.when(geometry.in_box(boxes[k], F.col("x"), F.col("y")), F.lit(k).cast("long")) for k in boxes]), lambda k: k.isNotNull()))
+    found = places.mapInArrow(reach, "part long, item long, xlo double, xhi double, ylo double, yhi double").groupBy("part", "item").agg(F.max("xlo"), F.min("xhi"), F.max("ylo"), F.min("yhi")).collect()  # a row for each part and site set
+    boxes = {(row[0], row[1]): geometry.padded(tuple(row)[2:]) for row in found}
+    jobs = [(k, i, m) for k, i in sets for m in trace.METHODS]
+    held = [F.when(geometry.in_box(boxes[k, i], F.col("x"), F.col("y")) & _in_any([k]), F.lit(n * len(trace.METHODS))) for n, (k, i) in enumerate(sets)]
+    dealt = places.select("x", "y", "copies", F.explode(F.filter(F.array(*held), lambda h: h.isNotNull())).alias("first"))
+    dealt = dealt.select("x", "y", "copies", F.explode(F.sequence(F.col("first"), F.col("first") + F.lit(len(trace.METHODS) - 1))).alias("job"))
 
-    def work(key: tuple, part: pa.Table) -> pa.Table:
-        part = part.sort_by([("x", "ascending"), ("y", "ascending")])  # the same index in every run
-        x, y = (np.repeat(part.column(c).to_numpy(), part.column("copies").to_numpy()) for c in ("x", "y"))
-        index = trace.Index.of(x, y)
-        return pa.Table.from_batches([_rows([(key[0].as_py(), m, _trace(index, sites[key[0].as_py()], m)) for m in trace.METHODS])])
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows = pa.Table.from_batches(got) if (got := list(batches)) else None
+        for job in rows.column("job").unique().to_pylist() if rows else []:
+            k, i, method = jobs[job]
+            own = rows.filter(pc.field("job") == job).sort_by([("x", "ascending"), ("y", "ascending")])  # the same index in every run
+            x, y = (np.repeat(own.column(c).to_numpy(), own.column("copies").to_numpy()) for c in ("x", "y"))
+            yield _row(k, i, method, _trace(trace.Index.of(x, y), sites[i], method))
 
-    return places.select("x", "y", own.alias("item")).groupBy("item", "x", "y").agg(F.count(F.lit(1)).alias("copies")).groupBy("item").applyInArrow(work, _TRACED)
+    return dealt.repartitionById(len(jobs), F.col("job")).mapInArrow(work, _TRACED).collect()  # a row for each search
 
 
-def compare(points: DataFrame, extent: Box, settings: list[tuple[int, float]], reps: int, seed: int = 1) -> list[dict]:
-    """W1-W3 in exact search order: for each (number of sites, area share) the mean checks, nodes, visits and results of each
-    method over random site sets.  Rows without a place are in no index."""
+def compare_parts(points: DataFrame, parts: dict, extent: Box, settings: list[tuple[int, float]], reps: int, seed: int = 1) -> dict:
+    """:func:`compare` for each of several parts of a table (at most 31), given by conditions on its rows; the parts share the passes
+    over the table and run side by side."""
     sites = [random_sites(extent, n, share, seed, rep) for n, share in settings for rep in range(reps)]
     ship(points.sparkSession)
-    places = points.select("x", "y").where("x is not null and y is not null")
-    traced = (_traced_whole if places.count() <= TRACE_ROWS else _traced_boxes)(places, sites).collect()  # a row for each search
-    found = {(row.item, row.method): json.loads(row.found) for row in traced}
-    out = []
-    for k, (n, share) in enumerate(settings):
-        for method in trace.METHODS:
-            total: dict[str, float] = {}
-            for rep in range(reps):
-                for name, v in found.get((k * reps + rep, method), {}).items():
-                    total[name] = total.get(name, 0) + v
-            out.append({"method": method, "n": n, "share": share, **{name: v / reps for name, v in total.items()}})
+    bits = [F.when(c, F.lit(1 << k)).otherwise(F.lit(0)) for k, c in enumerate(parts.values())]
+    places = points.where("x is not null and y is not null").select("x", "y", reduce(lambda a, b: a.bitwiseOR(b), bits).alias("parts"))
+    if points.count() <= TRACE_ROWS:  # no part is larger
+        traced = _traced_whole(places, list(range(len(parts))), sites)
+    else:
+        few = cut(places.groupBy("x", "y", "parts").agg(F.count(F.lit(1)).alias("copies")), "places")
+        counts = [(row.parts, row.n) for row in few.groupBy("parts").agg(F.sum("copies").alias("n")).collect()]  # a row for each mix of parts
+        rows_of = lambda some: sum(n for mix, n in counts if any(mix >> k & 1 for k in some))
+        by_size = sorted(range(len(parts)), key=lambda k: -rows_of([k]))  # the longest searches first
+        small, large = [k for k in by_size if rows_of([k]) <= TRACE_ROWS], [k for k in by_size if rows_of([k]) > TRACE_ROWS]
+        traced = _traced_boxes(few.where(_in_any(large)), large, sites) if large else []
+        for some in [small] if rows_of(small) <= TRACE_ROWS else [[k] for k in small]:
+            traced += _traced_whole(places, some, sites) if some else []
+    found = {(row.part, row.item, row.method): json.loads(row.found) for row in traced}
+    out: dict = {name: [] for name in parts}
+    for p, name in enumerate(parts):
+        for k, (n, share) in enumerate(settings):
+            for method in trace.METHODS:
+                total: dict[str, float] = {}
+                for rep in range(reps):
+                    for what, v in found.get((p, k * reps + rep, method), {}).items():
+                        total[what] = total.get(what, 0) + v
+                out[name].append({"method": method, "n": n, "share": share, **{what: v / reps for what, v in total.items()}})
     return out
 
 
+def compare(points: DataFrame, extent: Box, settings: list[tuple[int, float]], reps: int, seed: int = 1) -> list[dict]:
+    """W1-W3 in exact search order: for each (number of sites, area share) the mean checks, nodes, visits and results of each
+    method over random site sets.  Rows without a place are in no index."""
+    return compare_parts(points, {None: F.lit(True)}, extent, settings, reps, seed)[None]
+
+
 def timed(run) -> tuple[float, int]:  # noqa: ANN001
     begin = time.perf_counter()
     rows = run().count()
@@ -163,7 +203,7 @@ def action_shares(sites: list[Point], moves: list[tuple[int, Point]]) -> dict[st
     return {k: v / max(1, len(moves)) for k, v in sorted(counts.items())}
 
 
-def density_samples(points: DataFrame, shares: tuple[float, ...] = (0.016, 0.07, 0.12, 0.15, 0.34)) -> dict[float, DataFrame]:
-    """W3: hash samples of one table as point classes of different density (the workload's own parameter)."""
+def density_parts(shares: tuple[float, ...] = (0.016, 0.07, 0.12, 0.15, 0.34)) -> dict[float, Column]:
+    """W3: hash samples of one table as point classes of different density (the workload's own parameter), as conditions on its rows."""
     bucket = F.pmod(F.xxhash64("id", "x", "y"), F.lit(10_000))
-    return {s: points.where(bucket < int(s * 10_000)) for s in shares}
+    return {s: bucket < int(s * 10_000) for s in shares}

@@ -450,6 +450,34 @@ def test_large_workloads_stay_off_the_driver(spark, monkeypatch):
     assert all(r["results"] == want[r["n"]] for r in boxes)
 
 
+def test_parts_of_a_workload_share_the_passes(spark, monkeypatch):
+    rng = random.Random(17)
+    spots = [(rng.randint(0, 500), rng.randint(0, 500)) for _ in range(150)]
+    df, extent = frame(spark, [(i, *spots[i * i % 150]) for i in range(300)] + [(300, None, 7)]), (0, 500, 0, 500)
+    conditions = {"none": F.col("id") < 0, "few": F.col("id") < 90, "all": F.lit(True)}
+    plain = lambda rows: [{k: v for k, v in r.items() if k != "ms"} for r in rows]
+    for most in (workloads.TRACE_ROWS, 100, 50):  # all whole, one in boxes, both in boxes
+        monkeypatch.setattr(workloads, "TRACE_ROWS", most)
+        found = workloads.compare_parts(df, conditions, extent, [(5, 0.1)], 2)
+        assert list(found) == list(conditions) and all("results" not in r for r in found["none"])
+        for name in ("few", "all"):
+            assert plain(found[name]) == plain(workloads.compare(df.where(conditions[name]), extent, [(5, 0.1)], 2)), (most, name)
+
+
+def test_copies_count_as_before():
+    x, y = np.random.default_rng(18).integers(0, 60, (2, 400))
+    sites = [(20, 20), (40, 25), (30, 45)]
+    index = trace.Index.of(np.tile(x, 40), np.tile(y, 40))
+    for method in ("branch_and_bound", "index"):
+        r = trace._Run(index, sites, sites, convex_hull(sites), method == "index", method == "index")
+        calls, plain = [], r.beaten
+        r.beaten = lambda least, known=0, calls=calls, plain=plain: (calls.append(len(least)), plain(least, known))[1]
+        trace._tree(r)
+        found = trace.run(index, sites, method)
+        assert found["pair_checks"] == r.count["pair_checks"] and found["entry_checks"] == r.count["entry_checks"] > sum(calls)
+        assert len(calls) < r.count["visited"]  # copies are not compared again
+
+
 def test_cell_neighbours_look_at_places_nearby(monkeypatch):
     rng = np.random.default_rng(5)
     x, y = rng.integers(0, 2_000, (2, 4_000))
