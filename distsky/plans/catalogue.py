@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -484,7 +485,9 @@ _COUNTS = ("entry_checks", "pair_checks", "distances", "nodes", "visited", "resu
 def _traced(spark: SparkSession, rows: list[dict], by: tuple[str, ...]) -> DataFrame:
     kinds = {"n": "int", "share": "double", "points": "string", "rows": "bigint"}
     values = [(r["method"], *[r[c] for c in by], *[float(r.get(c, 0)) for c in _COUNTS]) for r in rows]
-    return spark.createDataFrame(values, ", ".join(["method string", *[f"{c} {kinds[c]}" for c in by], *[f"{c} double" for c in _COUNTS]]))
+    columns = {"method": "string"} | {c: kinds[c] for c in by} | dict.fromkeys(_COUNTS, "double")
+    table = pa.table(dict(zip(columns, map(list, zip(*values, strict=True)), strict=True)))
+    return spark.createDataFrame(table, ", ".join(f"{c} {kind}" for c, kind in columns.items()))  # as Arrow, so no task and no worker reads it
 
 
 _EXTENT = (0, 9596, 20, 9999)

@@ -18,42 +18,52 @@ FANOUT = 50
 METHODS = ("branch_and_bound", "index_all_sites", "index", "cell_graph")
 
 
+def _order(v: np.ndarray) -> np.ndarray:
+    """The stable order of whole numbers; in a narrow range they are sorted as short ones, in linear time."""
+    if len(v) and (least := v.min()) > v.max() - (1 << 16):
+        v = (v - least).astype(np.uint16)
+    return np.argsort(v, kind="stable")
+
+
 @dataclass
 class Index:
     x: np.ndarray
     y: np.ndarray
-    boxes: list[np.ndarray]  # for each level from the leaves up: n x 4
-    members: list[list[np.ndarray]]
     graph: dict[int, list[int]] = field(default_factory=dict)
 
     @staticmethod
     def of(x: np.ndarray, y: np.ndarray) -> Index:
-        """Sort-tile packing: vertical strips, then runs inside a strip."""
-        x, y = x.astype(np.int64), y.astype(np.int64)
-        cx, cy, ids = x.astype(float), y.astype(float), np.arange(len(x))
-        low = np.stack([x, x, y, y], axis=1).astype(float)
+        return Index(x.astype(np.int64), y.astype(np.int64))
+
+    @cached_property
+    def tree(self) -> tuple[list[np.ndarray], list[list[np.ndarray]]]:
+        """(boxes, members): for each level from the leaves up n x 4 and what each node holds.  Sort-tile packing: vertical strips,
+        then runs inside a strip."""
+        low: list[np.ndarray] = [self.x, self.x, self.y, self.y]
+        cx, cy, n, sort = self.x, self.y, len(self.x), _order
         boxes, members = [], []
         while True:
-            strips = max(1, math.ceil(math.sqrt(len(ids) / FANOUT)))
-            per = math.ceil(len(ids) / strips)
-            order = np.argsort(cx, kind="stable")
+            strips = max(1, math.ceil(math.sqrt(n / FANOUT)))
+            per = math.ceil(n / strips)
+            order = sort(cx)
             starts = []
             for a in range(0, len(order), per):
                 strip = order[a : a + per]
-                order[a : a + per] = strip[np.argsort(cy[strip], kind="stable")]
+                order[a : a + per] = strip[sort(cy[strip])]
                 starts += range(a, a + len(strip), FANOUT)
-            level = np.stack([f.reduceat(low[order, k], starts) for k, f in enumerate((np.minimum, np.maximum, np.minimum, np.maximum))], axis=1)
-            boxes.append(level)
+            low = [f.reduceat(c[order], starts).astype(float) for f, c in zip((np.minimum, np.maximum, np.minimum, np.maximum), low, strict=True)]
+            boxes.append(np.stack(low, axis=1))
             members.append(np.split(order, starts[1:]))
             if len(starts) == 1:
-                return Index(x, y, boxes, members)
-            low, ids = level, np.arange(len(starts))
-            cx, cy = (level[:, 0] + level[:, 1]) / 2, (level[:, 2] + level[:, 3]) / 2
+                return boxes, members
+            n, sort = len(starts), lambda v: np.argsort(v, kind="stable")  # middles are no whole numbers
+            cx, cy = (low[0] + low[1]) / 2, (low[2] + low[3]) / 2
 
     @cached_property
     def places(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(points in the order of their places, where each place begins in it, the place of each point)."""
-        order = np.lexsort((self.y, self.x))
+        order = _order(self.y)
+        order = order[_order(self.x[order])]
         new = np.ones(len(order), bool)
         new[1:] = (np.diff(self.x[order]) != 0) | (np.diff(self.y[order]) != 0)
         of = np.empty(len(order), np.int64)
@@ -213,9 +223,10 @@ def run(index: Index, sites: list[Point], method: str) -> dict:
 
 
 def _tree(r: _Run) -> None:
-    top = len(r.i.boxes) - 1
+    boxes, members = r.i.tree
+    top = len(boxes) - 1
     # places in the search order, then what an entry is, and of points what is known: how many rows of results don't beat them (-1: inside)
-    heap: list[tuple] = [(float(r.key_of(r.i.boxes[top][:1])[0]), (), top, 0, 0)]
+    heap: list[tuple] = [(float(r.key_of(boxes[top][:1])[0]), (), top, 0, 0)]
     while heap:
         _, vector, level, k, known = heapq.heappop(heap)
         if level < 0:
@@ -225,12 +236,12 @@ def _tree(r: _Run) -> None:
             if known < 0 or r.stays(vector, known):
                 r.accept(k, vector)
             continue
-        b = r.i.boxes[level][k : k + 1]
+        b = boxes[level][k : k + 1]
         if r.outside(b)[0] or r.beaten(r.least(b))[0]:
             continue
         r.count["nodes"] += 1
-        children = r.i.members[level][k]
-        c = r.i.boxes[level - 1][children] if level else r.rectangle(children)
+        children = members[level][k]
+        c = boxes[level - 1][children] if level else r.rectangle(children)
         near = ~r.outside(c)
         children, c = children[near], c[near]
         if level:

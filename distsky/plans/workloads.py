@@ -8,12 +8,14 @@ import random
 import time
 import uuid
 from collections.abc import Iterator
+from concurrent.futures import ThreadPoolExecutor
 from functools import reduce
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import Column, DataFrame, Row
+from pyspark import inheritable_thread_target
+from pyspark.sql import Column, DataFrame, Row, SparkSession
 from pyspark.sql import functions as F
 
 from distsky.functions import geometry
@@ -83,19 +85,22 @@ def _row(part: int, item: int, method: str, found: dict) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array([part], pa.int64()), pa.array([item], pa.int64()), pa.array([method]), pa.array([json.dumps(found)])], names=["part", "item", "method", "found"])
 
 
-def _in_any(parts: list[int]) -> Column:
-    return F.col("parts").bitwiseAND(F.lit(sum(1 << k for k in parts))) != 0
+def _places(points: DataFrame, conditions: dict[int, Column], some: list[int] | None = None) -> DataFrame:
+    """Places of rows and the parts they are in, as bits; with ``some`` only rows of these parts and their bits."""
+    used = conditions if some is None else {k: conditions[k] for k in some}
+    bits = reduce(lambda a, b: a.bitwiseOR(b), [F.when(c, F.lit(1 << k)).otherwise(F.lit(0)) for k, c in used.items()])
+    rows = points if some is None else points.where(reduce(lambda a, b: a | b, used.values()))
+    return rows.where("x is not null and y is not null").select("x", "y", bits.alias("parts"))
 
 
-def _traced_whole(places: DataFrame, parts: list[int], sites: list[list[Point]]) -> list[Row]:
-    """Each search over the index of a whole part, a task each."""
-    spark, table = places.sparkSession, places.where(_in_any(parts)).toArrow()
+def _traced_whole(spark: SparkSession, table: pa.Table, parts: list[int], sites: list[list[Point]]) -> list[Row]:
+    """Each search over the index of a whole part, a task each, those that take longest first."""
     x, y, own = (table.column(c).to_numpy() for c in ("x", "y", "parts"))
     parts = [k for k in parts if ((own >> k) & 1).any()]
     if not parts:
         return []
     shared, name = spark.sparkContext.broadcast((x, y, own)), uuid.uuid4().hex
-    jobs = [(k, i, m) for k in parts for i in range(len(sites)) for m in trace.METHODS]
+    jobs = [(k, i, m) for k in parts for m in reversed(trace.METHODS) for i in range(len(sites))]
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -111,10 +116,9 @@ def _traced_whole(places: DataFrame, parts: list[int], sites: list[list[Point]])
     return spark.range(0, len(jobs), 1, len(jobs)).mapInArrow(work, _TRACED).collect()
 
 
-def _traced_boxes(places: DataFrame, parts: list[int], sites: list[list[Point]]) -> list[Row]:
-    """Each search over the index of its site set's own search box in a part, a task each.  One pass over the places (with their
-    number of copies) gives all boxes, another deals the places inside of them."""
-    hulls, sets = [np.array(convex_hull(group), float) for group in sites], [(k, i) for k in parts for i in range(len(sites))]
+def _search_boxes(places: DataFrame, parts: list[int], sites: list[list[Point]]) -> dict[tuple[int, int], Box]:
+    """The search box of each site set in each part, from one pass over the places."""
+    hulls = [np.array(convex_hull(group), float) for group in sites]
 
     def reach(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ends: list[tuple] = []
@@ -132,9 +136,14 @@ def _traced_boxes(places: DataFrame, parts: list[int], sites: list[list[Point]])
             yield pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*ends, strict=True)], names=["part", "item", "xlo", "xhi", "ylo", "yhi"])
 
     found = places.mapInArrow(reach, "part long, item long, xlo double, xhi double, ylo double, yhi double").groupBy("part", "item").agg(F.max("xlo"), F.min("xhi"), F.max("ylo"), F.min("yhi")).collect()  # a row for each part and site set
-    boxes = {(row[0], row[1]): geometry.padded(tuple(row)[2:]) for row in found}
-    jobs = [(k, i, m) for k, i in sets for m in trace.METHODS]
-    held = [F.when(geometry.in_box(boxes[k, i], F.col("x"), F.col("y")) & _in_any([k]), F.lit(n * len(trace.METHODS))) for n, (k, i) in enumerate(sets)]
+    return {(row[0], row[1]): geometry.padded(tuple(row)[2:]) for row in sorted(found)}
+
+
+def _traced_boxes(places: DataFrame, boxes: dict[tuple[int, int], Box], sites: list[list[Point]]) -> list[Row]:
+    """Each search over the index of its site set's own search box in a part, a task each.  The places (with their number of copies)
+    inside of the boxes are dealt to the tasks."""
+    jobs = [(k, i, m) for k, i in boxes for m in trace.METHODS]
+    held = [F.when(geometry.in_box(box, F.col("x"), F.col("y")) & (F.col("parts").bitwiseAND(F.lit(1 << k)) != 0), F.lit(n * len(trace.METHODS))) for n, ((k, _), box) in enumerate(boxes.items())]
     dealt = places.select("x", "y", "copies", F.explode(F.filter(F.array(*held), lambda h: h.isNotNull())).alias("first"))
     dealt = dealt.select("x", "y", "copies", F.explode(F.sequence(F.col("first"), F.col("first") + F.lit(len(trace.METHODS) - 1))).alias("job"))
 
@@ -150,23 +159,27 @@ def _traced_boxes(places: DataFrame, parts: list[int], sites: list[list[Point]])
 
 
 def compare_parts(points: DataFrame, parts: dict, extent: Box, settings: list[tuple[int, float]], reps: int, seed: int = 1) -> dict:
-    """:func:`compare` for each of several parts of a table (at most 31), given by conditions on its rows; the parts share the passes
-    over the table and run side by side."""
-    sites = [random_sites(extent, n, share, seed, rep) for n, share in settings for rep in range(reps)]
-    ship(points.sparkSession)
-    bits = [F.when(c, F.lit(1 << k)).otherwise(F.lit(0)) for k, c in enumerate(parts.values())]
-    places = points.where("x is not null and y is not null").select("x", "y", reduce(lambda a, b: a.bitwiseOR(b), bits).alias("parts"))
-    if points.count() <= TRACE_ROWS:  # no part is larger
-        traced = _traced_whole(places, list(range(len(parts))), sites)
-    else:
-        few = cut(places.groupBy("x", "y", "parts").agg(F.count(F.lit(1)).alias("copies")), "places")
-        counts = [(row.parts, row.n) for row in few.groupBy("parts").agg(F.sum("copies").alias("n")).collect()]  # a row for each mix of parts
-        rows_of = lambda some: sum(n for mix, n in counts if any(mix >> k & 1 for k in some))
-        by_size = sorted(range(len(parts)), key=lambda k: -rows_of([k]))  # the longest searches first
-        small, large = [k for k in by_size if rows_of([k]) <= TRACE_ROWS], [k for k in by_size if rows_of([k]) > TRACE_ROWS]
-        traced = _traced_boxes(few.where(_in_any(large)), large, sites) if large else []
-        for some in [small] if rows_of(small) <= TRACE_ROWS else [[k] for k in small]:
-            traced += _traced_whole(places, some, sites) if some else []
+    """:func:`compare` for each of several parts of a table (at most 31), given by conditions on its rows; those
+    that are traced alike share the passes over the table."""
+    spark, sites = points.sparkSession, [random_sites(extent, n, share, seed, rep) for n, share in settings for rep in range(reps)]
+    ship(spark)
+    conditions = dict(enumerate(parts.values()))
+    counts = [(row.parts, row.n) for row in _places(points, conditions).groupBy("parts").agg(F.count(F.lit(1)).alias("n")).collect()]  # a row for each mix of parts
+    rows_of = lambda some: sum(n for mix, n in counts if any(mix >> k & 1 for k in some))
+    by_size = sorted(conditions, key=lambda k: -rows_of([k]))  # the longest searches first
+    small, large = [k for k in by_size if rows_of([k]) <= TRACE_ROWS], [k for k in by_size if rows_of([k]) > TRACE_ROWS]
+    groups = [[k] for k in small if rows_of([k])] if rows_of(small) > TRACE_ROWS else [small] if rows_of(small) else []
+    gather = inheritable_thread_target(spark)(lambda some: _places(points, conditions, some).toArrow())
+    traced: list[Row] = []
+    with ThreadPoolExecutor(1) as beside:  # jobs of the whole parts and of the boxes fill each other's gaps
+        first = beside.submit(gather, groups[0]) if groups else None
+        searches = None
+        if large:
+            few = cut(_places(points, conditions, large).groupBy("x", "y", "parts").agg(F.count(F.lit(1)).alias("copies")), "places")
+            searches = beside.submit(inheritable_thread_target(spark)(_traced_boxes), few, _search_boxes(few, large, sites), sites)
+        for n, some in enumerate(groups):
+            traced += _traced_whole(spark, gather(some) if n else first.result(), some, sites)
+        traced += searches.result() if searches else []
     found = {(row.part, row.item, row.method): json.loads(row.found) for row in traced}
     out: dict = {name: [] for name in parts}
     for p, name in enumerate(parts):

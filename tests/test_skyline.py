@@ -507,3 +507,28 @@ def test_actions_follow_the_reports(spark, tmp_path):
         want = workloads.action_shares([now[u] for u in range(1, n + 1)], moves)
         assert {a: s for (k, a), s in got.items() if k == n} == pytest.approx(want)
     assert {k for k, _ in got} == {3, 4, 5}
+
+
+def test_rows_of_a_workload_need_no_task(spark):
+    from distsky.plans import catalogue
+
+    rows = [{"method": "index", "n": 3, "share": 0.5, "results": 2.0, "nodes": 7}, {"method": "cell_graph", "n": 4, "share": 0.25}]
+    for by, kind in (("n", "int"), ("share", "double")):
+        found = catalogue._traced(spark, rows, (by,))
+        want = spark.createDataFrame([(r["method"], r[by], *[float(r.get(c, 0)) for c in catalogue._COUNTS]) for r in rows], f"method string, {by} {kind}, " + ", ".join(f"{c} double" for c in catalogue._COUNTS))
+        assert found.schema == want.schema and found.collect() == want.collect()
+        assert "LocalTableScan" in found._jdf.queryExecution().executedPlan().toString()
+
+
+def test_the_cell_graph_needs_no_tree():
+    rng = np.random.default_rng(21)
+    for most in (60, 90_000):  # as short and as long numbers
+        x, y = rng.integers(-most, most, (2, 500))
+        index = trace.Index.of(x, y)
+        trace.run(index, [(0, 0), (20, 10), (5, 30)], "cell_graph")
+        assert "tree" not in vars(index)
+        assert index.places[0].tolist() == np.lexsort((y, x)).tolist()
+        boxes, members = index.tree
+        assert sorted(np.concatenate(members[0]).tolist()) == list(range(500)) and all(len(m) <= trace.FANOUT for level in members for m in level)
+        assert all(b.tolist() == [x[m].min(), x[m].max(), y[m].min(), y[m].max()] for b, m in zip(boxes[0], members[0], strict=True))
+        assert boxes[-1].tolist() == [[x.min(), x.max(), y.min(), y.max()]]
