@@ -52,7 +52,7 @@ def cell_of(x: float, y: float, rivals: np.ndarray, ids: np.ndarray, window: Box
     for i in order.tolist():
         if gap[i] > 2 * far:
             break
-        u, v = rivals[i]
+        u, v = rivals[i].tolist()  # Python's own numbers are faster one by one
         cut = clip(corners, 2 * (u - x), 2 * (v - y), u * u + v * v - x * x - y * y, int(ids[i]))
         if cut is not corners:
             corners = cut

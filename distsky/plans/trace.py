@@ -273,22 +273,23 @@ def _graph(r: _Run) -> None:
 
     seen, heap = {int(place[first])}, entries(np.array([first]))
     while heap:
-        _, _, p = heapq.heappop(heap)
+        _, vector, p = heapq.heappop(heap)
         r.count["visited"] += 1
-        at = np.array([p])
+        a = r.rectangle(np.array([p]))
         others = np.array([n for n in r.i.neighbours(int(place[p])) if n not in seen], np.int64)
         if len(others):
             # a neighbour is admitted if its own place or the way to it touches the box
             to = order[starts[others]]
-            a, b = r.rectangle(at), r.rectangle(to)
+            b = r.rectangle(to)
             way = np.stack([np.minimum(a[:, 0], b[:, 0]), np.maximum(a[:, 1], b[:, 1]), np.minimum(a[:, 2], b[:, 2]), np.maximum(a[:, 3], b[:, 3])], axis=1)
             touch = ~r.outside(way)
             seen.update(others[touch].tolist())
             for entry in entries(to[touch]):
                 heapq.heappush(heap, entry)
-        if r.outside(r.rectangle(at))[0]:
+        if r.outside(a)[0]:
             continue
-        v = r.vector(at)
-        if r.inside(at)[0] or not r.beaten(v)[0]:
+        at = (int(r.i.x[p]), int(r.i.y[p]))
+        inside = r.interior and all(cross(u, v, at) >= 0 for u, v in zip(r.hull, r.hull[1:] + r.hull[:1], strict=True))
+        if inside or not r.beaten(np.array([vector]))[0]:
             for twin in r.i.twins(int(place[p])):
-                r.accept(twin, tuple(v[0].tolist()))
+                r.accept(twin, vector)

@@ -93,12 +93,9 @@ def _places(points: DataFrame, conditions: dict[int, Column], some: list[int] |
     return rows.where("x is not null and y is not null").select("x", "y", bits.alias("parts"))
 
 
-def _traced_whole(spark: SparkSession, table: pa.Table, parts: list[int], sites: list[list[Point]]) -> list[Row]:
+def _traced_whole(spark: SparkSession, table: pa.Table, parts: list[int], sites: list[list[Point]]) -> DataFrame:
     """Each search over the index of a whole part, a task each, those that take longest first."""
     x, y, own = (table.column(c).to_numpy() for c in ("x", "y", "parts"))
-    parts = [k for k in parts if ((own >> k) & 1).any()]
-    if not parts:
-        return []
     shared, name = spark.sparkContext.broadcast((x, y, own)), uuid.uuid4().hex
     jobs = [(k, i, m) for k in parts for m in reversed(trace.METHODS) for i in range(len(sites))]
 
@@ -113,33 +110,29 @@ def _traced_whole(spark: SparkSession, table: pa.Table, parts: list[int], sites:
                     _INDEX[name, k] = trace.Index.of(x[some], y[some])
                 yield _row(k, i, method, _trace(_INDEX[name, k], sites[i], method))
 
-    return spark.range(0, len(jobs), 1, len(jobs)).mapInArrow(work, _TRACED).collect()
+    return spark.range(0, len(jobs), 1, len(jobs)).mapInArrow(work, _TRACED)  # a row for each search
 
 
 def _search_boxes(places: DataFrame, parts: list[int], sites: list[list[Point]]) -> dict[tuple[int, int], Box]:
     """The search box of each site set in each part, from one pass over the places."""
-    hulls = [np.array(convex_hull(group), float) for group in sites]
-
-    def reach(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ends: list[tuple] = []
-        for batch in batches:
-            x, y = (batch.column(c).to_numpy().astype(float)[:, None] for c in ("x", "y"))
-            for i, h in enumerate(hulls):
-                r = np.hypot(x - h[:, 0], y - h[:, 1])
-                reached = np.stack([(h[:, 0] - r).min(axis=1), -(h[:, 0] + r).max(axis=1), (h[:, 1] - r).min(axis=1), -(h[:, 1] + r).max(axis=1)])
-                for k in parts:
-                    own = (batch.column("parts").to_numpy() >> k) & 1 == 1
-                    if own.any():
-                        xlo, xhi, ylo, yhi = reached[:, own].max(axis=1).tolist()
-                        ends.append((k, i, xlo, -xhi, ylo, -yhi))
-        if ends:
-            yield pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*ends, strict=True)], names=["part", "item", "xlo", "xhi", "ylo", "yhi"])
-
-    found = places.mapInArrow(reach, "part long, item long, xlo double, xhi double, ylo double, yhi double").groupBy("part", "item").agg(F.max("xlo"), F.min("xhi"), F.max("ylo"), F.min("yhi")).collect()  # a row for each part and site set
-    return {(row[0], row[1]): geometry.padded(tuple(row)[2:]) for row in sorted(found)}
-
-
-def _traced_boxes(places: DataFrame, boxes: dict[tuple[int, int], Box], sites: list[list[Point]]) -> list[Row]:
+    hulls = [convex_hull(group) for group in sites]
+    corners = range(max(map(len, hulls)))  # a hull of fewer corners repeats its last one
+    sets = F.array(*[F.struct(F.lit(i).alias("item"), *[F.lit(float(c)).alias(f"{axis}{n}") for n in corners for axis, c in zip("ab", hull[min(n, len(hull) - 1)], strict=True)]) for i, hull in enumerate(hulls)])
+    near = places.select("x", "y", "parts", F.inline(sets))
+    square = lambda d: d * d
+    r = [F.sqrt(square(F.col("x") - F.col(f"a{n}")) + square(F.col("y") - F.col(f"b{n}"))) for n in corners]
+    least, greatest = ((lambda found, f=f: f(*found) if len(found) > 1 else found[0]) for f in (F.least, F.greatest))
+    reach = [pick([F.col(f"{axis}{n}") + sign * r[n] for n in corners]) for axis in "ab" for pick, sign in ((least, -1), (greatest, 1))]
+    rows = near.groupBy("parts", "item").agg(*[(F.min if n % 2 else F.max)(end) for n, end in enumerate(reach)]).collect()  # a row for each mix of parts and site set
+    boxes = {}
+    for k in parts:
+        for i in range(len(sites)):
+            xlo, xhi, ylo, yhi = zip(*[row[2:] for row in rows if row[0] >> k & 1 and row[1] == i], strict=True)
+            boxes[k, i] = geometry.padded((max(xlo), min(xhi), max(ylo), min(yhi)))
+    return boxes
+
+
+def _traced_boxes(places: DataFrame, boxes: dict[tuple[int, int], Box], sites: list[list[Point]]) -> DataFrame:
     """Each search over the index of its site set's own search box in a part, a task each.  The places (with their number of copies)
     inside of the boxes are dealt to the tasks."""
     jobs = [(k, i, m) for k, i in boxes for m in trace.METHODS]
@@ -155,7 +148,7 @@ def _traced_boxes(places: DataFrame, boxes: dict[tuple[int, int], Box], sites: l
             x, y = (np.repeat(own.column(c).to_numpy(), own.column("copies").to_numpy()) for c in ("x", "y"))
             yield _row(k, i, method, _trace(trace.Index.of(x, y), sites[i], method))
 
-    return dealt.repartitionById(len(jobs), F.col("job")).mapInArrow(work, _TRACED).collect()  # a row for each search
+    return dealt.repartitionById(len(jobs), F.col("job")).mapInArrow(work, _TRACED)  # a row for each search
 
 
 def compare_parts(points: DataFrame, parts: dict, extent: Box, settings: list[tuple[int, float]], reps: int, seed: int = 1) -> dict:
@@ -168,18 +161,19 @@ def compare_parts(points: DataFrame, parts: dict, extent: Box, settings: list[tu
     rows_of = lambda some: sum(n for mix, n in counts if any(mix >> k & 1 for k in some))
     by_size = sorted(conditions, key=lambda k: -rows_of([k]))  # the longest searches first
     small, large = [k for k in by_size if rows_of([k]) <= TRACE_ROWS], [k for k in by_size if rows_of([k]) > TRACE_ROWS]
-    groups = [[k] for k in small if rows_of([k])] if rows_of(small) > TRACE_ROWS else [small] if rows_of(small) else []
-    gather = inheritable_thread_target(spark)(lambda some: _places(points, conditions, some).toArrow())
-    traced: list[Row] = []
-    with ThreadPoolExecutor(1) as beside:  # jobs of the whole parts and of the boxes fill each other's gaps
-        first = beside.submit(gather, groups[0]) if groups else None
-        searches = None
-        if large:
-            few = cut(_places(points, conditions, large).groupBy("x", "y", "parts").agg(F.count(F.lit(1)).alias("copies")), "places")
-            searches = beside.submit(inheritable_thread_target(spark)(_traced_boxes), few, _search_boxes(few, large, sites), sites)
-        for n, some in enumerate(groups):
-            traced += _traced_whole(spark, gather(some) if n else first.result(), some, sites)
-        traced += searches.result() if searches else []
+    small = [k for k in small if rows_of([k])]
+    groups = [small] if rows_of(small) <= TRACE_ROWS else [[k] for k in small]
+
+    def in_boxes() -> list[Row]:
+        few = cut(_places(points, conditions, large).groupBy("x", "y", "parts").agg(F.count(F.lit(1)).alias("copies")), "places")
+        return _traced_boxes(few, _search_boxes(few, large, sites), sites).collect()
+
+    def whole() -> list[Row]:
+        return [row for some in groups for row in _traced_whole(spark, _places(points, conditions, some).toArrow(), some, sites).collect()]
+
+    with ThreadPoolExecutor(2) as beside:  # the jobs of either fill the gaps of the other
+        runs = [beside.submit(inheritable_thread_target(spark)(run)) for run, some in ((in_boxes, large), (whole, small)) if some]
+        traced = [row for run in runs for row in run.result()]
     found = {(row.part, row.item, row.method): json.loads(row.found) for row in traced}
     out: dict = {name: [] for name in parts}
     for p, name in enumerate(parts):

@@ -532,3 +532,14 @@ def test_the_cell_graph_needs_no_tree():
         assert sorted(np.concatenate(members[0]).tolist()) == list(range(500)) and all(len(m) <= trace.FANOUT for level in members for m in level)
         assert all(b.tolist() == [x[m].min(), x[m].max(), y[m].min(), y[m].max()] for b, m in zip(boxes[0], members[0], strict=True))
         assert boxes[-1].tolist() == [[x.min(), x.max(), y.min(), y.max()]]
+
+
+def test_search_boxes_of_parts_need_no_worker(spark, monkeypatch):
+    rng = random.Random(22)
+    places = spark.createDataFrame([(rng.randint(0, 900), rng.randint(0, 900), rng.randint(1, 7)) for _ in range(400)], "x long, y long, parts int")
+    sites = [[(500, 400)], [(300, 200), (700, 650)], [(100, 100), (400, 120), (420, 380), (90, 300), (250, 250)], workloads.SITES["q_collinear"]]
+    monkeypatch.setattr(type(places), "mapInArrow", lambda self, *_: pytest.fail("rows go through Python"))
+    found = workloads._search_boxes(places, [2, 0], sites)
+    assert list(found) == [(k, i) for k in (2, 0) for i in range(len(sites))]
+    for (k, i), box in found.items():
+        assert box == pytest.approx(seeds.search_box(places.where(F.col("parts").bitwiseAND(F.lit(1 << k)) != 0), convex_hull(sites[i])), abs=1e-6)
