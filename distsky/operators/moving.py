@@ -7,9 +7,11 @@ compared with the unaffected results and with each other.  Hulls without area ar
 from __future__ import annotations
 
 import math
+import operator
 import time
 from collections.abc import Iterator
 from dataclasses import dataclass, replace
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -32,7 +34,7 @@ class State:
     version: int = 0
     table: pa.Table | None = None  # the answer's rows, if few
     static: DataFrame | None = None  # S(A) of the table, for mixed answers
-    places: pa.Table | None = None  # the answer's places, where upkeep goes by places
+    places: Answer | None = None  # the answer's places, where upkeep goes by places
 
     @property
     def hull(self) -> list[Point]:
@@ -127,76 +129,131 @@ def _box(table: pa.Table, hull: list[Point]) -> geometry.Box | None:
     return geometry.padded((float((sx - r).min(axis=1).max()), float((sx + r).max(axis=1).min()), float((sy - r).min(axis=1).max()), float((sy + r).max(axis=1).min())))
 
 
-#: places of survivors of all tasks that may meet on the driver (16 bytes each)
+#: places outside of the hull that survive their tasks, of all tasks, that may meet on the driver (16 bytes each)
 MEET_PLACES = 1_000_000
 _PLACE = pa.schema([("x", pa.int64()), ("y", pa.int64())])
+#: tiles on a side of the table's extent of which the driver holds a place each
+_SPOTS = 64
+
+
+@dataclass
+class Answer:
+    """The places of an answer: all inside of the hull, and these outside of it."""
+
+    hull: list[Point]
+    outside: pa.Table
 
 
 class Places:
-    """The distinct places of a table, dealt to all tasks once.  Rows at a place share its fate, so upkeep goes by places: a task
-    keeps those that none of its own dominates, the survivors meet on the driver, and rows are looked up when they are asked
-    for.  Rows without a place are in no answer.  Places need integer coordinates."""
+    """The distinct places of a table, dealt to all tasks once.  Rows at a place share its fate, so upkeep goes by places.  Those
+    inside of the hull are told by the hull and stay where they are; of the others a task keeps those that none of its own dominates,
+    the survivors meet on the driver, and what is left goes to all tasks once more, to meet the places inside.  Rows are looked up when
+    they are asked for.  Rows without a place are in no answer.  Places need integer coordinates."""
 
     def __init__(self, points: DataFrame):
         self.points, width = points, points.sparkSession.sparkContext.defaultParallelism
         ship(points.sparkSession)
-        self.stored = cut(points.select("x", "y").where("x is not null and y is not null").distinct().repartition(width), "places")
+        dealt = points.select("x", "y").where("x is not null and y is not null").distinct().repartition(width)
+        self.stored = cut(dealt.sortWithinPartitions("y", "x"), "places")  # so a box reads few pages
         self.each = max(1, MEET_PLACES // max(1, self.stored.rdd.getNumPartitions()))
+        ends = self.stored.agg(*[f(c).alias(f"{c}{n}") for c in "xy" for n, f in enumerate((F.min, F.max))]).first()
+        tile = [F.floor((F.col(c) - F.lit(ends[f"{c}0"])) / F.lit(max(1.0, ((ends[f"{c}1"] or 0) - (ends[f"{c}0"] or 0)) / _SPOTS))) for c in "xy"]
+        found = self.stored.groupBy(*tile).agg(F.min(F.struct("x", "y")).alias("p")).select("p.x", "p.y").collect()  # a checked number of tiles
+        self.spots = pa.Table.from_pylist([r.asDict() for r in found], _PLACE)  # places all over the table: any of them bounds a search box
 
-    def rows(self, found: pa.Table) -> DataFrame:
+    def rows(self, found: Answer) -> DataFrame:
         """The rows of the table at the places found."""
-        spark = self.points.sparkSession
-        return self.points.join(F.broadcast(spark.createDataFrame(found, "x long, y long")), ["x", "y"], "left_semi").select(*self.points.columns)
+        spark, x, y = self.points.sparkSession, F.col("x"), F.col("y")
+        inside = geometry.inside_hull(found.hull, x, y) if len(found.hull) > 2 else F.lit(False)
+        outside = F.broadcast(spark.createDataFrame(found.outside, "x long, y long").withColumn("outside_hull", F.lit(True)))
+        return self.points.join(outside, ["x", "y"], "left").where(inside | F.col("outside_hull")).select(*self.points.columns)
 
-    def answer(self, new: list[Point], old: list[Point] | None = None, known: pa.Table | None = None, shrink: bool = False) -> pa.Table | None:
+    def answer(self, new: list[Point], old: list[Point] | None = None, known: Answer | None = None, shrink: bool = False) -> Answer | None:
         """The answer's places for a hull: from those of the hull before and the affected places inside the new box, or from all.
         None if more places survive their tasks than may meet."""
         if old is None or known is None:
-            pool = self._survivors(new, None, None)
+            pool = self._survivors(new, None, False)
         else:
-            x, y = (known.column(c).to_numpy() for c in ("x", "y"))
-            pool = known if shrink else known.filter(pa.array(~visible.affected_rows(old, new, x, y)))  # shrinking: nothing can enter
-            fresh = None if shrink else self._survivors(new, old, _box(known, new))
-            if fresh is None and not shrink:
-                return None
-            pool = pool if shrink else pa.concat_tables([pool, fresh]).combine_chunks()
-        if pool is None or not pool.num_rows:
-            return pool
-        return pool.filter(pa.array(planar.nondominated(*(pool.column(c).to_numpy() for c in ("x", "y")), new))).combine_chunks()
-
-    def _survivors(self, new: list[Point], old: list[Point] | None, box: geometry.Box | None) -> pa.Table | None:
-        """Affected places (all, without a hull before) inside the box that no place of their task dominates."""
-        each = self.each
+            x, y = (known.outside.column(c).to_numpy() for c in ("x", "y"))
+            # shrinking: nothing can enter, only what was inside is looked for
+            held = known.outside if shrink else known.outside.filter(pa.array(~visible.affected_rows(old, new, x, y)))
+            fresh = self._survivors(new, old, shrink)
+            pool = fresh if fresh is None else pa.concat_tables([held, fresh]).combine_chunks()
+        if pool is None:
+            return None
+        if pool.num_rows:
+            pool = pool.filter(pa.array(planar.nondominated(*(pool.column(c).to_numpy() for c in ("x", "y")), new))).combine_chunks()
+        if pool.num_rows and len(new) > 2:
+            pool = pool.filter(pa.array(~self._beaten_inside(pool, new))).combine_chunks()
+        return Answer(new, pool)
+
+    def _survivors(self, new: list[Point], old: list[Point] | None, shrink: bool) -> pa.Table | None:
+        """Places outside of the hull (with a hull before the affected ones; ``shrink``: those that were inside) that no place of
+        their task dominates."""
+        each, box = self.each, _box(self.spots, new)
 
         def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            held: list[pa.RecordBatch] = []
-            rows = 0
-            for batch in batches:
-                if batch.num_rows:
-                    held.append(batch)
-                    rows += batch.num_rows
-                if rows > _STEP:  # bounded by the survivors and one step
-                    held = kept(held, None).to_batches()
-                    rows = -sum(b.num_rows for b in held)
-            if held:
-                found = kept(held, old)
+            found = _PLACE.empty_table()
+            for x, y in _steps(batches):  # bounded by the survivors and one step
+                inside = planar.inside(x, y, new)
+                asked = ~inside if old is None else ~inside & (planar.inside(x, y, old) if shrink else visible.affected_rows(old, new, x, y))
+                held = inside | asked  # the unaffected ones outside are known already
+                before = found.num_rows
+                x, y = (np.concatenate([found.column(c).to_numpy(), v[held]]) for c, v in (("x", x), ("y", y)))
+                asked = np.concatenate([np.ones(before, bool), asked[held]])
+                stay = planar.nondominated(x, y, new, asked) if len(x) else asked
+                found = pa.table({"x": x[stay], "y": y[stay]}, _PLACE)
+            if found.num_rows:
                 yield from found.to_batches() if found.num_rows <= each else [pa.RecordBatch.from_pylist([{"x": None, "y": None}], _PLACE)]
 
-        def kept(held: list[pa.RecordBatch], old: list[Point] | None) -> pa.Table:
-            part = pa.Table.from_batches([pa.RecordBatch.from_arrays([b.column("x"), b.column("y")], schema=_PLACE) for b in held])
-            x, y = (part.column(c).to_numpy() for c in ("x", "y"))
-            asked = np.ones(len(x), bool)
-            if box is not None:
-                asked &= (x >= box[0]) & (x <= box[1]) & (y >= box[2]) & (y <= box[3])
-            if old is not None:
-                asked &= visible.affected_rows(old, new, x, y)
-            return part.filter(pa.array(planar.nondominated(x, y, new, asked))).combine_chunks()
-
-        found = self.stored.mapInArrow(work, "x long, y long").toArrow()  # a checked number of each task
+        found = self._within(box).mapInArrow(work, "x long, y long").toArrow()  # a checked number of each task
         return None if found.column("x").null_count else found.cast(_PLACE).combine_chunks()
 
+    def _within(self, box: geometry.Box | None) -> DataFrame:
+        xlo, xhi, ylo, yhi = (math.floor(v) if k % 2 == 0 else math.ceil(v) for k, v in enumerate(box or (0, 0, 0, 0)))
+        return self.stored if box is None else self.stored.where(F.col("x").between(xlo, xhi) & F.col("y").between(ylo, yhi))
+
+    def _beaten_inside(self, some: pa.Table, new: list[Point]) -> np.ndarray:
+        """Which of some places outside of the hull a place inside dominates; such a one is no farther from the border."""
+        x, y = (some.column(c).to_numpy() for c in ("x", "y"))
+        reach = float(planar.gaps(x, y, new).max()) + 1e-6
 
-#: places that a task of upkeep adds to its survivors at once
+        def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            beaten = np.zeros(len(x), bool)
+            for rx, ry in _steps(batches):
+                left = np.flatnonzero(~beaten)
+                beaten[left] = planar.beaten_by(x[left], y[left], rx, ry, new)
+            yield pa.RecordBatch.from_arrays([pa.array(np.flatnonzero(beaten), pa.int64())], names=["place"])
+
+        px, py = F.col("x"), F.col("y")
+        edges = [((py - a[1]) * (b[0] - a[0]) - (px - a[0]) * (b[1] - a[1]), reach * math.dist(a, b)) for a, b in zip(new, new[1:] + new[:1], strict=True)]
+        rim = reduce(operator.or_, [turn <= most for turn, most in edges])
+        hull = (*[f(v[0] for v in new) for f in (min, max)], *[f(v[1] for v in new) for f in (min, max)])
+        near = self._within(hull).where(geometry.inside_hull(new, px, py) & rim)
+        beaten = np.zeros(len(x), bool)
+        beaten[near.mapInArrow(work, "place long").toArrow().column("place").to_numpy()] = True
+        return beaten
+
+
+def _steps(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Places of some batches at a time."""
+    held: list[pa.RecordBatch] = []
+    rows = 0
+    for batch in batches:
+        held.append(batch)
+        rows += batch.num_rows
+        if rows >= _STEP:
+            yield _arrays(held)
+            held, rows = [], 0
+    if held:
+        yield _arrays(held)
+
+
+def _arrays(held: list[pa.RecordBatch]) -> tuple[np.ndarray, np.ndarray]:
+    return tuple(np.concatenate([b.column(c).to_numpy(zero_copy_only=False) for b in held]) for c in ("x", "y"))
+
+
+#: places that a task of upkeep looks at in one step
 _STEP = 1_000_000
 
 

@@ -22,20 +22,38 @@ def nondominated(x: np.ndarray, y: np.ndarray, hull: list[Point], asked: np.ndar
     asked = np.ones(len(x), bool) if asked is None else asked
     if len(hull) < 3:  # places on both sides of a line look alike
         return asked & merge.nondominated_mask(vectors(x, y, hull), len(hull))[0] if len(x) else asked
-    inside = np.ones(len(x), bool)
-    for a, b in zip(hull, hull[1:] + hull[:1], strict=True):
-        inside &= (y - a[1]) * (b[0] - a[0]) - (x - a[0]) * (b[1] - a[1]) >= 0
-    out = np.flatnonzero(asked & ~inside)
+    within = inside(x, y, hull)
+    out = np.flatnonzero(asked & ~within)
     if len(out):
         v = vectors(x, y, hull)
         left = _probed(x, y, v, out, *_feet(x[out], y[out], hull))
         # a place that is beaten is beaten by one that is not: those that are out by now are no rivals of the others
-        rivals = np.flatnonzero(inside | ~asked)
-        asked = asked & inside
+        rivals = np.flatnonzero(within | ~asked)
+        asked = asked & within
         asked[left[~_beaten(x, y, v, left, np.concatenate([rivals, left]), hull)]] = True
     return asked
 
 
+def inside(x: np.ndarray, y: np.ndarray, hull: list[Point]) -> np.ndarray:
+    """Which places lie in the closed hull (none, if it has no area)."""
+    out = np.full(len(x), len(hull) > 2)
+    for a, b in zip(hull, hull[1:] + hull[:1], strict=True):
+        out &= (y - a[1]) * (b[0] - a[0]) - (x - a[0]) * (b[1] - a[1]) >= 0
+    return out
+
+
+def gaps(x: np.ndarray, y: np.ndarray, hull: list[Point]) -> np.ndarray:
+    """Distances of places outside of the hull from it."""
+    fx, fy = _feet(x, y, hull)
+    return np.hypot(x - fx, y - fy)
+
+
+def beaten_by(x: np.ndarray, y: np.ndarray, rx: np.ndarray, ry: np.ndarray, hull: list[Point]) -> np.ndarray:
+    """Which places outside of the hull any of the rivals dominates."""
+    px, py = np.concatenate([x, rx]), np.concatenate([y, ry])
+    return _beaten(px, py, vectors(px, py, hull), np.arange(len(x)), np.arange(len(x), len(px)), hull)
+
+
 def vectors(x: np.ndarray, y: np.ndarray, hull: list[Point]) -> np.ndarray:
     """Squared distances, places x sites."""
     return np.stack([(x - s[0]) ** 2 + (y - s[1]) ** 2 for s in hull], axis=1)

@@ -423,6 +423,20 @@ def test_upkeep_by_places_agrees_when_too_many_survive(spark, monkeypatch):
     assert places.answer(new) is None  # the caller searches in the cluster then
 
 
+def test_places_inside_the_hull_need_not_meet(spark, monkeypatch):
+    rng = random.Random(23)
+    points = [(i, rng.randint(0, 90), rng.randint(0, 90)) for i in range(12_000)] + [(12_000, None, 4)]
+    places = moving.Places(frame(spark, points))
+    hulls = [convex_hull(s) for s in ([(10, 12), (80, 20), (40, 85)], [(10, 12), (80, 20), (40, 85), (5, 70)], [(20, 12), (70, 24), (40, 75)], [(60, 60), (88, 30), (85, 85)], [(30, 30), (60, 61)])]
+    monkeypatch.setattr(places, "each", 300)  # each task has more inside
+    known = None
+    for k, new in enumerate(hulls):
+        old = hulls[k - 1] if k and min(len(new), len(hulls[k - 1])) > 2 else None
+        known = places.answer(new, old, known, bool(old) and moving.nesting(old, new) == "shrink")
+        vectors = np.array([[(x - a) ** 2 + (y - b) ** 2 for a, b in new] for _, x, y in points[:-1]])
+        assert ids(places.rows(known)) == set(np.flatnonzero(merge.nondominated_mask(vectors, len(new))[0])), k
+
+
 def test_exhaustive_sends_no_copies(spark, monkeypatch):
     rng = random.Random(12)
     places = [(rng.randint(0, 60), rng.randint(0, 60)) for _ in range(120)]
