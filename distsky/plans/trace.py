@@ -7,6 +7,7 @@ from __future__ import annotations
 
 import heapq
 import math
+from collections.abc import Callable
 from dataclasses import dataclass, field
 from functools import cached_property
 
@@ -25,39 +26,58 @@ def _order(v: np.ndarray) -> np.ndarray:
     return np.argsort(v, kind="stable")
 
 
+def strip_rows(n: int) -> int:
+    """Entries of a strip of a level with ``n`` of them."""
+    return math.ceil(n / max(1, math.ceil(math.sqrt(n / FANOUT))))
+
+
+def _level(low: list[np.ndarray], cx: np.ndarray, cy: np.ndarray, sort: Callable[[np.ndarray], np.ndarray]) -> tuple[np.ndarray, list[np.ndarray]]:
+    """(boxes, members) of the nodes over entries with these boxes and middles.  Sort-tile packing: vertical strips, then runs inside
+    a strip."""
+    per, order, starts = strip_rows(len(cx)), sort(cx), []
+    for a in range(0, len(order), per):
+        strip = order[a : a + per]
+        order[a : a + per] = strip[sort(cy[strip])]
+        starts += range(a, a + len(strip), FANOUT)
+    found = [f.reduceat(c[order], starts).astype(float) for f, c in zip((np.minimum, np.maximum, np.minimum, np.maximum), low, strict=True)]
+    return np.stack(found, axis=1), np.split(order, starts[1:])
+
+
+def above(leaves: np.ndarray) -> tuple[list[np.ndarray], list[list[np.ndarray]]]:
+    """(boxes, members) of the levels over the leaves with these boxes."""
+    boxes, members, low = [], [], leaves
+    while len(low) > 1:
+        low, held = _level(list(low.T), (low[:, 0] + low[:, 1]) / 2, (low[:, 2] + low[:, 3]) / 2, lambda v: np.argsort(v, kind="stable"))  # middles are no whole numbers
+        boxes.append(low)
+        members.append(held)
+    return boxes, members
+
+
+class Short(Exception):
+    """An index of a part of the table lacks places that a search asks for."""
+
+
 @dataclass
 class Index:
+    """Of all points, or of those that a search can meet: ``tree`` is set to that of the whole table then, and for the cell graph all
+    places are there that lie in the box ``known``, out of a table of a larger ``extent``."""
+
     x: np.ndarray
     y: np.ndarray
     graph: dict[int, list[int]] = field(default_factory=dict)
+    known: tuple | None = None
+    extent: tuple | None = None
 
     @staticmethod
     def of(x: np.ndarray, y: np.ndarray) -> Index:
         return Index(x.astype(np.int64), y.astype(np.int64))
 
     @cached_property
-    def tree(self) -> tuple[list[np.ndarray], list[list[np.ndarray]]]:
-        """(boxes, members): for each level from the leaves up n x 4 and what each node holds.  Sort-tile packing: vertical strips,
-        then runs inside a strip."""
-        low: list[np.ndarray] = [self.x, self.x, self.y, self.y]
-        cx, cy, n, sort = self.x, self.y, len(self.x), _order
-        boxes, members = [], []
-        while True:
-            strips = max(1, math.ceil(math.sqrt(n / FANOUT)))
-            per = math.ceil(n / strips)
-            order = sort(cx)
-            starts = []
-            for a in range(0, len(order), per):
-                strip = order[a : a + per]
-                order[a : a + per] = strip[sort(cy[strip])]
-                starts += range(a, a + len(strip), FANOUT)
-            low = [f.reduceat(c[order], starts).astype(float) for f, c in zip((np.minimum, np.maximum, np.minimum, np.maximum), low, strict=True)]
-            boxes.append(np.stack(low, axis=1))
-            members.append(np.split(order, starts[1:]))
-            if len(starts) == 1:
-                return boxes, members
-            n, sort = len(starts), lambda v: np.argsort(v, kind="stable")  # middles are no whole numbers
-            cx, cy = (low[0] + low[1]) / 2, (low[2] + low[3]) / 2
+    def tree(self) -> tuple[list[np.ndarray], list]:
+        """(boxes, members): for each level from the leaves up n x 4 and what each node holds."""
+        low, held = _level([self.x, self.x, self.y, self.y], self.x, self.y, _order)
+        boxes, members = above(low)
+        return [low, *boxes], [held, *members]
 
     @cached_property
     def places(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -95,7 +115,10 @@ class Index:
 
             side, columns, rows, by, starts, xs, ys, ylo, yhi = self._grid
             (xlo, xhi), x, y = (xs[0], xs[-1]), int(xs[k]), int(ys[k])
-            window = (float(xlo) - 1, float(xhi) + 1, float(ylo) - 1, float(yhi) + 1)
+            whole = self.extent or (xlo, xhi, ylo, yhi)
+            window = (float(whole[0]) - 1, float(whole[1]) + 1, float(whole[2]) - 1, float(whole[3]) + 1)
+            sides = self.known or whole
+            rim = [(x - sides[0], sides[0] > whole[0]), (sides[1] - x, sides[1] < whole[1]), (y - sides[2], sides[2] > whole[2]), (sides[3] - y, sides[3] < whole[3])]
             i, j, ring = int((x - xlo) // side), int((y - ylo) // side), 2
             while True:
                 a, b, c, d = max(0, i - ring), min(columns - 1, i + ring), max(0, j - ring), min(rows - 1, j + ring)
@@ -103,10 +126,12 @@ class Index:
                 near = near[near != k]
                 # beyond the table's extent there is no place, so such a side bounds nothing
                 ends = [(x - xlo - a * side, a > 0), (xlo + (b + 1) * side - x, b < columns - 1), (y - ylo - c * side, c > 0), (ylo + (d + 1) * side - y, d < rows - 1)]
-                reach = min((float(gap) for gap, open_ in ends if open_), default=math.inf)
+                reach = min((float(gap) for gap, open_ in ends + rim if open_), default=math.inf)
                 corners, final = cell_of(float(x), float(y), np.stack([xs[near], ys[near]], axis=1).astype(float), near, window, reach)
                 if final or reach == math.inf:
                     break
+                if not any(open_ for _, open_ in ends):
+                    raise Short
                 ring *= 2
             n = len(corners)
             self.graph[k] = sorted({t for m, (u, v, t) in enumerate(corners) if t >= 0 and math.hypot(corners[(m + 1) % n][0] - u, corners[(m + 1) % n][1] - v) > _EPS})

@@ -6,15 +6,11 @@ import json
 import math
 import random
 import time
-import uuid
 from collections.abc import Iterator
-from concurrent.futures import ThreadPoolExecutor
-from functools import reduce
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark import inheritable_thread_target
 from pyspark.sql import Column, DataFrame, Row, SparkSession
 from pyspark.sql import functions as F
 
@@ -66,12 +62,12 @@ def walk(sites: list[Point], moves: int, seed: int) -> list[tuple[int, Point]]:
     return out
 
 
-#: rows of a table that is traced whole (16 bytes each); of larger tables each site set is traced on its search box,
-#: which has all results and all that beats anything there
+#: rows that a task takes at most (but for one strip of the tree) while the index is built; the results don't depend on it
 TRACE_ROWS = 2_000_000
 
 _TRACED = "part long, item long, method string, found string"
-_INDEX: dict = {}  # of a worker: the index of the last part of a table
+_LEAF = "part int, strip long, run long, xlo long, xhi long, ylo long, yhi long, px long, py long, x binary, y binary, nth binary"
+_LEAVES = pa.schema([("part", pa.int32()), *[(c, pa.int64()) for c in ("strip", "run", "xlo", "xhi", "ylo", "yhi", "px", "py")], *[(c, pa.binary()) for c in ("x", "y", "nth")]])
 
 
 def _trace(index: trace.Index, sites: list[Point], method: str) -> dict:
@@ -81,36 +77,115 @@ def _trace(index: trace.Index, sites: list[Point], method: str) -> dict:
     return found | {"ms": (time.perf_counter() - began) * 1000}
 
 
-def _row(part: int, item: int, method: str, found: dict) -> pa.RecordBatch:
+def _row(part: int, item: int, method: str, found: dict | None) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array([part], pa.int64()), pa.array([item], pa.int64()), pa.array([method]), pa.array([json.dumps(found)])], names=["part", "item", "method", "found"])
 
 
-def _places(points: DataFrame, conditions: dict[int, Column], some: list[int] | None = None) -> DataFrame:
-    """Places of rows and the parts they are in, as bits; with ``some`` only rows of these parts and their bits."""
-    used = conditions if some is None else {k: conditions[k] for k in some}
-    bits = reduce(lambda a, b: a.bitwiseOR(b), [F.when(c, F.lit(1 << k)).otherwise(F.lit(0)) for k, c in used.items()])
-    rows = points if some is None else points.where(reduce(lambda a, b: a | b, used.values()))
-    return rows.where("x is not null and y is not null").select("x", "y", bits.alias("parts"))
+def _leaves(points: DataFrame, conditions: dict[int, Column], width: int) -> tuple[DataFrame, dict[int, int]]:
+    """(the leaves of the trees over all rows of each part, a row each with its places and their numbers in the table, rows of a
+    strip in each part).  Places are sorted by x, equal ones as in the table, and cut to strips of equally many; a strip is sorted in
+    a task."""
+    numbers = F.filter(F.array(*[F.when(c, F.lit(k)) for k, c in conditions.items()]), lambda k: k.isNotNull())
+    rows = points.where("x is not null and y is not null").select("x", "y", F.monotonically_increasing_id().alias("nth"), numbers.alias("parts"))
+    rows = rows.select(F.explode("parts").alias("part"), "x", "y", "nth").repartitionByRange(width, "part", "x", "nth").sortWithinPartitions("part", "x", "nth")
+    rows = cut(rows.withColumn("at", F.monotonically_increasing_id()), "sorted")
+    chunk, within = F.shiftright("at", 33), F.col("at").bitwiseAND(F.lit((1 << 33) - 1))
+    counts = {(r.chunk, r.part): r.n for r in rows.groupBy(chunk.alias("chunk"), "part").agg(F.count(F.lit(1)).alias("n")).collect()}  # a row for each task and part
+    total = {k: sum(n for (_, part), n in counts.items() if part == k) for k in conditions}
+    per = {k: trace.strip_rows(n) for k, n in total.items() if n}
+    if not per:
+        return rows, per
+    # from a row's place in its chunk to that in its part
+    shifts, before = [0] * ((max(c for c, _ in counts) + 1) * len(conditions)), dict.fromkeys(conditions, 0)
+    for c in sorted({c for c, _ in counts}):
+        first = 0
+        for k in sorted(conditions):
+            shifts[c * len(conditions) + k] = before[k] - first
+            first += counts.get((c, k), 0)
+            before[k] += counts.get((c, k), 0)
+    rank = within + F.lit(shifts)[(chunk * len(conditions) + F.col("part")).cast("int")]
+    strip = F.floor(rank / F.lit([per.get(k, 1) for k in sorted(conditions)])[F.col("part")])
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        if not (got := [b for b in batches if b.num_rows]):
+            return
+        part, strip, rank, x, y, nth = (np.concatenate([b.column(c).to_numpy() for b in got]) for c in ("part", "strip", "rank", "x", "y", "nth"))
+        order = np.lexsort((rank, y, strip, part))
+        part, strip, x, y, nth = (v[order] for v in (part, strip, x, y, nth))
+        new = np.flatnonzero((np.diff(part, prepend=-1) != 0) | (np.diff(strip, prepend=-1) != 0))
+        for a, b in zip(new, [*new[1:], len(x)], strict=True):
+            starts = np.arange(a, b, trace.FANOUT)
+            ends = np.append(starts[1:], b)
+            boxes = [f.reduceat(v[:b], starts) for v in (x, y) for f in (np.minimum, np.maximum)]
+            own = [[v[i:j].tobytes() for i, j in zip(starts, ends, strict=True)] for v in (x, y, nth)]
+            runs = np.arange(len(starts))
+            yield pa.RecordBatch.from_arrays([pa.array(v, f.type) for v, f in zip((np.full_like(runs, part[a]), np.full_like(runs, strip[a]), runs, *boxes, x[starts], y[starts], *own), _LEAVES, strict=True)], schema=_LEAVES)
+
+    dealt = rows.select("part", strip.cast("long").alias("strip"), rank.alias("rank"), "x", "y", "nth").repartition(width, "part", "strip")
+    return cut(dealt.mapInArrow(pack, _LEAF), "leaves"), per
+
+
+def _trees(leaves: DataFrame, per: dict[int, int]) -> dict[int, tuple]:
+    """(boxes, members above the leaves) of the tree of each part."""
+
+    def boxes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([np.stack([b.column(c).to_numpy().astype(float) for c in b.schema.names], axis=1).tobytes()])], names=["found"])
+
+    got = leaves.select("part", "strip", "run", "xlo", "xhi", "ylo", "yhi").mapInArrow(boxes, "found binary").collect()  # 56 bytes for each 50 rows
+    found = np.concatenate([np.frombuffer(r.found).reshape(-1, 7) for r in got])
+    found = found[np.lexsort((found[:, 2], found[:, 1], found[:, 0]))]
+    out = {}
+    for k in per:
+        own = np.ascontiguousarray(found[found[:, 0] == k, 3:])
+        up, members = trace.above(own)
+        out[k] = ([own, *up], members)
+    return out
 
 
-def _traced_whole(spark: SparkSession, table: pa.Table, parts: list[int], sites: list[list[Point]]) -> DataFrame:
-    """Each search over the index of a whole part, a task each, those that take longest first."""
-    x, y, own = (table.column(c).to_numpy() for c in ("x", "y", "parts"))
-    shared, name = spark.sparkContext.broadcast((x, y, own)), uuid.uuid4().hex
-    jobs = [(k, i, m) for k in parts for m in reversed(trace.METHODS) for i in range(len(sites))]
+def _regions(boxes: np.ndarray, sites: list[Point], times: int) -> Box:
+    """Where a walk on the cell graph needs all places: the first box, which the place nearest to the first vertex gives, and beside
+    it ``times`` the widest leaf there."""
+    hull = convex_hull(sites)
+    (qx, qy), mid = hull[0], np.maximum
+    least = np.hypot(mid(abs(boxes[:, 0] - hull[0][0]), abs(boxes[:, 1] - qx)), mid(abs(boxes[:, 2] - qy), abs(boxes[:, 3] - qy))).min()
+    r = [math.dist(hull[0], v) + least for v in hull]
+    xlo, xhi, ylo, yhi = (pick(v[axis] + sign * d for v, d in zip(hull, r, strict=True)) for axis in (0, 1) for pick, sign in ((min, -1), (max, 1)))
+    near = boxes[(boxes[:, 0] <= xhi) & (boxes[:, 1] >= xlo) & (boxes[:, 2] <= yhi) & (boxes[:, 3] >= ylo)]
+    wide = times * max(1.0, float((near[:, 1] - near[:, 0]).max(initial=0)), float((near[:, 3] - near[:, 2]).max(initial=0)))
+    return xlo - wide, xhi + wide, ylo - wide, yhi + wide
 
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for job in batch.column(0).to_pylist():
-                k, i, method = jobs[job]
-                if (name, k) not in _INDEX:
-                    _INDEX.clear()
-                    x, y, own = shared.value
-                    some = (own >> k) & 1 == 1
-                    _INDEX[name, k] = trace.Index.of(x[some], y[some])
-                yield _row(k, i, method, _trace(_INDEX[name, k], sites[i], method))
 
-    return spark.range(0, len(jobs), 1, len(jobs)).mapInArrow(work, _TRACED)  # a row for each search
+def _searched(leaves: DataFrame, jobs: dict[tuple[int, int, str], Box], trees: dict[int, tuple], per: dict[int, int], sites: list[list[Point]]) -> list[Row]:
+    """Searches over the whole trees and cell graphs, a task each: leaves that touch a search's box are dealt to it with their
+    places.  No search opens another leaf, as its rectangle is beaten by a place that comes before it."""
+    spark, names, ends = leaves.sparkSession, list(jobs), list(jobs.values())
+    shared = spark.sparkContext.broadcast(trees)
+    touched = [F.when((F.col("part") == k) & (F.col("xlo") <= box[1]) & (F.col("xhi") >= box[0]) & (F.col("ylo") <= box[3]) & (F.col("yhi") >= box[2]), F.lit(n)) for n, ((k, _, _), box) in enumerate(jobs.items())]
+    dealt = leaves.select("strip", "run", "x", "y", "nth", F.explode(F.filter(F.array(*touched), lambda n: n.isNotNull())).alias("job"))
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows = pa.Table.from_batches(got) if (got := list(batches)) else None
+        for job in rows.column("job").unique().to_pylist() if rows else []:
+            (k, i, method), box, (boxes, members) = names[job], ends[job], shared.value[names[job][0]]
+            own = rows.filter(pc.field("job") == job).sort_by([("strip", "ascending"), ("run", "ascending")])
+            held = {c: [np.frombuffer(v, np.int64) for v in own.column(c).to_pylist()] for c in ("x", "y", "nth")}
+            x, y, nth = (np.concatenate(v) for v in held.values())
+            if method == "cell_graph":
+                order = np.argsort(nth)  # as in the table
+                order = order[(x[order] >= box[0]) & (x[order] <= box[1]) & (y[order] >= box[2]) & (y[order] <= box[3])]
+                index = trace.Index.of(x[order], y[order])
+                index.known, index.extent = box, tuple(f(boxes[0][:, n]) for n, f in enumerate((np.min, np.max, np.min, np.max)))
+            else:
+                index, at = trace.Index.of(x, y), np.cumsum([0, *map(len, held["x"])])
+                leaf = own.column("strip").to_numpy() * -(-per[k] // trace.FANOUT) + own.column("run").to_numpy()
+                index.tree = boxes, [{n: np.arange(a, b) for n, a, b in zip(leaf.tolist(), at, at[1:], strict=False)}, *members]
+            try:
+                yield _row(k, i, method, _trace(index, sites[i], method))
+            except trace.Short:  # a larger box is needed
+                yield _row(k, i, method, None)
+
+    return dealt.repartitionById(len(jobs), F.col("job")).mapInArrow(work, _TRACED).collect()  # a row for each search
 
 
 def _search_boxes(places: DataFrame, parts: list[int], sites: list[list[Point]]) -> dict[tuple[int, int], Box]:
@@ -132,49 +207,26 @@ def _search_boxes(places: DataFrame, parts: list[int], sites: list[list[Point]])
     return boxes
 
 
-def _traced_boxes(places: DataFrame, boxes: dict[tuple[int, int], Box], sites: list[list[Point]]) -> DataFrame:
-    """Each search over the index of its site set's own search box in a part, a task each.  The places (with their number of copies)
-    inside of the boxes are dealt to the tasks."""
-    jobs = [(k, i, m) for k, i in boxes for m in trace.METHODS]
-    held = [F.when(geometry.in_box(box, F.col("x"), F.col("y")) & (F.col("parts").bitwiseAND(F.lit(1 << k)) != 0), F.lit(n * len(trace.METHODS))) for n, ((k, _), box) in enumerate(boxes.items())]
-    dealt = places.select("x", "y", "copies", F.explode(F.filter(F.array(*held), lambda h: h.isNotNull())).alias("first"))
-    dealt = dealt.select("x", "y", "copies", F.explode(F.sequence(F.col("first"), F.col("first") + F.lit(len(trace.METHODS) - 1))).alias("job"))
-
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rows = pa.Table.from_batches(got) if (got := list(batches)) else None
-        for job in rows.column("job").unique().to_pylist() if rows else []:
-            k, i, method = jobs[job]
-            own = rows.filter(pc.field("job") == job).sort_by([("x", "ascending"), ("y", "ascending")])  # the same index in every run
-            x, y = (np.repeat(own.column(c).to_numpy(), own.column("copies").to_numpy()) for c in ("x", "y"))
-            yield _row(k, i, method, _trace(trace.Index.of(x, y), sites[i], method))
-
-    return dealt.repartitionById(len(jobs), F.col("job")).mapInArrow(work, _TRACED)  # a row for each search
-
-
 def compare_parts(points: DataFrame, parts: dict, extent: Box, settings: list[tuple[int, float]], reps: int, seed: int = 1) -> dict:
-    """:func:`compare` for each of several parts of a table (at most 31), given by conditions on its rows; those
-    that are traced alike share the passes over the table."""
+    """:func:`compare` for each of several parts of a table (at most 31), given by conditions on its rows; they share the passes
+    over the table."""
     spark, sites = points.sparkSession, [random_sites(extent, n, share, seed, rep) for n, share in settings for rep in range(reps)]
     ship(spark)
     conditions = dict(enumerate(parts.values()))
-    counts = [(row.parts, row.n) for row in _places(points, conditions).groupBy("parts").agg(F.count(F.lit(1)).alias("n")).collect()]  # a row for each mix of parts
-    rows_of = lambda some: sum(n for mix, n in counts if any(mix >> k & 1 for k in some))
-    by_size = sorted(conditions, key=lambda k: -rows_of([k]))  # the longest searches first
-    small, large = [k for k in by_size if rows_of([k]) <= TRACE_ROWS], [k for k in by_size if rows_of([k]) > TRACE_ROWS]
-    small = [k for k in small if rows_of([k])]
-    groups = [small] if rows_of(small) <= TRACE_ROWS else [[k] for k in small]
-
-    def in_boxes() -> list[Row]:
-        few = cut(_places(points, conditions, large).groupBy("x", "y", "parts").agg(F.count(F.lit(1)).alias("copies")), "places")
-        return _traced_boxes(few, _search_boxes(few, large, sites), sites).collect()
-
-    def whole() -> list[Row]:
-        return [row for some in groups for row in _traced_whole(spark, _places(points, conditions, some).toArrow(), some, sites).collect()]
-
-    with ThreadPoolExecutor(2) as beside:  # the jobs of either fill the gaps of the other
-        runs = [beside.submit(inheritable_thread_target(spark)(run)) for run, some in ((in_boxes, large), (whole, small)) if some]
-        traced = [row for run in runs for row in run.result()]
-    found = {(row.part, row.item, row.method): json.loads(row.found) for row in traced}
+    rows = points.agg(*[F.count(F.when(c, F.lit(1))).alias(f"n{k}") for k, c in conditions.items()]).first()
+    leaves, per = _leaves(points, conditions, max(2 * spark.sparkContext.defaultParallelism, -(-sum(rows) // TRACE_ROWS)))
+    found: dict = {}
+    if per:
+        trees = _trees(leaves, per)
+        some = leaves.select(F.col("px").alias("x"), F.col("py").alias("y"), F.expr("shiftleft(1, part)").alias("parts"))  # any places bound a search
+        boxes, times = _search_boxes(some, list(per), sites), 1
+        jobs = {(k, i, m): boxes[k, i] for m in trace.METHODS if m != "cell_graph" for k, i in boxes}
+        left = list(boxes)  # walks on the cell graph
+        while jobs or left:
+            jobs |= {(k, i, "cell_graph"): _regions(trees[k][0][0], sites[i], times) for k, i in left}
+            traced = {(row.part, row.item, row.method): json.loads(row.found) for row in _searched(leaves, jobs, trees, per, sites)}
+            found |= {job: counts for job, counts in traced.items() if counts is not None}
+            jobs, left, times = {}, [job[:2] for job, counts in traced.items() if counts is None], 2 * times
     out: dict = {name: [] for name in parts}
     for p, name in enumerate(parts):
         for k, (n, share) in enumerate(settings):

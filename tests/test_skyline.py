@@ -478,6 +478,42 @@ def test_parts_of_a_workload_share_the_passes(spark, monkeypatch):
             assert plain(found[name]) == plain(workloads.compare(df.where(conditions[name]), extent, [(5, 0.1)], 2)), (most, name)
 
 
+def test_counts_of_a_workload_are_those_of_the_whole_index(spark, monkeypatch):
+    rng = random.Random(24)
+    points = [(i, int(rng.gauss(2_000, 700)), rng.randint(0, 4_000)) for i in range(9_000)]
+    points += [(9_000 + i, *p[1:]) for i, p in enumerate(points[:3_000])] + [(12_000, None, 7)]
+    df, settings, extent = frame(spark, points), [(2, 0.003), (6, 0.02)], (0, 4_000, 0, 4_000)
+    conditions = {"half": F.col("id") % 2 == 0, "all": F.lit(True)}
+    x, y = np.array([p[1:] for p in df.collect() if p[1] is not None]).T
+    which = {"half": np.array([p[0] % 2 == 0 for p in df.collect() if p[1] is not None]), "all": np.ones(len(x), bool)}
+    for most in (workloads.TRACE_ROWS, 1_000):
+        monkeypatch.setattr(workloads, "TRACE_ROWS", most)
+        found = workloads.compare_parts(df, conditions, extent, settings, 2)
+        for name, some in which.items():
+            index = trace.Index.of(x[some], y[some])
+            for r in found[name]:
+                runs = [trace.run(index, workloads.random_sites(extent, r["n"], r["share"], 1, rep), r["method"]) for rep in range(2)]
+                for what in ("entry_checks", "pair_checks", "nodes", "visited", "results", "distances"):
+                    assert r[what] == sum(f[what] for f in runs) / 2, (most, name, r, what)
+
+
+def test_a_part_of_the_cell_graph_says_what_it_lacks():
+    x, y = np.random.default_rng(25).integers(0, 1_000, (2, 3_000))
+    sites, box = [(400, 420), (520, 450), (470, 560)], (380, 540, 400, 580)
+    whole = trace.run(trace.Index.of(x, y), sites, "cell_graph")
+    for margin, lacks in ((0, True), (200, False), (2_000, False)):
+        known = (box[0] - margin, box[1] + margin, box[2] - margin, box[3] + margin)
+        some = (x >= known[0]) & (x <= known[1]) & (y >= known[2]) & (y <= known[3])
+        index = trace.Index.of(x[some], y[some])
+        index.known, index.extent = known, (x.min(), x.max(), y.min(), y.max())
+        if lacks:
+            with pytest.raises(trace.Short):
+                trace.run(index, sites, "cell_graph")
+        else:
+            found = trace.run(index, sites, "cell_graph")
+            assert {k: v for k, v in found.items() if k != "result"} == {k: v for k, v in whole.items() if k != "result"}
+
+
 def test_copies_count_as_before():
     x, y = np.random.default_rng(18).integers(0, 60, (2, 400))
     sites = [(20, 20), (40, 25), (30, 45)]
